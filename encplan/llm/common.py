@@ -43,9 +43,10 @@ def input_bytes(df: DataFrame) -> int:
 
 
 def shuffle_width(df: DataFrame, bytes_each: int) -> int:
-    """Partitions for a shuffle of about the input's bytes: the session's number, or more for large inputs."""
-    size = min(input_bytes(df), 1 << 50)
-    return max(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-size // bytes_each))
+    """Partitions for a shuffle of about the input's bytes: the session's number, or more for large inputs. A plan of unknown
+    size (Catalyst then says the largest long) gets the session's number."""
+    size = input_bytes(df)
+    return max(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), 0 if size >= 1 << 60 else -(-size // bytes_each))
 
 
 def _murmur_long(x: np.ndarray, seed: int = 42) -> np.ndarray:

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import media, mixing, tokens, warc
+from . import media, mixing, substring_dedup, suffix_dedup, tokens, warc
 from .common import table
 
 TOKENIZER = "byte_bpe_50k.json"
@@ -17,6 +17,11 @@ def tokenizer_path(name: str = TOKENIZER) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op1_word_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = substring_dedup.dedup_words(table(spark, sf_dir, "documents"), width=13)
+    return out.select("doc_id", "n_words", "n_removed", F.sha2(F.col("kept").cast("binary"), 256).alias("kept_sha256"))
+
+
 def op2_token_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     shards = tokens.write_shards(table(spark, sf_dir, "documents"), tokenizer_path(), end_id=0)
     return tokens.read_shards(shards).select("doc_id", "start", "n_tokens", "ids_crc32")
@@ -30,11 +35,16 @@ def op4_warc_members(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.round_trip(table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
+def op7_byte_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = suffix_dedup.dedup_bytes(table(spark, sf_dir, "documents"), width=50)
+    return out.select("doc_id", "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def op10_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op2_token_shards, op3_telephony_media, op4_warc_members, op10_source_mix)}
+QUERIES = {f.__name__: f for f in (op1_word_windows, op2_token_shards, op3_telephony_media, op4_warc_members, op7_byte_windows, op10_source_mix)}
 
 SQL: dict[str, str] = {
     "op4_warc_members": """

@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import window as W
 
-from .common import arrow_rows, input_bytes, pick, slices, stage, text_bytes
+from .common import arrow_rows, pick, shuffle_width, slices, stage, text_bytes
 from .rolling import prefix_sums, slice_hash, byte_values
 
 U64 = np.uint64
@@ -226,11 +226,14 @@ _SHARD = pa.schema([("first_id", pa.int64()), ("part", pa.int64()), ("n_docs", p
 _ROW = pa.schema([("doc_id", pa.int64()), ("local", pa.int64()), ("n_tokens", pa.int64()), ("ids_crc32", pa.int64()), ("first_id", pa.int64()), ("part", pa.int64()), ("n_in_part", pa.int64())])
 
 
+_ENCODERS: dict[str, PieceEncoder] = {}  # a worker keeps what it has learnt from task to task
+
+
 def _encoder(path: str, end_id: int, piece: int = 1 << 20):
     def run(it):
         from pyspark import TaskContext
 
-        encoder = PieceEncoder(path)
+        encoder = _ENCODERS.get(path) or _ENCODERS.setdefault(path, PieceEncoder(path))
         put = arrow_rows(_SHARD)
         task, serial = TaskContext.get().partitionId(), 0
         doc_ids, texts, size = [], [], 0
@@ -298,7 +301,7 @@ def write_shards(docs: DataFrame, tokenizer_path: str, end_id: int = 0, id_col:
     ``part`` orders the shards: range partition, then place inside it.  Texts cross the network once, before encoding.
     """
     rows = pick(docs, doc_id=id_col, text=text_col)
-    parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-min(input_bytes(rows), 1 << 50) // bytes_each))
+    parts = shuffle_width(rows, bytes_each)
     ordered = rows.repartitionByRange(parts, F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
     return stage(ordered.mapInArrow(_encoder(tokenizer_path, end_id), _ddl(_SHARD)), "tokens")
 
@@ -308,7 +311,6 @@ def read_shards(shards: DataFrame) -> DataFrame:
 
     Base offsets: a running sum over one row per shard (a few MB of ids each), joined back by shard.
     """
-    spark = shards.sparkSession
     base = shards.select("part", "n_tokens", F.coalesce(F.sum("n_tokens").over(W.Window.orderBy("part").rowsBetween(W.Window.unboundedPreceding, -1)), F.lit(0)).alias("base")).select("part", "base")
     rows = shards.select("first_id", "part", "data").mapInArrow(_reader, _ddl(_ROW))
     return rows.join(base, "part").select("doc_id", (F.col("base") + F.col("local")).alias("start"), "n_tokens", "ids_crc32", "part")
