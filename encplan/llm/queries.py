@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import media, mixing, substring_dedup, suffix_dedup, tokens, warc
+from . import media, mixing, simhash, substring_dedup, suffix_dedup, tokens, warc
 from .common import table
 
 TOKENIZER = "byte_bpe_50k.json"
@@ -40,11 +40,16 @@ def op7_byte_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
 
 
+def op8_simhash_components(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = simhash.near_components(table(spark, sf_dir, "documents"), size=3, distance=2)
+    return out.select("doc_id", simhash.hex_code(F.col("code")).alias("fingerprint"), "component_id")
+
+
 def op10_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_word_windows, op2_token_shards, op3_telephony_media, op4_warc_members, op7_byte_windows, op10_source_mix)}
+QUERIES = {f.__name__: f for f in (op1_word_windows, op2_token_shards, op3_telephony_media, op4_warc_members, op7_byte_windows, op8_simhash_components, op10_source_mix)}
 
 SQL: dict[str, str] = {
     "op4_warc_members": """
