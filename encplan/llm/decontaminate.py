@@ -229,3 +229,23 @@ def matches(docs: DataFrame, items: DataFrame, n: int = 3, least_seeds: int = 8,
     if out is None:
         return spark.createDataFrame([], "doc_id bigint, item_id bigint, score double, start_word bigint, stop_word bigint")
     return out
+
+
+def drop_contaminated(docs: DataFrame, items: DataFrame, n: int = 3, least_seeds: int = 8, threshold: float = 0.4, block_bytes: int = 4 << 20, id_col: str = "doc_id", text_col: str = "text", item_id_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
+    """The documents that align with no item; all columns, no join."""
+    rows = pick(docs, doc_id=id_col, text=text_col).withColumn("text", F.col("text").cast("binary"))
+    out, schema = docs, docs.schema
+    for ids, texts in item_blocks(items, item_id_col, item_text_col, block_bytes):
+        block = Items(ids, texts, n)
+        counted = rows.mapInArrow(_counter(block), "gram bigint, docs bigint").groupBy("gram").agg(F.sum("docs").alias("docs"))
+        block.choose({r.gram & (1 << 64) - 1: r.docs for r in counted.toLocalIterator()}, least_seeds)
+
+        def run(it, match=_matcher(block, threshold)):
+            for batch in slices(it):
+                texts = [b"" if t is None else t.encode("utf-8", "surrogatepass") for t in batch.column(text_col).to_pylist()]
+                numbered = pa.RecordBatch.from_arrays([pa.array(range(len(texts)), pa.int64()), pa.array(texts, pa.binary())], names=["doc_id", "text"])
+                bad = {i for found in match([numbered]) for i in found.column("doc_id").to_pylist()}
+                yield batch.filter(pa.array([i not in bad for i in range(len(texts))]))
+
+        out = out.mapInArrow(run, schema)
+    return out

@@ -19,6 +19,7 @@ from pyspark.sql import window as W
 from .common import WORD, pick, stage
 
 BITS, LEVELS = 10, 6
+SALTS = 32  # a source's documents meet its threshold in so many groups, so one large source is no single task
 
 
 def word_count(text: Column) -> Column:
@@ -67,11 +68,12 @@ def thresholds(sized: DataFrame, targets: DataFrame, bits: int = BITS, levels: i
         .withColumn("rest", F.col("target") - F.col("whole") * F.col("source_size"))
         .select(F.struct("source").alias("key"), "whole", "rest", F.lit(0).cast("long").alias("prefix"), F.lit(0).cast("long").alias("edge"))
     )
-    rows = sized.select(F.struct("source").alias("key"), "size", "hash")
+    salts = F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1)))
+    rows = sized.select(F.struct("source").alias("key"), "size", "hash", F.pmod(F.col("hash"), F.lit(SALTS)).cast("int").alias("salt"))
     ordered = W.Window.partitionBy("key").orderBy("bucket")
     for level in range(1, levels + 1):
         shift = bits * (levels - level)
-        inside = rows.join(state, "key").where(F.shiftright("hash", shift + bits) == F.col("prefix"))
+        inside = rows.join(state.withColumn("salt", salts), ["key", "salt"]).where(F.shiftright("hash", shift + bits) == F.col("prefix"))
         summed = inside.groupBy("key", "whole", "rest", F.shiftright("hash", shift).alias("bucket")).agg(F.sum("size").alias("amount"))
         running = summed.withColumn("upto", F.sum("amount").over(ordered.rowsBetween(W.Window.unboundedPreceding, 0)))
         # the boundary is the first bucket whose running sum passes the rest; if none does, the level ends behind its last bucket
@@ -97,13 +99,31 @@ def thresholds(sized: DataFrame, targets: DataFrame, bits: int = BITS, levels: i
     return finished.unionByName(ended) if levels > 1 else ended
 
 
-def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights=(5.0, 2.0, 1.0), share: float = 1.5, ceiling: float = 2.0) -> DataFrame:
-    """Per document: doc_id, size, source, source_size, target, copies, taken."""
+def _plan(docs: DataFrame, id_col: str, text_col: str, source_col: str, weights, share: float, ceiling: float) -> tuple[DataFrame, DataFrame]:
+    """(documents with size and hash, one row per source with its target and threshold), both stored."""
     rows = pick(docs, doc_id=id_col, text=text_col, source=source_col)
     sized = stage(rows.select("doc_id", "source", word_count(F.col("text")).alias("size"), id_hash(F.col("doc_id")).alias("hash")), "mix")
     targets = stage(source_targets(sized, weights, share, ceiling).coalesce(1), "targets")
     edges = thresholds(sized, targets)
-    per_source = targets.withColumn("key", F.struct("source")).drop("source").join(edges, "key", "left")
+    return sized, stage(targets.withColumn("key", F.struct("source")).drop("source").join(edges, "key", "left"), "edges")
+
+
+def _copies():
+    return F.coalesce(F.col("whole"), F.lit(0)) + F.when(F.col("hash") < F.coalesce(F.col("below"), F.lit(0)), 1).otherwise(0)
+
+
+def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights=(5.0, 2.0, 1.0), share: float = 1.5, ceiling: float = 2.0) -> DataFrame:
+    """Per document: doc_id, size, source, source_size, target, copies, taken."""
+    sized, per_source = _plan(docs, id_col, text_col, source_col, weights, share, ceiling)
     out = sized.withColumn("key", F.struct("source")).join(per_source, "key", "left")
-    copies = F.coalesce(F.col("whole"), F.lit(0)) + F.when(F.col("hash") < F.coalesce(F.col("below"), F.lit(0)), 1).otherwise(0)
-    return out.select("doc_id", "size", "source", "source_size", "target", copies.alias("copies"), (copies * F.col("size")).alias("taken"))
+    return out.select("doc_id", "size", "source", "source_size", "target", _copies().alias("copies"), (_copies() * F.col("size")).alias("taken"))
+
+
+def take(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights=(5.0, 2.0, 1.0), share: float = 1.5, ceiling: float = 2.0) -> DataFrame:
+    """The mixed corpus: every document as often as the mix takes it; the columns of ``docs``."""
+    _, per_source = _plan(docs, id_col, text_col, source_col, weights, share, ceiling)
+    names = {c: f"_{i}" for i, c in enumerate(docs.columns)}
+    rows = docs.select(*(F.col(f"`{c}`").alias(n) for c, n in names.items()))
+    rows = rows.withColumn("hash", id_hash(F.col(names[id_col]))).withColumn("key", F.struct(F.col(names[source_col]).alias("source")))
+    out = rows.join(per_source.select("key", "whole", "below"), "key", "left").withColumn("copy", F.explode(F.array_repeat(F.lit(0), _copies().cast("int"))))
+    return out.select(*(F.col(n).alias(c) for c, n in names.items()))

@@ -270,3 +270,16 @@ def score(docs: DataFrame, model: QualityModel, threshold: float = 0.3, id_col:
     rows = pick(docs, doc_id=id_col, text=text_col).withColumn("text", F.col("text").cast("binary"))
     out = rows.mapInArrow(_scorer(model), "doc_id bigint, score double, n_lines bigint")
     return out.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"), "n_lines")
+
+
+def keep_good(docs: DataFrame, model: QualityModel, threshold: float = 0.3, text_col: str = "text") -> DataFrame:
+    """The documents the model does not reject; all columns, no join."""
+    schema = docs.schema
+
+    def run(it):
+        for batch in slices(it):
+            texts = [b"" if t is None else t.encode("utf-8", "surrogatepass") for t in batch.column(text_col).to_pylist()]
+            if texts:
+                yield batch.filter(pa.array(model.score(Batch(texts, "word"))[0] >= threshold))
+
+    return docs.mapInArrow(run, schema)

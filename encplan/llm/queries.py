@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import media, mixing, simhash, substring_dedup, suffix_dedup, tokens, warc
+from . import decontaminate, media, mixing, quality_crf, simhash, substring_dedup, suffix_dedup, tokens, warc
 from .common import table
 
 TOKENIZER = "byte_bpe_50k.json"
@@ -35,6 +35,12 @@ def op4_warc_members(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.round_trip(table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
+def op5_line_crf(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    model = quality_crf.fit(docs, table(spark, sf_dir, "labels"))
+    return quality_crf.score(docs, model)
+
+
 def op7_byte_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = suffix_dedup.dedup_bytes(table(spark, sf_dir, "documents"), width=50)
     return out.select("doc_id", "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
@@ -45,11 +51,15 @@ def op8_simhash_components(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", simhash.hex_code(F.col("code")).alias("fingerprint"), "component_id")
 
 
+def op9_benchmark_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.matches(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op10_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_word_windows, op2_token_shards, op3_telephony_media, op4_warc_members, op7_byte_windows, op8_simhash_components, op10_source_mix)}
+QUERIES = {f.__name__: f for f in (op1_word_windows, op2_token_shards, op3_telephony_media, op4_warc_members, op5_line_crf, op7_byte_windows, op8_simhash_components, op9_benchmark_leaks, op10_source_mix)}
 
 SQL: dict[str, str] = {
     "op4_warc_members": """

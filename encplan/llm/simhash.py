@@ -244,3 +244,149 @@ def near_components(docs: DataFrame, size: int = 3, distance: int = 2, seed: int
 def hex_code(code):
     """16 lower-case hex digits of a signed bigint column."""
     return F.lpad(F.lower(F.hex(code)), 16, "0")
+
+
+# ---- near copies by similarity: wide SimHash, banded top nodes, estimated Jaccard ----
+
+FIRST_WORDS, SECOND_WORDS, BANDS, BAND_BITS = 4, 32, 32, 12
+_WIDE = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("code", pa.binary())])
+_KEYED = pa.schema([("key", pa.int64()), ("rep", pa.int64()), ("n", pa.int64()), ("code", pa.binary())])
+_CAND = pa.schema([("key", pa.int64()), ("rep", pa.int64())])
+
+
+def wide_fingerprint(text: bytes, words: int, size: int = 5) -> tuple[int, bytes]:
+    """(distinct shingles, SimHash of 64 * ``words`` bits over the set of shingles)."""
+    from .rolling import mix
+
+    parts = list(shingle_hashes(text, size))
+    hashes = np.unique(np.concatenate(parts)) if parts else np.zeros(0, dtype=U64)
+    out = np.zeros(words, dtype="<u8")
+    for w in range(words):
+        counts = np.zeros(64, dtype=np.int64)
+        for at in range(0, len(hashes), 1 << 16):
+            h = mix(hashes[at : at + (1 << 16)], 0x9E3779B97F4A7C15 * (w + 1))
+            counts += np.unpackbits(h.astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+        out[w] = np.packbits((2 * counts > len(hashes)).astype(np.uint8), bitorder="little").view("<u8")[0]
+    return len(hashes), out.tobytes()
+
+
+def _wide(words: int, size: int):
+    def run(it):
+        put = arrow_rows(_WIDE)
+        for batch in slices(it):
+            for doc_id, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist(), strict=True):
+                n, code = wide_fingerprint(text or b"", words, size)
+                yield from put((doc_id, n, code), len(code) + 32)
+        yield from put(None)
+
+    return run
+
+
+def _bands(bands: int, bits: int):
+    """One row per band: the band's number and its bits are the shared pattern of a top node."""
+
+    def run(it):
+        for batch in slices(it, 4096):
+            rep, n, code = batch.column("rep"), batch.column("n"), batch.column("code")
+            planes = np.unpackbits(np.frombuffer(b"".join(code.to_pylist()), dtype=np.uint8).reshape(batch.num_rows, -1), axis=1, bitorder="little")
+            for b in range(bands):
+                at = (b * bits + np.arange(bits)) * 41 % planes.shape[1]  # 41 is odd: every bit is used before one is used again
+                value = (planes[:, at].astype(np.int64) << np.arange(bits)).sum(axis=1)
+                yield pa.RecordBatch.from_arrays([pa.array((b << bits) + value), rep, n, code], schema=_KEYED)
+
+    return run
+
+
+def similarity(bits_apart: np.ndarray, width: int, n_a: np.ndarray, n_b: np.ndarray) -> np.ndarray:
+    """Jaccard similarity of two sets, estimated from their SimHash distance and sizes."""
+    cosine = np.maximum(np.cos(np.pi * bits_apart / width), 0.0)
+    shared = np.minimum(cosine * np.sqrt(n_a * n_b), np.minimum(n_a, n_b))
+    return shared / np.maximum(n_a + n_b - shared, 1e-9)
+
+
+def _groups(it, names):
+    cols = [[] for _ in names]
+    for batch in it:
+        for c, name in zip(cols, names, strict=True):
+            c.append(batch.column(name).to_numpy(zero_copy_only=False))
+    if not cols[0]:
+        return
+    cols = [np.concatenate(c) for c in cols]
+    order = np.lexsort((cols[1], cols[0]))
+    cols = [c[order] for c in cols]
+    new = np.flatnonzero(np.concatenate([[True], cols[0][1:] != cols[0][:-1]]))
+    for a, b in zip(new.tolist(), np.append(new[1:], len(cols[0])).tolist(), strict=True):
+        if b - a > 1:
+            yield [c[a:b] for c in cols]
+
+
+def _close_pairs(n: np.ndarray, code: np.ndarray, least: float, block: int = 256):
+    """Positions (i, j), i before j, whose estimated similarity reaches ``least``; in blocks of rows."""
+    words = np.frombuffer(b"".join(code.tolist()), dtype="<u8").reshape(len(code), -1)
+    for at in range(0, len(words), block):
+        mine = words[at : at + block]
+        for other in range(at, len(words), 4096):
+            rest = words[other : other + 4096]
+            apart = np.zeros((len(mine), len(rest)), dtype=np.int64)
+            for w in range(words.shape[1]):
+                apart += np.bitwise_count(mine[:, w, None] ^ rest[None, :, w])
+            near = similarity(apart, 64 * words.shape[1], n[at : at + block, None].astype(float), n[None, other : other + 4096].astype(float)) >= least
+            i, j = np.nonzero(near)
+            i, j = i + at, j + other
+            yield i[i < j], j[i < j]
+
+
+def _with_mates(least: float):
+    def run(it):
+        put = arrow_rows(_CAND)
+        for key, rep, n, code in _groups(it, ("key", "rep", "n", "code")):
+            mate = np.zeros(len(rep), dtype=bool)
+            for i, j in _close_pairs(n, code, least):
+                mate[i] = mate[j] = True
+            for r in rep[mate].tolist():
+                yield from put((int(key[0]), r))
+        yield from put(None)
+
+    return run
+
+
+def _near(least: float):
+    def run(it):
+        put = arrow_rows(_LINK)
+        for _, rep, n, code in _groups(it, ("key", "rep", "n", "code")):
+            labels = np.arange(len(rep))
+            for i, j in _close_pairs(n, code, least):
+                labels = merge(labels, i, j)
+            for i in np.flatnonzero(labels != np.arange(len(rep))).tolist():
+                yield from put((int(rep[i]), int(rep[labels[i]])))
+        yield from put(None)
+
+    return run
+
+
+def near_copy_groups(docs: DataFrame, size: int = 5, least: float = 0.8, slack: float = 0.12, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """Per document: doc_id, component_id, for documents whose shingle sets have a similarity of ``least`` or more.
+
+    Two rounds of the same search.  First a 256-bit SimHash of every document, top nodes by bands of its bits; documents that have a mate in
+    their node within ``least - slack`` go on.  Then a 2048-bit SimHash of those only, in the same nodes, whose estimate has a
+    standard error near 0.02, decides.  Nodes return spanning stars, never pairs.  A pair at the threshold shares a node with probability 0.99.
+    """
+    rows = pick(docs, doc_id=id_col, text=text_col).where("doc_id IS NOT NULL").withColumn("text", F.col("text").cast("binary"))
+    own = stage(rows.mapInArrow(_wide(FIRST_WORDS, size), "doc_id bigint, n bigint, code binary"), "wide")
+    codes = own.groupBy("n", "code").agg(F.min("doc_id").alias("rep"))
+    width = shuffle_width(rows, 8 << 20)
+    keyed = codes.select("rep", "n", "code").mapInArrow(_bands(BANDS, BAND_BITS), "key bigint, rep bigint, n bigint, code binary").repartition(width, "key")
+    mates = stage(keyed.mapInArrow(_with_mates(least - slack), "key bigint, rep bigint"), "mates")
+    chosen = rows.join(mates.select(F.col("rep").alias("doc_id")).distinct(), "doc_id", "left_semi")
+    second = chosen.mapInArrow(_wide(SECOND_WORDS, size), "doc_id bigint, n bigint, code binary").withColumnRenamed("doc_id", "rep")
+    links = mates.join(second, "rep").select("key", "rep", "n", "code").repartition(width, "key").mapInArrow(_near(least), "u bigint, v bigint")
+    roots = components(links)
+    named = own.groupBy("n", "code").agg(F.min("doc_id").alias("rep")).join(roots, F.col("rep") == F.col("node"), "left").select("n", "code", F.coalesce("root", "rep").alias("component_id"))
+    return own.join(named, ["n", "code"]).select("doc_id", "component_id")
+
+
+def keep_one(docs: DataFrame, id_col: str = "doc_id", **options) -> DataFrame:
+    """The documents without near copies of a smaller id; all columns. Rows without an id stay."""
+    groups = near_copy_groups(docs, id_col=id_col, **options)
+    extra = groups.where("component_id <> doc_id").select(F.col("doc_id").alias(id_col)).distinct()
+    return docs.join(extra, id_col, "left_anti").select(*docs.columns)
