@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, media, mixing, quality_crf, simhash, substring_dedup, suffix_dedup, tokens, warc
+from . import decontaminate, licenses, media, mixing, quality_crf, simhash, substring_dedup, suffix_dedup, tokens, warc
 from .common import table
 
 TOKENIZER = "byte_bpe_50k.json"
@@ -41,6 +41,14 @@ def op5_line_crf(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_crf.score(docs, model)
 
 
+def op6_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents as files of a tree per source: the id's remainders place them one to three directories deep."""
+    docs = table(spark, sf_dir, "documents")
+    parts = F.array(F.col("lang"), F.concat(F.lit("d"), F.col("doc_id") % 17), F.concat(F.lit("e"), F.col("doc_id") % 5))
+    path = F.concat_ws("/", F.col("source"), F.slice(parts, F.lit(1), (F.coalesce(F.col("doc_id"), F.lit(0)) % 4).cast("int")), F.concat(F.col("doc_id"), F.lit(".txt")))
+    return licenses.scan(docs.select("doc_id", path.alias("path"), "text"))
+
+
 def op7_byte_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = suffix_dedup.dedup_bytes(table(spark, sf_dir, "documents"), width=50)
     return out.select("doc_id", "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
@@ -59,7 +67,7 @@ def op10_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_word_windows, op2_token_shards, op3_telephony_media, op4_warc_members, op5_line_crf, op7_byte_windows, op8_simhash_components, op9_benchmark_leaks, op10_source_mix)}
+QUERIES = {f.__name__: f for f in (op1_word_windows, op2_token_shards, op3_telephony_media, op4_warc_members, op5_line_crf, op6_license_scan, op7_byte_windows, op8_simhash_components, op9_benchmark_leaks, op10_source_mix)}
 
 SQL: dict[str, str] = {
     "op4_warc_members": """
