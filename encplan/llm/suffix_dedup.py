@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from .repeats import remove_repeats
 
 
-def dedup_bytes(docs: DataFrame, width: int = 50, first_digit: int = 16, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = 4 << 20) -> DataFrame:
+def dedup_bytes(docs: DataFrame, width: int = 50, first_digit: int = 20, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = 4 << 20) -> DataFrame:
     """Per document: doc_id, n_bytes, n_removed, spans (byte offsets removed), kept (bytes left)."""
     out = remove_repeats(docs, "byte", width, min(first_digit, width), id_col, text_col, block_bytes)
     return out.select("doc_id", F.col("n_tokens").alias("n_bytes"), "n_removed", "spans", "kept")
