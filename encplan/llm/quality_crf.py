@@ -222,15 +222,21 @@ def held_out(doc_id):
 
 def fit(docs: DataFrame, labels: DataFrame, sample: int = 2500, longest: int = 16_384, most_lines: int = 48, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> QualityModel:
     """Fit on at most ``sample`` labelled documents of each class from the four learning folds."""
-    rows = pick(docs, doc_id=id_col, text=text_col).where(~held_out(F.col("doc_id")))
-    known = pick(labels, doc_id=id_col, label=label_col).where("label IN (0, 1)").groupBy("doc_id").agg(F.min("label").alias("label"))
     text = F.coalesce(F.col("text"), F.lit(""))
     short = (F.octet_length(text) <= longest) & (F.regexp_count(text, F.lit("\n")) < most_lines)
-    joined = rows.where(short).join(known, "doc_id")
+    rows = pick(docs, doc_id=id_col, text=text_col).where(short & ~held_out(F.col("doc_id")))
+    known = pick(labels, doc_id=id_col, label=label_col).where(F.col("label").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
+    known = known.groupBy("doc_id").agg(F.min("label").alias("label"))
     order = F.md5(F.col("doc_id").cast("string").cast("binary"))
+    totals = {r.label: r.n for r in known.groupBy("label").agg(F.count("*").alias("n")).collect()}
     texts, y = [], []
     for value in (0, 1):
-        for r in joined.where(F.col("label") == value).orderBy(order, "text").limit(sample).select(F.col("text").cast("binary").alias("text")).toLocalIterator():
+        # ids are drawn from the labels alone: a share of the hash range first, so that sorting touches a bounded number of rows
+        share = min(1.0, 4.0 * sample / max(totals.get(value, 0), 1))
+        inside = F.conv(F.substring(order, 1, 8), 16, 10).cast("long") <= int(share * 0xFFFFFFFF)
+        chosen = known.where((F.col("label") == value) & inside).orderBy(order).limit(sample).select("doc_id")
+        some = rows.join(F.broadcast(chosen), "doc_id").select("doc_id", F.col("text").cast("binary").alias("text")).collect()
+        for r in sorted(some, key=lambda r: (r.doc_id, bytes(r.text or b""))):
             texts.append(bytes(r.text) if r.text is not None else b"")
             y.append(value)
     return train(texts, y)
