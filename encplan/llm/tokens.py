@@ -206,7 +206,8 @@ class PieceEncoder:
             self.forget()
         number = self.number
         names = distinct.tolist()
-        fresh = np.array([i for i, k in enumerate(names) if k not in number], dtype=np.int64)
+        known = list(map(number.get, names))
+        fresh = np.array([i for i, k in enumerate(known) if k is None], dtype=np.int64)
         if len(fresh):
             where = first[fresh]
             edge = np.isin(start[where], bound) | np.isin(stop[where], bound)
@@ -214,7 +215,7 @@ class PieceEncoder:
                 if chosen.any():
                     spots = where[chosen]
                     learn([names[i] for i in fresh[chosen].tolist()], [raw[a:b] for a, b in zip(start[spots].tolist(), stop[spots].tolist(), strict=True)])
-        entry = np.fromiter((number[k] for k in names), dtype=np.int64, count=len(names))[inverse]
+        entry = np.fromiter(map(number.__getitem__, names) if len(fresh) else known, dtype=np.int64, count=len(names))[inverse]
         n = self.length[entry]
         total = np.concatenate([[0], np.cumsum(n)])
         source = np.repeat(self.offset[entry] - total[:-1], n) + np.arange(total[-1])
@@ -226,14 +227,22 @@ _SHARD = pa.schema([("first_id", pa.int64()), ("part", pa.int64()), ("n_docs", p
 _ROW = pa.schema([("doc_id", pa.int64()), ("local", pa.int64()), ("n_tokens", pa.int64()), ("ids_crc32", pa.int64()), ("first_id", pa.int64()), ("part", pa.int64()), ("n_in_part", pa.int64())])
 
 
-_ENCODERS: dict[str, PieceEncoder] = {}  # a worker keeps what it has learnt from task to task
+_ENCODERS: dict[str, PieceEncoder] = {}
 
 
-def _encoder(path: str, end_id: int, piece: int = 1 << 20):
+def encoder_for(path: str) -> PieceEncoder:
+    """The process's encoder: a worker keeps what it has learnt from task to task. (A module-level function, so that it is shipped by
+    name and finds this module's dictionary, not a copy of it.)"""
+    if path not in _ENCODERS:
+        _ENCODERS[path] = PieceEncoder(path)
+    return _ENCODERS[path]
+
+
+def _encoder(path: str, end_id: int, piece: int = 2 << 20):
     def run(it):
         from pyspark import TaskContext
 
-        encoder = _ENCODERS.get(path) or _ENCODERS.setdefault(path, PieceEncoder(path))
+        encoder = encoder_for(path)
         put = arrow_rows(_SHARD)
         task, serial = TaskContext.get().partitionId(), 0
         doc_ids, texts, size = [], [], 0
