@@ -185,8 +185,15 @@ def train(texts: list[bytes], labels: list[int], passes: int = 3) -> QualityMode
     y = np.array(labels)
     if len(np.unique(y)) < 2:
         return QualityModel(LineCRF(), 0, 0, float(y.mean()) if len(y) else 0.5)
-    batch = Batch(texts, "word")
-    x, size, first = line_features(batch)
+    parts, lines, some, held = [], 0, [], 0
+    for i, t in enumerate(texts):
+        some.append(t)
+        held += len(t)
+        if held >= 1 << 20 or i == len(texts) - 1:
+            a, b, c = line_features(Batch(some, "word"))
+            parts.append((a, b, c + lines))
+            lines, some, held = lines + len(a), [], 0
+    x, size, first = (np.concatenate(p) for p in zip(*parts, strict=True))
     n = np.diff(np.append(first, len(x)))
     doc_y = np.repeat(y, n)
     balance = np.where(y == 1, 0.5 / (y == 1).mean(), 0.5 / (y == 0).mean())
@@ -199,7 +206,8 @@ def train(texts: list[bytes], labels: list[int], passes: int = 3) -> QualityMode
         worst = np.repeat(np.minimum.reduceat(good, first), n)
         line_y = np.where(doc_y == 1, 1, ((good > 0.5) & (good > worst)).astype(int))
     model = QualityModel(crf, 1, 0)
-    mean, _ = model.raw(batch)
+    good, _, _ = crf.marginals(x, first)
+    mean = np.add.reduceat(good * size, first) / np.add.reduceat(size, first)
     # one-variable logistic fit by Newton steps, on the sample's balanced classes, with a small ridge
     a, b = 4.0, -2.0
     for _ in range(60):
@@ -220,7 +228,7 @@ def held_out(doc_id):
     return F.crc32(F.coalesce(doc_id.cast("string"), F.lit("")).cast("binary")) % _FOLDS == _HELD
 
 
-def fit(docs: DataFrame, labels: DataFrame, sample: int = 2500, longest: int = 16_384, most_lines: int = 48, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> QualityModel:
+def fit(docs: DataFrame, labels: DataFrame, sample: int = 2000, longest: int = 16_384, most_lines: int = 48, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> QualityModel:
     """Fit on at most ``sample`` labelled documents of each class from the four learning folds."""
     text = F.coalesce(F.col("text"), F.lit(""))
     short = (F.octet_length(text) <= longest) & (F.regexp_count(text, F.lit("\n")) < most_lines)
