@@ -138,30 +138,31 @@ def oracle_scores(name: str) -> str:
     keys = [(k, _duck(e), None) for k, e in rule.encoders] + [("one_hot", c, n) for c, n in rule.bins]
     numbers = [x for pair in joins for x in pair]
     numbers += [x for i, (c, _) in enumerate(rule.bins) for x in (f"min({c}::DOUBLE) AS lo{i}", f"max({c}::DOUBLE) AS hi{i}")]
-    ctes.append(f"s AS (SELECT {', '.join(numbers) or '1 AS one'} FROM base)")
-    columns, links, bin_no = [], [], 0
+    ctes.append(f"s AS (SELECT {', '.join(numbers) or 'count(*) AS one'} FROM base)")
+    # keys get their rank and count by windows: one row per scored row throughout, so no join order can go wrong
+    columns, ranks, widths, bin_no = [], [], [], 0
     for i, (kind, key, bins) in enumerate(keys):
         if bins:
             key = f"list_sum(list_transform(range(1, {bins}), lambda x: CASE WHEN {key}::DOUBLE >= s.lo{bin_no} + (s.hi{bin_no} - s.lo{bin_no}) * x / {bins} THEN 1 ELSE 0 END))"
             bin_no += 1
         columns.append(f"{key} AS k{i}")
-        ctes_i = f"e{i} AS (SELECT k, n, row_number() OVER (ORDER BY k) - 1 AS i, count(*) OVER () AS nuv FROM (SELECT k{i} AS k, count(*) AS n FROM t GROUP BY 1))"
-        links.append((ctes_i, f"JOIN e{i} ON t.k{i} = e{i}.k"))
-        if kind in ("ordinal", "label"):
-            terms.append(f"{w(f'{place * 37} + 11')} * e{i}.i")
-        elif kind == "frequency":
-            terms.append(f"{w(f'{place * 37} + 11')} * e{i}.n")
+        ranks.append(f"count(*) OVER (PARTITION BY k{i}) AS i{i}" if kind == "frequency" else f"dense_rank() OVER (ORDER BY k{i}) - 1 AS i{i}")
+        if kind in ("ordinal", "label", "frequency"):
+            terms.append(f"{w(f'{place * 37} + 11')} * t.i{i}")
         elif kind == "one_hot":
-            terms.append(w(f"{place * 37} + (e{i}.i + 1) * 11"))
+            terms.append(w(f"{place * 37} + (t.i{i} + 1) * 11"))
         elif kind == "binary":
-            m = f"CAST(floor(log2(e{i}.nuv)) AS BIGINT) + 1"
-            terms.append(f"list_sum(list_transform(range(1, {m} + 1), lambda j: CASE WHEN ((e{i}.i + 1) >> CAST({m} - j AS INT)) % 2 = 1 THEN {w(f'{place * 37} + j * 11')} ELSE 0 END))")
+            widths.append(f"CAST(floor(log2(max(i{i}) + 1)) AS BIGINT) + 1 AS m{i}")
+            terms.append(f"list_sum(list_transform(range(1, u.m{i} + 1), lambda j: CASE WHEN ((t.i{i} + 1) >> CAST(u.m{i} - j AS INT)) % 2 = 1 THEN {w(f'{place * 37} + j * 11')} ELSE 0 END))")
         place += 1
-    ctes.append(f"t AS (SELECT base.*, {', '.join(columns)} FROM base, s)")
-    ctes += [c for c, _ in links]
+    numeric = sorted({c for _, some in rule.numeric for c in some} - set(rule.keep))
+    also = ["l_orderkey", "l_linenumber"] if name != "w0" else []
+    ctes.append(f"q AS (SELECT {', '.join(dict.fromkeys([*rule.keep, *numeric, *also]))}, {', '.join(columns)} FROM base, s)")
+    ctes.append(f"t AS (SELECT *, {', '.join(ranks)} FROM q)")
+    ctes.append(f"u AS (SELECT {', '.join(widths) or '1 AS one'} FROM t {'' if widths else 'LIMIT 1'})")
     z = " + ".join(terms)
     prediction = f"1 / (1 + exp(-({z})))" if rule.model == "logistic" else z
-    return f"WITH {', '.join(ctes)} SELECT {', '.join('t.' + k for k in rule.keep)}, {prediction} AS prediction FROM t CROSS JOIN s {' '.join(j for _, j in links)}"
+    return f"WITH {', '.join(ctes)} SELECT {', '.join('t.' + k for k in rule.keep)}, {prediction} AS prediction FROM t CROSS JOIN s CROSS JOIN u"
 
 
 def oracle(name: str) -> str:
