@@ -115,3 +115,28 @@ def slices(it, rows: int = 1024, limit: int = 8 << 20):
 def pick(df: DataFrame, **columns: str) -> DataFrame:
     """Only the named columns, under the operator's own names: extra columns and clashing names go."""
     return df.select(*(F.col(f"`{source}`").alias(name) for name, source in columns.items()))
+
+
+BUCKETS = 1 << 20
+
+
+def _bucket(column):
+    return F.pmod(F.xxhash64(column), F.lit(BUCKETS))
+
+
+def _by_bucket(df: DataFrame, ids: DataFrame, id_col: str):
+    """(rows whose id's hash bucket holds none of ``ids``, the other rows). At most BUCKETS buckets exist, so their broadcast is bounded."""
+    buckets = ids.select(_bucket(F.col(id_col)).alias("_b")).distinct()
+    hit = _bucket(F.col(f"`{id_col}`")) == F.col("_b")
+    return df.join(F.broadcast(buckets), hit, "left_anti"), df.join(F.broadcast(buckets), hit, "left_semi")
+
+
+def semi_by_id(df: DataFrame, ids: DataFrame, id_col: str) -> DataFrame:
+    """Rows of df whose id is in ``ids`` (distinct, column ``id_col``). Only rows that share a hash bucket with some id are shuffled."""
+    return _by_bucket(df, ids, id_col)[1].join(ids, id_col, "left_semi").select(*(F.col(f"`{c}`") for c in df.columns))
+
+
+def anti_by_id(df: DataFrame, ids: DataFrame, id_col: str) -> DataFrame:
+    """Rows of df whose id is not in ``ids``; rows whose bucket is free of ids stay where they are."""
+    clear, others = _by_bucket(df, ids, id_col)
+    return clear.unionAll(others.join(ids, id_col, "left_anti").select(*(F.col(f"`{c}`") for c in df.columns)))

@@ -169,6 +169,8 @@ def inherit(own: DataFrame) -> DataFrame:
     chosen = votes.groupBy("directory").agg(F.max(F.struct("n", "top", "license")).alias("best")).select(F.col("directory").alias("name"), F.col("best.license").alias("given"))
     chain = placed.where("directory IS NOT NULL").select("directory").distinct().select("directory", F.explode(ancestors(F.col("directory"))).alias("up")).select("directory", "up.depth", "up.name")
     nearest = chain.join(chosen, "name").groupBy("directory").agg(F.max(F.struct("depth", "name", "given")).alias("found")).select("directory", F.col("found.name").alias("source"), F.col("found.given").alias("given"))
+    # stored, so that the last join has plain exchanges on both sides and a large directory can be split
+    nearest = stage(nearest, "directories")
     out = placed.join(nearest, "directory", "left")
     return out.select("doc_id", "path", "license", "score", F.coalesce("license", "given").alias("effective_license"), F.when(F.col("license").isNull() & F.col("given").isNotNull(), F.col("source")).alias("inherited_from"))
 

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_rows, pick, shuffle_width, slices, stage
+from .common import anti_by_id, arrow_rows, pick, semi_by_id, shuffle_width, slices, stage
 from .components import components
 
 U64 = np.uint64
@@ -373,20 +373,20 @@ def near_copy_groups(docs: DataFrame, size: int = 5, least: float = 0.8, slack:
     """
     rows = pick(docs, doc_id=id_col, text=text_col).where("doc_id IS NOT NULL").withColumn("text", F.col("text").cast("binary"))
     own = stage(rows.mapInArrow(_wide(FIRST_WORDS, size), "doc_id bigint, n bigint, code binary"), "wide")
-    codes = own.groupBy("n", "code").agg(F.min("doc_id").alias("rep"))
+    codes = stage(own.groupBy("n", "code").agg(F.min("doc_id").alias("rep")), "wide-codes")
     width = shuffle_width(rows, 8 << 20)
     keyed = codes.select("rep", "n", "code").mapInArrow(_bands(BANDS, BAND_BITS), "key bigint, rep bigint, n bigint, code binary").repartition(width, "key")
     mates = stage(keyed.mapInArrow(_with_mates(least - slack), "key bigint, rep bigint"), "mates")
-    chosen = rows.join(mates.select(F.col("rep").alias("doc_id")).distinct(), "doc_id", "left_semi")
+    chosen = semi_by_id(rows, mates.select(F.col("rep").alias("doc_id")).distinct(), "doc_id")
     second = chosen.mapInArrow(_wide(SECOND_WORDS, size), "doc_id bigint, n bigint, code binary").withColumnRenamed("doc_id", "rep")
     links = mates.join(second, "rep").select("key", "rep", "n", "code").repartition(width, "key").mapInArrow(_near(least), "u bigint, v bigint")
     roots = components(links)
-    named = own.groupBy("n", "code").agg(F.min("doc_id").alias("rep")).join(roots, F.col("rep") == F.col("node"), "left").select("n", "code", F.coalesce("root", "rep").alias("component_id"))
+    named = codes.join(roots, F.col("rep") == F.col("node"), "left").select("n", "code", F.coalesce("root", "rep").alias("component_id"))
     return own.join(named, ["n", "code"]).select("doc_id", "component_id")
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", **options) -> DataFrame:
     """The documents without near copies of a smaller id; all columns. Rows without an id stay."""
     groups = near_copy_groups(docs, id_col=id_col, **options)
-    extra = groups.where("component_id <> doc_id").select(F.col("doc_id").alias(id_col)).distinct()
-    return docs.join(extra, id_col, "left_anti").select(*docs.columns)
+    extra = stage(groups.where("component_id <> doc_id").select(F.col("doc_id").alias(id_col)).distinct(), "extra")
+    return anti_by_id(docs, extra, id_col)
