@@ -42,7 +42,7 @@ def predict_row_udf(df: DataFrame, graph: PipelineGraph, keep: list[str] | None
     def score(*values):
         z = bias + sum(a * (b or 0.0) for a, b in zip(w, values[: len(w)], strict=True))
         z += sum(t.get(k, d) for (t, d), k in zip(tables, values[len(w) :], strict=True))
-        return 1 / (1 + math.exp(-z)) if logistic else float(z)
+        return 1 / (1 + math.exp(min(-z, 700.0))) if logistic else float(z)
 
     return rows.select(*(keep or graph.keep), F.udf(score, T.DoubleType())(*numeric, *keys).alias("prediction"))
 
@@ -54,7 +54,7 @@ def _score_frame(frame: pd.DataFrame, tables, w, bias, logistic, numeric, keys)
     for (table, default), k in zip(tables, keys, strict=True):
         column = frame[k].astype(object).where(frame[k].notna(), None)
         z += column.map(lambda x, t=table, d=default: t.get(x, d)).to_numpy(dtype=np.float64) if len(frame) else 0.0
-    return 1 / (1 + np.exp(-z)) if logistic else z
+    return 1 / (1 + np.exp(np.minimum(-z, 700.0))) if logistic else z
 
 
 def predict_arrow_udf(df: DataFrame, graph: PipelineGraph, keep: list[str] | None = None) -> DataFrame:

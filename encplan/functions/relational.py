@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -44,7 +45,7 @@ def asof_join(left: DataFrame, right: DataFrame, time: str, value: str, by: str
     if by is None:
         versions = right.agg(F.sort_array(F.collect_list(F.struct(F.col(time).alias("t"), F.col(value).alias("v"))), asc=False).alias("_all"))
         found = F.filter("_all", lambda x: x["t"] <= F.col(time))
-        return left.crossJoin(F.broadcast(versions)).withColumn(value, F.element_at(F.transform(found, lambda x: x["v"]), 1)).drop("_all")
+        return left.crossJoin(F.broadcast(versions)).withColumn(value, F.try_element_at(F.transform(found, lambda x: x["v"]), F.lit(1))).drop("_all")
     cols = left.columns
     a = left.withColumns({"_side": F.lit(1), value: F.lit(None).cast(dict(right.dtypes)[value])})
     b = right.select(*(F.col(c) if c in (time, by) else F.lit(None).cast(dict(left.dtypes)[c]).alias(c) for c in cols), F.lit(0).alias("_side"), value)
@@ -61,8 +62,6 @@ def register(df: DataFrame, name: str, graph: PipelineGraph, plan: TranslationPl
 
 def register_encoder(spark: SparkSession, name: str, spec) -> None:
     """One output of an encoder as a SQL function over Arrow batches: SELECT name(key)."""
-    import pandas as pd
-
     table, default = {k: v[0] for k, v, _ in spec.rows}, spec.default[0]
 
     @F.pandas_udf("double")
