@@ -2,7 +2,7 @@
 
 Public method (components in a logarithmic number of map-reduce rounds): a round links every larger neighbour of a node to the node's
 smallest neighbour, then every smaller neighbour likewise, until the links are stars.  Minima are partial aggregates and the joins are
-plain equi-joins that adaptive execution may split, so one node with very many links is no bottleneck.  Each round is written to shared
+salted, so one node with very many links is no bottleneck.  Each round is written to shared
 storage.
 """
 
@@ -19,6 +19,15 @@ def _state(links: DataFrame) -> tuple[int, int]:
     return int(row[0]), int(row[1] or 0)
 
 
+SALTS = 16
+
+
+def _meet(links: DataFrame, low: DataFrame) -> DataFrame:
+    """links with the minimum of their u, joined by (u, salt): a node's links meet its one minimum in several tasks."""
+    salted = low.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    return links.withColumn("salt", F.pmod(F.hash("v"), F.lit(SALTS))).join(salted, ["u", "salt"])
+
+
 def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
     """links: (u, v) bigint, any order, loops and repeats allowed. Returns (node, root) for nodes with a link other than
     the root itself; root is the smallest node of the component."""
@@ -29,9 +38,9 @@ def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
             break
         both = now.unionAll(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
-        large = both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+        large = _meet(both, low).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         low = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(low, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionAll(low.select("u", F.col("m").alias("v"))).distinct()
+        small = _meet(large, low).where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionAll(low.select("u", F.col("m").alias("v"))).distinct()
         now = stage(small, "links")
         before, state = state, _state(now)
         if before == state:
