@@ -21,6 +21,7 @@ from encplan.measures.metrics import exec_time
 from encplan.operators.translate import to_dataframe
 from encplan.plans import cost as C
 from encplan.plans import select as S
+from encplan.session import tune
 from encplan.workloads import pipelines as P
 
 
@@ -38,6 +39,7 @@ def main() -> None:
         .getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
+    tune(spark)
     times: dict[str, float] = {}
     ratios: dict[str, float] = {}
     for name in ("w0", "w1", "w2", "w4", "w5", "w7"):

@@ -278,10 +278,10 @@ _PLAN_SQL = f"""WITH base AS ({P.WIDE_SQL}),
     o AS (SELECT *, row_number() OVER (PARTITION BY e ORDER BY n DESC, k) AS r, sum(n) OVER (PARTITION BY e)::DOUBLE AS t, count(*) OVER (PARTITION BY e) AS nuv FROM k),
     st AS (SELECT e, max(nuv) AS nuv, CASE WHEN e = 0 THEN max(nuv) ELSE 1 END AS width, CASE WHEN e = 2 THEN 8 ELSE max(strlen(k)) END AS kb,
         CASE WHEN e = 0 THEN max(nuv) ELSE sum(r * n / t) END AS tested, max(nuv) AS branches FROM o GROUP BY e),
-    one AS (SELECT e, nuv, kb + 8 * width + 16 AS w, 1e8 * 0.05 * (CASE WHEN branches > 128 THEN 8 ELSE 1 END) * tested + 4000.0 * branches AS c_case, 5e5 + 1e8 + 6.0 * nuv + 0.02 * nuv * (kb + 8 * width + 16) AS c_join FROM st),
+    one AS (SELECT e, nuv, kb + 8 * width + 16 AS w, 1e8 * 0.15 * (CASE WHEN branches > 128 THEN 2 ELSE 1 END) * tested + 4000.0 * branches AS c_case, 1e6 + 1e8 + 6.0 * nuv + 0.02 * nuv * (kb + 8 * width + 16) AS c_join FROM st),
     g AS (SELECT 1 << e AS mask, 'e' || e AS encoders, nuv AS p, CASE WHEN c_case <= c_join THEN 'case' ELSE 'separate' END AS approach, least(c_case, c_join) AS cost FROM one
-        UNION ALL SELECT (1 << a.e) + (1 << b.e), 'e' || a.e || ',e' || b.e, a.nuv * b.nuv, 'composite', 5e5 + 1e8 * 1.15 + 6.0 * a.nuv * b.nuv + 0.02 * a.nuv * b.nuv * (a.w + b.w) FROM one a JOIN one b ON a.e < b.e
-        UNION ALL SELECT 7, 'e0,e1,e2', a.nuv * b.nuv * c.nuv, 'composite', 5e5 + 1e8 * 1.3 + 6.0 * a.nuv * b.nuv * c.nuv + 0.02 * a.nuv * b.nuv * c.nuv * (a.w + b.w + c.w) FROM one a, one b, one c WHERE a.e = 0 AND b.e = 1 AND c.e = 2),
+        UNION ALL SELECT (1 << a.e) + (1 << b.e), 'e' || a.e || ',e' || b.e, a.nuv * b.nuv, 'composite', 1e6 + 1e8 * 1.15 + 6.0 * a.nuv * b.nuv + 0.02 * a.nuv * b.nuv * (a.w + b.w) FROM one a JOIN one b ON a.e < b.e
+        UNION ALL SELECT 7, 'e0,e1,e2', a.nuv * b.nuv * c.nuv, 'composite', 1e6 + 1e8 * 1.3 + 6.0 * a.nuv * b.nuv * c.nuv + 0.02 * a.nuv * b.nuv * c.nuv * (a.w + b.w + c.w) FROM one a, one b, one c WHERE a.e = 0 AND b.e = 1 AND c.e = 2),
     plans AS (SELECT * FROM (VALUES (1, [1, 2, 4]), (2, [3, 4]), (3, [5, 2]), (4, [6, 1]), (5, [7])) v(id, masks)),
     total AS (SELECT id, sum(cost) AS cost FROM (SELECT id, unnest(masks) AS mask FROM plans) JOIN g USING (mask) GROUP BY id),
     best AS (SELECT masks FROM plans JOIN total USING (id) ORDER BY total.cost LIMIT 1)
