@@ -364,7 +364,24 @@ def _near(least: float):
     return run
 
 
-def near_copy_groups(docs: DataFrame, size: int = 5, least: float = 0.8, slack: float = 0.12, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+NODE = 2048
+
+
+def split_crowded(keyed: DataFrame, node: int = NODE) -> DataFrame:
+    """Rows of nodes with more than ``node`` members, dealt to cells of member pairs: with g = members / node parts, a row goes to the g
+    cells (i, j), i <= j, of its part, so every two members still meet in a cell and no cell holds more than about two parts.
+    """
+    # stored, so that its size is known when the join is planned: Spark broadcasts it below its limit only
+    sizes = stage(keyed.groupBy("key").agg(F.count("*").alias("members")).where(F.col("members") > node), "crowded-nodes")
+    parts = F.ceil(F.coalesce(F.col("members"), F.lit(1)) / F.lit(node)).cast("int")
+    own = F.pmod(F.xxhash64("rep"), F.col("parts")).cast("int")
+    cells = F.transform(F.sequence(F.lit(0), F.col("parts") - 1), lambda j: F.least(j, F.col("own")) * F.col("parts") + F.greatest(j, F.col("own")))
+    out = keyed.join(sizes, "key", "left").withColumn("parts", parts).withColumn("own", own).withColumn("cell", F.explode(cells))
+    key = F.when(F.col("parts") == 1, F.col("key")).otherwise(F.xxhash64("key", "cell"))
+    return out.select(key.alias("key"), *(c for c in keyed.columns if c != "key"))
+
+
+def near_copy_groups(docs: DataFrame, size: int = 5, least: float = 0.8, slack: float = 0.12, node: int = NODE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Per document: doc_id, component_id, for documents whose shingle sets have a similarity of ``least`` or more.
 
     Two rounds of the same search.  First a 256-bit SimHash of every document, top nodes by bands of its bits; documents that have a mate in
@@ -375,7 +392,8 @@ def near_copy_groups(docs: DataFrame, size: int = 5, least: float = 0.8, slack:
     own = stage(rows.mapInArrow(_wide(FIRST_WORDS, size), "doc_id bigint, n bigint, code binary"), "wide")
     codes = stage(own.groupBy("n", "code").agg(F.min("doc_id").alias("rep")), "wide-codes")
     width = shuffle_width(rows, 8 << 20)
-    keyed = codes.select("rep", "n", "code").mapInArrow(_bands(BANDS, BAND_BITS), "key bigint, rep bigint, n bigint, code binary").repartition(width, "key")
+    keyed = codes.select("rep", "n", "code").mapInArrow(_bands(BANDS, BAND_BITS), "key bigint, rep bigint, n bigint, code binary")
+    keyed = split_crowded(keyed, node).repartition(width, "key")
     mates = stage(keyed.mapInArrow(_with_mates(least - slack), "key bigint, rep bigint"), "mates")
     chosen = semi_by_id(rows, mates.select(F.col("rep").alias("doc_id")).distinct(), "doc_id")
     second = chosen.mapInArrow(_wide(SECOND_WORDS, size), "doc_id bigint, n bigint, code binary").withColumnRenamed("doc_id", "rep")

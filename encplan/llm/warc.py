@@ -6,7 +6,7 @@ Three steps, each a table of bounded rows in shared storage, so that any Spark-r
 index of (offset, length, record id); ``read_records`` opens single members by that index.
 
 Definitions: null html is an empty payload; a null url becomes ``urn:page:<id>``; two rows with the same page id and payload are both
-the response if that id is the smallest; null page ids are ordered first; empty input gives an empty result.
+the response if that id is the smallest; a null page id is never the smallest of several; empty input gives an empty result.
 """
 
 from __future__ import annotations

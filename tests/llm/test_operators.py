@@ -264,6 +264,8 @@ def test_near_copies(spark):
     df = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "'s' AS source")
     got = {r.doc_id: r.component_id for r in simhash.near_copy_groups(df).collect()}
     assert [got[i] for i in range(len(groups))] == groups and got[1000] == 0
+    tight = {r.doc_id: r.component_id for r in simhash.near_copy_groups(df, node=2).collect()}
+    assert tight == got
     kept = simhash.keep_one(df)
     assert kept.columns == df.columns and sorted(r.doc_id for r in kept.collect() if r.doc_id is not None) == sorted(set(groups)) and kept.where("doc_id IS NULL").count() == 1
 
