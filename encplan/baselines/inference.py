@@ -89,3 +89,22 @@ def predict_external(df: DataFrame, graph: PipelineGraph, max_rows: int = 5_000_
     local["prediction"] = _score_frame(local, _tables(graph), [weight.get(c, 0.0) for c in numeric], graph.model.bias, graph.model.kind == "logistic", numeric, keys)
     done = time.perf_counter()
     return local[[*names, "prediction"]], {"load": loaded - began, "score": done - loaded}
+
+
+def predict_map_in_arrow(df: DataFrame, graph: PipelineGraph, keep: list[str] | None = None) -> DataFrame:
+    """Whole record batches through Python, kept columns included: the cost of moving rows out and back."""
+    import pyarrow as pa
+
+    rows, keys, numeric = _inputs(df, graph)
+    names = list(keep or graph.keep)
+    tables, weight = _tables(graph), dict(graph.model.weights)
+    w, bias, logistic = [weight.get(c, 0.0) for c in numeric], graph.model.bias, graph.model.kind == "logistic"
+    chosen = rows.select(*names, *numeric, *keys)
+    schema = T.StructType([*(chosen.schema[c] for c in names), T.StructField("prediction", T.DoubleType())])
+
+    def run(batches):
+        for batch in batches:
+            z = _score_frame(batch.select([*numeric, *keys]).to_pandas(), tables, w, bias, logistic, numeric, keys)
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in names), pa.array(z)], names=[*names, "prediction"])
+
+    return chosen.mapInArrow(run, schema)

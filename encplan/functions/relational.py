@@ -69,3 +69,16 @@ def register_encoder(spark: SparkSession, name: str, spec) -> None:
         return keys.map(lambda k: table.get(k, default)).astype("float64")
 
     spark.udf.register(name, look_up)
+
+
+def register_exploder(spark: SparkSession, name: str, spec) -> None:
+    """An encoder as a SQL table function: SELECT * FROM name(key) gives (output, value) rows."""
+    from pyspark.sql.functions import udtf
+
+    table, default, outputs = {k: v for k, v, _ in spec.rows}, spec.default, spec.outputs
+
+    class Outputs:
+        def eval(self, key):
+            yield from zip(outputs, table.get(key, default), strict=True)
+
+    spark.udtf.register(name, udtf(Outputs, returnType="output string, value double"))

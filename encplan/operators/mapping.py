@@ -70,3 +70,16 @@ def sizes(spark: SparkSession, specs: list[EncoderSpec]) -> DataFrame:
     """One row per encoder: keys, width, bytes."""
     rows = [(s.name, s.kind, s.nuv, s.width, s.table_bytes()) for s in specs]
     return spark.createDataFrame(rows, "encoder string, kind string, nuv bigint, width bigint, bytes bigint")
+
+
+def save_graph(spark: SparkSession, graph, path: str) -> None:
+    """A fitted pipeline in storage: its description as one JSON line, and each mapping table under its encoder's name."""
+    spark.createDataFrame([(graph.to_json(),)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/graph")
+    for e in graph.encoders:
+        materialize(element_layout(spark, e), f"{path}/tables/{e.name}")
+
+
+def load_graph(spark: SparkSession, path: str):
+    from ..spec import PipelineGraph
+
+    return PipelineGraph.from_json(spark.read.text(f"{path}/graph").first().value)

@@ -382,6 +382,68 @@ add("exp_join_algorithms", partial(W.join_algorithms, nuvs=(2, 64)))
 add("exp_group_sizes", partial(W.group_sizes, n=4, sizes=(1, 2, 4)))
 add("exp_cost_model", lambda s, d: W.cost_model(s, (20_000, 50_000), (4, 64)))
 
+add("exp_layouts", W.layouts)
+add("exp_encoder_share", partial(W.encoder_share, names=("w1",)))
+add("exp_mapping_times", W.mapping_times)
+
+# ---- supervised and learned encoders in a scoring query ----
+
+
+def _supervised(approach: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """w20: documents scored by encoders that were fitted on the labelled ones."""
+    docs = read(spark, sf_dir, "documents").select("doc_id", "source", "lang")
+    train = docs.join(read(spark, sf_dir, "labels"), "doc_id")
+    specs = [E.fit(train, "e0", "target", "source", "quality"), E.fit(train, "e1", "woe", "lang", "quality"), E.fit(train, "e2", "m_estimate", "source", "toxic")]
+    graph = PipelineGraph("w20", (), tuple(specs), ModelSpec("linear", (("e0_v1", 1.0), ("e1_v1", 0.5), ("e2_v1", -2.0)), 0.25), ("lang",))
+    groups = (Group(("e0", "e1"), "composite"), Group(("e2",), "case")) if approach == "composite" else tuple(Group((f"e{i}",), approach) for i in range(3))
+    return P.digest(X.to_dataframe(docs, graph, TranslationPlan(groups)), graph.keep)
+
+
+_W20 = """WITH d AS (SELECT source, lang, CAST(quality AS DOUBLE) AS y, CAST(toxic AS DOUBLE) AS z FROM documents JOIN labels USING (doc_id)),
+    t AS (SELECT avg(y) AS mu, avg(z) AS mz, count(*)::DOUBLE AS total FROM d),
+    a AS (SELECT source, count(*)::DOUBLE AS n, sum(y) AS s, sum(z) AS sz FROM d GROUP BY 1), b AS (SELECT lang, count(*)::DOUBLE AS n, sum(y) AS s FROM d GROUP BY 1),
+    p AS (SELECT documents.lang, 0.25
+        + coalesce((1 / (1 + exp(-(a.n - 20) / 10))) * a.s / a.n + (1 - 1 / (1 + exp(-(a.n - 20) / 10))) * mu, mu)
+        + 0.5 * coalesce(ln(((b.s + 1) / (mu * total + 2)) / ((b.n - b.s + 1) / (total - mu * total + 2))), 0)
+        - 2.0 * coalesce((a.sz + mz) / (a.n + 1), mz) AS prediction
+        FROM documents CROSS JOIN t LEFT JOIN a USING (source) LEFT JOIN b ON documents.lang = b.lang)
+    SELECT lang, count(*) AS n, CAST(sum(CAST(floor(prediction * 10000 + 0.5) AS BIGINT)) AS BIGINT) AS checksum FROM p GROUP BY lang"""
+for _how in ("case", "separate", "composite"):
+    add(f"xlate_{_how}_w20", partial(_supervised, _how), _W20)
+
+
+def _learned(approach: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """w21: supplier keys become the first eight numbers of a given vector."""
+    df = read(spark, sf_dir, "lineitem")
+    spec = E.embedding(read(spark, sf_dir, "embeddings"), "e0", "l_suppkey % 500", "vec_id", "embedding", 8)
+    graph = PipelineGraph("w21", (), (spec,), ModelSpec("linear", tuple((o, P.weight(0, j + 1)) for j, o in enumerate(spec.outputs))), ("l_returnflag",))
+    return P.digest(X.to_dataframe(df, graph, TranslationPlan((Group(("e0",), approach),))), graph.keep)
+
+
+_W21 = """WITH v AS (SELECT vec_id, list_sum(list_transform(range(1, 9), lambda j: CAST(embedding[j] AS DOUBLE) * ((j * 11) % 19 - 9)::DOUBLE / 10)) AS z FROM embeddings),
+    p AS (SELECT l_returnflag, coalesce(z, 0) AS prediction FROM lineitem LEFT JOIN v ON l_suppkey % 500 = vec_id)
+    SELECT l_returnflag, count(*) AS n, CAST(sum(CAST(floor(prediction * 10000 + 0.5) AS BIGINT)) AS BIGINT) AS checksum FROM p GROUP BY 1"""
+for _how in ("separate", "array"):
+    add(f"xlate_{_how}_w21", partial(_learned, _how), _W21)
+
+
+def _fitted(kind: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """w1 with a model fitted by Spark's library on the order's total (not a feature), in place of fixed weights."""
+    from dataclasses import replace
+
+    from .operators import models
+
+    df, graph = P.pipeline(spark, sf_dir, "w1")
+    features = X.encode(df, graph, _plan_of("separate", graph)).select(*graph.features(), "o_totalprice")
+    fit = models.fit_linear if kind == "linear" else models.fit_trees
+    fitted = replace(graph, model=fit(features, graph.features(), "o_totalprice", kind)).pruned()
+    return P.digest(X.to_dataframe(df, fitted, _plan_of("separate", fitted)), graph.keep)
+
+
+for _kind in ("linear", "tree", "forest", "boosted"):
+    add(f"model_fitted_{_kind}_w1", partial(_fitted, _kind))
+add("udf_map_in_arrow_w1", partial(_udf, inference.predict_map_in_arrow, "w1"), _ORACLE["w1"])
+
 # ---- streams ----
 
 

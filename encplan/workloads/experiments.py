@@ -123,6 +123,9 @@ def portability(spark: SparkSession, sf_dir: str, name: str = "w4", runs: int =
                 out.append((name, strategy, f"codegen_{profile}", statistics.median(M.exec_time(to_dataframe(df, graph, plan), runs)), 0))
     finally:
         spark.conf.set(key, before)
+    for algorithm in ("broadcast", "shuffle_hash"):
+        frame = to_dataframe(df, graph, S.fixed(p, "separate"), algorithm)
+        out.append((name, "separate", f"join_{algorithm}", statistics.median(M.exec_time(frame, runs)), 0))
     return _rows(spark, out)
 
 
@@ -179,3 +182,44 @@ def cost_model(spark: SparkSession, rows_grid=(50_000, 200_000), nuv_grid=(4, 64
     x = np.array([C.features(r.rows, r.entries, r.n_keys, r.m, r.key_bytes, r.algo == "case", r.work) for r in test])
     rows = [(f"rows_{r.rows}", float(e), float(r.seconds)) for r, e in zip(test, model.predict(x), strict=True)]
     return C.accuracy(spark.createDataFrame(rows, "workload string, estimate double, actual double"))
+
+
+def layouts(spark: SparkSession, sf_dir: str, key: str = "l_quantity", runs: int = 1) -> DataFrame:
+    """One wide encoder in element and in array layout."""
+    from ..sources.tables import read
+
+    df = read(spark, sf_dir, "lineitem")
+    spec = E.fit(df, "e0", "one_hot", f"CAST({key} AS BIGINT)")
+    graph = PipelineGraph("layouts", (), (spec,), ModelSpec("linear", tuple((o, 1.0) for o in spec.outputs)))
+    out = []
+    for approach in ("separate", "array", "case"):
+        frame = to_dataframe(df, graph, TranslationPlan((Group(("e0",), approach),)), keep=[])
+        out.append(("layouts", approach, "execute", statistics.median(M.exec_time(frame, runs)), 0))
+    return _rows(spark, out)
+
+
+def encoder_share(spark: SparkSession, sf_dir: str, names=("w0", "w1"), runs: int = 1) -> DataFrame:
+    """Share of an all-CASE query's time that its encoders take."""
+    out = []
+    for name in names:
+        df, graph = pipeline(spark, sf_dir, name)
+        plan = S.fixed(C.Analytic(1e6).problem(graph), "case")
+        out.append((name, "case", "share", M.case_share(df, graph, plan, runs), 0))
+    return _rows(spark, out)
+
+
+def mapping_times(spark: SparkSession, sf_dir: str, name: str = "w1") -> DataFrame:
+    """Seconds of fitting, and of building every mapping table; and the tables' bytes."""
+    import time
+
+    from ..operators import mapping
+    from ..sources.tables import run_noop
+
+    began = time.perf_counter()
+    _, graph = pipeline(spark, sf_dir, name)
+    fitted = time.perf_counter()
+    for e in graph.encoders:
+        run_noop(mapping.element_layout(spark, e))
+    built = time.perf_counter()
+    size = float(sum(e.table_bytes() for e in graph.encoders))
+    return _rows(spark, [(name, "fit", "seconds", fitted - began, 0), (name, "tables", "seconds", built - fitted, 0), (name, "tables", "bytes", size, 0)])

@@ -126,3 +126,24 @@ def test_sources_and_functions(spark, sf, tmp_path):
     versions = spark.createDataFrame([(10, "v1"), (20, "v2")], "ts int, version string")
     rows = spark.createDataFrame([(5,), (10,), (19,), (25,)], "ts int")
     assert [r.version for r in R.asof_join(rows, versions, "ts", "version").orderBy("ts").collect()] == [None, "v1", "v1", "v2"]
+
+
+def test_stored_graphs_cached_plans_and_table_functions(spark, sf, tmp_path):
+    from encplan.functions import relational as R
+    from encplan.operators import encoders as E
+    from encplan.operators import mapping
+    from encplan.plans import cost as C
+    from encplan.plans import select as S
+    from encplan.workloads import pipelines as P
+
+    _, graph = P.pipeline(spark, sf, "w1")
+    mapping.save_graph(spark, graph, str(tmp_path / "g"))
+    assert mapping.load_graph(spark, str(tmp_path / "g")) == graph
+    cache, calls = S.PlanCache(), []
+    choose = lambda: calls.append(1) or S.adaptive(C.Analytic(1e6).problem(graph))
+    assert cache.get(graph, 1e6, choose) is cache.get(graph, 1.01e6, choose) and len(calls) == 1 and cache.hits == 1
+    cache.get(graph, 1e9, choose)
+    assert len(calls) == 2
+    spec = E.fit(spark.read.parquet(f"{sf}/lineitem.parquet"), "e", "one_hot", "l_returnflag")
+    R.register_exploder(spark, "flag_outputs", spec)
+    assert [tuple(r) for r in spark.sql("SELECT * FROM flag_outputs('A')").collect()] == [("e_v1", 1.0), ("e_v2", 0.0), ("e_v3", 0.0)]
