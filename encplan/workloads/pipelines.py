@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..operators import encoders as E
 from ..operators import numeric as N
-from ..sources.tables import WIDE_SQL, read, wide
+from ..sources.tables import WIDE_SQL, cut, read, wide
 from ..spec import ModelSpec, PipelineGraph
 
 
@@ -77,11 +77,14 @@ def scoring_table(spark: SparkSession, sf_dir: str, rule: Rule) -> DataFrame:
     rows = wide(spark, sf_dir)
     if rule.name != "w8":
         return rows
+    # a feature table of this width is materialised: each entity aggregate and each fitting pass would compute the wide join anew
+    rows = cut(rows)
     fs = {"avg": F.avg, "min": F.min, "max": F.max}
     for key in ("o_custkey", "l_partkey", "l_suppkey", "l_orderkey", "p_brand", "c_nation"):
         # one aggregate per entity, joined back: a window over a hot entity would hold all its rows in one task
         own = rows.groupBy(key).agg(*(fs[f](m).alias(f"{f}_{m}_{key}") for m in ("l_quantity", "l_extendedprice", "l_discount", "l_tax") for f in fs))
         rows = rows.join(own, key)
+    rows = cut(rows)
     return rows.withColumns({f"log_{c}": F.log1p(F.col(c).cast("double")) for c in ("l_quantity", "l_extendedprice", "o_totalprice", "p_retailprice", "unit_price", "revenue", "charge", "order_share", "p_size", "l_linenumber")})
 
 
