@@ -129,7 +129,7 @@ def read_shard(data: bytes) -> tuple[list, EliasFano, np.ndarray]:
 class PieceEncoder:
     """Texts to ids through the tokenizers library, each distinct piece once while it is remembered."""
 
-    def __init__(self, path: str, remember: int = 1_000_000):
+    def __init__(self, path: str, remember: int = 4_000_000):
         import os
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -146,38 +146,52 @@ class PieceEncoder:
         self.forget()
 
     def forget(self) -> None:
-        self.number: dict[int, int] = {}
+        """Known pieces: sorted fingerprints, and for each the entry with its place in the id array. Arrays, not a dict: 24 bytes a piece."""
+        self.keys = np.zeros(0, dtype=U64)
+        self.entry = np.zeros(0, dtype=np.int32)
         self.offset = np.zeros(1024, dtype=np.int64)
-        self.length = np.zeros(1024, dtype=np.int64)
+        self.length = np.zeros(1024, dtype=np.int32)
         self.ids = np.zeros(1 << 14, dtype=np.uint32)
-        self.used = 0
+        self.known = self.used = 0
 
-    def _learn(self, hashes: list[int], ids: np.ndarray, counts: np.ndarray) -> None:
-        known, n = len(self.number), len(hashes)
-        while known + n > len(self.offset):
+    def _learn(self, ids: np.ndarray, counts: np.ndarray) -> np.ndarray:
+        """Store the ids of new pieces; returns their entries."""
+        n = len(counts)
+        while self.known + n > len(self.offset):
             self.offset, self.length = np.resize(self.offset, 2 * len(self.offset)), np.resize(self.length, 2 * len(self.length))
         while self.used + len(ids) > len(self.ids):
             self.ids = np.resize(self.ids, 2 * len(self.ids))
         ends = self.used + np.cumsum(counts)
-        self.offset[known : known + n], self.length[known : known + n] = ends - counts, counts
+        entries = np.arange(self.known, self.known + n, dtype=np.int32)
+        self.offset[entries], self.length[entries] = ends - counts, counts
         self.ids[self.used : self.used + len(ids)] = ids
         self.used += len(ids)
-        self.number.update(zip(hashes, range(known, known + n), strict=True))
+        self.known += n
+        return entries
 
-    def _learn_inner(self, hashes: list[int], pieces: list[bytes]) -> None:
+    def _learn_inner(self, pieces: list[bytes]) -> np.ndarray:
         """Pieces with a space in front and no white space behind: encoded in one go, then cut by their byte lengths."""
+        out = []
         for at in range(0, len(pieces), 4096):
             some = pieces[at : at + 4096]
             got = self.tokenizer.encode_batch_fast([b"".join(some).decode("utf-8", "replace")], add_special_tokens=False)[0].ids
             ids = np.array(got, dtype=np.uint32)
             upto = np.cumsum(self.bytes_of[ids])
             ends = np.searchsorted(upto, np.cumsum([len(p) for p in some])) + 1
-            self._learn(hashes[at : at + 4096], ids, np.diff(ends, prepend=0))
+            out.append(self._learn(ids, np.diff(ends, prepend=0)))
+        return np.concatenate(out)
 
-    def _learn_edge(self, hashes: list[int], pieces: list[bytes]) -> None:
+    def _learn_edge(self, pieces: list[bytes]) -> np.ndarray:
         """The first and last pieces of texts: each is encoded alone."""
         got = [e.ids for e in self.tokenizer.encode_batch_fast([p.decode("utf-8", "replace") for p in pieces], add_special_tokens=False)]
-        self._learn(hashes, np.array([i for x in got for i in x], dtype=np.uint32), np.array([len(x) for x in got], dtype=np.int64))
+        return self._learn(np.array([i for x in got for i in x], dtype=np.uint32), np.array([len(x) for x in got], dtype=np.int64))
+
+    def _entries(self, distinct: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(entry of each sorted fingerprint, whether it is known)."""
+        if not len(self.keys):
+            return np.zeros(len(distinct), dtype=np.int32), np.zeros(len(distinct), dtype=bool)
+        at = np.minimum(np.searchsorted(self.keys, distinct), len(self.keys) - 1)
+        return self.entry[at], self.keys[at] == distinct
 
     def encode(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts in a row, number of ids of each)."""
@@ -202,21 +216,22 @@ class PieceEncoder:
         stop = np.append(start[1:], len(data))
         keys = slice_hash(prefix_sums(_VALUES[data]), start, stop)
         distinct, first, inverse = np.unique(keys, return_index=True, return_inverse=True)
-        if len(self.number) + len(distinct) > self.remember:
+        if self.known + len(distinct) > self.remember:
             self.forget()
-        number = self.number
-        names = distinct.tolist()
-        known = list(map(number.get, names))
-        fresh = np.array([i for i, k in enumerate(known) if k is None], dtype=np.int64)
+        entry, known = self._entries(distinct)
+        fresh = np.flatnonzero(~known)
         if len(fresh):
+            entry = entry.copy()
             where = first[fresh]
             edge = np.isin(start[where], bound) | np.isin(stop[where], bound)
             for chosen, learn in ((~edge, self._learn_inner), (edge, self._learn_edge)):
                 if chosen.any():
                     spots = where[chosen]
-                    learn([names[i] for i in fresh[chosen].tolist()], [raw[a:b] for a, b in zip(start[spots].tolist(), stop[spots].tolist(), strict=True)])
-        entry = np.fromiter(map(number.__getitem__, names) if len(fresh) else known, dtype=np.int64, count=len(names))[inverse]
-        n = self.length[entry]
+                    entry[fresh[chosen]] = learn([raw[a:b] for a, b in zip(start[spots].tolist(), stop[spots].tolist(), strict=True)])
+            place = np.searchsorted(self.keys, distinct[fresh])
+            self.keys, self.entry = np.insert(self.keys, place, distinct[fresh]), np.insert(self.entry, place, entry[fresh])
+        entry = entry[inverse]
+        n = self.length[entry].astype(np.int64)
         total = np.concatenate([[0], np.cumsum(n)])
         source = np.repeat(self.offset[entry] - total[:-1], n) + np.arange(total[-1])
         piece_bound = np.searchsorted(start, bound)
@@ -238,7 +253,7 @@ def encoder_for(path: str) -> PieceEncoder:
     return _ENCODERS[path]
 
 
-def _encoder(path: str, end_id: int, piece: int = 2 << 20):
+def _encoder(path: str, end_id: int, piece: int = 1 << 20):
     def run(it):
         from pyspark import TaskContext
 
