@@ -102,6 +102,17 @@ def text_bytes(value: str | None) -> bytes:
     return b"" if value is None else value.encode("utf-8", "surrogatepass")
 
 
+def give_back() -> None:
+    """Return freed memory to the system: workers are kept between stages, and what they hold idle counts against their executor."""
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):
+        pass  # not glibc
+
+
 def slices(it, rows: int = 1024, limit: int = 8 << 20):
     """Record batches cut into pieces of bounded rows and bytes, without copying."""
     for batch in it:
@@ -110,6 +121,8 @@ def slices(it, rows: int = 1024, limit: int = 8 << 20):
             step = max(1, min(rows, int(rows * limit / batch.nbytes), batch.num_rows * limit // batch.nbytes))
         for at in range(0, batch.num_rows, step):
             yield batch.slice(at, step)
+        del batch
+    give_back()
 
 
 def pick(df: DataFrame, **columns: str) -> DataFrame:

@@ -25,7 +25,8 @@ SALTS = 16
 def _meet(links: DataFrame, low: DataFrame) -> DataFrame:
     """links with the minimum of their u, joined by (u, salt): a node's links meet its one minimum in several tasks."""
     salted = low.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-    return links.withColumn("salt", F.pmod(F.hash("v"), F.lit(SALTS))).join(salted, ["u", "salt"])
+    # a merge join: the salted rows compress so well that their shuffle would look small enough to broadcast
+    return links.withColumn("salt", F.pmod(F.hash("v"), F.lit(SALTS))).join(salted.hint("merge"), ["u", "salt"])
 
 
 def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
