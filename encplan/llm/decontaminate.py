@@ -1,11 +1,14 @@
 """Benchmark decontamination by rare n-gram seeds and Smith-Waterman alignment (operator 9).
 
 1. Every n-gram of the test items is counted over all documents (document frequency).
-2. Each item keeps its rarest n-grams as seeds: the rarer half, and at least ``least_seeds``.  Rarity is relative to the item, so an
-   item that leaked into very many documents keeps its seeds.
-3. A document that shares ``need`` different seeds with an item within a stretch of text is a candidate; the stretch, widened by the
-   item's length, is aligned with the item by Smith-Waterman over words (match +1, mismatch -1, gap -1).
-4. A pair counts if its best local score is at least ``threshold`` of the item's words.
+2. An item's seeds are its n-grams that occur in some document, common ones too: which of them an edited or partial copy keeps is
+   not known beforehand, so to leave any out would lose copies.
+3. A document that shares a seed with an item is a candidate.  A score of s needs s - 1 two-word sequences of the item within the stretch
+   of text it can cover (a run of r matches holds r - 1, and each further run costs an edit); stretches with fewer go, without loss.
+4. What is left, widened by the item's length, is aligned with the item by Smith-Waterman over words (match +1, mismatch -1, gap -1).
+   A pair counts if its best local score is at least ``threshold`` of the item's words.
+
+A passage without any n-gram of its item (a word put in after every second one) has no seed and is not found.
 
 Items are the stated query set: they are read in blocks of at most ``block_bytes`` and each block is compared with all documents.
 
@@ -74,6 +77,7 @@ class Items:
         self.words = [batch.values[a:b] for a, b in zip(batch.bound[:-1], batch.bound[1:], strict=True)] if batch else []
         self.grams = [self._grams(w) for w in self.words]
         self.all_grams = np.unique(np.concatenate([*self.grams, np.zeros(0, dtype=U64)]))
+        self.twos = [np.unique(window_hash(prefix_sums(w), 2)) for w in self.words]
         self.widths = sorted({min(n, len(w)) for w in self.words if len(w)})
 
     def _grams(self, words: np.ndarray) -> np.ndarray:
@@ -81,17 +85,10 @@ class Items:
             return np.zeros(0, dtype=U64)
         return window_hash(prefix_sums(words), min(self.n, len(words)))
 
-    def choose(self, frequency: dict[int, int], least: int) -> None:
+    def choose(self, frequency: dict[int, int]) -> None:
         seed, owner = [], []
-        self.need = np.ones(len(self.ids), dtype=np.int64)
         for i, grams in enumerate(self.grams):
-            distinct = np.unique(grams)
-            if not len(distinct):
-                continue
-            often = np.array([frequency.get(int(g), 0) for g in distinct.tolist()])
-            order = np.lexsort((distinct, often))
-            keep = distinct[order[: max(least, -(-len(distinct) // 2))]]
-            self.need[i] = 2 if len(keep) >= 4 else 1
+            keep = np.array([g for g in np.unique(grams).tolist() if frequency.get(g, 0) > 0], dtype=U64)
             seed.append(keep)
             owner.append(np.full(len(keep), i))
         self.seed = np.concatenate([*seed, np.zeros(0, dtype=U64)])
@@ -154,6 +151,24 @@ def stretches(at: np.ndarray, reach: int) -> list[tuple[int, int]]:
     return list(zip(np.concatenate([[0], cut]).tolist(), np.append(cut, len(at)).tolist(), strict=True))
 
 
+def _among(x: np.ndarray, known: np.ndarray) -> np.ndarray:
+    """Which entries of x are in the sorted, non-empty ``known``."""
+    return known[np.minimum(np.searchsorted(known, x), len(known) - 1)] == x
+
+
+def reachable(at: np.ndarray, words: int, threshold: float) -> list[tuple[int, int]]:
+    """First and last of the sorted positions of two-word sequences, for each stretch whose alignment could reach the threshold."""
+    least = max(int(np.ceil(threshold * words)) - 1, 1)
+    if len(at) < least:
+        return []
+    # a score of ``threshold`` leaves room for words * (1 - threshold) insertions, so a passage is shorter than 2 * words
+    first, last = at[: len(at) - least + 1], at[least - 1 :]
+    near = last - first < 2 * words
+    first, last = first[near], last[near]
+    cut = np.flatnonzero(first[1:] - last[:-1] > 4 * words)
+    return list(zip(first[np.append(0, cut + 1)].tolist(), last[np.append(cut, len(last) - 1)].tolist(), strict=True)) if len(first) else []
+
+
 def _matcher(items: Items, threshold: float):
     distinct = np.unique(items.seed)
     left = np.searchsorted(items.seed, distinct)
@@ -165,13 +180,14 @@ def _matcher(items: Items, threshold: float):
             at, gram = items.hits(batch, distinct)
             if not len(at):
                 continue
+            twos = window_hash(prefix_sums(batch.values), 2)
             place = np.searchsorted(distinct, gram)
             count = right[place] - left[place]
             src = np.repeat(left[place] - np.concatenate([[0], np.cumsum(count)[:-1]]), count) + np.arange(count.sum())
-            owner, at, place = items.owner[src], np.repeat(at, count), np.repeat(place, count)
+            owner, at = items.owner[src], np.repeat(at, count)
             doc = np.searchsorted(batch.bound, at, side="right") - 1
             order = np.lexsort((at, owner, doc))
-            owner, at, place, doc = owner[order], at[order], place[order], doc[order]
+            owner, at, doc = owner[order], at[order], doc[order]
             new = np.flatnonzero(np.concatenate([[True], (doc[1:] != doc[:-1]) | (owner[1:] != owner[:-1])]))
             for a, b in zip(new.tolist(), np.append(new[1:], len(doc)).tolist(), strict=True):
                 d, i = int(doc[a]), int(owner[a])
@@ -179,11 +195,16 @@ def _matcher(items: Items, threshold: float):
                 lo, hi = int(batch.bound[d]), int(batch.bound[d + 1])
                 best = (0, 0, 0)
                 for x, y in stretches(at[a:b], 2 * len(words)):
-                    if len(np.unique(place[a + x : a + y])) < items.need[i]:
-                        continue
-                    begin, end = max(lo, int(at[a + x]) - 2 * len(words)), min(hi, int(at[a + y - 1]) + 2 * len(words) + 1)
-                    score, start, stop = align(words, batch.values[begin:end])
-                    best = max(best, (score, -(start + begin - lo), -(stop + begin - lo)))
+                    left_end, right_end = max(lo, int(at[a + x]) - 2 * len(words)), min(hi, int(at[a + y - 1]) + 2 * len(words) + 1)
+                    if len(words) > 2:
+                        shared = left_end + np.flatnonzero(_among(twos[left_end : right_end - 1], items.twos[i]))
+                        spans = reachable(shared, len(words), threshold)
+                    else:
+                        spans = [(left_end, right_end - 1)]
+                    for first, last in spans:
+                        begin, end = max(left_end, first - 2 * len(words)), min(right_end, last + 2 * len(words) + 2)
+                        score, start, stop = align(words, batch.values[begin:end])
+                        best = max(best, (score, -(start + begin - lo), -(stop + begin - lo)))
                 if best[0] >= threshold * len(words):
                     yield from put((ids[d], i, best[0], len(words), -best[1], -best[2]))
         yield from put(None)
@@ -206,7 +227,7 @@ def item_blocks(items: DataFrame, id_col: str, text_col: str, block_bytes: int):
         yield ids, texts
 
 
-def matches(docs: DataFrame, items: DataFrame, n: int = 3, least_seeds: int = 8, threshold: float = 0.4, block_bytes: int = 4 << 20, id_col: str = "doc_id", text_col: str = "text", item_id_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
+def matches(docs: DataFrame, items: DataFrame, n: int = 3, threshold: float = 0.4, block_bytes: int = 4 << 20, id_col: str = "doc_id", text_col: str = "text", item_id_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
     """Contaminated pairs: doc_id, item_id, score (share of the item's words), start_word, stop_word of the passage."""
     spark = docs.sparkSession
     rows = pick(docs, doc_id=id_col, text=text_col).withColumn("text", F.col("text").cast("binary"))
@@ -216,7 +237,7 @@ def matches(docs: DataFrame, items: DataFrame, n: int = 3, least_seeds: int = 8,
         counted = rows.mapInArrow(_counter(block), "gram bigint, docs bigint").groupBy("gram").agg(F.sum("docs").alias("docs"))
         # at most one row for each n-gram of the block
         frequency = {r.gram & (1 << 64) - 1: r.docs for r in counted.toLocalIterator()}
-        block.choose(frequency, least_seeds)
+        block.choose(frequency)
         found = rows.mapInArrow(_matcher(block, threshold), "doc_id bigint, item bigint, score bigint, item_words bigint, start_word bigint, stop_word bigint")
         names = F.array(*(F.lit(i) for i in ids)) if len(ids) <= 256 else None
         if names is None:
@@ -231,14 +252,14 @@ def matches(docs: DataFrame, items: DataFrame, n: int = 3, least_seeds: int = 8,
     return out
 
 
-def drop_contaminated(docs: DataFrame, items: DataFrame, n: int = 3, least_seeds: int = 8, threshold: float = 0.4, block_bytes: int = 4 << 20, id_col: str = "doc_id", text_col: str = "text", item_id_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
+def drop_contaminated(docs: DataFrame, items: DataFrame, n: int = 3, threshold: float = 0.4, block_bytes: int = 4 << 20, id_col: str = "doc_id", text_col: str = "text", item_id_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
     """The documents that align with no item; all columns, no join."""
     rows = pick(docs, doc_id=id_col, text=text_col).withColumn("text", F.col("text").cast("binary"))
     out, schema = docs, docs.schema
     for ids, texts in item_blocks(items, item_id_col, item_text_col, block_bytes):
         block = Items(ids, texts, n)
         counted = rows.mapInArrow(_counter(block), "gram bigint, docs bigint").groupBy("gram").agg(F.sum("docs").alias("docs"))
-        block.choose({r.gram & (1 << 64) - 1: r.docs for r in counted.toLocalIterator()}, least_seeds)
+        block.choose({r.gram & (1 << 64) - 1: r.docs for r in counted.toLocalIterator()})
 
         def run(it, match=_matcher(block, threshold)):
             for batch in slices(it):

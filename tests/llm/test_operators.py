@@ -367,6 +367,33 @@ def test_decontamination(spark):
     assert decontaminate.matches(frame, bench.limit(0)).count() == 0
 
 
+def test_decontamination_of_single_edited_and_partial_copies(spark):
+    """Items that leaked once: most of their n-grams are in no document, and the rest must be enough."""
+    rng = random.Random(11)
+    some = lambda n: [f"w{rng.randrange(9000)}" for _ in range(n)]
+    items = [some(rng.choice((30, 40, 55))) for _ in range(90)]
+    docs, want = [], {}
+    for i, item in enumerate(items):
+        passage = list(item)
+        if i % 3 == 2:  # a part
+            passage = passage[len(item) // 4 : len(item) // 4 + len(item) // 2]
+        else:  # words replaced: 15 or 25 of 100
+            for k in rng.sample(range(len(item)), len(item) * (15, 25)[i % 3] // 100):
+                passage[k] = f"edit{k}"
+        words = some(60) + passage + some(60)
+        docs.append((i, " ".join(words)))
+        code = {w: n for n, w in enumerate(dict.fromkeys([*words, *item]))}
+        score = decontaminate.align(*(np.array([code[w] for w in x], dtype=np.uint64) for x in (item, words)))[0] / len(item)
+        grams = lambda x: {tuple(x[k : k + 3]) for k in range(len(x) - 2)}
+        if score >= 0.4 and grams(item) & grams(words):
+            want[i] = score
+    assert len(want) > 75
+    frame = spark.createDataFrame(docs, "doc_id long, text string")
+    bench = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(items)], "item_id long, text string")
+    got = decontaminate.matches(frame, bench).collect()
+    assert {(r.doc_id, r.item_id): r.score for r in got} == {(i, i): s for i, s in want.items()}
+
+
 def test_mixing(spark):
     rng = random.Random(9)
     rows = [(i, "w " * rng.randint(0, 40), "abcde"[min(4, int(rng.expovariate(1)))] if i % 50 else None) for i in range(3000)] + [(9000, None, "empty"), (None, "a b c", "a"), (5, "x y", "a")]
