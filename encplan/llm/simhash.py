@@ -246,20 +246,35 @@ def hex_code(code):
     return F.lpad(F.lower(F.hex(code)), 16, "0")
 
 
-# ---- near copies by similarity: wide SimHash, banded top nodes, estimated Jaccard ----
-
-FIRST_WORDS, SECOND_WORDS, BANDS, BAND_BITS = 4, 32, 32, 12
-_WIDE = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("code", pa.binary())])
+# ---- near copies by similarity: candidates by wide SimHash in bands, doubtful pairs verified on their shingle sets ----
+
+FIRST_WORDS, SECOND_WORDS, BANDS, BAND_BITS = 4, 32, 64, 12
+STRIDES = (41, 97, 151, 203, 115, 59, 171, 13)  # odd: every bit is used before one is used again; a pass over the bits each
+PREFIXED = 50  # sets up to this size also meet by shingles, without loss
+SHORT, SHORT_SLACK = 64, 0.15  # the estimate of small sets is biased: more room, and never sure
+DOUBT = 0.12  # six standard errors of the second estimate
+_WIDE = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("code", pa.binary()), ("prefix", pa.binary())])
+_SET = pa.schema([("rep", pa.int64()), ("n", pa.int64()), ("shingles", pa.list_(pa.int64()))])
+_FOUND = pa.schema([("u", pa.int64()), ("v", pa.int64()), ("sure", pa.bool_()), ("n", pa.int64()), ("code", pa.binary())])
 _KEYED = pa.schema([("key", pa.int64()), ("rep", pa.int64()), ("n", pa.int64()), ("code", pa.binary())])
 _CAND = pa.schema([("key", pa.int64()), ("rep", pa.int64())])
 
 
-def wide_fingerprint(text: bytes, words: int, size: int = 5) -> tuple[int, bytes]:
-    """(distinct shingles, SimHash of 64 * ``words`` bits over the set of shingles)."""
+def shingle_set(text: bytes, size: int = 5) -> np.ndarray:
+    """Sorted hashes of the distinct shingles."""
+    parts = list(shingle_hashes(text, size))
+    return np.unique(np.concatenate(parts)) if parts else np.zeros(0, dtype=U64)
+
+
+def prefix(hashes: np.ndarray, least: float) -> np.ndarray:
+    """The smallest hashes of a set: two sets with a similarity of ``least`` share at least ``least`` of the larger one, so also one of these."""
+    return hashes[: len(hashes) - int(np.ceil(least * len(hashes) - 1e-9)) + 1]
+
+
+def wide_fingerprint(hashes: np.ndarray, words: int) -> bytes:
+    """SimHash of 64 * ``words`` bits over a set of shingle hashes."""
     from .rolling import mix
 
-    parts = list(shingle_hashes(text, size))
-    hashes = np.unique(np.concatenate(parts)) if parts else np.zeros(0, dtype=U64)
     out = np.zeros(words, dtype="<u8")
     for w in range(words):
         counts = np.zeros(64, dtype=np.int64)
@@ -267,32 +282,58 @@ def wide_fingerprint(text: bytes, words: int, size: int = 5) -> tuple[int, bytes
             h = mix(hashes[at : at + (1 << 16)], 0x9E3779B97F4A7C15 * (w + 1))
             counts += np.unpackbits(h.astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
         out[w] = np.packbits((2 * counts > len(hashes)).astype(np.uint8), bitorder="little").view("<u8")[0]
-    return len(hashes), out.tobytes()
+    return out.tobytes()
 
 
-def _wide(words: int, size: int):
+def _wide(words: int, size: int, least: float):
     def run(it):
         put = arrow_rows(_WIDE)
         for batch in slices(it):
             for doc_id, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist(), strict=True):
-                n, code = wide_fingerprint(text or b"", words, size)
-                yield from put((doc_id, n, code), len(code) + 32)
+                hashes = shingle_set(text or b"", size)
+                code = wide_fingerprint(hashes, words)
+                short = prefix(hashes, least).astype("<u8").tobytes() if len(hashes) <= PREFIXED else b""
+                yield from put((doc_id, len(hashes), code, short), len(code) + len(short) + 32)
+        yield from put(None)
+
+    return run
+
+
+def _sets(size: int):
+    def run(it):
+        put = arrow_rows(_SET)
+        for batch in slices(it):
+            for doc_id, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist(), strict=True):
+                hashes = shingle_set(text or b"", size)
+                yield from put((doc_id, len(hashes), hashes.view(np.int64)), 8 * len(hashes) + 32)
         yield from put(None)
 
     return run
 
 
+def band_values(code: list[bytes], bands: int, bits: int) -> np.ndarray:
+    """(rows, bands): the bits of each band, from the first words of the codes."""
+    planes = np.unpackbits(np.frombuffer(b"".join(c[: 8 * FIRST_WORDS] for c in code), dtype=np.uint8).reshape(len(code), -1), axis=1, bitorder="little")
+    turn = np.arange(bands * bits)
+    at = turn * np.take(STRIDES, turn // planes.shape[1], mode="wrap") % planes.shape[1]
+    return (planes[:, at].reshape(len(code), bands, bits).astype(np.int64) << np.arange(bits)).sum(axis=2)
+
+
 def _bands(bands: int, bits: int):
-    """One row per band: the band's number and its bits are the shared pattern of a top node."""
+    """One row per band: the band's number and its bits are the shared pattern of a top node. Small sets get a row for each shingle of their
+    prefix, too."""
 
     def run(it):
         for batch in slices(it, 4096):
             rep, n, code = batch.column("rep"), batch.column("n"), batch.column("code")
-            planes = np.unpackbits(np.frombuffer(b"".join(code.to_pylist()), dtype=np.uint8).reshape(batch.num_rows, -1), axis=1, bitorder="little")
+            value = band_values(code.to_pylist(), bands, bits)
             for b in range(bands):
-                at = (b * bits + np.arange(bits)) * 41 % planes.shape[1]  # 41 is odd: every bit is used before one is used again
-                value = (planes[:, at].astype(np.int64) << np.arange(bits)).sum(axis=1)
-                yield pa.RecordBatch.from_arrays([pa.array((b << bits) + value), rep, n, code], schema=_KEYED)
+                yield pa.RecordBatch.from_arrays([pa.array((b << bits) + value[:, b]), rep, n, code], schema=_KEYED)
+            short = [np.frombuffer(x, dtype="<u8") for x in batch.column("prefix").to_pylist()]
+            row = np.repeat(np.arange(batch.num_rows), [len(x) for x in short])
+            if len(row):
+                key = np.concatenate(short) >> U64(2) | U64(1 << 62)  # band keys are smaller
+                yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), rep.take(row), n.take(row), code.take(row)], schema=_KEYED)
 
     return run
 
@@ -320,8 +361,9 @@ def _groups(it, names):
             yield [c[a:b] for c in cols]
 
 
-def _close_pairs(n: np.ndarray, code: np.ndarray, least: float, block: int = 256):
-    """Positions (i, j), i before j, whose estimated similarity reaches ``least``; in blocks of rows."""
+def _close_pairs(n: np.ndarray, code: np.ndarray, least: float, slack: float, block: int = 256):
+    """Positions (i, j), i before j, whose sizes allow a similarity of ``least`` and whose estimate comes within ``slack`` of it (more for small
+    sets), and whether it is as far above; in blocks of rows."""
     words = np.frombuffer(b"".join(code.tolist()), dtype="<u8").reshape(len(code), -1)
     for at in range(0, len(words), block):
         mine = words[at : at + block]
@@ -330,18 +372,21 @@ def _close_pairs(n: np.ndarray, code: np.ndarray, least: float, block: int = 256
             apart = np.zeros((len(mine), len(rest)), dtype=np.int64)
             for w in range(words.shape[1]):
                 apart += np.bitwise_count(mine[:, w, None] ^ rest[None, :, w])
-            near = similarity(apart, 64 * words.shape[1], n[at : at + block, None].astype(float), n[None, other : other + 4096].astype(float)) >= least
+            a, b = n[at : at + block, None].astype(float), n[None, other : other + 4096].astype(float)
+            guess, low, high = similarity(apart, 64 * words.shape[1], a, b), np.minimum(a, b), np.maximum(a, b)
+            near = (guess >= least - slack - SHORT_SLACK * (low < SHORT)) & (low >= least * high - 1e-6)
             i, j = np.nonzero(near)
+            sure = (guess[i, j] >= least + slack) & (low[i, j] >= SHORT)
             i, j = i + at, j + other
-            yield i[i < j], j[i < j]
+            yield i[i < j], j[i < j], sure[i < j]
 
 
-def _with_mates(least: float):
+def _with_mates(least: float, slack: float):
     def run(it):
         put = arrow_rows(_CAND)
         for key, rep, n, code in _groups(it, ("key", "rep", "n", "code")):
             mate = np.zeros(len(rep), dtype=bool)
-            for i, j in _close_pairs(n, code, least):
+            for i, j, _ in _close_pairs(n, code, least, slack):
                 mate[i] = mate[j] = True
             for r in rep[mate].tolist():
                 yield from put((int(key[0]), r))
@@ -350,13 +395,51 @@ def _with_mates(least: float):
     return run
 
 
-def _near(least: float):
+def _near(least: float, bands: int, bits: int):
+    """Stars of the pairs that are surely alike, and the members (u: node, v: rep) of doubtful pairs that no sure ones connect. A pair is
+    looked at in the first band it shares, so that its sets travel once; in cells and shingle nodes always."""
+
+    def run(it):
+        put = arrow_rows(_FOUND)
+        for key, rep, n, code in _groups(it, ("key", "rep", "n", "code")):
+            labels, doubtful = np.arange(len(rep)), []
+            for i, j, sure in _close_pairs(n, code, least, DOUBT):
+                labels = merge(labels, i[sure], j[sure])
+                doubtful.append((i[~sure], j[~sure]))
+            for i in np.flatnonzero(labels != np.arange(len(rep))).tolist():
+                yield from put((int(rep[i]), int(rep[labels[i]]), True, None, None))
+            value = band_values(code.tolist(), bands, bits) if 0 <= key[0] < bands << bits else None
+            member = np.zeros(len(rep), dtype=bool)
+            for i, j in doubtful:
+                apart = labels[i] != labels[j]
+                i, j = i[apart], j[apart]
+                for at in range(0, len(i), 1 << 16):
+                    x, y = i[at : at + (1 << 16)], j[at : at + (1 << 16)]
+                    if value is not None:
+                        first = (value[x] == value[y]).argmax(axis=1) == key[0] >> bits
+                        x, y = x[first], y[first]
+                    member[x] = member[y] = True
+            for i in np.flatnonzero(member).tolist():
+                yield from put((int(key[0]), int(rep[i]), False, int(n[i]), code[i]), len(code[i]) + 64)
+        yield from put(None)
+
+    return run
+
+
+def _verify(least: float):
+    """Stars of the members of a node whose shingle sets are alike."""
+
     def run(it):
         put = arrow_rows(_LINK)
-        for _, rep, n, code in _groups(it, ("key", "rep", "n", "code")):
+        for _, rep, n, code, sets in _groups(it, ("key", "rep", "n", "code", "shingles")):
             labels = np.arange(len(rep))
-            for i, j in _close_pairs(n, code, least):
-                labels = merge(labels, i, j)
+            for i, j, _ in _close_pairs(n, code, least, DOUBT):
+                for a, b in zip(i.tolist(), j.tolist(), strict=True):
+                    if labels[a] != labels[b]:
+                        shared = len(np.intersect1d(sets[a], sets[b], assume_unique=True))
+                        if shared / (len(sets[a]) + len(sets[b]) - shared) >= least:
+                            low, high = sorted((labels[a], labels[b]))
+                            labels[labels == high] = low
             for i in np.flatnonzero(labels != np.arange(len(rep))).tolist():
                 yield from put((int(rep[i]), int(rep[labels[i]])))
         yield from put(None)
@@ -381,23 +464,37 @@ def split_crowded(keyed: DataFrame, node: int = NODE) -> DataFrame:
     return out.select(key.alias("key"), *(c for c in keyed.columns if c != "key"))
 
 
-def near_copy_groups(docs: DataFrame, size: int = 5, least: float = 0.8, slack: float = 0.12, node: int = NODE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def verified(members: DataFrame, rows: DataFrame, size: int, least: float, width: int) -> DataFrame:
+    """Links (u, v) of members (key, rep, n, code) of a node whose shingle sets have a similarity of ``least`` or more; rows: (doc_id, text)."""
+    ids = stage(members.select(F.col("rep").alias("doc_id")).distinct(), "doubtful-ids")
+    # repeated rows count once; an id with several texts is alike if one of them is
+    sets = semi_by_id(rows, ids, "doc_id").mapInArrow(_sets(size), "rep bigint, n bigint, shingles array<bigint>").drop("n").distinct()
+    both = members.join(sets, "rep").select("key", "rep", "n", "code", "shingles")
+    return both.repartition(width, "key").mapInArrow(_verify(least), "u bigint, v bigint")
+
+
+def near_copy_groups(docs: DataFrame, size: int = 5, least: float = 0.8, slack: float = 0.3, node: int = NODE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Per document: doc_id, component_id, for documents whose shingle sets have a similarity of ``least`` or more.
 
-    Two rounds of the same search.  First a 256-bit SimHash of every document, top nodes by bands of its bits; documents that have a mate in
-    their node within ``least - slack`` go on.  Then a 2048-bit SimHash of those only, in the same nodes, whose estimate has a
-    standard error near 0.02, decides.  Nodes return spanning stars, never pairs.  A pair at the threshold shares a node with probability 0.99.
+    This is banding with comparison of all pairs in a band's node, not the Gray-order index of ``link``.  First a 256-bit SimHash of every
+    document, nodes by bands of its bits (small sets also by the shingles of their prefix); documents that have a mate in their node within
+    ``slack`` go on.  Then a 2048-bit SimHash of those only, in the same nodes: pairs six standard errors above the threshold are linked,
+    as far below they are dropped, and all others are decided by their shingle sets.
     """
     rows = pick(docs, doc_id=id_col, text=text_col).where("doc_id IS NOT NULL").withColumn("text", F.col("text").cast("binary"))
-    own = stage(rows.mapInArrow(_wide(FIRST_WORDS, size), "doc_id bigint, n bigint, code binary"), "wide")
-    codes = stage(own.groupBy("n", "code").agg(F.min("doc_id").alias("rep")), "wide-codes")
+    wide = "doc_id bigint, n bigint, code binary, prefix binary"
+    own = stage(rows.mapInArrow(_wide(FIRST_WORDS, size, least), wide), "wide")
+    codes = stage(own.groupBy("n", "code").agg(F.min("doc_id").alias("rep"), F.min("prefix").alias("prefix")), "wide-codes")
     width = shuffle_width(rows, 8 << 20)
-    keyed = codes.select("rep", "n", "code").mapInArrow(_bands(BANDS, BAND_BITS), "key bigint, rep bigint, n bigint, code binary")
+    keyed = codes.select("rep", "n", "code", "prefix").mapInArrow(_bands(BANDS, BAND_BITS), "key bigint, rep bigint, n bigint, code binary")
     keyed = split_crowded(keyed, node).repartition(width, "key")
-    mates = stage(keyed.mapInArrow(_with_mates(least - slack), "key bigint, rep bigint"), "mates")
+    mates = stage(keyed.mapInArrow(_with_mates(least, slack), "key bigint, rep bigint"), "mates")
     chosen = semi_by_id(rows, mates.select(F.col("rep").alias("doc_id")).distinct(), "doc_id")
-    second = chosen.mapInArrow(_wide(SECOND_WORDS, size), "doc_id bigint, n bigint, code binary").withColumnRenamed("doc_id", "rep")
-    links = mates.join(second, "rep").select("key", "rep", "n", "code").repartition(width, "key").mapInArrow(_near(least), "u bigint, v bigint")
+    second = chosen.mapInArrow(_wide(SECOND_WORDS, size, least), wide).withColumnRenamed("doc_id", "rep")
+    found = mates.join(second, "rep").select("key", "rep", "n", "code").repartition(width, "key").mapInArrow(_near(least, BANDS, BAND_BITS), "u bigint, v bigint, sure boolean, n bigint, code binary")
+    found = stage(found, "found")
+    doubtful = found.where("NOT sure").select(F.col("u").alias("key"), F.col("v").alias("rep"), "n", "code")
+    links = found.where("sure").select("u", "v").unionAll(verified(doubtful, rows, size, least, width))
     roots = components(links)
     named = codes.join(roots, F.col("rep") == F.col("node"), "left").select("n", "code", F.coalesce("root", "rep").alias("component_id"))
     return own.join(named, ["n", "code"]).select("doc_id", "component_id")

@@ -270,6 +270,29 @@ def test_near_copies(spark):
     assert kept.columns == df.columns and sorted(r.doc_id for r in kept.collect() if r.doc_id is not None) == sorted(set(groups)) and kept.where("doc_id IS NULL").count() == 1
 
 
+def test_near_copies_at_the_threshold(spark):
+    """450 shingles with the last 50 replaced: exactly 0.8; short texts on both sides of it."""
+    rng = random.Random(3)
+    some = lambda n: [f"n{rng.randrange(10**9)}" for _ in range(n)]
+    rows, want = [], []
+
+    def pair(a, b, alike):
+        base = len(rows)
+        rows.extend([(base, " ".join(a)), (base + 1, " ".join(b))])
+        want.extend([base, base if alike else base + 1])
+
+    for _ in range(30):
+        a = some(454)
+        pair(a, a[:-50] + some(50), True)
+        pair(a := some(454), a[:-51] + some(51), False)
+        pair(a := some(9), a + some(1), True)
+        pair(a := some(10), a + some(1), True)
+        pair(a := some(8), a + some(1), True)
+        pair(a := some(12), a[:-1] + some(1), False)
+    got = {r.doc_id: r.component_id for r in simhash.near_copy_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert [got[i] for i in range(len(rows))] == want
+
+
 def test_components_of_long_chains(spark):
     links = [(i, i + 1) for i in range(200)] + [(500, 501), (501, 500), (7, 7)] + [(1000, 1000 + i) for i in range(1, 300)]
     root = {r.node: r.root for r in components.components(spark.createDataFrame(links, "u long, v long")).collect()}
