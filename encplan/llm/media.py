@@ -155,17 +155,20 @@ def measure(samples: bytes, piece: int = 1 << 20) -> str:
     """Integer features of a stored file: level and zero crossings under both laws, of the resampled signal, and of the ADPCM reading."""
     total = {k: 0 for k in ("mu", "a", "up", "ad")}
     peak, crossings, n, n_up, n_ad = 0, 0, 0, 0, 0
+    last = None  # sign of the sample before the piece
     for at in range(0, len(samples), piece):
         part = samples[at : at + piece]
         mu = expand(part, MULAW)
         total["mu"] += int(np.abs(mu.astype(np.int32)).sum())
         total["a"] += int(np.abs(expand(part, ALAW).astype(np.int32)).sum())
-        up = resample(mu)
+        # with the next piece's first sample to interpolate to
+        up = resample(expand(samples[at : at + piece + 1], MULAW))[: 2 * len(mu)]
         total["up"] += int(np.abs(up.astype(np.int32)).sum())
         ad = adpcm_decode(part)
         total["ad"] += int(np.abs(ad.astype(np.int32)).sum(dtype=np.int64))
         peak = max(peak, int(np.abs(mu.astype(np.int32)).max()))
-        crossings += int(((mu[1:] < 0) != (mu[:-1] < 0)).sum())
+        crossings += int(((mu[1:] < 0) != (mu[:-1] < 0)).sum()) + (last is not None and last != bool(mu[0] < 0))
+        last = bool(mu[-1] < 0)
         n, n_up, n_ad = n + len(mu), n_up + len(up), n_ad + ad.size
     return f"mulaw_level={total['mu'] // n};alaw_level={total['a'] // n};up_level={total['up'] // n_up};adpcm_level={total['ad'] // n_ad};peak={peak};crossings={crossings};seconds={n // RATE}"
 

@@ -390,6 +390,14 @@ def test_decontamination(spark):
     assert decontaminate.matches(frame, bench.limit(0)).count() == 0
 
 
+def test_media_features_do_not_depend_on_pieces():
+    loud = bytes([0x80, 0x00] * 32)  # a crossing at every sample
+    samples = loud * 40
+    assert media.measure(samples, piece=64) == media.measure(samples, piece=1 << 20)
+    samples = bytes(random.Random(4).randrange(256) for _ in range((1 << 20) + 640))
+    assert media.measure(samples) == media.measure(samples, piece=1 << 22)
+
+
 def test_decontamination_of_single_edited_and_partial_copies(spark):
     """Items that leaked once: most of their n-grams are in no document, and the rest must be enough."""
     rng = random.Random(11)
