@@ -73,7 +73,7 @@ class Items:
 
     def __init__(self, ids: list[int], texts: list[bytes], n: int):
         self.ids, self.n = ids, n
-        batch = Batch([folded(t) for t in texts], "word") if texts else None
+        batch = Batch([folded(t) for t in texts]) if texts else None
         self.words = [batch.values[a:b] for a, b in zip(batch.bound[:-1], batch.bound[1:], strict=True)] if batch else []
         self.grams = [self._grams(w) for w in self.words]
         self.all_grams = np.unique(np.concatenate([*self.grams, np.zeros(0, dtype=U64)]))
@@ -120,10 +120,10 @@ def _pieces(it, target: int = 1 << 20):
             texts.append(folded(text))
             size += len(texts[-1])
             if size >= target:
-                yield ids, Batch(texts, "word")
+                yield ids, Batch(texts)
                 ids, texts, size = [], [], 0
     if ids:
-        yield ids, Batch(texts, "word")
+        yield ids, Batch(texts)
 
 
 _COUNT = pa.schema([("gram", pa.int64()), ("docs", pa.int64())])

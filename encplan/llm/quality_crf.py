@@ -190,7 +190,7 @@ def train(texts: list[bytes], labels: list[int], passes: int = 3) -> QualityMode
         some.append(t)
         held += len(t)
         if held >= 1 << 20 or i == len(texts) - 1:
-            a, b, c = line_features(Batch(some, "word"))
+            a, b, c = line_features(Batch(some))
             parts.append((a, b, c + lines))
             lines, some, held = lines + len(a), [], 0
     x, size, first = (np.concatenate(p) for p in zip(*parts, strict=True))
@@ -260,7 +260,7 @@ def _scorer(model: QualityModel, piece: int = 1 << 20):
 
         def flush():
             nonlocal ids, texts, size
-            score, lines = model.score(Batch(texts, "word"))
+            score, lines = model.score(Batch(texts))
             for row in zip(ids, score.tolist(), lines.tolist(), strict=True):
                 yield from put(row)
             ids, texts, size = [], [], 0
@@ -294,6 +294,6 @@ def keep_good(docs: DataFrame, model: QualityModel, threshold: float = 0.3, text
         for batch in slices(it):
             texts = [b"" if t is None else t.encode("utf-8", "surrogatepass") for t in batch.column(text_col).to_pylist()]
             if texts:
-                yield batch.filter(pa.array(model.score(Batch(texts, "word"))[0] >= threshold))
+                yield batch.filter(pa.array(model.score(Batch(texts))[0] >= threshold))
 
     return docs.mapInArrow(run, schema)

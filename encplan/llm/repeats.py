@@ -1,40 +1,45 @@
-"""Windows that repeat across documents: the distributed frame of the two substring operators (1 and 7).
+"""Windows that repeat across documents: how operators 1 and 7 bring together the windows that their methods compare.
 
-A window of ``width`` tokens of a document is a *copy* if the same tokens also start in a document with a smaller id.  All copies are
-found, exactly, without moving every window:
+A window of ``width`` tokens of a document is a *copy* if the same tokens also start in a document with a smaller id.  What a token is and how
+windows are compared is the operator's business (its ``unit``); this module only decides which windows can be left out and who meets whom:
 
 1. *Survey.* Documents are dealt into blocks by id.  In each block, neighbouring windows that share their smallest k-gram
-   form a run; equal windows have equal smallest k-grams, so runs whose k-gram is in one document only can hold no copies.  A run is
-   sent as (k-gram fingerprint, fingerprint of all its tokens, smallest id of the block), once per distinct run and block.
-2. *Verdict.* For each k-gram: a run that is equal to one of a smaller document is all copies.  The first owner of a run must
-   be compared token by token only if other, different runs share its k-gram.  A code for each run goes back to its block.
-3. *Expand.* Those runs are sent with their tokens, and a ``solver`` (doubling for words, radix passes for bytes) orders
-   their windows and returns those that a smaller document has.
-4. *Finish.* Ranges of copies return to their block and are removed from the texts.
-
-Skew: a block sends each distinct run once, whatever its number of copies; a k-gram with more than ``HOT`` different runs is
-split by window instead of by k-gram, each distinct window once per block.  Recovery: every step is a deterministic function of its shuffle input
-(blocks are sorted before use).
+   form a run; equal windows have equal smallest k-grams.  A block sends each of its k-grams once.
+2. *Prune.* A k-gram that lies in one document only can hold no copies; its windows go.  Nothing else is decided here.
+3. *Compare in the block.* The unit orders the windows that are left, k-gram by k-gram, and finds those that a smaller document of the block has.
+4. *Compare across blocks.* The first owners of the block's windows are sent with their tokens to the part of their k-gram, where the
+   unit compares them in the same way.
+5. *Finish.* Ranges of copies return to their block and are removed from the texts.
+
+Skew: a block sends a window once, whatever its number of copies.  A k-gram with more than ``HOT`` different surroundings is split by window.
+A k-gram that more than ``WIDE`` blocks hold first meets in up to ``SPREAD`` groups of blocks; what is left of each meets once more.
+Size: a block has 16 MiB, more for inputs over some 500 GB (``block_size``), so that a message from a block to a part holds
+some dozens of k-grams; there are never more messages than k-grams.  Recovery: every step is a deterministic function of its shuffle input (blocks and rows
+are sorted before use).
 """
 
 from __future__ import annotations
 
 import struct
 from collections import defaultdict
-from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_rows, pick, placement, shuffle_width, slices
-from .rolling import Batch, covered, prefix_sums, slice_hash, window_hash, winnow_runs
+from .common import arrow_rows, give_back, input_bytes, pick, placement, shuffle_width, slices
+from .rolling import covered, prefix_sums, sliding_min, slice_hash, window_hash
 
 U64 = np.uint64
 HOT = 64
+WIDE = 1024
+SPREAD = 64
+SLICES = 16
 NULL_ID = np.iinfo(np.int64).min
-_PIECE = 1 << 20
+_GRAMS = 1 << 48
+_STEP = 1 << 18  # window starts handled at once
+_CHUNK = 1 << 19  # windows compared at once in a block
 
 
 def _zstd():
@@ -81,149 +86,106 @@ def heads(*keys: np.ndarray) -> np.ndarray:
     return new
 
 
-class Survey:
-    """The runs of a block, reduced to distinct (k-gram, run) entries. Rebuilt identically wherever it is needed."""
-
-    def __init__(self, payloads: list[bytes], unit: str, width: int, k: int):
-        self.unit, self.width = unit, width
-        _load(self, payloads)
-        parts = []
-        for first, batch in self.batches():
-            doc, lo, hi, gram = winnow_runs(batch, width, k)
-            base = batch.bound[doc]
-            whole = slice_hash(prefix_sums(batch.values), lo + base, hi + base + width, 0x51ED270B)
-            parts.append((doc + first, lo, hi, gram >> U64(16), whole >> U64(16)))
-        doc, lo, hi, gram, whole = (np.concatenate(x) for x in zip(*parts, strict=True)) if parts else [np.zeros(0, dtype=np.int64)] * 5
-        owner = self.ids[doc] if len(doc) else np.zeros(0, dtype=np.int64)
-        order = np.lexsort((lo, doc, owner, whole, gram))
-        self.doc, self.lo, self.hi, self.owner = doc[order], lo[order], hi[order], owner[order]
-        gram, whole = gram[order], whole[order]
-        new = heads(gram, whole) if len(gram) else np.zeros(0, dtype=bool)
-        at = np.flatnonzero(new)
-        self.entry = np.cumsum(new) - 1  # of each run
-        self.gram, self.whole, self.least = gram[at], whole[at], self.owner[at]
-        self.most = self.owner[np.append(at[1:], len(gram)) - 1] if len(at) else self.least
-        # k-grams with too many different runs here, in several documents: handled window by window
-        g = heads(self.gram) if len(at) else np.zeros(0, dtype=bool)
-        gat = np.flatnonzero(g)
-        self.group = np.cumsum(g) - 1  # of each entry
-        if len(gat):
-            several = np.maximum.reduceat(self.most, gat) > np.minimum.reduceat(self.least, gat)
-            crowded = np.diff(np.append(gat, len(at))) > HOT
-            self.hot_group = several & crowded
-        else:
-            self.hot_group = np.zeros(0, dtype=bool)
-        self.hot = self.hot_group[self.group] if len(at) else np.zeros(0, dtype=bool)
-        self.group_at = gat
-
-    def batches(self):
-        some, size, first = [], 0, 0
-        for i, t in enumerate(self.texts):
-            if some and size + len(t) > _PIECE:
-                yield first, Batch(some, self.unit)
-                some, size, first = [], 0, i
-            some.append(t)
-            size += len(t)
-        if some:
-            yield first, Batch(some, self.unit)
-
-
-def solve_bytes(data: np.ndarray, starts: np.ndarray, ids: np.ndarray, width: int) -> np.ndarray:
-    """Depth-limited radix sort of suffixes, most significant digit first (8 bytes a digit).
-
-    Each pass orders the suffixes of every open group by their next digit and drops groups that lie in one document; after
-    ``width`` bytes, groups are exactly the repeated windows.  Returns True for windows that a smaller id has too.
-    """
-    padded = np.concatenate([data.astype(np.uint8, copy=False), np.zeros(8, dtype=np.uint8)])
-    digits = np.ndarray(shape=(len(padded) - 7,), dtype=">u8", buffer=padded.data, strides=(1,))
-    live = np.arange(len(starts))
-    group = np.zeros(len(starts), dtype=np.int64)
-    copy = np.zeros(len(starts), dtype=bool)
-    for depth in range(0, width, 8):
-        digit = digits[starts[live] + depth].astype(U64)
-        if width - depth < 8:
-            digit >>= U64(8 * (8 - (width - depth)))
-        order = np.lexsort((digit, group)) if depth else np.argsort(digit, kind="stable")
-        live, group, digit = live[order], group[order], digit[order]
-        at = np.flatnonzero(heads(group, digit)) if len(live) else live
-        if not len(at):
-            break
-        size = np.diff(np.append(at, len(live)))
-        least = np.minimum.reduceat(ids[live], at)
-        keep = np.repeat(least < np.maximum.reduceat(ids[live], at), size)
-        least, name = np.repeat(least, size)[keep], np.repeat(np.arange(len(at)), size)[keep]
-        live, group = live[keep], name
-        if depth + 8 >= width:
-            copy[live] = ids[live] > least
-    return copy
-
-
-def _names(keys: np.ndarray, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(name of each key, whether it is in several documents, smallest id of its group)."""
-    order = np.argsort(keys, kind="stable")
-    at = np.flatnonzero(heads(keys[order]))
-    size = np.diff(np.append(at, len(keys)))
-    low, high = np.minimum.reduceat(ids[order], at), np.maximum.reduceat(ids[order], at)
-    name, many, least = np.empty(len(keys), dtype=np.int64), np.empty(len(keys), dtype=bool), np.empty(len(keys), dtype=np.int64)
-    name[order], many[order], least[order] = np.repeat(np.arange(len(at)), size), np.repeat(low < high, size), np.repeat(low, size)
-    return name, many, least
-
-
-def doubling_levels(width: int, first: int = 1) -> list[int]:
-    """first, 2*first, 4*first ... and last the width itself."""
-    out = [min(first, width)]
-    while out[-1] < width:
-        out.append(min(2 * out[-1], width))
-    return out
+def ranges(begin: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """begin[0], begin[0]+1, ... (size[0] numbers), begin[1], ... in a row."""
+    return np.repeat(begin - np.cumsum(size) + size, size) + np.arange(int(size.sum()))
 
 
-def solve_words(values: np.ndarray, starts: np.ndarray, ids: np.ndarray, width: int) -> np.ndarray:
-    """Level-wise doubling: windows that repeat at one length, and only those, are named at twice the length.
-
-    A window of the next length is a candidate if both its halves (the last level: two overlapping parts) lie in several
-    documents; the pair of their names is its key.  Ends when no candidates survive or ``width`` is reached.
-    """
-    copy = np.zeros(len(starts), dtype=bool)
-    if not len(starts):
-        return copy
-    flat = (starts[:, None] + np.arange(width)).ravel()
-    spots, where = np.unique(flat, return_inverse=True)  # tokens in use; a token has one owner
-    where = where.reshape(-1, width)
-    owner = np.empty(len(spots), dtype=np.int64)
-    owner[where.ravel()] = np.repeat(ids, width)
-    name, many, _ = _names(values[spots], owner)
-    levels = doubling_levels(width)
-    live = np.arange(len(starts))
-    for length, longer in zip(levels[:-1], levels[1:], strict=True):
-        step = longer - length
-        # a window stays while all its parts of this length repeat; parts are then paired up
-        ok = many[where[live][:, : width - length + 1]].all(axis=1)
-        live = live[ok]
-        if not len(live):
-            return copy
-        offsets = np.arange(width - longer + 1)
-        left, right = where[live][:, offsets], where[live][:, offsets + step]
-        at = np.unique(left.ravel())
-        pair = np.empty(len(spots), dtype=np.int64)
-        pair[left.ravel()] = (name[left] * (int(name.max()) + 1) + name[right]).ravel()
-        fresh, several, least = _names(pair[at], owner[at])
-        name, many = np.zeros(len(spots), dtype=np.int64), np.zeros(len(spots), dtype=bool)
-        low = np.zeros(len(spots), dtype=np.int64)
-        name[at], many[at], low[at] = fresh, several, least
-    first = where[live][:, 0]
-    copy[live] = ids[live] > low[first] if len(levels) > 1 else False
-    return copy
-
-
-SOLVERS: dict[str, Callable] = {"byte": solve_bytes, "word": solve_words}
-_TOKEN = {"byte": np.uint8, "word": np.uint64}
+def load(payloads: list[bytes]) -> tuple[np.ndarray, list[bytes]]:
+    """Ids and texts of a block, in one order whatever the order of its payloads."""
+    ids, texts = [], []
+    for p in payloads:
+        own, lengths, raw = unpack(p)
+        cut = np.concatenate([[0], np.cumsum(lengths)])
+        data = raw.tobytes()
+        ids += own.tolist()
+        texts += [data[a:b] for a, b in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True)]
+    order = sorted(range(len(ids)), key=lambda i: (ids[i], texts[i]))
+    return np.array([ids[i] for i in order], dtype=np.int64), [texts[i] for i in order]
+
+
+def joined(texts: list[bytes]) -> tuple[bytes, np.ndarray, np.ndarray]:
+    """(all texts with a line feed between, first byte of each, end of each)."""
+    size = np.fromiter((len(t) for t in texts), dtype=np.int64, count=len(texts))
+    stop = np.cumsum(size + 1) - 1
+    return b"\n".join(texts), stop - size, stop
+
+
+class Block:
+    """A block's tokens and its runs, sorted by k-gram. Rebuilt identically wherever it is needed."""
+
+    def __init__(self, payloads: list[bytes], unit, k: int):
+        self.unit, self.width = unit, unit.width
+        self.ids, texts = load(payloads)
+        self.tokens = unit.read(*joined(texts))
+        del texts
+        parts = [p for p in self._runs(k) if len(p[0])]
+        at, n, key = (np.concatenate(x) for x in zip(*parts, strict=True)) if parts else (np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, U64))
+        order = np.lexsort((at, key))
+        self.at, self.n, self.key = at[order], n[order], key[order]
+        self.doc = np.searchsorted(self.tokens.first, self.at, side="right") - 1
+        self.owner = self.ids[self.doc] if len(self.at) else np.zeros(0, dtype=np.int64)
+        gram = self.key >> U64(16)
+        new = heads(gram) if len(gram) else np.zeros(0, dtype=bool)
+        self.gram_of = np.cumsum(new) - 1  # of each run
+        begin = np.flatnonzero(new)
+        self.gram = gram[begin]
+        if len(begin):
+            self.plural = np.minimum.reduceat(self.owner, begin) < np.maximum.reduceat(self.owner, begin)
+            self.kinds = np.add.reduceat(heads(self.key).astype(np.int64), begin)
+            self.sign = (self.key[begin] & U64(0xFFFF)).astype(np.uint16)
+        else:
+            self.plural, self.kinds, self.sign = np.zeros(0, dtype=bool), np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.uint16)
+
+    def _runs(self, k: int):
+        """(first window start, number of starts, k-gram << 16 | 16 bits of the surroundings) in slices of bounded size."""
+        width, tokens = self.width, self.tokens
+        last = tokens.stop - width + 1  # end of the window starts of each document
+        docs = np.flatnonzero(last > tokens.first)
+        lo, hi = tokens.first[docs], last[docs]
+        top = int(hi[-1]) if len(hi) else 0
+        for a in range(0, top, _STEP):
+            b = min(a + _STEP, top)
+            x, y = np.searchsorted(hi, a, side="right"), np.searchsorted(lo, b)
+            if x >= y:
+                continue
+            delta = np.zeros(b - a + 1, dtype=np.int32)
+            np.add.at(delta, np.maximum(lo[x:y], a) - a, 1)
+            np.add.at(delta, np.minimum(hi[x:y], b) - a, -1)
+            ok = np.cumsum(delta[:-1]) > 0
+            sums = prefix_sums(tokens.values(a, b + width - 1))
+            low = sliding_min(window_hash(sums, k), width - k + 1)
+            change = np.empty(b - a, dtype=bool)
+            change[0] = True
+            np.not_equal(low[1:], low[:-1], out=change[1:])
+            change[1:] |= ok[1:] != ok[:-1]
+            change[lo[x:y][lo[x:y] > a] - a] = True
+            start = np.flatnonzero(change)
+            stop = np.append(start[1:], b - a)
+            use = ok[start]
+            start, stop = start[use], stop[use]
+            around = slice_hash(sums, start, stop + width - 1, 0x51ED270B) & U64(0xFFFF)
+            yield start + a, stop - start, (low[start] >> U64(16) << U64(16)) | around
+
+
+def part_of(gram: np.ndarray, parts: int) -> np.ndarray:
+    """Parts by range of 48-bit values: sorted k-grams lie in sorted parts."""
+    return ((gram >> U64(16)) * U64(parts) >> U64(32)).astype(np.int64)
+
+
+def stretches(sorted_part: np.ndarray):
+    """(value, first, stop) of each stretch of equal values."""
+    at = np.flatnonzero(heads(sorted_part)) if len(sorted_part) else sorted_part
+    return zip(sorted_part[at].tolist(), at.tolist(), np.append(at[1:], len(sorted_part)).tolist(), strict=True)
+
 
 _BLOCK = "block bigint, payload binary"
-_SENT = "part bigint, block bigint, kind int, payload binary"
-_BACK = "block bigint, part bigint, kind int, payload binary"
-_SENT_PA = pa.schema([("part", pa.int64()), ("block", pa.int64()), ("kind", pa.int32()), ("payload", pa.binary())])
-_BACK_PA = pa.schema([("block", pa.int64()), ("part", pa.int64()), ("kind", pa.int32()), ("payload", pa.binary())])
-RUNS, ITEMS, RANGES, CODES = 0, 1, 2, 3
+_SENT = "spot bigint, block bigint, kind int, target bigint, payload binary"
+_BACK = "block bigint, target bigint, payload binary"
+_SENT_PA = pa.schema([("spot", pa.int64()), ("block", pa.int64()), ("kind", pa.int32()), ("target", pa.int64()), ("payload", pa.binary())])
+_BACK_PA = pa.schema([("block", pa.int64()), ("target", pa.int64()), ("payload", pa.binary())])
+ITEMS, RANGES, SPREAD_ITEMS = 0, 1, 2
+CANDIDATE, BY_WINDOW, BY_GROUP = 1, 2, 4
 
 
 def _deal(blocks: int):
@@ -255,7 +217,7 @@ def _deal(blocks: int):
     return run
 
 
-def _survey(unit: str, width: int, k: int, parts: int):
+def _survey(unit, k: int, parts: int):
     keys = placement(parts)
 
     def run(it):
@@ -265,254 +227,217 @@ def _survey(unit: str, width: int, k: int, parts: int):
             for b, p in zip(batch.column("block").to_pylist(), batch.column("payload"), strict=True):
                 held[b].append(p.as_py())
         while held:
-            block, payloads = held.popitem()
-            s = Survey(payloads, unit, width, k)
-            part = (s.gram % U64(parts)).astype(np.int64)
-            marks = s.gram[s.group_at[s.hot_group]]
-            mark_part = (marks % U64(parts)).astype(np.int64)
-            cold = np.flatnonzero(~s.hot)
-            by_part = cold[np.argsort(part[cold], kind="stable")]
-            edge = np.searchsorted(part[by_part], np.arange(parts + 1))
-            for p in range(parts):
-                own = by_part[edge[p] : edge[p + 1]]
-                hot = marks[mark_part == p]
-                if len(own) or len(hot):
-                    data = pack(s.gram[own], *_six(s.whole[own]), s.least[own], (s.most[own] > s.least[own]).astype(np.uint8), hot)
-                    yield from put((int(keys[p]), block, RUNS, data), len(data) + 32)
+            number, payloads = held.popitem()
+            block = Block(payloads, unit, k)
+            for p, a, b in stretches(part_of(block.gram, parts)):
+                meta = np.minimum(block.kinds[a:b], 127).astype(np.uint8) | block.plural[a:b].astype(np.uint8) << 7
+                data = pack((block.gram[a:b] >> U64(32)).astype(np.uint16), block.gram[a:b].astype(np.uint32), block.sign[a:b], meta)
+                yield from put((int(keys[p]), number, ITEMS, p, data), len(data) + 48)
         yield from put(None)
+        give_back()
 
     return run
 
 
-def _six(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    return (x >> U64(32)).astype(np.uint16), (x & U64(0xFFFFFFFF)).astype(np.uint32)
-
-
-def _held_parts(it):
-    """Rows of a partition by part; blocks in order, so that a repeated task sees the same input."""
-    held: dict[int, list] = defaultdict(list)
+def _groups(it):
+    """Rows of a partition by (kind, target); blocks in order, so that a repeated task sees the same input."""
+    held: dict[tuple, list] = defaultdict(list)
     for batch in it:
-        for part, block, kind, payload in zip(*(batch.column(c).to_pylist() for c in ("part", "block", "kind", "payload")), strict=True):
-            held[part].append((block, kind, payload))
-    while held:
-        part, rows = held.popitem()
-        yield part, sorted(rows)
+        for block, kind, target, payload in zip(*(batch.column(c).to_pylist() for c in ("block", "kind", "target", "payload")), strict=True):
+            held[kind, target].append((block, payload))
+    for key in sorted(held):
+        yield *key, sorted(held.pop(key))
 
 
-def _verdict(it):
-    """Codes of the runs of each block: 1 all copies, 2 compare by run, 3 compare by window, 0 nothing."""
+def _prune(it, hot: int, wide: int):
+    """For each k-gram of each block: 0 if only one document has it, else CANDIDATE and how its windows are to travel."""
     put = arrow_rows(_BACK_PA)
-    for part, rows in _held_parts(it):
-        cols = [unpack(r[2]) for r in rows]
+    for _, target, rows in _groups(it):
+        cols = [unpack(r[1]) for r in rows]
         n = [len(c[0]) for c in cols]
-        gram = np.concatenate([c[0] for c in cols])
-        whole = np.concatenate([(c[1].astype(U64) << U64(32)) | c[2].astype(U64) for c in cols])
-        least = np.concatenate([c[3] for c in cols])
-        plural = np.concatenate([c[4] for c in cols]).astype(bool)
-        marks = np.unique(np.concatenate([c[5] for c in cols]))
-        cols = None
-        code = np.zeros(len(gram), dtype=np.uint8)
-        if len(gram):
-            order = np.lexsort((least, whole, gram))
-            g, w, i, m = gram[order], whole[order], least[order], plural[order]
-            gh, wh = heads(g), heads(g, w)
-            gat, wat = np.flatnonzero(gh), np.flatnonzero(wh)
-            gsize = np.diff(np.append(gat, len(g)))
-            first = np.repeat(i[wat], np.diff(np.append(wat, len(g))))
-            marked = np.isin(g[gat], marks)
-            several = (np.minimum.reduceat(i, gat) < np.maximum.reduceat(i, gat)) | np.logical_or.reduceat(m, gat) | marked
-            kinds = np.add.reduceat(wh.astype(np.int64), gat)
-            mixed = several & ((kinds > 1) | marked)
-            how = np.where(mixed, np.where(marked | (kinds > HOT), 3, 2), 0).astype(np.uint8)
-            code[order] = np.where(first < i, 1, np.repeat(how, gsize))
-        at = 0
-        for (block, _, _), size in zip(rows, n, strict=True):
-            own = code[at : at + size]
-            at += size
+        gram = np.concatenate([(c[0].astype(U64) << U64(32)) | c[1].astype(U64) for c in cols])
+        sign, meta = np.concatenate([c[2] for c in cols]), np.concatenate([c[3] for c in cols])
+        del cols
+        order = np.lexsort((sign, gram))
+        g, s, m = gram[order], sign[order], meta[order]
+        at = np.flatnonzero(heads(g))
+        held = np.diff(np.append(at, len(g)))
+        several = (held > 1) | np.logical_or.reduceat(m >= 128, at)
+        kinds = np.maximum(np.add.reduceat(heads(g, s).astype(np.int64), at), np.maximum.reduceat(m & 127, at))
+        how = several * (CANDIDATE + BY_WINDOW * (kinds > hot) + BY_GROUP * (held > wide))
+        code = np.empty(len(gram), dtype=np.uint8)
+        code[order] = np.repeat(how, held)
+        first = 0
+        for (block, _), size in zip(rows, n, strict=True):
+            own = code[first : first + size]
+            first += size
             if own.any():
                 data = pack(own)
-                yield from put((block, part, CODES, data), len(data) + 32)
+                yield from put((block, target, data), len(data) + 48)
     yield from put(None)
+    give_back()
+
+
+def _compare(unit, tokens, at: np.ndarray, n: np.ndarray, owner: np.ndarray, group: np.ndarray) -> np.ndarray:
+    """Copy flags of the windows of all runs, some groups (sorted) at a time."""
+    out = np.zeros(int(n.sum()), dtype=bool)
+    upto = np.concatenate([[0], np.cumsum(n)])
+    begin = np.flatnonzero(heads(group)) if len(group) else group
+    a = 0
+    while a < len(begin):
+        b = int(np.searchsorted(upto[begin], upto[begin[a]] + _CHUNK, side="right"))
+        b = max(b - 1, a + 1) if b < len(begin) else len(begin)
+        lo, hi = int(begin[a]), int(begin[b]) if b < len(begin) else len(n)
+        out[upto[lo] : upto[hi]] = unit.copies(tokens, at[lo:hi], n[lo:hi], owner[lo:hi])
+        a = b
+    return out
 
 
-def _expand(unit: str, width: int, k: int, parts: int):
+def _expand(unit, k: int, parts: int):
     keys = placement(parts)
-    slot = {int(v): p for p, v in enumerate(keys)}
 
     def run(key, left: pa.Table, right: pa.Table) -> pa.Table:
-        block = key[0].as_py()
-        s = Survey([p.as_py() for p in left.column("payload")], unit, width, k)
-        code = np.where(s.hot, 3, 0).astype(np.uint8)
-        part = (s.gram % U64(parts)).astype(np.int64)
-        cold = np.flatnonzero(~s.hot)
-        by_part = cold[np.argsort(part[cold], kind="stable")]
-        edge = np.searchsorted(part[by_part], np.arange(parts + 1))
-        for p, data in zip(right.column("part").to_pylist(), right.column("payload"), strict=True):
-            t = slot[p]
-            code[by_part[edge[t] : edge[t + 1]]] = unpack(data.as_py())[0]
+        number = key[0].as_py()
+        block = Block([p.as_py() for p in left.column("payload")], unit, k)
+        code = np.zeros(len(block.gram), dtype=np.uint8)
+        part = part_of(block.gram, parts)
+        for p, data in zip(right.column("target").to_pylist(), right.column("payload"), strict=True):
+            a, b = np.searchsorted(part, [p, p + 1])
+            code[a:b] = unpack(data.as_py())[0]
         rows = []
-        run_code, first = code[s.entry], s.owner == s.least[s.entry] if len(s.entry) else np.zeros(0, dtype=bool)
-        is_copy = (run_code == 1) | ~first
-        ranges = [(s.owner[is_copy], s.doc[is_copy], s.lo[is_copy], s.hi[is_copy])]
-        wanted = np.flatnonzero(first & (run_code >= 2))
-        wanted = wanted[np.argsort(s.doc[wanted], kind="stable")]
-        doc_of, lo_of, hi_of, code_of, part_of = s.doc[wanted], s.lo[wanted], s.hi[wanted], run_code[wanted], part[s.entry[wanted]] if len(wanted) else wanted
-        items: dict[int, list] = defaultdict(list)
-        singles = []
-        for first_doc, batch in s.batches():
-            a, b = np.searchsorted(doc_of, [first_doc, first_doc + len(batch.bound) - 1])
-            if a == b:
-                continue
-            tokens = batch.bytes if unit == "byte" else batch.values
-            begin = lo_of[a:b] + batch.bound[doc_of[a:b] - first_doc]
-            n = hi_of[a:b] - lo_of[a:b] + 1
-            by_run = code_of[a:b] == 2
-            own_part = np.where(by_run, part_of[a:b], -1)
-            for p in np.unique(own_part[by_run]).tolist():
-                some = np.flatnonzero(own_part == p)
-                size = n[some] + width - 1
-                src = np.repeat(begin[some] - np.concatenate([[0], np.cumsum(size)[:-1]]), size) + np.arange(size.sum())
-                items[p].append((doc_of[a:b][some], lo_of[a:b][some], n[some], tokens[src]))
-            some = np.flatnonzero(~by_run)
-            if len(some):
-                m = n[some]
-                step = np.arange(m.sum()) - np.repeat(np.concatenate([[0], np.cumsum(m)[:-1]]), m)
-                at = np.repeat(begin[some], m) + step
-                hashes = window_hash(prefix_sums(batch.values), width, 0x2545F491)[at]
-                doc = np.repeat(doc_of[a:b][some], m)
-                start = np.repeat(lo_of[a:b][some], m) + step
-                block_of = tokens[at[:, None] + np.arange(width)]
-                singles.append((hashes, doc, start, block_of))
-        if singles:
-            hashes, doc, start, content = (np.concatenate(x) for x in zip(*singles, strict=True))
-            owner = s.ids[doc]
-            order = np.lexsort((start, doc, owner, hashes))
-            hashes, doc, start, owner, content = hashes[order], doc[order], start[order], owner[order], content[order]
-            at = np.flatnonzero(heads(hashes))
-            least = np.repeat(owner[at], np.diff(np.append(at, len(hashes))))
-            later = owner > least
-            ranges.append((owner[later], doc[later], start[later], start[later]))
-            keep = ~later
-            to = (hashes[keep] % U64(parts)).astype(np.int64)
-            doc, start, content = doc[keep], start[keep], content[keep]
-            for p in np.unique(to).tolist():
-                some = to == p
-                items[p].append((doc[some], start[some], np.ones(int(some.sum()), dtype=np.int64), content[some].ravel()))
-        for p, got in sorted(items.items()):
-            doc, start, n, tokens = (np.concatenate(x) for x in zip(*got, strict=True))
-            rows.append((int(keys[p]), block, ITEMS, pack(s.ids[doc], doc, start, n, tokens.astype(_TOKEN[unit]))))
-        _, doc, lo, hi = (np.concatenate(x) for x in zip(*ranges, strict=True))
-        if len(doc):
-            order = np.lexsort((lo, doc))
-            rows.append((int(keys[block % parts]), block, RANGES, pack(doc[order], lo[order], hi[order])))
+        use = np.flatnonzero(code[block.gram_of] if len(block.gram_of) else block.gram_of)
+        at, n, owner, gram = block.at[use], block.n[use], block.owner[use], block.gram_of[use]
+        tokens = unit.settle(block.tokens, at, n)
+        flags = _compare(unit, tokens, at, n, owner, gram)
+        place = ranges(at, n)
+        found = np.sort(place[flags])
+        if len(found):
+            doc = np.searchsorted(block.tokens.first, found, side="right") - 1
+            lo = np.flatnonzero(np.concatenate([[True], (found[1:] > found[:-1] + 1) | (doc[1:] != doc[:-1])]))
+            first, size, doc = found[lo] - block.tokens.first[doc[lo]], np.diff(np.append(lo, len(found))), doc[lo]
+            rows.append((int(keys[number % parts]), number, RANGES, 0, pack(doc, first, first + size - 1)))
+        # what is left goes on: pieces of runs between copies, or single windows
+        mine, run_of = ~flags, np.repeat(np.arange(len(at)), n)
+        how = code[gram][run_of] if len(gram) else np.zeros(0, dtype=np.uint8)
+        single = (how & BY_WINDOW) > 0
+        begins = mine & (single | np.concatenate([[True], (run_of[1:] != run_of[:-1]) | flags[:-1]]))[: len(mine)]
+        lo = np.flatnonzero(begins)
+        if len(lo):
+            size = np.add.reduceat(mine.astype(np.int64), lo)
+            first = place[lo]
+            key48 = block.gram[gram[run_of[lo]]]
+            alone = single[lo]
+            if alone.any():
+                key48 = key48.copy()
+                key48[alone] = unit.window_keys(tokens, first[alone])
+            to = part_of(key48, parts)
+            wide = (how[lo] & BY_GROUP) > 0
+            slot = (key48 % U64(SLICES)).astype(np.uint8)
+            order = np.lexsort((first, slot, to, wide))
+            first, size, to, wide, slot = first[order], size[order], to[order], wide[order], slot[order]
+            for target, a, b in stretches(to * 2 + wide):
+                target >>= 1
+                kind, spot = (SPREAD_ITEMS, (target * SPREAD + number % SPREAD) * 0x9E3779B1 % parts) if wide[a] else (ITEMS, target)
+                doc = np.searchsorted(block.tokens.first, first[a:b], side="right") - 1
+                rows.append((int(keys[spot]), number, kind, target, pack(block.ids[doc], doc, first[a:b] - block.tokens.first[doc], size[a:b], slot[a:b], unit.content(tokens, first[a:b], size[a:b]))))
+        del block
+        give_back()
         return pa.Table.from_arrays([pa.array([r[i] for r in rows], type=f.type) for i, f in enumerate(_SENT_PA)], schema=_SENT_PA)
 
     return run
 
 
-def _resolve(unit: str, width: int):
+def _resolve(unit, parts: int, last: bool):
+    keys = placement(parts)
+
     def run(it):
-        put = arrow_rows(_BACK_PA)
-        for part, rows in _held_parts(it):
-            work = []
-            for block, kind, payload in rows:
-                if kind == RANGES:
-                    yield from put((block, part, RANGES, payload), len(payload) + 32)
-                else:
-                    work.append((block, unpack(payload)))
-            if not work:
+        put = arrow_rows(_BACK_PA if last else _SENT_PA)
+        send = (lambda block, data: put((block, 0, data), len(data) + 48)) if last else (lambda block, data: put((int(keys[block % parts]), block, RANGES, 0, data), len(data) + 48))
+        for kind, target, rows in _groups(it):
+            if kind == RANGES:
+                for block, payload in rows:
+                    yield from send(block, payload)
                 continue
-            ids = np.concatenate([w[1][0] for w in work])
-            n = np.concatenate([w[1][3] for w in work])
-            tokens = np.concatenate([w[1][4] for w in work])
-            size = n + width - 1
-            begin = np.concatenate([[0], np.cumsum(size)[:-1]])
-            step = np.arange(n.sum()) - np.repeat(np.concatenate([[0], np.cumsum(n)[:-1]]), n)
-            copy = SOLVERS[unit](tokens, np.repeat(begin, n) + step, np.repeat(ids, n), width)
-            at = 0
-            for block, (_, doc, start, own, _) in work:
-                total = int(own.sum())
-                flags = copy[at : at + total]
-                if flags.any():
-                    place = np.repeat(start, own) + step[at : at + total]
-                    which = np.repeat(doc, own)
-                    order = np.lexsort((place[flags], which[flags]))
-                    d, s = which[flags][order], place[flags][order]
+            work = [unpack(payload) for _, payload in rows]
+            ids, doc, start, n, slot = (np.concatenate([w[i] for w in work]) for i in range(5))
+            number = np.repeat(np.arange(len(work)), [len(w[0]) for w in work])
+            tokens = unit.received([w[5] for w in work], n)
+            del work
+            order = np.argsort(slot, kind="stable")
+            begin = tokens.first[order]
+            tokens = unit.settle(tokens, begin, n[order])
+            flags = np.empty(int(n.sum()), dtype=bool)
+            edge = np.concatenate([[0], np.cumsum(n)])
+            flags[ranges(edge[order], n[order])] = _compare(unit, tokens, begin, n[order], ids[order], slot[order])
+            place, which = ranges(start, n), np.repeat(np.arange(len(n)), n)
+            for w, (block, payload) in enumerate(rows):
+                a, b = np.searchsorted(number, [w, w + 1])
+                own = slice(int(edge[a]), int(edge[b]))
+                hit = flags[own]
+                if hit.any():
+                    d, s = doc[which[own][hit]], place[own][hit]
+                    turn = np.lexsort((s, d))
+                    d, s = d[turn], s[turn]
                     new = np.ones(len(d), dtype=bool)
                     new[1:] = (d[1:] != d[:-1]) | (s[1:] > s[:-1] + 1)
                     lo = np.flatnonzero(new)
-                    data = pack(d[lo], s[lo], s[np.append(lo[1:], len(d)) - 1])
-                    yield from put((block, part, RANGES, data), len(data) + 32)
-                at += total
+                    yield from send(block, pack(d[lo], s[lo], s[np.append(lo[1:], len(d)) - 1]))
+                if kind == SPREAD_ITEMS and not hit.all():
+                    # runs with a window that no smaller document of this group of blocks has
+                    keep = np.logical_or.reduceat(~hit, edge[a:b] - edge[a])
+                    runs = np.flatnonzero(keep) + a
+                    data = pack(ids[runs], doc[runs], start[runs], n[runs], slot[runs], unit.content(tokens, tokens.first[runs], n[runs]))
+                    yield from put((int(keys[target]), block, ITEMS, target, data), len(data) + 48)
         yield from put(None)
+        give_back()
 
     return run
 
 
 _OUT = "doc_id bigint, n_tokens bigint, n_removed bigint, spans array<struct<start:bigint,stop:bigint>>, kept binary"
+_OUT_PA = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("n_removed", pa.int64()), ("spans", pa.list_(pa.struct([("start", pa.int64()), ("stop", pa.int64())]))), ("kept", pa.binary())])
 
 
-def _finish(unit: str, width: int):
-    schema = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("n_removed", pa.int64()), ("spans", pa.list_(pa.struct([("start", pa.int64()), ("stop", pa.int64())]))), ("kept", pa.binary())])
-
+def _finish(unit):
     def run(key, left: pa.Table, right: pa.Table) -> pa.Table:
-        s = Survey.__new__(Survey)
-        s.unit = unit
-        _load(s, [p.as_py() for p in left.column("payload")])
+        ids, texts = load([p.as_py() for p in left.column("payload")])
         got = [unpack(p.as_py()) for p in right.column("payload")]
         doc, lo, hi = (np.concatenate(x) for x in zip(*got, strict=True)) if got else [np.zeros(0, dtype=np.int64)] * 3
         order = np.argsort(doc, kind="stable")
         doc, lo, hi = doc[order], lo[order], hi[order]
-        edge = np.searchsorted(doc, np.arange(len(s.texts) + 1))
+        edge = np.searchsorted(doc, np.arange(len(texts) + 1))
         columns: list[list] = [[], [], [], [], []]
-        for first, batch in s.batches():
-            for j in range(len(batch.bound) - 1):
-                i = first + j
-                a, b = int(batch.bound[j]), int(batch.bound[j + 1])
-                doc_id = int(s.ids[i])
-                mask = covered(b - a, lo[edge[i] : edge[i + 1]], hi[edge[i] : edge[i + 1]], width) if edge[i] < edge[i + 1] else None
-                if unit == "byte":
-                    kept = s.texts[i] if mask is None else batch.bytes[a:b][~mask].tobytes()
-                else:
-                    starts, stops = batch.start[a:b], batch.stop[a:b]
-                    if mask is not None:
-                        starts, stops = starts[~mask], stops[~mask]
-                    raw = batch.raw
-                    kept = b" ".join([raw[x:y] for x, y in zip(starts.tolist(), stops.tolist(), strict=True)])
-                spans = []
-                if mask is not None:
-                    turn = np.flatnonzero(np.diff(np.concatenate([[0], mask.astype(np.int8), [0]])))
-                    spans = [{"start": x, "stop": y} for x, y in turn.reshape(-1, 2).tolist()]
-                for c, v in zip(columns, (None if doc_id == NULL_ID else doc_id, b - a, 0 if mask is None else int(mask.sum()), spans, kept), strict=True):
-                    c.append(v)
-        return pa.Table.from_arrays([pa.array(c, type=f.type) for c, f in zip(columns, schema, strict=True)], schema=schema)
+        for i, text in enumerate(texts):
+            own = slice(edge[i], edge[i + 1])
+            n, mask, kept = unit.rest(text, lambda n, own=own: covered(n, lo[own], hi[own], unit.width) if own.start < own.stop else None)
+            spans = []
+            if mask is not None:
+                turn = np.flatnonzero(np.diff(np.concatenate([[0], mask.astype(np.int8), [0]])))
+                spans = [{"start": x, "stop": y} for x, y in turn.reshape(-1, 2).tolist()]
+            doc_id = int(ids[i])
+            for c, v in zip(columns, (None if doc_id == NULL_ID else doc_id, n, 0 if mask is None else int(mask.sum()), spans, kept), strict=True):
+                c.append(v)
+        return pa.Table.from_arrays([pa.array(c, type=f.type) for c, f in zip(columns, _OUT_PA, strict=True)], schema=_OUT_PA)
 
     return run
 
 
-def _load(s: Survey, payloads: list[bytes]) -> None:
-    ids, texts = [], []
-    for p in payloads:
-        own, lengths, raw = unpack(p)
-        cut = np.concatenate([[0], np.cumsum(lengths)])
-        data = raw.tobytes()
-        ids += own.tolist()
-        texts += [data[a:b] for a, b in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True)]
-    order = sorted(range(len(ids)), key=lambda i: (ids[i], texts[i]))
-    s.ids = np.array([ids[i] for i in order], dtype=np.int64)
-    s.texts = [texts[i] for i in order]
+def block_size(total: int) -> int:
+    """Bytes of a block: 16 MiB, growing with the square root of inputs over some 500 GB (230 MB at 100 TB)."""
+    return max(16 << 20, int((528 * total) ** 0.5))
 
 
-def remove_repeats(docs: DataFrame, unit: str, width: int, k: int, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = 4 << 20) -> DataFrame:
+def remove_repeats(docs: DataFrame, unit, k: int, id_col: str = "doc_id", text_col: str = "text", block_bytes: int | None = None, hot: int = HOT, wide: int = WIDE) -> DataFrame:
     """Per document: doc_id, n_tokens, n_removed, spans (token offsets that went), kept (the rest)."""
-    if not 0 < k <= width:
+    if not 0 < k <= unit.width:
         raise ValueError("k must be between 1 and the width")
     rows = pick(docs, doc_id=id_col, text=text_col).withColumn("text", F.col("text").cast("binary"))
-    blocks = shuffle_width(rows, block_bytes)
-    parts = shuffle_width(rows, 4 * block_bytes)
+    size = block_bytes or block_size(input_bytes(rows))
+    blocks = parts = shuffle_width(rows, size)
     dealt = rows.mapInArrow(_deal(blocks), _BLOCK).repartition(blocks, "block")
-    runs = dealt.mapInArrow(_survey(unit, width, k, parts), _SENT).repartition(parts, "part")
-    codes = runs.mapInArrow(_verdict, _BACK).repartition(blocks, "block")
-    sent = dealt.groupBy("block").cogroup(codes.groupBy("block")).applyInArrow(_expand(unit, width, k, parts), _SENT).repartition(parts, "part")
-    ranges = sent.mapInArrow(_resolve(unit, width), _BACK).repartition(blocks, "block")
-    return dealt.groupBy("block").cogroup(ranges.groupBy("block")).applyInArrow(_finish(unit, width), _OUT)
+    grams = dealt.mapInArrow(_survey(unit, k, parts), _SENT).repartition(parts, "spot")
+    codes = grams.mapInArrow(lambda it: _prune(it, hot, wide), _BACK).repartition(blocks, "block")
+    sent = dealt.groupBy("block").cogroup(codes.groupBy("block")).applyInArrow(_expand(unit, k, parts), _SENT).repartition(parts, "spot")
+    met = sent.mapInArrow(_resolve(unit, parts, last=False), _SENT).repartition(parts, "spot")
+    found = met.mapInArrow(_resolve(unit, parts, last=True), _BACK).repartition(blocks, "block")
+    return dealt.groupBy("block").cogroup(found.groupBy("block")).applyInArrow(_finish(unit), _OUT)

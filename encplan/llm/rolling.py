@@ -1,9 +1,9 @@
-"""Rolling fingerprints and window minima over batches of documents, in numpy.
+"""Words, rolling fingerprints and window minima over batches of documents, in numpy.
 
-A batch of documents becomes one flat token array with document bounds.  All functions work on whole
-arrays: a prefix sum of ``value * base**position`` (mod 2**64) gives the fingerprint of any slice with two
-look-ups, and a sliding minimum over fingerprints of short slices (a *winnow*) gives every longer window
-a content-chosen representative: equal windows have equal representatives wherever they stand.
+All functions work on whole arrays: a prefix sum of ``value * base**position`` (mod 2**64) gives the fingerprint of any slice with two
+look-ups, and a sliding minimum over fingerprints of short slices gives every longer window
+a content-chosen representative: equal windows have equal representatives wherever they stand.  Fingerprints only say what may be
+equal; whoever needs to know compares bytes (``same_bytes``).
 """
 
 from __future__ import annotations
@@ -50,7 +50,7 @@ def byte_values(salt: int = 0) -> np.ndarray:
     return mix(np.arange(1, 257, dtype=U64) * U64(0xD6E8FEB86659FD93), salt)
 
 
-_TABLES = {s: byte_values(s) for s in (0, 0x5BD1E995)}
+BYTE_VALUES = byte_values()
 
 
 def prefix_sums(values: np.ndarray) -> np.ndarray:
@@ -94,94 +94,98 @@ def is_space() -> np.ndarray:
 _SPACE = is_space()
 
 
-class Batch:
-    """Documents as one flat token array.
+def word_spans(data: np.ndarray, step: int = 1 << 22) -> tuple[np.ndarray, np.ndarray]:
+    """First byte and end of each maximal run without white space."""
+    begin, end, last = [], [], False
+    for a in range(0, len(data), step):
+        inside = np.empty(len(data[a : a + step]) + 1, dtype=bool)
+        inside[0] = last
+        np.logical_not(_SPACE[data[a : a + step]], out=inside[1:])
+        begin.append(np.flatnonzero(inside[1:] & ~inside[:-1]) + a)
+        end.append(np.flatnonzero(inside[:-1] & ~inside[1:]) + a)
+        last = bool(inside[-1])
+    if last:
+        end.append(np.array([len(data)]))
+    none = np.zeros(0, dtype=np.int64)
+    return np.concatenate([none, *begin]), np.concatenate([none, *end])
+
+
+def word_values(blob: bytes, begin: np.ndarray, end: np.ndarray, step: int = 1 << 18) -> np.ndarray:
+    """A 64-bit value of each word: from its first and last eight bytes and length up to 16 bytes, an XXH3 hash beyond."""
+    import xxhash
+
+    out = np.empty(len(begin), dtype=U64)
+    padded = blob + bytes(8)
+    lanes = np.ndarray(shape=(len(blob) + 1,), dtype="<u8", buffer=padded, strides=(1,))
+    for a in range(0, len(begin), step):
+        lo, hi = begin[a : a + step], end[a : a + step]
+        n = hi - lo
+        head = lanes[lo] & (U64(0xFFFFFFFFFFFFFFFF) >> (U64(8) * (8 - np.minimum(n, 8)).astype(U64)))
+        tail = np.where(n > 8, lanes[np.maximum(hi - 8, 0)], U64(0))
+        value = mix(mix(head, 0xA0761D6478BD642F) * U64(0xE7037ED1A0B428DB) + tail + n.astype(U64) * U64(0x8EBC6AF09C88C6E3))
+        for i in np.flatnonzero(n > 16).tolist():
+            value[i] = xxhash.xxh3_64_intdigest(blob[lo[i] : hi[i]])
+        out[a : a + step] = value
+    return out
+
 
-    unit "byte": tokens are UTF-8 bytes. unit "word": tokens are maximal runs without white space; their
-    values are fingerprints of their bytes, ``start``/``stop`` their byte spans.  ``bound`` holds the token
-    offset of each document (one more than documents).
+def same_bytes(blob: bytes, begin: np.ndarray, end: np.ndarray, value: np.ndarray, step: int = 1 << 16) -> bool:
+    """Whether slices with equal values have equal bytes: each is compared with the first of its value."""
+    order = np.argsort(value, kind="stable")
+    begin, end = begin[order], end[order]
+    sorted_value = value[order]
+    new = np.ones(len(order), dtype=bool)
+    new[1:] = sorted_value[1:] != sorted_value[:-1]
+    first = np.flatnonzero(new)[np.cumsum(new) - 1]
+    begin, end, first_begin, first_end = begin[~new], end[~new], begin[first[~new]], end[first[~new]]
+    size = end - begin
+    if not np.array_equal(size, first_end - first_begin):
+        return False
+    data = np.frombuffer(blob, dtype=np.uint8)
+    long = size > 1024
+    if any(blob[a : a + n] != blob[b : b + n] for a, b, n in zip(begin[long].tolist(), first_begin[long].tolist(), size[long].tolist(), strict=True)):
+        return False
+    begin, first_begin, size = begin[~long], first_begin[~long], size[~long]
+    for a in range(0, len(begin), step):
+        n = size[a : a + step]
+        along = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
+        if not np.array_equal(data[np.repeat(begin[a : a + step], n) + along], data[np.repeat(first_begin[a : a + step], n) + along]):
+            return False
+    return True
+
+
+class Batch:
+    """Documents as one flat array of words: ``start``/``stop`` are byte spans in ``raw``, ``values`` 64-bit values of the words,
+    ``bound`` holds the word offset of each document (one more than documents), ``byte_bound`` its byte offset.
     """
 
-    def __init__(self, texts: list[bytes], unit: str):
+    def __init__(self, texts: list[bytes]):
         self.raw = b"".join(texts) if len(texts) != 1 else texts[0]
         self.bytes = np.frombuffer(self.raw, dtype=np.uint8)
         lengths = np.fromiter((len(t) for t in texts), dtype=np.int64, count=len(texts))
         self.byte_bound = np.concatenate([[0], np.cumsum(lengths)])
-        if unit == "byte":
-            self.values = _TABLES[0][self.bytes]
-            self.bound = self.byte_bound
-            return
-        inside = np.zeros(len(self.bytes) + 2, dtype=bool)
-        inside[1:-1] = ~_SPACE[self.bytes]
-        cut = self.byte_bound[1:-1]
-        first, last = inside[1:] & ~inside[:-1], inside[:-1] & ~inside[1:]
+        self.start, self.stop = word_spans(self.bytes)
         # a word ends where its document ends, even if the next document begins with a word
-        touching = cut[inside[cut] & inside[cut + 1]] if len(cut) else cut
-        first[touching] = True
-        last[touching] = True
-        self.start, self.stop = np.flatnonzero(first), np.flatnonzero(last)
-        sums = prefix_sums(_TABLES[0][self.bytes])
-        self.values = slice_hash(sums, self.start, self.stop)
+        cut = self.byte_bound[1:-1]
+        cut = np.unique(cut[(cut > 0) & (cut < len(self.bytes))])
+        at = np.searchsorted(self.start, cut, side="right") - 1
+        inner = (at >= 0) & (self.start[at] < cut) & (self.stop[at] > cut) if len(self.start) else np.zeros(len(cut), dtype=bool)
+        if inner.any():
+            self.start, self.stop = np.sort(np.concatenate([self.start, cut[inner]])), np.sort(np.concatenate([self.stop, cut[inner]]))
+        self.values = word_values(self.raw, self.start, self.stop)
         self.bound = np.searchsorted(self.start, self.byte_bound)
 
     def starts(self, width: int) -> np.ndarray:
-        """Which tokens begin a whole window of ``width`` tokens inside one document (for the first n-width+1 tokens)."""
+        """Which words begin a whole window of ``width`` words inside one document (for the first n-width+1 words)."""
         n = len(self.values) - width + 1
         if n <= 0:
             return np.zeros(0, dtype=bool)
-        ok = np.ones(len(self.values), dtype=bool)
-        # the last width-1 tokens of each document begin none
+        # the last width-1 words of each document begin none
         delta = np.zeros(len(self.values) + 1, dtype=np.int32)
         lo = np.maximum(self.bound[1:] - width + 1, self.bound[:-1])
         np.add.at(delta, lo, 1)
         np.add.at(delta, self.bound[1:], -1)
-        ok &= np.cumsum(delta[:-1]) == 0
-        return ok[:n]
-
-
-def winnow_runs(batch: Batch, width: int, k: int, salt: int = 0, keep: np.ndarray | None = None):
-    """Runs of window starts that share their smallest k-gram.
-
-    Returns (document index, first start, last start, fingerprint); starts count from the document's first
-    token.  Two equal windows of ``width`` tokens fall into runs with the same fingerprint.  ``keep`` restricts to
-    some window starts (flat index).
-    """
-    ok = batch.starts(width)
-    none = np.zeros(0, dtype=np.int64)
-    if keep is not None and len(ok):
-        ok = ok & keep[: len(ok)]
-    if not ok.any():
-        return none, none, none, none.astype(U64)
-    sums = prefix_sums(batch.values)
-    low = sliding_min(window_hash(sums, k, salt), width - k + 1)
-    change = np.empty(len(low), dtype=bool)
-    change[0] = True
-    np.not_equal(low[1:], low[:-1], out=change[1:])
-    change[1:] |= ok[1:] != ok[:-1]
-    inner = batch.bound[1:-1]
-    change[inner[inner < len(low)]] = True
-    lo = np.flatnonzero(change)
-    hi = np.append(lo[1:], len(low)) - 1
-    use = ok[lo]
-    lo, hi = lo[use], hi[use]
-    doc = np.searchsorted(batch.bound, lo, side="right") - 1
-    base = batch.bound[doc]
-    return doc, lo - base, hi - base, low[lo]
-
-
-def batches(ids, texts, unit: str, target: int = 1 << 20):
-    """(ids, Batch) with about ``target`` bytes each; a longer document stands alone and whole."""
-    some_ids, some, size = [], [], 0
-    for i, t in zip(ids, texts, strict=True):
-        raw = t.encode("utf-8", "surrogatepass") if isinstance(t, str) else (t or b"")
-        if some and size + len(raw) > target:
-            yield some_ids, Batch(some, unit)
-            some_ids, some, size = [], [], 0
-        some_ids.append(i)
-        some.append(raw)
-        size += len(raw)
-    if some:
-        yield some_ids, Batch(some, unit)
+        return (np.cumsum(delta[:-1]) == 0)[:n]
 
 
 def covered(n: int, lo: np.ndarray, hi: np.ndarray, width: int) -> np.ndarray:

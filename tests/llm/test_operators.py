@@ -15,19 +15,19 @@ LOW = -(10**18)
 
 
 def plain_repeats(rows, unit, width):
-    first, split = {}, []
+    first, split, key = {}, [], tuple if unit == "word" else bytes
     for i, t in rows:
         i = LOW if i is None else i
         words = WORD.findall(t or "") if unit == "word" else (t or "").encode()
         split.append((i, words))
         for s in range(len(words) - width + 1):
-            w = tuple(words[s : s + width])
+            w = key(words[s : s + width])
             first[w] = min(first.get(w, i), i)
     out = []
     for i, words in split:
         gone = [False] * len(words)
         for s in range(len(words) - width + 1):
-            if first[tuple(words[s : s + width])] < i:
+            if first[key(words[s : s + width])] < i:
                 gone[s : s + width] = [True] * width
         kept = [w for w, g in zip(words, gone) if not g]
         out.append((None if i == LOW else i, len(words), sum(gone), " ".join(kept) if unit == "word" else bytes(kept)))
@@ -45,21 +45,66 @@ def documents():
     return rows
 
 
+def removed(df, unit, **how):
+    if unit == "word":
+        return sorted([(r.doc_id, r.n_words, r.n_removed, r.kept) for r in substring_dedup.dedup_words(df, 13, **how).collect()], key=repr)
+    return sorted([(r.doc_id, r.n_bytes, r.n_removed, bytes(r.kept)) for r in suffix_dedup.dedup_bytes(df, 50, **how).collect()], key=repr)
+
+
 @pytest.mark.parametrize("unit", ["word", "byte"])
-def test_repeated_windows_match_plain_version(spark, unit):
+@pytest.mark.parametrize("how", [{}, {"hot": 2, "wide": 1 << 30}, {"hot": 1 << 30, "wide": 1}, {"hot": 2, "wide": 1}])
+def test_repeated_windows_match_plain_version(spark, unit, how):
+    """Whatever way the windows travel (by k-gram, by window, through groups of blocks), the result is the plain one."""
     rows = documents()
     df = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "1 AS block", "'x' AS payload")
-    if unit == "word":
-        got = [(r.doc_id, r.n_words, r.n_removed, r.kept) for r in substring_dedup.dedup_words(df, 13, block_bytes=1 << 14).collect()]
-    else:
-        got = [(r.doc_id, r.n_bytes, r.n_removed, bytes(r.kept)) for r in suffix_dedup.dedup_bytes(df, 50, block_bytes=1 << 14).collect()]
-    assert sorted(got, key=repr) == plain_repeats(rows, unit, 13 if unit == "word" else 50)
+    assert removed(df, unit, block_bytes=1 << 14, **how) == plain_repeats(rows, unit, 13 if unit == "word" else 50)
+
+
+@pytest.mark.parametrize("unit", ["word", "byte"])
+def test_long_texts_and_colliding_words(spark, unit):
+    """A text over several steps of the survey; words of 1,024 letters that polynomial hashes cannot tell apart."""
+    rng = random.Random(12)
+    long = " ".join(f"l{rng.randrange(10**6)}" for _ in range(90_000 if unit == "byte" else 290_000))
+    bits = [bin(i).count("1") & 1 for i in range(1024)]
+    a, b = "".join("ab"[x] for x in bits), "".join("ba"[x] for x in bits)
+    same = " ".join(f"s{i}" for i in range(12))
+    rows = [(1, long), (2, "x " + long[300_000:420_000] + " y"), (3, f"{same} {a}"), (4, f"{same} {b}"), (5, f"{same} {a}"), (6, "v" * 70_000 + " " + "u" * 40), (7, "  \n" * 30_000 + "v" * 70_000)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert removed(df, unit, block_bytes=1 << 16) == plain_repeats(rows, unit, 13 if unit == "word" else 50)
+
+
+def one_block(rows, unit, k):
+    texts = [(t or "").encode() for _, t in rows]
+    return repeats.Block([repeats.pack(np.array([i or 0 for i, _ in rows], dtype=np.int64), np.array([len(t) for t in texts]), np.frombuffer(b"".join(texts), dtype=np.uint8))], unit, k)
 
 
-def test_crowded_groups_are_split_by_window(spark, monkeypatch):
+def test_all_copies_are_found_by_levels_and_by_passes():
+    """Nothing but the two methods says that a window is a copy: the pruned windows hold none, and the methods find all the others."""
     rows = documents()
-    survey = repeats.Survey([repeats.pack(np.array([i or 0 for i, _ in rows], dtype=np.int64), np.array([len((t or "").encode()) for _, t in rows]), np.frombuffer(b"".join((t or "").encode() for _, t in rows), dtype=np.uint8))], "word", 13, 4)
-    assert survey.hot.any() and not survey.hot.all()
+    for unit, k in ((substring_dedup.Words(13), 4), (suffix_dedup.Bytes(50), 20)):
+        block = one_block(rows, unit, k)
+        flags = unit.copies(unit.settle(block.tokens, block.at, block.n), block.at, block.n, block.owner)
+        first, split, total = {}, [], 0
+        for i, t in rows:
+            tokens = WORD.findall(t or "") if k == 4 else (t or "").encode()
+            windows = [tuple(tokens[s : s + unit.width]) for s in range(len(tokens) - unit.width + 1)]
+            split.append((i or 0, windows))
+            for w in windows:
+                first[w] = min(first.get(w, i or 0), i or 0)
+        total = sum(first[w] < i for i, windows in split for w in windows)
+        print(f"{type(unit).__name__}: {int(flags.sum())} of {total} copies found by the method")
+        assert int(flags.sum()) == total > 1000
+        pruned = ~block.plural[block.gram_of]
+        assert not flags[np.repeat(pruned, block.n)].any() and (block.kinds > repeats.HOT).any()
+
+
+def test_words_that_share_a_value_are_told_apart_by_bytes():
+    rows = [(i, " ".join(f"{'pq'[i % 2]}{j}" for j in range(15))) for i in range(4)]
+    unit = substring_dedup.Words(13)
+    block = one_block(rows, unit, 4)
+    block.tokens.value = np.zeros_like(block.tokens.value)
+    at, n, owner = block.tokens.first, np.full(4, 3), np.arange(4)
+    assert unit.copies(unit.settle(block.tokens, at, n), at, n, owner).tolist() == [False] * 6 + [True] * 6
 
 
 def test_solvers_agree_with_sets():
@@ -73,18 +118,10 @@ def test_solvers_agree_with_sets():
             k = bytes(data[s : s + width])
             first[k] = min(first.get(k, i), i)
         want = np.array([first[bytes(data[s : s + width])] < i for s, i in zip(starts, ids)])
-        assert (repeats.solve_bytes(data, starts, ids, width) == want).all()
-    # windows of different owners must not share tokens here: one copy of the tokens for each window
-    width = 13
-    own = np.concatenate([data[s : s + width] for s in starts]).astype(np.uint64)
-    at = np.arange(len(starts)) * width
-    first = {}
-    for s, i in zip(starts, ids):
-        k = bytes(data[s : s + width])
-        first[k] = min(first.get(k, i), i)
-    want = np.array([first[bytes(data[s : s + width])] < i for s, i in zip(starts, ids)])
-    assert (repeats.solve_words(own, at, ids, width) == want).all()
-    assert repeats.doubling_levels(13) == [1, 2, 4, 8, 13] and repeats.doubling_levels(16) == [1, 2, 4, 8, 16]
+        assert (suffix_dedup.copies_by_radix(np.concatenate([data, np.zeros(8, dtype=np.uint8)]), starts, ids, width) == want).all()
+        own = np.concatenate([data[s : s + width] for s in starts]).astype(np.uint64)
+        assert (substring_dedup.copies_by_doubling(own, np.full(len(starts), width), ids, width) == want).all()
+    assert substring_dedup.doubling_levels(13) == [1, 2, 4, 8, 13] and substring_dedup.doubling_levels(16) == [1, 2, 4, 8, 16]
 
 
 def test_packing_round_trip():
@@ -479,6 +516,6 @@ def test_bucket_joins(spark):
 
 
 def test_word_batch_bounds():
-    batch = rolling.Batch([b"ab cd", b"ef", b"", b" x\ty "], "word")
+    batch = rolling.Batch([b"ab cd", b"ef", b"", b" x\ty "])
     assert batch.bound.tolist() == [0, 2, 3, 3, 5]
     assert [batch.raw[a:b] for a, b in zip(batch.start, batch.stop)] == [b"ab", b"cd", b"ef", b"x", b"y"]
