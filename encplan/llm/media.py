@@ -5,7 +5,8 @@ whole arrays: a 256-entry table for the two laws; for ADPCM all blocks of a file
 loop runs over samples of a block and never over blocks.
 
 Definitions: null text is empty; the payload is padded with zero bytes up to a positive multiple of 64; equal texts give
-equal values; repeated rows give repeated rows; empty input gives an empty result.
+equal values; repeated rows give repeated rows, null ids stay null; other columns are ignored, whatever their names; empty input gives an
+empty result.
 """
 
 from __future__ import annotations
@@ -109,7 +110,11 @@ def adpcm_encode(pcm: np.ndarray, block: int = 64) -> bytes:
 
 
 def resample(pcm: np.ndarray, up: int = 2, down: int = 1) -> np.ndarray:
-    """Linear interpolation to up/down times the rate, in integers (floor), so that every machine agrees."""
+    """up/down times the rate, in integers (floor), so that every machine agrees: the mean of ``down`` samples where ``up`` is 1 (the last
+    sample fills the last group), linear interpolation otherwise."""
+    if up == 1:
+        padded = np.concatenate([pcm, np.repeat(pcm[-1:], -len(pcm) % down)]).astype(np.int32)
+        return (padded.reshape(-1, down).sum(axis=1) // down).astype(np.int16)
     n = len(pcm) * up // down
     at = np.arange(n, dtype=np.int64) * down
     left, part = at // up, at % up
@@ -118,6 +123,18 @@ def resample(pcm: np.ndarray, up: int = 2, down: int = 1) -> np.ndarray:
     return ((a * (up - part) + b * part) // up).astype(np.int16)
 
 
+def resampled_bytes(samples: bytes, tag: int, up: int, down: int, piece: int = 1 << 20) -> bytes:
+    """16-bit PCM of a file's samples at up/down times the rate; long files in pieces, with the next sample to interpolate to."""
+    width = 2 if tag == PCM else 1
+    step = max(piece // (up * down), 1) * up * down
+    out = []
+    for at in range(0, len(samples) // width, step):
+        extra = 0 if up == 1 else 1
+        part = expand(samples[at * width : (at + step + extra) * width], tag)
+        out.append(resample(part, up, down)[: -(-min(step, len(part)) * up // down) if up == 1 else min(step, len(part)) * up // down].astype("<i2").tobytes())
+    return b"".join(out)
+
+
 def wave_file(samples: bytes, tag: int, rate: int = RATE, bits: int = 8) -> bytes:
     """A RIFF/WAVE file of one channel; 'fact' is written for compressed tags, odd data gets its pad byte."""
     width = bits // 8
@@ -151,30 +168,48 @@ def expand(samples: bytes, tag: int) -> np.ndarray:
     return (MULAW_PCM if tag == MULAW else ALAW_PCM)[np.frombuffer(samples, dtype=np.uint8)]
 
 
-def measure(samples: bytes, piece: int = 1 << 20) -> str:
-    """Integer features of a stored file: level and zero crossings under both laws, of the resampled signal, and of the ADPCM reading."""
-    total = {k: 0 for k in ("mu", "a", "up", "ad")}
-    peak, crossings, n, n_up, n_ad = 0, 0, 0, 0, 0
-    last = None  # sign of the sample before the piece
-    for at in range(0, len(samples), piece):
-        part = samples[at : at + piece]
-        mu = expand(part, MULAW)
-        total["mu"] += int(np.abs(mu.astype(np.int32)).sum())
-        total["a"] += int(np.abs(expand(part, ALAW).astype(np.int32)).sum())
-        # with the next piece's first sample to interpolate to
-        up = resample(expand(samples[at : at + piece + 1], MULAW))[: 2 * len(mu)]
-        total["up"] += int(np.abs(up.astype(np.int32)).sum())
-        ad = adpcm_decode(part)
-        total["ad"] += int(np.abs(ad.astype(np.int32)).sum(dtype=np.int64))
-        peak = max(peak, int(np.abs(mu.astype(np.int32)).max()))
-        crossings += int(((mu[1:] < 0) != (mu[:-1] < 0)).sum()) + (last is not None and last != bool(mu[0] < 0))
-        last = bool(mu[-1] < 0)
-        n, n_up, n_ad = n + len(mu), n_up + len(up), n_ad + ad.size
-    return f"mulaw_level={total['mu'] // n};alaw_level={total['a'] // n};up_level={total['up'] // n_up};adpcm_level={total['ad'] // n_ad};peak={peak};crossings={crossings};seconds={n // RATE}"
+def measure(files: list[bytes], piece: int = 1 << 20) -> list[str]:
+    """Integer features of each file's samples (a positive multiple of 64 bytes): level under both laws and of the ADPCM reading, peak, zero crossings.
+
+    Many files, or pieces of a long one, are worked on as one array; sums of pieces are added up, and a crossing between two pieces counts.
+    """
+    mu, a_law, adpcm, peak, crossings = ([0] * len(files) for _ in range(5))
+    last: dict[int, bool] = {}
+
+    def work(some):
+        joined = b"".join([s for _, s in some])
+        raw = np.frombuffer(joined, dtype=np.uint8)
+        size = np.array([len(s) for _, s in some])
+        at = np.cumsum(size) - size
+        x = MULAW_PCM[raw]
+        loud = np.abs(x.astype(np.int32))
+        turns = np.zeros(len(x), dtype=np.int64)
+        turns[1:] = (x[1:] < 0) != (x[:-1] < 0)
+        turns[at] = 0
+        ad = np.abs(adpcm_decode(joined).astype(np.int32)).sum(axis=1, dtype=np.int64)
+        columns = (np.add.reduceat(loud, at, dtype=np.int64), np.add.reduceat(np.abs(ALAW_PCM[raw].astype(np.int32)), at, dtype=np.int64), np.add.reduceat(ad, at // 64), np.maximum.reduceat(loud, at), np.add.reduceat(turns, at), x[at] < 0, x[at + size - 1] < 0)
+        for (i, _), m, a, d, p, c, begins, ends in zip(some, *(v.tolist() for v in columns), strict=True):
+            mu[i], a_law[i], adpcm[i], peak[i] = mu[i] + m, a_law[i] + a, adpcm[i] + d, max(peak[i], p)
+            crossings[i] += c + (i in last and last[i] != begins)
+            last[i] = ends
+
+    some, held = [], 0
+    for i, samples in enumerate(files):
+        for at in range(0, len(samples), piece):
+            some.append((i, samples[at : at + piece]))
+            held += len(some[-1][1])
+            if held >= piece:
+                work(some)
+                some, held = [], 0
+    if some:
+        work(some)
+    return [f"mulaw_level={m // n};alaw_level={a // n};adpcm_level={d // (n // 64 * 121)};peak={p};crossings={c};seconds={n // RATE}" for n, m, a, d, p, c in zip(map(len, files), mu, a_law, adpcm, peak, crossings, strict=True)]
 
 
 _STORED = pa.schema([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("media", pa.binary())])
-_SEEN = pa.schema([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("payload_bytes", pa.int64()), ("payload_sha256", pa.string()), ("tail_crc32", pa.int64()), ("media_bytes", pa.int64()), ("media_sha256", pa.string()), ("feature", pa.string())])
+_COLUMNS = [("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("payload_bytes", pa.int64()), ("payload_sha256", pa.string()), ("tail_crc32", pa.int64()), ("media_bytes", pa.int64()), ("media_sha256", pa.string()), ("feature", pa.string())]
+_SEEN = pa.schema([*_COLUMNS, ("wave", pa.binary())])
+_DONE = pa.schema([*_COLUMNS, ("wave_bytes", pa.int64()), ("wave_sha256", pa.string())])
 _PCM = pa.schema([("doc_id", pa.int64()), ("rate", pa.int64()), ("wave", pa.binary())])
 
 
@@ -188,24 +223,49 @@ def _pack(it):
     yield from put(None)
 
 
-def _look(it):
-    put = arrow_rows(_SEEN)
+def _wave(stored: bytes, up: int, down: int) -> tuple[int, bytes]:
+    tag, rate, samples = read_wave(stored)
+    return rate * up // down, wave_file(resampled_bytes(samples, tag, up, down), PCM, rate * up // down, 16)
+
+
+def _look(up: int, down: int):
+    def run(it):
+        put = arrow_rows(_SEEN)
+        for batch in slices(it):
+            stored = [m.as_py() for m in batch.column("media")]
+            payloads = [read_wave(m)[2] for m in stored]
+            for doc_id, n, media, payload, feature in zip(batch.column("doc_id").to_pylist(), batch.column("n_bytes").to_pylist(), stored, payloads, measure(payloads), strict=True):
+                _, wave = _wave(media, up, down)
+                yield from put((doc_id, n, len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-64:]), len(media), hashlib.sha256(media).hexdigest(), feature, wave), len(wave) + 400)
+        yield from put(None)
+
+    return run
+
+
+def _listen(it, piece: int = 1 << 20):
+    """Adds the level of the stored PCM to the features."""
+    put = arrow_rows(_DONE)
     for batch in slices(it):
-        for doc_id, n, media in zip(batch.column("doc_id").to_pylist(), batch.column("n_bytes").to_pylist(), batch.column("media"), strict=True):
-            stored = media.as_py()
-            _, _, payload = read_wave(stored)
-            yield from put((doc_id, n, len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-64:]), len(stored), hashlib.sha256(stored).hexdigest(), measure(payload)), 400)
+        columns = [batch.column(n).to_pylist() for n, _ in _COLUMNS]
+        for *row, wave in zip(*columns, batch.column("wave"), strict=True):
+            stored = wave.as_py()
+            tag, rate, samples = read_wave(stored)
+            total = sum(int(np.abs(expand(samples[at : at + piece], tag).astype(np.int32)).sum(dtype=np.int64)) for at in range(0, len(samples), piece))
+            row[-1] += f";pcm_rate={rate};pcm_level={total // (len(samples) // 2)}"
+            yield from put((*row, len(stored), hashlib.sha256(stored).hexdigest()), 500)
     yield from put(None)
 
 
-def _to_pcm(it):
-    put = arrow_rows(_PCM)
-    for batch in slices(it, 256):
-        for doc_id, media in zip(batch.column("doc_id").to_pylist(), batch.column("media"), strict=True):
-            tag, rate, samples = read_wave(media.as_py())
-            wave = wave_file(resample(expand(samples, tag)).astype("<i2").tobytes(), PCM, rate * 2, 16)
-            yield from put((doc_id, rate * 2, wave), len(wave))
-    yield from put(None)
+def _to_pcm(up: int, down: int):
+    def run(it):
+        put = arrow_rows(_PCM)
+        for batch in slices(it, 256):
+            for doc_id, media in zip(batch.column("doc_id").to_pylist(), batch.column("media"), strict=True):
+                rate, wave = _wave(media.as_py(), up, down)
+                yield from put((doc_id, rate, wave), len(wave))
+        yield from put(None)
+
+    return run
 
 
 def _ddl(schema: pa.Schema):
@@ -219,16 +279,12 @@ def store(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
     return pick(docs, doc_id=id_col, text=text_col).mapInArrow(_pack, _ddl(_STORED))
 
 
-def resampled_pcm(media: DataFrame) -> DataFrame:
-    """(doc_id, rate, wave): each stored file as 16-bit PCM at twice its rate."""
-    return media.select("doc_id", "media").mapInArrow(_to_pcm, _ddl(_PCM))
-
-
-def features(media: DataFrame) -> DataFrame:
-    """Digests and features computed from the stored files."""
-    return media.select("doc_id", "n_bytes", "media").mapInArrow(_look, _ddl(_SEEN))
+def resampled_pcm(media: DataFrame, up: int = 2, down: int = 1) -> DataFrame:
+    """(doc_id, rate, wave): each stored file as 16-bit PCM at up/down times its rate."""
+    return media.select("doc_id", "media").mapInArrow(_to_pcm(up, down), _ddl(_PCM))
 
 
-def digest(docs: DataFrame, **columns: str) -> DataFrame:
-    """Store every text, read the stored files back, and describe them."""
-    return features(stage(store(docs, **columns), "media"))
+def digest(docs: DataFrame, up: int = 1, down: int = 2, **columns: str) -> DataFrame:
+    """Store every text, read the stored files back, describe them, store them again as resampled PCM, and read that back too."""
+    seen = stage(store(docs, **columns), "media").select("doc_id", "n_bytes", "media").mapInArrow(_look(up, down), _ddl(_SEEN))
+    return stage(seen, "pcm").mapInArrow(_listen, _ddl(_DONE))

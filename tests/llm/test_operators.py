@@ -146,7 +146,6 @@ def test_pieces_encode_as_whole_texts():
 
     path = P.path("byte_bpe_50k.json")
     plain = Tokenizer.from_file(path)
-    plain.encode_special_tokens = True
     rng = random.Random(1)
     parts = [" ", "  ", "\n", "a", "é", "ü", "'s", " the", "中", "1", "\t", "x y", "ñ", "😀", "!", "\u0085", " ́", "<|endoftext|>", "½ ", "ª", "ß b"]
     texts = ["", *("".join(rng.choice(parts) for _ in range(rng.randint(0, 40))) for _ in range(2000))]
@@ -154,6 +153,34 @@ def test_pieces_encode_as_whole_texts():
     ends = np.cumsum(counts)
     got = [ids[a:b].tolist() for a, b in zip(ends - counts, ends)]
     assert got == [e.ids for e in plain.encode_batch(texts, add_special_tokens=False)]
+    # long texts are cut into parts, with and without places to cut
+    long = ["".join(rng.choice(parts[:-4] + ["word one", " and", " more"]) for _ in range(3000)), "x" * 5000, " a" * 4000, "see <|endoftext|> here " * 400, ""]
+    ids, counts = tokens.PieceEncoder(path).encode([t.encode() for t in long], longest=300)
+    ends = np.cumsum(counts)
+    assert [ids[a:b].tolist() for a, b in zip(ends - counts, ends)] == [e.ids for e in plain.encode_batch(long, add_special_tokens=False)]
+
+
+def test_token_shards_of_special_strings_and_colliding_words(spark):
+    """Added tokens in texts as the library takes them; words of 1,024 letters that share a polynomial hash; a text over 1 MiB."""
+    P = pytest.importorskip("encplan._tokenizer_assets")
+    from tokenizers import Tokenizer
+
+    path = P.path("byte_bpe_50k.json")
+    bits = [bin(i).count("1") & 1 for i in range(1024)]
+    a, b = "".join("ab"[x] for x in bits), "".join("ba"[x] for x in bits)
+    rng = random.Random(2)
+    rows = [(1, "see <|endoftext|> here"), (2, f"x {a} x"), (3, f"x {b} x"), (4, f"x {a} x {b} x"), (5, " ".join(f"w{rng.randrange(999)}é" for _ in range(250_000))), (6, "<|endoftext|>")]
+    rows += [(None, "same")] * 3 + [(7, f"t{i}") for i in range(5)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "1 AS part", "'x' AS data", "2 AS start", "3 AS n_tokens")
+    got = sorted(tokens.read_shards(tokens.write_shards(df, path)).collect(), key=lambda r: r.start)
+    plain, at, left = Tokenizer.from_file(path), 0, [(i, t) for i, t in rows]
+    assert [r.doc_id for r in got] == sorted((i for i, _ in rows), key=lambda i: (i is not None, i or 0))
+    for r in got:
+        assert r.start == at
+        at += r.n_tokens
+        want = [(i, t) for i, t in left if i == r.doc_id and zlib.crc32(np.array([*plain.encode(t, add_special_tokens=False).ids, 0], dtype="<u4").tobytes()) == r.ids_crc32]
+        left.remove(want[0])
+    assert not left
 
 
 def test_token_shards(spark):
@@ -170,6 +197,66 @@ def test_token_shards(spark):
         at += len(ids)
 
 
+def plain_mulaw(byte):
+    """G.711 by the sample."""
+    byte = ~byte & 0xFF
+    size = ((((byte & 15) << 3) + 0x84) << (byte >> 4 & 7)) - 0x84
+    return -size if byte & 0x80 else size
+
+
+def plain_alaw(byte):
+    byte ^= 0x55
+    size, segment = (byte & 15) << 4, byte >> 4 & 7
+    size += 8 if segment == 0 else 0x108
+    size <<= max(segment - 1, 0)
+    return size if byte & 0x80 else -size
+
+
+def plain_adpcm(block):
+    """IMA ADPCM by the nibble."""
+    value, index = int.from_bytes(block[:2], "little", signed=True), min(block[2], 88)
+    out = [value]
+    for byte in block[4:]:
+        for nibble in (byte & 15, byte >> 4):
+            step = int(media.ima_steps()[index])
+            diff = (step >> 3) + (step if nibble & 4 else 0) + (step >> 1 if nibble & 2 else 0) + (step >> 2 if nibble & 1 else 0)
+            value = max(-32768, min(32767, value - diff if nibble & 8 else value + diff))
+            index = max(0, min(88, index + (-1, -1, -1, -1, 2, 4, 6, 8)[nibble & 7]))
+            out.append(value)
+    return out
+
+
+def plain_features(samples):
+    mu = [plain_mulaw(b) for b in samples]
+    ad = [v for at in range(0, len(samples), 64) for v in plain_adpcm(samples[at : at + 64])]
+    mean = lambda x: sum(map(abs, x)) // len(x)
+    turns = sum((x < 0) != (y < 0) for x, y in zip(mu, mu[1:]))
+    return f"mulaw_level={mean(mu)};alaw_level={mean([plain_alaw(b) for b in samples])};adpcm_level={mean(ad)};peak={max(map(abs, mu))};crossings={turns};seconds={len(mu) // 8000}"
+
+
+def test_media_features_match_decoders_by_the_sample(spark):
+    rng = random.Random(4)
+    files = [bytes(rng.randrange(256) for _ in range(64 * rng.randint(1, 9))) for _ in range(40)] + [bytes([0x80, 0x00] * 32) * 40, bytes(64)]
+    want = [plain_features(f) for f in files]
+    for piece in (64, 640, 1 << 20):
+        assert media.measure(files, piece) == want
+    assert [plain_mulaw(b) for b in range(256)] == media.MULAW_PCM.tolist() and [plain_alaw(b) for b in range(256)] == media.ALAW_PCM.tolist()
+    pcm = [plain_mulaw(b) for b in files[0]]
+    lower = np.frombuffer(media.resampled_bytes(files[0], media.MULAW, 1, 2, piece=64), "<i2").tolist()
+    assert lower == [(a + b) // 2 for a, b in zip(pcm[::2], pcm[1::2])]
+    for up, down in ((2, 1), (3, 2), (3, 4)):
+        plain = [(pcm[i * down // up] * (up - i * down % up) + pcm[min(i * down // up + 1, len(pcm) - 1)] * (i * down % up)) // up for i in range(len(pcm) * up // down)]
+        for piece in (48, 1 << 20):
+            assert np.frombuffer(media.resampled_bytes(files[0], media.MULAW, up, down, piece), "<i2").tolist() == plain
+    rows = [(1, "a" * ((1 << 20) + 5)), (2, "zé " * 400_000), (None, None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "1 AS n_bytes", "'x' AS media", "2 AS feature", "3 AS wave")
+    for r in media.digest(df).collect():
+        raw = (dict(rows)[r.doc_id] or "").encode()
+        payload = raw + bytes(-len(raw) % 64 if raw else 64)
+        assert (r.n_bytes, r.payload_sha256) == (len(raw), hashlib.sha256(payload).hexdigest())
+        assert r.feature.startswith(plain_features(payload) if len(payload) < 1000 else media.measure([payload], 1 << 24)[0])
+
+
 def test_audio_tables_and_files():
     assert media.MULAW_PCM[0xFF] == 0 and media.MULAW_PCM[0x00] == -32124 and media.MULAW_PCM[0x80] == 32124
     assert media.ALAW_PCM[0xD5] == 8 and media.ALAW_PCM[0x55] == -8 and media.ALAW_PCM[0xAA] == 32256
@@ -189,6 +276,7 @@ def test_media_round_trip(spark):
         r = got[i]
         assert (r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32) == (len(raw), len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-64:]))
     assert got[1].feature == got[6].feature and got[1].media_sha256 == got[6].media_sha256
+    assert got[4].wave_bytes == 44 + 64 and got[4].feature.endswith(f";pcm_rate=4000;pcm_level={abs(plain_mulaw(ord('x')))}")
     waves = media.resampled_pcm(media.store(spark.createDataFrame(rows, "doc_id long, text string"))).collect()
     assert all(media.read_wave(bytes(w.wave))[:2] == (media.PCM, 16000) for w in waves)
 
@@ -427,14 +515,6 @@ def test_decontamination(spark):
     assert decontaminate.matches(frame, bench.limit(0)).count() == 0
 
 
-def test_media_features_do_not_depend_on_pieces():
-    loud = bytes([0x80, 0x00] * 32)  # a crossing at every sample
-    samples = loud * 40
-    assert media.measure(samples, piece=64) == media.measure(samples, piece=1 << 20)
-    samples = bytes(random.Random(4).randrange(256) for _ in range((1 << 20) + 640))
-    assert media.measure(samples) == media.measure(samples, piece=1 << 22)
-
-
 def test_decontamination_of_single_edited_and_partial_copies(spark):
     """Items that leaked once: most of their n-grams are in no document, and the rest must be enough."""
     rng = random.Random(11)
