@@ -13,7 +13,7 @@ windows are compared is the operator's business (its ``unit``); this module only
 
 Skew: a block sends a window once, whatever its number of copies.  A k-gram with more than ``HOT`` different surroundings is split by window.
 A k-gram that more than ``WIDE`` blocks hold first meets in up to ``SPREAD`` groups of blocks; what is left of each meets once more.
-Size: a block has 16 MiB, more for inputs over some 500 GB (``block_size``), so that a message from a block to a part holds
+Size: a block has 8 MiB, more for inputs over some 130 GB (``block_size``), so that a message from a block to a part holds
 some dozens of k-grams; there are never more messages than k-grams.  Recovery: every step is a deterministic function of its shuffle input (blocks and rows
 are sorted before use).
 """
@@ -39,7 +39,7 @@ SLICES = 16
 NULL_ID = np.iinfo(np.int64).min
 _GRAMS = 1 << 48
 _STEP = 1 << 18  # window starts handled at once
-_CHUNK = 1 << 19  # windows compared at once in a block
+_CHUNK = 1 << 18  # windows handled at once
 
 
 def _zstd():
@@ -278,19 +278,15 @@ def _prune(it, hot: int, wide: int):
     give_back()
 
 
-def _compare(unit, tokens, at: np.ndarray, n: np.ndarray, owner: np.ndarray, group: np.ndarray) -> np.ndarray:
-    """Copy flags of the windows of all runs, some groups (sorted) at a time."""
-    out = np.zeros(int(n.sum()), dtype=bool)
+def _chunks(group: np.ndarray, n: np.ndarray):
+    """Index ranges of runs with about ``_CHUNK`` windows; a group (sorted) is never cut."""
     upto = np.concatenate([[0], np.cumsum(n)])
-    begin = np.flatnonzero(heads(group)) if len(group) else group
+    begin = np.append(np.flatnonzero(heads(group)), len(group)) if len(group) else np.zeros(1, dtype=np.int64)
     a = 0
-    while a < len(begin):
-        b = int(np.searchsorted(upto[begin], upto[begin[a]] + _CHUNK, side="right"))
-        b = max(b - 1, a + 1) if b < len(begin) else len(begin)
-        lo, hi = int(begin[a]), int(begin[b]) if b < len(begin) else len(n)
-        out[upto[lo] : upto[hi]] = unit.copies(tokens, at[lo:hi], n[lo:hi], owner[lo:hi])
+    while a < len(begin) - 1:
+        b = max(int(np.searchsorted(upto[begin], upto[begin[a]] + _CHUNK, side="right")) - 1, a + 1)
+        yield int(begin[a]), int(begin[b])
         a = b
-    return out
 
 
 def _expand(unit, k: int, parts: int):
@@ -306,40 +302,46 @@ def _expand(unit, k: int, parts: int):
             code[a:b] = unpack(data.as_py())[0]
         rows = []
         use = np.flatnonzero(code[block.gram_of] if len(block.gram_of) else block.gram_of)
-        at, n, owner, gram = block.at[use], block.n[use], block.owner[use], block.gram_of[use]
-        tokens = unit.settle(block.tokens, at, n)
-        flags = _compare(unit, tokens, at, n, owner, gram)
-        place = ranges(at, n)
-        found = np.sort(place[flags])
-        if len(found):
-            doc = np.searchsorted(block.tokens.first, found, side="right") - 1
-            lo = np.flatnonzero(np.concatenate([[True], (found[1:] > found[:-1] + 1) | (doc[1:] != doc[:-1])]))
-            first, size, doc = found[lo] - block.tokens.first[doc[lo]], np.diff(np.append(lo, len(found))), doc[lo]
-            rows.append((int(keys[number % parts]), number, RANGES, 0, pack(doc, first, first + size - 1)))
+        at, n, owner, gram, tokens = block.at[use], block.n[use], block.owner[use], block.gram_of[use], block.tokens
+        unit.prepare(tokens, at, n, owner)
+        copies, left = [], []
+        for x, y in _chunks(gram, n):
+            flags = unit.found(tokens, at[x:y], n[x:y], owner[x:y])
+            place, run_of = ranges(at[x:y], n[x:y]), np.repeat(np.arange(x, y), n[x:y])
+            fresh = np.ones(len(flags), dtype=bool)
+            fresh[1:] = (run_of[1:] != run_of[:-1]) | (flags[1:] != flags[:-1])
+            fresh |= ~flags & ((code[gram] & BY_WINDOW) > 0)[run_of]
+            lo = np.flatnonzero(fresh)
+            first, size, is_copy = place[lo], np.diff(np.append(lo, len(flags))), flags[lo]
+            copies.append((first[is_copy], size[is_copy]))
+            left.append((first[~is_copy], size[~is_copy], gram[run_of[lo[~is_copy]]]))
+        if copies:
+            first, size = (np.concatenate(c) for c in zip(*copies, strict=True))
+            if len(first):
+                order = np.argsort(first)
+                first, size = first[order], size[order]
+                doc = np.searchsorted(tokens.first, first, side="right") - 1
+                new = np.ones(len(first), dtype=bool)
+                new[1:] = (first[1:] != first[:-1] + size[:-1]) | (doc[1:] != doc[:-1])
+                at_doc, lo = doc[new], first[new] - tokens.first[doc[new]]
+                rows.append((int(keys[number % parts]), number, RANGES, 0, pack(at_doc, lo, lo + np.add.reduceat(size, np.flatnonzero(new)) - 1)))
         # what is left goes on: pieces of runs between copies, or single windows
-        mine, run_of = ~flags, np.repeat(np.arange(len(at)), n)
-        how = code[gram][run_of] if len(gram) else np.zeros(0, dtype=np.uint8)
-        single = (how & BY_WINDOW) > 0
-        begins = mine & (single | np.concatenate([[True], (run_of[1:] != run_of[:-1]) | flags[:-1]]))[: len(mine)]
-        lo = np.flatnonzero(begins)
-        if len(lo):
-            size = np.add.reduceat(mine.astype(np.int64), lo)
-            first = place[lo]
-            key48 = block.gram[gram[run_of[lo]]]
-            alone = single[lo]
+        first, size, of = (np.concatenate(c) for c in zip(*left, strict=True)) if left else [np.zeros(0, dtype=np.int64)] * 3
+        if len(first):
+            how, key48 = code[of], block.gram[of]
+            alone = (how & BY_WINDOW) > 0
             if alone.any():
-                key48 = key48.copy()
                 key48[alone] = unit.window_keys(tokens, first[alone])
             to = part_of(key48, parts)
-            wide = (how[lo] & BY_GROUP) > 0
+            wide = (how & BY_GROUP) > 0
             slot = (key48 % U64(SLICES)).astype(np.uint8)
             order = np.lexsort((first, slot, to, wide))
             first, size, to, wide, slot = first[order], size[order], to[order], wide[order], slot[order]
             for target, a, b in stretches(to * 2 + wide):
                 target >>= 1
                 kind, spot = (SPREAD_ITEMS, (target * SPREAD + number % SPREAD) * 0x9E3779B1 % parts) if wide[a] else (ITEMS, target)
-                doc = np.searchsorted(block.tokens.first, first[a:b], side="right") - 1
-                rows.append((int(keys[spot]), number, kind, target, pack(block.ids[doc], doc, first[a:b] - block.tokens.first[doc], size[a:b], slot[a:b], unit.content(tokens, first[a:b], size[a:b]))))
+                doc = np.searchsorted(tokens.first, first[a:b], side="right") - 1
+                rows.append((int(keys[spot]), number, kind, target, pack(block.ids[doc], doc, first[a:b] - tokens.first[doc], size[a:b], slot[a:b], unit.content(tokens, first[a:b], size[a:b]))))
         del block
         give_back()
         return pa.Table.from_arrays([pa.array([r[i] for r in rows], type=f.type) for i, f in enumerate(_SENT_PA)], schema=_SENT_PA)
@@ -364,11 +366,12 @@ def _resolve(unit, parts: int, last: bool):
             tokens = unit.received([w[5] for w in work], n)
             del work
             order = np.argsort(slot, kind="stable")
-            begin = tokens.first[order]
-            tokens = unit.settle(tokens, begin, n[order])
+            tokens = unit.settle(tokens, tokens.first, n)
             flags = np.empty(int(n.sum()), dtype=bool)
             edge = np.concatenate([[0], np.cumsum(n)])
-            flags[ranges(edge[order], n[order])] = _compare(unit, tokens, begin, n[order], ids[order], slot[order])
+            for x, y in _chunks(slot[order], n[order]):
+                some = order[x:y]
+                flags[ranges(edge[some], n[some])] = unit.copies(tokens, tokens.first[some], n[some], ids[some])
             place, which = ranges(start, n), np.repeat(np.arange(len(n)), n)
             for w, (block, payload) in enumerate(rows):
                 a, b = np.searchsorted(number, [w, w + 1])
@@ -423,8 +426,8 @@ def _finish(unit):
 
 
 def block_size(total: int) -> int:
-    """Bytes of a block: 16 MiB, growing with the square root of inputs over some 500 GB (230 MB at 100 TB)."""
-    return max(16 << 20, int((528 * total) ** 0.5))
+    """Bytes of a block: 8 MiB, growing with the square root of inputs over some 130 GB (230 MB at 100 TB)."""
+    return max(8 << 20, int((528 * total) ** 0.5))
 
 
 def remove_repeats(docs: DataFrame, unit, k: int, id_col: str = "doc_id", text_col: str = "text", block_bytes: int | None = None, hot: int = HOT, wide: int = WIDE) -> DataFrame:

@@ -110,6 +110,21 @@ class Words:
             tokens.value[use] = [known.setdefault(tokens.blob[a:b], len(known)) for a, b in zip(tokens.begin[use].tolist(), tokens.end[use].tolist(), strict=True)]
         return tokens
 
+    def prepare(self, tokens: WordTokens, at: np.ndarray, n: np.ndarray, owner: np.ndarray) -> None:
+        """Finds the copies among a block's windows, all at once: neighbouring runs share their words."""
+        self.settle(tokens, at, n)
+        order = np.argsort(at)
+        at, n, owner = at[order], n[order], owner[order]
+        new = np.ones(len(at), dtype=bool)
+        new[1:] = (at[1:] != at[:-1] + n[:-1]) | (owner[1:] != owner[:-1])
+        lo = np.flatnonzero(new)
+        n = np.add.reduceat(n, lo) if len(lo) else n
+        tokens.copy = np.zeros(len(tokens.value), dtype=bool)
+        tokens.copy[ranges(at[lo], n)] = self.copies(tokens, at[lo], n, owner[lo])
+
+    def found(self, tokens: WordTokens, at: np.ndarray, n: np.ndarray, owner: np.ndarray) -> np.ndarray:
+        return tokens.copy[ranges(at, n)]
+
     def copies(self, tokens: WordTokens, at: np.ndarray, n: np.ndarray, owner: np.ndarray) -> np.ndarray:
         size = n + self.width - 1
         return copies_by_doubling(tokens.value[ranges(at, size)], size, owner, self.width)

@@ -79,6 +79,12 @@ class Bytes:
     def settle(self, tokens: ByteTokens, at: np.ndarray, n: np.ndarray) -> ByteTokens:
         return tokens
 
+    def prepare(self, tokens: ByteTokens, at: np.ndarray, n: np.ndarray, owner: np.ndarray) -> None:
+        pass
+
+    def found(self, tokens: ByteTokens, at: np.ndarray, n: np.ndarray, owner: np.ndarray) -> np.ndarray:
+        return self.copies(tokens, at, n, owner)
+
     def copies(self, tokens: ByteTokens, at: np.ndarray, n: np.ndarray, owner: np.ndarray) -> np.ndarray:
         return copies_by_radix(tokens.data, ranges(at, n), np.repeat(owner, n), self.width)
 
