@@ -13,7 +13,7 @@ windows are compared is the operator's business (its ``unit``); this module only
 
 Skew: a block sends a window once, whatever its number of copies.  A k-gram with more than ``HOT`` different surroundings is split by window.
 A k-gram that more than ``WIDE`` blocks hold first meets in up to ``SPREAD`` groups of blocks; what is left of each meets once more.
-Size: a block has 8 MiB, more for inputs over some 130 GB (``block_size``), so that a message from a block to a part holds
+Size: a block has 6 MiB, more for inputs over some 75 GB (``block_size``), so that a message from a block to a part holds
 some dozens of k-grams; there are never more messages than k-grams.  Recovery: every step is a deterministic function of its shuffle input (blocks and rows
 are sorted before use).
 """
@@ -38,8 +38,8 @@ SPREAD = 64
 SLICES = 16
 NULL_ID = np.iinfo(np.int64).min
 _GRAMS = 1 << 48
-_STEP = 1 << 18  # window starts handled at once
-_CHUNK = 1 << 18  # windows handled at once
+_STEP = 1 << 17  # window starts handled at once
+_CHUNK = 1 << 17  # windows handled at once
 
 
 def _zstd():
@@ -366,11 +366,11 @@ def _resolve(unit, parts: int, last: bool):
             tokens = unit.received([w[5] for w in work], n)
             del work
             order = np.argsort(slot, kind="stable")
-            tokens = unit.settle(tokens, tokens.first, n)
             flags = np.empty(int(n.sum()), dtype=bool)
             edge = np.concatenate([[0], np.cumsum(n)])
             for x, y in _chunks(slot[order], n[order]):
                 some = order[x:y]
+                unit.settle(tokens, ranges(tokens.first[some], n[some] + unit.width - 1))
                 flags[ranges(edge[some], n[some])] = unit.copies(tokens, tokens.first[some], n[some], ids[some])
             place, which = ranges(start, n), np.repeat(np.arange(len(n)), n)
             for w, (block, payload) in enumerate(rows):
@@ -426,8 +426,8 @@ def _finish(unit):
 
 
 def block_size(total: int) -> int:
-    """Bytes of a block: 8 MiB, growing with the square root of inputs over some 130 GB (230 MB at 100 TB)."""
-    return max(8 << 20, int((528 * total) ** 0.5))
+    """Bytes of a block: 6 MiB, growing with the square root of inputs over some 75 GB (230 MB at 100 TB)."""
+    return max(6 << 20, int((528 * total) ** 0.5))
 
 
 def remove_repeats(docs: DataFrame, unit, k: int, id_col: str = "doc_id", text_col: str = "text", block_bytes: int | None = None, hot: int = HOT, wide: int = WIDE) -> DataFrame:

@@ -98,29 +98,24 @@ class Words:
         tokens.first, tokens.stop = np.searchsorted(tokens.begin, lo), np.searchsorted(tokens.begin, hi)
         return tokens
 
-    def settle(self, tokens: WordTokens, at: np.ndarray, n: np.ndarray) -> WordTokens:
-        """Makes sure that equal values mean equal words, for the words of these windows."""
-        cover = np.zeros(len(tokens.value) + 1, dtype=np.int64)
-        np.add.at(cover, at, 1)
-        np.add.at(cover, at + n + self.width - 1, -1)
-        use = np.flatnonzero(np.cumsum(cover[:-1]) > 0)
+    def settle(self, tokens: WordTokens, use: np.ndarray) -> None:
+        """Makes sure that equal values mean equal words, among the words ``use``."""
         if len(use) and not same_bytes(tokens.blob, tokens.begin[use], tokens.end[use], tokens.value[use]):
             known: dict[bytes, int] = {}
-            tokens.value = tokens.value.copy()
             tokens.value[use] = [known.setdefault(tokens.blob[a:b], len(known)) for a, b in zip(tokens.begin[use].tolist(), tokens.end[use].tolist(), strict=True)]
-        return tokens
 
     def prepare(self, tokens: WordTokens, at: np.ndarray, n: np.ndarray, owner: np.ndarray) -> None:
         """Finds the copies among a block's windows, all at once: neighbouring runs share their words."""
-        self.settle(tokens, at, n)
         order = np.argsort(at)
         at, n, owner = at[order], n[order], owner[order]
         new = np.ones(len(at), dtype=bool)
         new[1:] = (at[1:] != at[:-1] + n[:-1]) | (owner[1:] != owner[:-1])
         lo = np.flatnonzero(new)
         n = np.add.reduceat(n, lo) if len(lo) else n
+        at, owner = at[lo], owner[lo]
+        self.settle(tokens, np.unique(ranges(at, n + self.width - 1)))
         tokens.copy = np.zeros(len(tokens.value), dtype=bool)
-        tokens.copy[ranges(at[lo], n)] = self.copies(tokens, at[lo], n, owner[lo])
+        tokens.copy[ranges(at, n)] = self.copies(tokens, at, n, owner)
 
     def found(self, tokens: WordTokens, at: np.ndarray, n: np.ndarray, owner: np.ndarray) -> np.ndarray:
         return tokens.copy[ranges(at, n)]

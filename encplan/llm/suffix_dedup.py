@@ -76,8 +76,8 @@ class Bytes:
     def read(self, blob: bytes, lo: np.ndarray, hi: np.ndarray) -> ByteTokens:
         return ByteTokens(blob, lo, hi)
 
-    def settle(self, tokens: ByteTokens, at: np.ndarray, n: np.ndarray) -> ByteTokens:
-        return tokens
+    def settle(self, tokens: ByteTokens, use: np.ndarray) -> None:
+        pass
 
     def prepare(self, tokens: ByteTokens, at: np.ndarray, n: np.ndarray, owner: np.ndarray) -> None:
         pass
@@ -96,7 +96,7 @@ class Bytes:
         return out
 
     def content(self, tokens: ByteTokens, at: np.ndarray, n: np.ndarray) -> np.ndarray:
-        return tokens.data[ranges(at, n + self.width - 1)]
+        return np.frombuffer(b"".join([tokens.blob[a:b] for a, b in zip(at.tolist(), (at + n + self.width - 1).tolist(), strict=True)]), dtype=np.uint8)
 
     def received(self, content: list[np.ndarray], n: np.ndarray) -> ByteTokens:
         stop = np.cumsum(n + self.width - 1)
