@@ -83,7 +83,8 @@ def test_all_copies_are_found_by_levels_and_by_passes():
     rows = documents()
     for unit, k in ((substring_dedup.Words(13), 4), (suffix_dedup.Bytes(50), 20)):
         block = one_block(rows, unit, k)
-        flags = unit.copies(unit.settle(block.tokens, block.at, block.n), block.at, block.n, block.owner)
+        unit.prepare(block.tokens, block.at, block.n, block.owner)
+        flags = unit.found(block.tokens, block.at, block.n, block.owner)
         first, split, total = {}, [], 0
         for i, t in rows:
             tokens = WORD.findall(t or "") if k == 4 else (t or "").encode()
@@ -104,7 +105,8 @@ def test_words_that_share_a_value_are_told_apart_by_bytes():
     block = one_block(rows, unit, 4)
     block.tokens.value = np.zeros_like(block.tokens.value)
     at, n, owner = block.tokens.first, np.full(4, 3), np.arange(4)
-    assert unit.copies(unit.settle(block.tokens, at, n), at, n, owner).tolist() == [False] * 6 + [True] * 6
+    unit.settle(block.tokens, np.arange(60))
+    assert unit.copies(block.tokens, at, n, owner).tolist() == [False] * 6 + [True] * 6
 
 
 def test_solvers_agree_with_sets():
@@ -457,6 +459,49 @@ def test_crf_marginals_match_enumeration():
         assert np.allclose(good[a:b], ones / total)
 
 
+def test_segments_give_the_chains_marginals():
+    rng = np.random.default_rng(2)
+    crf = quality_crf.LineCRF(rng.normal(size=quality_crf.N_FEATURES), 2 * rng.normal(size=(2, 2)))
+    x, first = rng.normal(size=(2400, quality_crf.N_FEATURES)), np.array([0, 1, 256, 513, 600, 2399])
+    assert np.allclose(crf.marginals(x, first)[0], crf.good(x @ crf.weights, first), atol=1e-9)
+
+
+def test_line_features_do_not_depend_on_pieces(monkeypatch):
+    rng = random.Random(3)
+    texts = ["\n".join("x y zz! A1 |".split()[rng.randrange(5)] * rng.randint(0, 9) for _ in range(rng.randint(0, 30))).encode() for _ in range(50)] + [b"", b"\n", b"\n\n\n", b"a" * 500, b"q\n" * 400]
+    whole = quality_crf.line_features(texts)
+    for piece in (16, 100):
+        monkeypatch.setattr(quality_crf, "_PIECE", piece)
+        assert all(np.allclose(a, b) for a, b in zip(quality_crf.line_features(texts), whole, strict=True))
+    monkeypatch.undo()
+    model = quality_crf.QualityModel(quality_crf.LineCRF(np.random.default_rng(4).normal(size=quality_crf.N_FEATURES), np.eye(2)), 3.0, -1.0)
+    x, size, first = whole
+    good = model.crf.marginals(x, first)[0]
+    mean = np.add.reduceat(good * size, first) / np.add.reduceat(size, first)
+    score, lines = model.score(texts)
+    assert np.allclose(score, 1 / (1 + np.exp(1 - 3 * mean))) and lines.sum() == len(x)
+
+
+def test_training_reads_long_texts_and_loses_no_class(spark):
+    good, bad = "the sea was calm and wide.\n" * 900, "aa | bb | cc $$$ ###\n" * 1200
+    docs = spark.createDataFrame([(i, good if i % 2 else bad) for i in range(40)], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(40)], "doc_id long, quality int")
+    for budget in (8 << 20, 100):
+        model = quality_crf.fit(docs, labels, sample_bytes=budget)
+        assert model.constant is None and all(r.predicted == r.doc_id % 2 for r in quality_crf.score(docs, model).collect())
+
+
+def test_memory_of_a_long_text_is_bounded():
+    """A text of 64 MB, and one of two million empty lines."""
+    import resource
+
+    model = quality_crf.QualityModel(quality_crf.LineCRF(np.full(quality_crf.N_FEATURES, 0.01), np.eye(2)), 1.0, 0.0)
+    model.score([b"a line of text\n" * 1000])
+    before = resource.getrusage(resource.RUSAGE_SELF).ru_maxrss
+    score, lines = model.score([b"some words of a line that goes on until it is about as long as lines are.\n" * 860_000, b"\n" * 2_000_000])
+    assert lines.tolist() == [860_000, 2_000_000] and resource.getrusage(resource.RUSAGE_SELF).ru_maxrss - before < 700 << 10
+
+
 def test_license_scan(spark):
     rows = [
         (1, "src/LICENSE", "Permission is hereby granted, free of charge, to any person\nobtaining a copy of this software and associated documentation files"),
