@@ -44,8 +44,9 @@ def op5_line_crf(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op6_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Documents as files of a tree per source: the id's remainders place them one to three directories deep."""
     docs = table(spark, sf_dir, "documents")
-    parts = F.array(F.col("lang"), F.concat(F.lit("d"), F.col("doc_id") % 17), F.concat(F.lit("e"), F.col("doc_id") % 5))
-    path = F.concat_ws("/", F.col("source"), F.slice(parts, F.lit(1), (F.coalesce(F.col("doc_id"), F.lit(0)) % 4).cast("int")), F.concat(F.col("doc_id"), F.lit(".txt")))
+    place = F.coalesce(F.col("doc_id"), F.lit(0))
+    parts = F.array(F.col("lang"), F.concat(F.lit("d"), F.pmod(place, F.lit(17))), F.concat(F.lit("e"), F.pmod(place, F.lit(5))))
+    path = F.concat_ws("/", F.col("source"), F.slice(parts, F.lit(1), F.pmod(place, F.lit(4)).cast("int")), F.concat(place, F.lit(".txt")))
     return licenses.scan(docs.select("doc_id", path.alias("path"), "text"))
 
 

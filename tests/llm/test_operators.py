@@ -518,6 +518,85 @@ def test_license_scan(spark):
     assert (got[5].effective_license, got[5].inherited_from) == ("MIT", "src") and got[4].effective_license is None
 
 
+MIT_FILE = """MIT License
+
+Copyright (c) 2031 Some Body. All rights reserved.
+
+Permission is hereby granted, free of charge, to any person obtaining a copy
+of this software and associated documentation files (the "Software"), to deal
+in the Software without restriction, including without limitation the rights
+to use, copy, modify, merge, publish, distribute, sublicense, and/or sell
+copies of the Software, and to permit persons to whom the Software is
+furnished to do so, subject to the following conditions:
+
+The above copyright notice and this permission notice shall be included in all
+copies or substantial portions of the Software.
+"""
+
+
+def test_licence_files_tags_and_negative_ids(spark):
+    one_line = " ".join(MIT_FILE.split("\n\n")[2].split())
+    rows = [(1, "a/LICENSE", MIT_FILE), (2, "b/x.py", one_line), (3, "c/x.py", "# SPDX-License-Identifier: MIT\nimport os"), (4, "d/x.py", "// SPDX-License-Identifier: Apache-2.0"), (5, "e/x.py", "SPDX-License-Identifier: Sleepycat"), (6, "f/x", "Copyright X. All rights reserved."), (7, "g/x", "GNU GENERAL PUBLIC LICENSE\n  Version 3, 29 June 2007\n\nPreamble")]
+    rows += [(100 + i, f"z/{i}", f"plain text of a bird number {i}") for i in range(60)]
+    df = spark.createDataFrame(rows, "doc_id long, path string, text string").selectExpr("*", "'x' AS license", "1 AS score", "'d' AS directory", "'n' AS name")
+    got = {r.doc_id: r.license for r in licenses.scan(df).collect()}
+    assert [got[i] for i in range(1, 8)] == ["MIT", "MIT", "MIT", "Apache-2.0", None, "Proprietary", "GPL-3.0"] and all(got[100 + i] is None for i in range(60))
+    from encplan.llm import queries
+
+    folder = str(spark.conf.get("spark.checkpoint.dir", None) or "/tmp") + "/licence-table"
+    spark.createDataFrame([(-3, "en", "s", "x"), (-8, "en", None, None), (None, None, None, MIT_FILE)], "doc_id long, lang string, source string, text string").write.mode("overwrite").parquet(f"{folder}/documents.parquet")
+    assert queries.op6_license_scan(spark, folder).count() == 3
+
+
+def test_licence_scores_match_plain_tfidf():
+    """Every part against every template by dictionaries; the heavy words lose nothing at any threshold."""
+    import math
+
+    rng = random.Random(5)
+    pool = [w for some in licenses.TEMPLATES.values() for t in some for w in t.split()] + ["bird", "sea", "x"] * 40
+    files = ["\n".join(" ".join(rng.choice(pool) for _ in range(rng.randint(0, 9))) for _ in range(rng.randint(1, 7))) for _ in range(60)]
+    for name, some in licenses.TEMPLATES.items():
+        for t in some:
+            words = t.split()
+            for k in range(0, len(words), 3):
+                if rng.random() < 0.4:
+                    words[k] = "other"
+            files.append("x\n\n# " + " ".join(words) + "\n" + rng.choice(files))
+    split = lambda t: re.findall("[a-z0-9]+", t.lower())
+    grams = lambda t: (w := split(t)) + list(zip(w, w[1:]))
+    names = [(n, t, "") for n, some in licenses.TEMPLATES.items() for t in some] + [(n, "SPDX-License-Identifier: " + n, " ".join(split(n))) for n in licenses.TEMPLATES if n != "Proprietary"]
+    known = {g for _, t, _ in names for g in grams(t)}
+    held = [set(grams(f)) for f in files]
+    idf = {g: math.log((1 + len(files)) / (1 + sum(g in h for h in held))) + 1 for g in known}
+    other = (math.log1p(len(files)) + 1) / 2
+
+    def vector(t):
+        out = {}
+        for g in grams(t):
+            out[g] = out.get(g, 0) + idf.get(g, 0)
+        return out, sum(g not in known for g in grams(t)) * other**2
+
+    def plain(text, threshold):
+        lines, found = text.split("\n"), []
+        some = [text, *(" ".join(lines[a:b]) for a in range(len(lines)) for b in range(a + 1, a + 4)), *(" ".join(p.split("\n")) for p in re.split(r"\n(?:\s*\n)+|\n\s*\n", text))]
+        for part in some:
+            v, extra = vector(part)
+            own = math.sqrt(sum(x * x for x in v.values()) + extra)
+            for n, t, need in names:
+                w, _ = vector(t)
+                c = round(sum(x * w.get(g, 0) for g, x in v.items()) / own / math.sqrt(sum(x * x for x in w.values())), 9) if own else 0
+                if c >= threshold and f" {need} " in f" {' '.join(split(part))} " or c >= threshold and not need:
+                    found.append((n == "Proprietary", -c, n))
+        return (-min(found)[1], min(found)[2]) if found else (0.0, None)
+
+    counts = {(" ".join(g) if isinstance(g, tuple) else g).encode(): sum(g in h for h in held) for g in known}
+    for threshold in (0.75, 0.45):
+        space = licenses.TemplateSpace().weigh(counts, len(files), threshold)
+        got = [space.scan(f.encode()) for f in files]
+        want = [plain(f, threshold) for f in files]
+        assert [g[1] for g in got] == [w[1] for w in want] and np.allclose([g[0] for g in got], [w[0] for w in want], atol=2e-9) and sum(w[1] is not None for w in want) > 15
+
+
 def test_alignment_matches_plain_dynamic_program():
     rng = random.Random(8)
     for _ in range(60):
