@@ -13,7 +13,7 @@ windows are compared is the operator's business (its ``unit``); this module only
 
 Skew: a block sends a window once, whatever its number of copies.  A k-gram with more than ``HOT`` different surroundings is split by window.
 A k-gram that more than ``WIDE`` blocks hold first meets in up to ``SPREAD`` groups of blocks; what is left of each meets once more.
-Size: a block has 6 MiB, more for inputs over some 75 GB (``block_size``), so that a message from a block to a part holds
+Size: a block has 4 MiB, more for inputs over some 30 GB (``block_size``), so that a message from a block to a part holds
 some dozens of k-grams; there are never more messages than k-grams.  Recovery: every step is a deterministic function of its shuffle input (blocks and rows
 are sorted before use).
 """
@@ -175,7 +175,9 @@ def part_of(gram: np.ndarray, parts: int) -> np.ndarray:
 
 def stretches(sorted_part: np.ndarray):
     """(value, first, stop) of each stretch of equal values."""
-    at = np.flatnonzero(heads(sorted_part)) if len(sorted_part) else sorted_part
+    if not len(sorted_part):
+        return iter(())
+    at = np.flatnonzero(heads(sorted_part))
     return zip(sorted_part[at].tolist(), at.tolist(), np.append(at[1:], len(sorted_part)).tolist(), strict=True)
 
 
@@ -366,31 +368,32 @@ def _resolve(unit, parts: int, last: bool):
             tokens = unit.received([w[5] for w in work], n)
             del work
             order = np.argsort(slot, kind="stable")
-            flags = np.empty(int(n.sum()), dtype=bool)
-            edge = np.concatenate([[0], np.cumsum(n)])
+            spans, fresh = [], np.zeros(len(n), dtype=bool)  # fresh: runs with a window that no smaller document here has
             for x, y in _chunks(slot[order], n[order]):
                 some = order[x:y]
                 unit.settle(tokens, ranges(tokens.first[some], n[some] + unit.width - 1))
-                flags[ranges(edge[some], n[some])] = unit.copies(tokens, tokens.first[some], n[some], ids[some])
-            place, which = ranges(start, n), np.repeat(np.arange(len(n)), n)
-            for w, (block, payload) in enumerate(rows):
-                a, b = np.searchsorted(number, [w, w + 1])
-                own = slice(int(edge[a]), int(edge[b]))
-                hit = flags[own]
-                if hit.any():
-                    d, s = doc[which[own][hit]], place[own][hit]
-                    turn = np.lexsort((s, d))
-                    d, s = d[turn], s[turn]
-                    new = np.ones(len(d), dtype=bool)
-                    new[1:] = (d[1:] != d[:-1]) | (s[1:] > s[:-1] + 1)
-                    lo = np.flatnonzero(new)
-                    yield from send(block, pack(d[lo], s[lo], s[np.append(lo[1:], len(d)) - 1]))
-                if kind == SPREAD_ITEMS and not hit.all():
-                    # runs with a window that no smaller document of this group of blocks has
-                    keep = np.logical_or.reduceat(~hit, edge[a:b] - edge[a])
-                    runs = np.flatnonzero(keep) + a
-                    data = pack(ids[runs], doc[runs], start[runs], n[runs], slot[runs], unit.content(tokens, tokens.first[runs], n[runs]))
-                    yield from put((int(keys[target]), block, ITEMS, target, data), len(data) + 48)
+                flags = unit.copies(tokens, tokens.first[some], n[some], ids[some])
+                place, run_of = ranges(start[some], n[some]), np.repeat(some, n[some])
+                fresh[some] = np.logical_or.reduceat(~flags, np.cumsum(n[some]) - n[some])
+                turn = np.ones(len(flags), dtype=bool)
+                turn[1:] = (run_of[1:] != run_of[:-1]) | (flags[1:] != flags[:-1])
+                lo = np.flatnonzero(turn)
+                size = np.diff(np.append(lo, len(flags)))
+                lo, size = lo[flags[lo]], size[flags[lo]]
+                spans.append((number[run_of[lo]], doc[run_of[lo]], place[lo], place[lo] + size - 1))
+            which, doc_of, lo, hi = (np.concatenate(c) for c in zip(*spans, strict=True))
+            order = np.lexsort((lo, doc_of, which))
+            which, doc_of, lo, hi = which[order], doc_of[order], lo[order], hi[order]
+            for w, a, b in stretches(which):
+                yield from send(rows[w][0], pack(doc_of[a:b], lo[a:b], hi[a:b]))
+            if kind == SPREAD_ITEMS:
+                for w, (block, _) in enumerate(rows):
+                    a, b = np.searchsorted(number, [w, w + 1])
+                    runs = np.flatnonzero(fresh[a:b]) + a
+                    if len(runs):
+                        data = pack(ids[runs], doc[runs], start[runs], n[runs], slot[runs], unit.content(tokens, tokens.first[runs], n[runs]))
+                        yield from put((int(keys[target]), block, ITEMS, target, data), len(data) + 48)
+            del tokens
         yield from put(None)
         give_back()
 
@@ -426,8 +429,8 @@ def _finish(unit):
 
 
 def block_size(total: int) -> int:
-    """Bytes of a block: 6 MiB, growing with the square root of inputs over some 75 GB (230 MB at 100 TB)."""
-    return max(6 << 20, int((528 * total) ** 0.5))
+    """Bytes of a block: 4 MiB, growing with the square root of inputs over some 30 GB (230 MB at 100 TB)."""
+    return max(4 << 20, int((528 * total) ** 0.5))
 
 
 def remove_repeats(docs: DataFrame, unit, k: int, id_col: str = "doc_id", text_col: str = "text", block_bytes: int | None = None, hot: int = HOT, wide: int = WIDE) -> DataFrame:
