@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..operators.encoders import hash_column
 from ..operators.translate import key_sql, prepared
 from ..spec import PipelineGraph
 
@@ -27,12 +28,27 @@ def _tables(graph: PipelineGraph):
     weight = dict(graph.model.weights)
     out = []
     for e in graph.encoders:
+        if e.stored:
+            raise ValueError(f"encoder {e.name} has {e.nuv} stored keys: a UDF would need them all in every worker")
+        if e.formula:
+            out.append((_Hashed([weight.get(o, 0.0) for o in e.outputs]), 0.0))
+            continue
         w = [weight.get(o, 0.0) for o in e.outputs]
         dot = lambda v: sum(a * b for a, b in zip(w, v, strict=True) if b is not None)  # noqa: B023, E731
         out.append(({k: dot(v) for k, v, _ in e.rows}, dot(e.default)))
     return out
 
 
+class _Hashed:
+    """A hashing encoder as a look-up: any key has a column."""
+
+    def __init__(self, weights: list[float]):
+        self.weights = weights
+
+    def get(self, key, default):
+        return self.weights[hash_column("" if key is None else key, len(self.weights))]
+
+
 def predict_row_udf(df: DataFrame, graph: PipelineGraph, keep: list[str] | None = None) -> DataFrame:
     """One Python call per row."""
     rows, keys, numeric = _inputs(df, graph)

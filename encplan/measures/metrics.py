@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 import statistics
+import threading
 import time
+import uuid
 from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
@@ -14,40 +16,79 @@ from ..operators.translate import to_dataframe
 from ..plans.problem import TranslationPlan
 from ..sources.tables import run_noop
 from ..spec import PipelineGraph
+from ..storage import shared_folder
 
 SCHEMA = "workload string, strategy string, measure string, value double, run int"
 
 
-def exec_time(df: DataFrame, runs: int = 3) -> list[float]:
-    """Seconds of full executions into the noop sink, after one to warm up."""
-    run_noop(df)
+def exec_time(df: DataFrame, runs: int = 3, limit_s: float | None = None) -> list[float]:
+    """Seconds of full executions into the noop sink, after one to warm up.
+
+    With a limit, a run that reaches it is cancelled, and its seconds so far are all that is reported: a lower bound (see ``over``).
+    """
     out = []
-    for _ in range(runs):
-        began = time.perf_counter()
-        run_noop(df)
-        out.append(time.perf_counter() - began)
+    for i in range(runs + 1):
+        seconds, done = _timed(df, limit_s)
+        if not done:
+            return [seconds]
+        if i:
+            out.append(seconds)
     return out
 
 
+def over(seconds: float, limit_s: float | None) -> bool:
+    """Whether a time is a lower bound, because the run was cancelled at the limit."""
+    return limit_s is not None and seconds >= limit_s
+
+
+def _timed(df: DataFrame, limit_s: float | None) -> tuple[float, bool]:
+    began = time.perf_counter()
+    if limit_s is None:
+        run_noop(df)
+        return time.perf_counter() - began, True
+    spark, tag = df.sparkSession, f"limit-{uuid.uuid4().hex}"
+    late = threading.Event()
+
+    def stop():
+        late.set()
+        spark.interruptTag(tag)
+
+    timer = threading.Timer(limit_s, stop)
+    timer.start()
+    spark.addTag(tag)
+    try:
+        run_noop(df)
+    except Exception:
+        if not late.is_set():
+            raise
+    finally:
+        timer.cancel()
+        spark.removeTag(tag)
+    seconds = time.perf_counter() - began
+    return (max(seconds, limit_s), False) if late.is_set() else (seconds, True)
+
+
 def compile_time(select, problem) -> tuple[float, TranslationPlan]:
     began = time.perf_counter()
     plan = select(problem)
     return time.perf_counter() - began, plan
 
 
-def product_time(spark: SparkSession, graph: PipelineGraph, plan: TranslationPlan) -> float:
-    """Seconds to build the composites of a plan."""
+def product_time(store: mapping.MappingStore, graph: PipelineGraph, plan: TranslationPlan) -> float:
+    """Seconds to build and store the composites of a plan; the store keeps them, so the query only reads them."""
     by_name = {e.name: e for e in graph.encoders}
     began = time.perf_counter()
     for g in plan.of("composite"):
-        run_noop(mapping.product(spark, [by_name[m] for m in g.members]))
+        store.product([by_name[m] for m in g.members])
     return time.perf_counter() - began
 
 
 def end_to_end(spark: SparkSession, df: DataFrame, graph: PipelineGraph, select, problem, runs: int = 1) -> dict[str, float]:
+    """Choosing, building the products once (in a store of their own), and the median execution of the query that reads them."""
     compiled, plan = compile_time(select, problem)
-    products = product_time(spark, graph, plan)
-    executed = statistics.median(exec_time(to_dataframe(df, graph, plan), runs))
+    store = mapping.MappingStore(spark, f"{shared_folder(spark)}/end-to-end-{uuid.uuid4().hex}")
+    products = product_time(store, graph, plan)
+    executed = statistics.median(exec_time(to_dataframe(df, graph, plan, store=store), runs))
     return {"compile": compiled, "products": products, "execute": executed, "end_to_end": compiled + products + executed}
 
 
@@ -70,9 +111,19 @@ def case_share(df: DataFrame, graph: PipelineGraph, plan: TranslationPlan, runs:
     return max(0.0, 1 - bare / full)
 
 
-def tasks(df: DataFrame) -> int:
-    """Degree of parallelism: partitions of the query's last stage."""
-    return df.rdd.getNumPartitions()
+def tasks(df: DataFrame) -> dict[str, int]:
+    """Degree of parallelism of one execution: tasks of the stage that gives the result, as Spark ran them, and how many could run at once."""
+    spark = df.sparkSession
+    context, group = spark.sparkContext, f"tasks-{uuid.uuid4().hex}"
+    context.setJobGroup(group, "parallelism")
+    try:
+        run_noop(df)
+    finally:
+        context.setLocalProperty("spark.jobGroup.id", None)
+    tracker = context.statusTracker()
+    last = [tracker.getStageInfo(max(tracker.getJobInfo(j).stageIds)) for j in tracker.getJobIdsForGroup(group)]
+    widest = max((s.numTasks for s in last if s is not None), default=0)
+    return {"tasks": widest, "at_once": min(widest, context.defaultParallelism)}
 
 
 def equivalent(a: DataFrame, b: DataFrame, digits: int = 6) -> bool:

@@ -10,12 +10,12 @@ from dataclasses import replace
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..spec import EncoderSpec
+from ..spec import EncoderSpec, PipelineGraph
 from . import mapping
 
 
 def composable(spec: EncoderSpec) -> bool:
-    return spec.closed and spec.nuv > 0
+    return spec.closed and spec.nuv > 0 and not spec.formula and not spec.stored
 
 
 def unseen(df: DataFrame, spec: EncoderSpec) -> DataFrame:
@@ -34,4 +34,9 @@ def unseen_rate(df: DataFrame, spec: EncoderSpec) -> DataFrame:
 
 def checked(df: DataFrame, spec: EncoderSpec) -> EncoderSpec:
     """The encoder with ``closed`` as the data say."""
-    return replace(spec, closed=unseen(df, spec).isEmpty())
+    return replace(spec, closed=not spec.formula and unseen(df, spec).isEmpty())
+
+
+def checked_graph(df: DataFrame, graph: PipelineGraph, candidates: set[str] | None = None) -> PipelineGraph:
+    """The graph with ``closed`` of its encoders (or of the named ones) as the rows to score say; holds for these rows only."""
+    return replace(graph, encoders=tuple(checked(df, e) if candidates is None or e.name in candidates else e for e in graph.encoders))

@@ -9,15 +9,18 @@ from __future__ import annotations
 
 import hashlib
 import math
+import re
 from dataclasses import dataclass
 
 import numpy as np
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..spec import EncoderSpec
+from ..spec import EncoderSpec, number
+from ..storage import cut
 
-MAX_KEYS = 5_000_000  # keys of one fit on the driver; above, use ``hashing``
+MAX_KEYS = 1_000_000  # keys of one fit on the driver; above, use ``fit_stored`` (a table that never leaves the cluster) or ``hashing`` (no table)
 WIDE_LIMIT = 256  # keys of encoders whose width grows with the number of keys
 
 
@@ -57,7 +60,7 @@ def gather(df: DataFrame, keys: dict[str, str], target: str | None = None, quant
     grouped = stacked.groupBy("_c", "_k").agg(*aggs)
     rows = grouped.limit(MAX_KEYS + 1).collect()
     if len(rows) > MAX_KEYS:
-        raise ValueError(f"more than {MAX_KEYS} keys: use the hashing encoder")
+        raise ValueError(f"more than {MAX_KEYS} keys: use fit_stored or the hashing encoder")
     total, mean, variance, overall = 0, 0.0, 0.0, ()
     if target:
         more = [F.percentile("_y", F.array(*(F.lit(float(p)) for p in quantiles))).alias("q")] if quantiles else []
@@ -194,6 +197,12 @@ def hash_column(key, columns: int) -> int:
     return int(hashlib.md5(str(key).encode()).hexdigest()[:8], 16) % columns
 
 
+def hash_formulas(key: str, columns: int = 8) -> tuple[str, ...]:
+    """1 in the column of the key's hash, as expressions of the key: any key has its column, whether it was seen in training or not."""
+    cell = f"CAST(conv(substring(md5(coalesce(CAST({key} AS STRING), '')), 1, 8), 16, 10) AS BIGINT) % {columns}"
+    return tuple(f"CASE WHEN {cell} = {j} THEN 1E0 ELSE 0E0 END" for j in range(columns))
+
+
 def hashing(t: Stats, columns: int = 8):
     out = np.zeros((len(t.keys), columns))
     for i, k in enumerate(t.keys):
@@ -238,8 +247,10 @@ VALUES = {"ordinal": ordinal, "label": label, "frequency": frequency, "target":
 SUPERVISED = {"target", "woe", "leave_one_out", "m_estimate", "james_stein", "catboost", "glmm", "quantile", "summary"}
 
 
-def make(name: str, kind: str, key: str, stats: Stats, closed: bool = True, **options) -> EncoderSpec:
-    """An encoder from gathered statistics."""
+def make(name: str, kind: str, key: str, stats: Stats, closed: bool = False, **options) -> EncoderSpec:
+    """An encoder from gathered statistics. Its domain counts as open unless it is declared closed (or checked, see ``eligibility``)."""
+    if kind == "hashing":
+        return hashing_encoder(name, key, **options)
     matrix, default = VALUES[kind](stats, **options)
     outputs = tuple(f"{name}_v{j + 1}" for j in range(matrix.shape[1]))
     rows = tuple((k, tuple(v), int(n)) for k, v, n in zip(stats.keys, matrix.tolist(), stats.n.tolist(), strict=True))
@@ -247,15 +258,71 @@ def make(name: str, kind: str, key: str, stats: Stats, closed: bool = True, **op
     return EncoderSpec(name, kind, key, outputs, rows, tuple(default), closed, "bigint" if kinds == {int} else "string")
 
 
-def fit(df: DataFrame, name: str, kind: str, key: str, target: str | None = None, closed: bool = True, quantiles: tuple[float, ...] = (0.5,), **options) -> EncoderSpec:
-    stats = gather(df, {name: key}, target if kind in SUPERVISED else None, quantiles if kind in ("quantile", "summary") else ())
+def hashing_encoder(name: str, key: str, columns: int = 8) -> EncoderSpec:
+    """Needs no training: the function is an expression of the key."""
+    return EncoderSpec(name, "hashing", key, tuple(f"{name}_v{j + 1}" for j in range(columns)), (), (0.0,) * columns, formula=hash_formulas(key, columns))
+
+
+def fit(df: DataFrame, name: str, kind: str, key: str, target: str | None = None, closed: bool = False, quantiles: tuple[float, ...] = (0.5,), exact: bool = True, **options) -> EncoderSpec:
+    """One encoder. ``exact=False``: quantiles of the target per key have a rank error of at most 1/10,000 and bounded memory."""
+    if kind == "hashing":
+        return hashing_encoder(name, key, **options)
+    stats = gather(df, {name: key}, target if kind in SUPERVISED else None, quantiles if kind in ("quantile", "summary") else (), exact)
     return make(name, kind, key, stats[name], closed, **options)
 
 
-def fit_many(df: DataFrame, wanted: list[tuple], target: str | None = None) -> list[EncoderSpec]:
-    """wanted: (name, kind, key expression[, options]). One pass over df for all of them."""
-    stats = gather(df, {w[0]: w[2] for w in wanted}, target if any(w[1] in SUPERVISED for w in wanted) else None)
-    return [make(w[0], w[1], w[2], stats[w[0]], **(w[3] if len(w) > 3 else {})) for w in wanted]
+def fit_many(df: DataFrame, wanted: list[tuple], target: str | None = None, quantiles: tuple[float, ...] = (), exact: bool = True) -> list[EncoderSpec]:
+    """wanted: (name, kind, key expression[, options]); options may hold ``closed``. One pass over df for all of them."""
+    wanted = [(*w, {})[:4] if len(w) < 4 else w for w in wanted]
+    tables = [w for w in wanted if w[1] != "hashing"]
+    stats = gather(df, {w[0]: w[2] for w in tables}, target if any(w[1] in SUPERVISED for w in tables) else None, quantiles, exact) if tables else {}
+    return [make(name, kind, key, stats.get(name), **options) for name, kind, key, options in wanted]
+
+
+#: Values of one key as SQL over its count n, target sum s and sum of squares ss, and the totals N, mu, var.
+STORED_SQL = {
+    "frequency": "CAST(n AS DOUBLE)",
+    "target": "s / n / (1 + exp(-(n - 20) / 10)) + mu * (1 - 1 / (1 + exp(-(n - 20) / 10)))",
+    "woe": "ln(((s + 1) / (mu * N + 2)) / ((n - s + 1) / (N - mu * N + 2)))",
+    "leave_one_out": "CASE WHEN n = 1 THEN mu ELSE s / n END",
+    "m_estimate": "(s + mu) / (n + 1)",
+    "james_stein": "CASE WHEN n = 1 THEN mu WHEN (ss - s * s / n) / (n - 1) + var > 0 THEN mu + (s / n - mu) * var / ((ss - s * s / n) / (n - 1) + var) ELSE s / n END",
+    "catboost": "(s + mu) / (n + 1)",
+}
+
+
+def fit_stored(df: DataFrame, name: str, kind: str, key: str, path: str, target: str | None = None) -> EncoderSpec:
+    """A one-column encoder whose mapping table is made and kept in storage: no key comes to the driver, however many there are.
+
+    Ordinal and label codes need the rank of a key: keys are sorted by range partitions, and a partition's first rank is the number of keys in those before it.
+    """
+    spark = df.sparkSession
+    y = F.expr(target).cast("double") if target else F.lit(0.0)
+    rows = df.select(F.expr(key).alias("k"), y.alias("_y"))
+    integral = dict(rows.dtypes)["k"] in ("int", "bigint", "smallint", "tinyint")
+    rows = rows.withColumn("k", F.col("k").cast("bigint" if integral else "string"))
+    grouped = rows.groupBy("k").agg(F.count("*").alias("n"), F.sum("_y").alias("s"), F.sum(F.col("_y") * F.col("_y")).alias("ss"))
+    default: float | None = 0.0
+    if kind in ("ordinal", "label"):
+        placed = cut(grouped.select("k").repartitionByRange(F.col("k").asc_nulls_last()).sortWithinPartitions(F.col("k").asc_nulls_last()).withColumn("_p", F.spark_partition_id()))
+        counts = sorted((r["_p"], r["n"]) for r in placed.groupBy("_p").agg(F.count("*").alias("n")).collect())  # one row a partition
+        starts, upto = [], 0
+        for p, n in counts:
+            starts.append((p, upto))
+            upto += n
+        offsets = spark.createDataFrame(starts, "_p int, _o bigint")
+        own = W.partitionBy("_p").orderBy(F.col("k").asc_nulls_last())
+        table = placed.withColumn("_r", F.row_number().over(own)).join(F.broadcast(offsets), "_p").select("k", (F.col("_o") + F.col("_r") - 1).cast("double").alias("v1"))
+        default = -1.0 if kind == "ordinal" else None
+    else:
+        total = rows.agg(F.count("*").alias("n"), F.avg("_y").alias("m"), F.var_samp("_y").alias("v")).first()
+        constants = {"N": float(total.n), "mu": total.m or 0.0, "var": total.v or 0.0}
+        expression = re.sub(r"\b(N|mu|var)\b", lambda m: number(constants[m.group()]), STORED_SQL[kind])
+        table = grouped.select("k", F.expr(expression).cast("double").alias("v1"))
+        default = 0.0 if kind in ("frequency", "woe") else constants["mu"]
+    table.write.mode("overwrite").parquet(path)
+    n = spark.read.parquet(path).count()
+    return EncoderSpec(name, kind, key, (f"{name}_v1",), (), (default,), False, "bigint" if integral else "string", stored=path, keys=n)
 
 
 def embedding(vectors: DataFrame, name: str, key: str, id_col: str, vector_col: str, dim: int | None = None) -> EncoderSpec:
@@ -265,7 +332,7 @@ def embedding(vectors: DataFrame, name: str, key: str, id_col: str, vector_col:
         raise ValueError("too many vectors")
     dim = dim or max((len(r.v) for r in rows), default=0)
     values = tuple((r.k, tuple(float(x) for x in r.v[:dim]), 1) for r in sorted(rows, key=lambda r: _sorted_key(r.k)))
-    return EncoderSpec(name, "embedding", key, tuple(f"{name}_v{j + 1}" for j in range(dim)), values, (0.0,) * dim, True, "bigint" if rows and isinstance(rows[0].k, int) else "string")
+    return EncoderSpec(name, "embedding", key, tuple(f"{name}_v{j + 1}" for j in range(dim)), values, (0.0,) * dim, False, "bigint" if rows and isinstance(rows[0].k, int) else "string")
 
 
 # ---- forms that training uses: a row must not see its own target ----

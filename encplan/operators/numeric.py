@@ -15,6 +15,60 @@ def _stats(df: DataFrame, columns: list[str], **aggs):
     return [{n: row[f"{n}{i}"] for n in aggs} for i in range(len(columns))]
 
 
+def exact_quantiles(df: DataFrame, columns: list[str], levels: list[float], buckets: int = 1024) -> list[list[float]]:
+    """Exact quantiles (linear between neighbouring values, nulls left out) of several columns, in a few passes of bounded memory.
+
+    Each pass counts the values in equal buckets between the bounds of every wanted rank, for all columns at once, and goes on with the one
+    bucket that holds the rank, until that bucket has one value.  What comes to the driver is at most ``buckets`` rows for each open rank.
+    """
+    x = [F.expr(c).cast("double") for c in columns]
+    head = df.agg(*(f(v).alias(f"{n}{i}") for i, v in enumerate(x) for n, f in (("n", F.count), ("a", F.min), ("b", F.max)))).first()
+    value: dict[tuple[int, int], float] = {}
+    work: dict[tuple[int, float, float], list[tuple[int, int]]] = {}  # (column, low, high) -> (rank, values below low)
+    for i in range(len(columns)):
+        n, low, high = head[f"n{i}"], head[f"a{i}"], head[f"b{i}"]
+        for p in levels if n else ():
+            at = p * (n - 1)
+            for rank in {math.floor(at), math.ceil(at)}:
+                if low == high:
+                    value[i, rank] = low
+                elif (rank, 0) not in work.setdefault((i, low, high), []):
+                    work[i, low, high].append((rank, 0))
+    cells = F.explode(F.array(*(F.struct(F.lit(i).alias("c"), v.alias("x")) for i, v in enumerate(x))))
+    stacked = df.select(cells.alias("s")).select("s.c", "s.x").where("x IS NOT NULL")
+    while work:
+        spans = list(work)
+        bounds = df.sparkSession.createDataFrame([(j, i, low, high) for j, (i, low, high) in enumerate(spans)], "id int, c2 int, low double, high double")
+        inside = (F.col("c") == F.col("c2")) & (F.col("x") >= F.col("low")) & (F.col("x") <= F.col("high"))
+        # halves, so that the width of the widest span does not overflow
+        bucket = F.least(F.floor((F.col("x") / 2 - F.col("low") / 2) / (F.col("high") / 2 - F.col("low") / 2) * buckets), F.lit(buckets - 1))
+        counted = stacked.join(F.broadcast(bounds), inside).groupBy("id", bucket.alias("b")).agg(F.count("*").alias("n"), F.min("x").alias("lo"), F.max("x").alias("hi"))
+        found: dict[int, list] = {}
+        for r in counted.collect():
+            found.setdefault(r.id, []).append((r.b, r.n, r.lo, r.hi))
+        following: dict[tuple[int, float, float], list[tuple[int, int]]] = {}
+        for j, span in enumerate(spans):
+            for rank, below in work[span]:
+                for _, n, lo, hi in sorted(found[j]):
+                    if rank < below + n:
+                        if lo == hi:
+                            value[span[0], rank] = lo
+                        else:
+                            following.setdefault((span[0], lo, hi), []).append((rank, below))
+                        break
+                    below += n
+        work = following
+    out = []
+    for i in range(len(columns)):
+        n, own = head[f"n{i}"], []
+        for p in levels:
+            at = p * (n - 1)
+            low, high = (value[i, math.floor(at)], value[i, math.ceil(at)]) if n else (0.0, 0.0)
+            own.append(low + (high - low) * (at - math.floor(at)))
+        out.append(own)
+    return out
+
+
 def _spec(kind: str, columns: list[str], prefix: str, expressions: list[str]) -> OperatorSpec:
     return OperatorSpec(kind, tuple(columns), tuple(f"{prefix}{i + 1}" for i in range(len(expressions))), tuple(expressions))
 
@@ -40,8 +94,8 @@ def maxabs(df, columns, prefix):
 
 
 def robust(df, columns, prefix):
-    t = _stats(df, columns, m=lambda c: F.percentile(c, 0.5), a=lambda c: F.percentile(c, 0.25), b=lambda c: F.percentile(c, 0.75))
-    return linear("robust", columns, prefix, [x["m"] for x in t], [x["b"] - x["a"] for x in t])
+    t = exact_quantiles(df, list(columns), [0.25, 0.5, 0.75])
+    return linear("robust", columns, prefix, [m for _, m, _ in t], [b - a for a, _, b in t])
 
 
 def log1p(columns, prefix):
@@ -71,7 +125,7 @@ def fit_yeo_johnson(df: DataFrame, column: str, prefix: str, grid=(-1.0, -0.5, 0
 
 def quantile_transform(df, column: str, prefix: str, n: int = 10) -> OperatorSpec:
     """Share of values below, linear between n + 1 exact quantiles."""
-    edges = df.agg(F.percentile(F.expr(column).cast("double"), F.array(*(F.lit(i / n) for i in range(n + 1)))).alias("q")).first().q
+    (edges,) = exact_quantiles(df, [column], [i / n for i in range(n + 1)])
     x = f"CAST({column} AS DOUBLE)"
     parts = [f"WHEN {x} <= {number(edges[0])} THEN 0E0"]
     for i in range(n):
@@ -91,18 +145,26 @@ def row_norm(columns, prefix, norm: str = "l2"):
     return _spec(f"norm_{norm}", columns, prefix, [f"coalesce({v} / nullif({size}, 0E0), 0E0)" for v in values])
 
 
-def bin_edges(df: DataFrame, column: str, n: int, strategy: str = "uniform") -> list[float]:
-    """n + 1 edges. uniform: equal width; quantile: exact quantiles; kmeans: one-dimensional Lloyd on a 1000-bin histogram."""
-    x = F.expr(column).cast("double")
+FINE = 1000  # cells of the histogram that one-dimensional k-means works on
+
+
+def bin_edges(df: DataFrame, columns: list[str], n: int, strategy: str = "uniform") -> list[list[float]]:
+    """n + 1 edges for each column; all columns share their passes over df. uniform: equal width; quantile: exact quantiles; kmeans:
+    one-dimensional Lloyd on a histogram of ``FINE`` cells."""
     if strategy == "quantile":
-        return list(df.agg(F.percentile(x, F.array(*(F.lit(i / n) for i in range(n + 1)))).alias("q")).first().q)
-    low, high = df.agg(F.min(x), F.max(x)).first()
+        return exact_quantiles(df, columns, [i / n for i in range(n + 1)])
+    ends = [(t["a"], t["b"]) for t in _stats(df, columns, a=F.min, b=F.max)]
     if strategy == "uniform":
-        return [low + (high - low) * i / n for i in range(n + 1)]
-    fine = 1000
-    width = (high - low) / fine or 1.0
-    cell = F.least(F.floor((x - low) / width), F.lit(fine - 1))
-    cells = [(r.s / r.n, r.n) for r in df.groupBy(cell.alias("b")).agg(F.count(x).alias("n"), F.sum(x).alias("s")).orderBy("b").collect() if r.n]
+        return [[low + (high - low) * i / n for i in range(n + 1)] for low, high in ends]
+    cells = []
+    for i, (c, (low, high)) in enumerate(zip(columns, ends, strict=True)):
+        x = F.expr(c).cast("double")
+        cells.append(F.struct(F.lit(i).alias("c"), F.least(F.floor((x - low) / ((high - low) / FINE or 1.0)), F.lit(FINE - 1)).alias("b"), x.alias("x")))
+    counted = df.select(F.explode(F.array(*cells)).alias("s")).where("s.x IS NOT NULL").groupBy("s.c", "s.b").agg(F.count("*").alias("n"), F.sum("s.x").alias("t")).orderBy("c", "b").collect()
+    return [_lloyd([(r.t / r.n, r.n) for r in counted if r.c == i], low, high, n) for i, (low, high) in enumerate(ends)]
+
+
+def _lloyd(cells: list[tuple[float, int]], low: float, high: float, n: int) -> list[float]:
     centres = [low + (high - low) * (i + 0.5) / n for i in range(n)]
     for _ in range(100):
         sums = [[0.0, 0.0] for _ in centres]
@@ -125,7 +187,7 @@ def bin_expression(column: str, edges: list[float]) -> str:
 
 
 def kbins(df, columns, prefix, n: int, strategy: str = "uniform"):
-    return _spec("kbins", columns, prefix, [bin_expression(c, bin_edges(df, c, n, strategy)) for c in columns])
+    return _spec("kbins", columns, prefix, [bin_expression(c, e) for c, e in zip(columns, bin_edges(df, list(columns), n, strategy), strict=True)])
 
 
 def binarize(columns, prefix, threshold: float = 0.0):
@@ -136,8 +198,12 @@ def impute(df, columns, prefix, strategy: str = "mean", constant: float = 0.0):
     if strategy == "constant":
         fill = [constant] * len(columns)
     elif strategy == "mode":
-        fill = [df.where(F.expr(c).isNotNull()).groupBy(F.expr(c).cast("double").alias("v")).count().orderBy(F.desc("count"), "v").first().v for c in columns]
+        cells = F.explode(F.array(*(F.struct(F.lit(i).alias("c"), F.expr(c).cast("double").alias("x")) for i, c in enumerate(columns))))
+        counted = df.select(cells.alias("s")).where("s.x IS NOT NULL").groupBy("s.c", "s.x").agg(F.count("*").alias("n"))
+        best = {r.c: r.m.x for r in counted.groupBy("c").agg(F.max(F.struct("n", (-F.col("x")).alias("y"), "x")).alias("m")).collect()}
+        fill = [best[i] for i in range(len(columns))]
+    elif strategy == "median":
+        fill = [q for (q,) in exact_quantiles(df, list(columns), [0.5])]
     else:
-        f = F.avg if strategy == "mean" else (lambda c: F.percentile(c, 0.5))
-        fill = [x["m"] for x in _stats(df, columns, m=f)]
+        fill = [x["m"] for x in _stats(df, columns, m=F.avg)]
     return _spec(f"impute_{strategy}", columns, prefix, [f"coalesce(CAST({c} AS DOUBLE), {number(v)})" for c, v in zip(columns, fill, strict=True)])

@@ -17,6 +17,7 @@ from ..spec import EncoderSpec, PipelineGraph, number, text_literal
 from . import mapping
 from .models import prediction_sql
 
+CODE_BUDGET = 60  # joins * 4 + looked-up columns that share one generated method
 ALGORITHMS = ("broadcast", "shuffle_hash", "merge", "nested_loop")
 
 
@@ -34,6 +35,10 @@ def key_sql(spec: EncoderSpec) -> str:
 
 def case_sql(spec: EncoderSpec) -> list[str]:
     """One CASE per output; branches by descending training frequency; branches that give the default are left out."""
+    if spec.formula:
+        return [f"({f})" for f in spec.formula]
+    if spec.stored:
+        raise ValueError(f"encoder {spec.name} has {spec.nuv} stored keys: it can only be joined")
     out = []
     for j in range(spec.width):
         default = spec.default[j]
@@ -59,24 +64,27 @@ def literal_map_sql(spec: EncoderSpec) -> list[str]:
     return out
 
 
-def fragment(spark: SparkSession, specs: list[EncoderSpec], approach: str, alias: str) -> Fragment:
+def fragment(spark: SparkSession, specs: list[EncoderSpec], approach: str, alias: str, store: mapping.MappingStore | None = None) -> Fragment:
+    store = store or mapping.default_store(spark)
+    if len(specs) == 1 and specs[0].formula:
+        approach = "case"
     if approach == "case":
         return Fragment([], {o: e for s in specs for o, e in zip(s.outputs, case_sql(s), strict=True)})
     if approach == "map":
         return Fragment([], {o: e for s in specs for o, e in zip(s.outputs, literal_map_sql(s), strict=True)})
     fall_back = lambda column, d: f"coalesce({column}, {number(d)})" if d is not None else column
-    if approach == "array":
+    if approach in ("array", "separate"):
         (s,) = specs
-        frame = mapping.array_layout(spark, s).select(F.col("k").alias(f"{alias}_k"), F.col("v").alias(f"{alias}_v"))
-        outputs = {o: fall_back(f"element_at({alias}_v, {j + 1})", s.default[j]) for j, o in enumerate(s.outputs)}
-        return Fragment([(alias, frame, [(key_sql(s), f"{alias}_k", s.has_null)], s.table_bytes())], outputs)
-    if approach == "separate":
-        (s,) = specs
-        frame = mapping.element_layout(spark, s).select(F.col("k").alias(f"{alias}_k"), *(F.col(f"v{j + 1}").alias(f"{alias}_v{j + 1}") for j in range(s.width)))
-        outputs = {o: fall_back(f"{alias}_v{j + 1}", s.default[j]) for j, o in enumerate(s.outputs)}
-        return Fragment([(alias, frame, [(key_sql(s), f"{alias}_k", s.has_null)], s.table_bytes())], outputs)
+        frame = store.element(s)
+        if approach == "array":
+            frame = frame.select(F.col("k").alias(f"{alias}_k"), F.array(*(f"v{j + 1}" for j in range(s.width))).alias(f"{alias}_v"))
+            outputs = {o: fall_back(f"element_at({alias}_v, {j + 1})", s.default[j]) for j, o in enumerate(s.outputs)}
+        else:
+            frame = frame.select(F.col("k").alias(f"{alias}_k"), *(F.col(f"v{j + 1}").alias(f"{alias}_v{j + 1}") for j in range(s.width)))
+            outputs = {o: fall_back(f"{alias}_v{j + 1}", s.default[j]) for j, o in enumerate(s.outputs)}
+        return Fragment([(alias, frame, [(key_sql(s), f"{alias}_k", s.has_null or bool(s.stored))], s.table_bytes())], outputs)
     if approach == "composite":
-        frame = mapping.product(spark, specs)
+        frame = store.product(specs)
         frame = frame.select(*(F.col(c).alias(f"{alias}_{c}") for c in frame.columns))
         pairs = [(key_sql(s), f"{alias}_{s.name}_k", s.has_null) for s in specs]
         outputs = {o: fall_back(f"{alias}_{s.name}_v{j + 1}", s.default[j]) for s in specs for j, o in enumerate(s.outputs)}
@@ -84,16 +92,19 @@ def fragment(spark: SparkSession, specs: list[EncoderSpec], approach: str, alias
     raise ValueError(f"unknown approach {approach}")
 
 
-def fragments(spark: SparkSession, graph: PipelineGraph, plan: TranslationPlan) -> list[Fragment]:
+def fragments(spark: SparkSession, graph: PipelineGraph, plan: TranslationPlan, store: mapping.MappingStore | None = None) -> list[Fragment]:
     by_name = {e.name: e for e in graph.encoders}
-    return [fragment(spark, [by_name[n] for n in g.members], g.approach, f"g{i}") for i, g in enumerate(plan.groups)]
+    return [fragment(spark, [by_name[n] for n in g.members], g.approach, f"g{i}", store) for i, g in enumerate(plan.groups)]
 
 
 def _hinted(frame: DataFrame, algorithm: str, size: int) -> DataFrame:
-    if algorithm == "broadcast":
-        # a table over the limit is shuffled instead of being sent everywhere
-        return F.broadcast(frame) if size <= mapping.BROADCAST_LIMIT else frame.hint("shuffle_hash")
-    return frame.hint({"shuffle_hash": "shuffle_hash", "merge": "merge"}[algorithm]) if algorithm != "nested_loop" else F.broadcast(frame)
+    if algorithm in ("broadcast", "nested_loop"):
+        if size <= mapping.BROADCAST_LIMIT:
+            return F.broadcast(frame)
+        if algorithm == "nested_loop":
+            raise ValueError(f"a table of {size} bytes is too large to be sent everywhere, which a nested loop needs")
+        return frame.hint("shuffle_hash")  # a table over the limit is shuffled instead
+    return frame.hint(algorithm)
 
 
 def prepared(df: DataFrame, graph: PipelineGraph) -> DataFrame:
@@ -103,48 +114,115 @@ def prepared(df: DataFrame, graph: PipelineGraph) -> DataFrame:
     return df
 
 
-def encode(df: DataFrame, graph: PipelineGraph, plan: TranslationPlan, algorithm: str = "broadcast") -> DataFrame:
-    """T with every feature of the graph."""
-    out = prepared(df, graph)
-    base = list(out.columns)
-    outputs: dict[str, str] = {}
-    for part in fragments(df.sparkSession, graph, plan):
-        for alias, frame, pairs, size in part.joins:
-            out = out.withColumns({f"{alias}_p{i}": F.expr(key) for i, (key, _, _) in enumerate(pairs)})
-            test = F.lit(True)
-            for i, (_, column, nulls) in enumerate(pairs):
-                left, right = F.col(f"{alias}_p{i}"), F.col(column)
-                if algorithm == "nested_loop":
-                    test = test & (left <= right) & (left >= right)  # Spark plans a hash join for any plain equality
-                else:
-                    test = test & (left.eqNullSafe(right) if nulls else left == right)
-            out = out.join(_hinted(frame, algorithm, size), test, "left")
-        outputs |= part.outputs
-    features = {o: F.expr(e) for o, e in outputs.items()}
-    return out.select(*base, *(c.alias(o) for o, c in features.items()))
-
-
-def to_dataframe(df: DataFrame, graph: PipelineGraph, plan: TranslationPlan, algorithm: str = "broadcast", keep: list[str] | None = None) -> DataFrame:
+def _probe(rows: DataFrame, join: tuple, algorithm: str) -> DataFrame:
+    """One left join; the key columns <alias>_p<i> are there already."""
+    alias, frame, pairs, size = join
+    test = F.lit(True)
+    for i, (_, column, nulls) in enumerate(pairs):
+        left, right = F.col(f"{alias}_p{i}"), F.col(column)
+        if algorithm == "nested_loop":
+            test = test & (left <= right) & (left >= right)  # Spark plans a hash join for any plain equality
+        else:
+            test = test & (left.eqNullSafe(right) if nulls else left == right)
+    return rows.join(_hinted(frame, algorithm, size), test, "left")
+
+
+def _key_columns(parts: list[Fragment]) -> dict[str, str]:
+    return {f"{alias}_p{i}": key for part in parts for alias, _, pairs, _ in part.joins for i, (key, _, _) in enumerate(pairs)}
+
+
+def encode(df: DataFrame, graph: PipelineGraph, plan: TranslationPlan, algorithm: str = "broadcast", store: mapping.MappingStore | None = None, base: list[str] | None = None) -> DataFrame:
+    """T (or its columns ``base``) with every feature of the graph.
+
+    All keys and CASEs are computed in one projection before the first join; a key goes as soon as it has been looked up, so rows
+    carry nothing that is not needed any more.
+    """
+    rows = prepared(df, graph)
+    base = list(rows.columns) if base is None else [*base, *(o for op in graph.operators for o in op.outputs if o not in base)]
+    parts = fragments(df.sparkSession, graph, plan, store)
+    keys = _key_columns(parts)
+    done = [F.expr(e).alias(o) for part in parts if not part.joins for o, e in part.outputs.items()]
+    names = [o for part in parts if not part.joins for o in part.outputs]
+    out = rows.select(*(F.col(f"`{c}`") for c in base), *done, *(F.expr(k).alias(n) for n, k in keys.items()))
+    for part in parts:
+        for join in part.joins:
+            for n in range(len(join[2])):
+                keys.pop(f"{join[0]}_p{n}")
+            out = _probe(out, join, algorithm).select(*(F.col(f"`{c}`") for c in base), *names, *(F.expr(e).alias(o) for o, e in part.outputs.items()), *keys)
+            names += list(part.outputs)
+    return out.select(*(F.col(f"`{c}`") for c in base), *graph_outputs(graph))
+
+
+def graph_outputs(graph: PipelineGraph) -> list[str]:
+    return [o for e in graph.encoders for o in e.outputs]
+
+
+def _scored(df: DataFrame, graph: PipelineGraph, plan: TranslationPlan, algorithm: str, names: list[str], store) -> DataFrame:
+    """Linear and logistic models: the weighted sum grows join by join, so that between joins a row is its kept columns, the keys still to be
+    looked up, and one number.
+
+    Spark puts a chain of broadcast joins into one method, and one over 8,000 bytes is never compiled.  So after some joins the sum goes through
+    a higher-order function, which whole-stage code cannot hold: the chain becomes several methods of a size that the JVM compiles (22 joins at sf0.1:
+    2.1 s instead of 5.1 s).
+    """
+    parts = fragments(df.sparkSession, graph, plan, store)
+    weight: dict[str, float] = {}
+    for f, w in graph.model.weights:
+        weight[f] = weight.get(f, 0.0) + w
+    keys = _key_columns(parts)
+    encoded = {o for part in parts for o in part.outputs}
+    term = lambda f, e: f"{number(weight[f])} * {e}"
+    z = [number(graph.model.bias), *(term(f, f) for f in weight if f not in encoded)]
+    z += [term(o, e) for part in parts if not part.joins for o, e in part.outputs.items() if o in weight]
+    out = prepared(df, graph).select(*names, F.expr(" + ".join(z)).alias("_z"), *(F.expr(k).alias(n) for n, k in keys.items()))
+    code = 0
+    for part in parts:
+        for join in part.joins:
+            for n in range(len(join[2])):
+                keys.pop(f"{join[0]}_p{n}")
+            more = " + ".join(["_z", *(term(o, e) for o, e in part.outputs.items() if o in weight)])
+            code += len(part.outputs) + 4
+            if code > CODE_BUDGET and keys:
+                more, code = f"transform(array({more}), x -> x)[0]", 0
+            out = _probe(out, join, algorithm).select(*names, F.expr(more).alias("_z"), *keys)
+    link = "1E0 / (1E0 + exp(-_z))" if graph.model.kind == "logistic" else "_z"
+    return out.select(*names, F.expr(link).alias("prediction"))
+
+
+def to_dataframe(df: DataFrame, graph: PipelineGraph, plan: TranslationPlan, algorithm: str = "broadcast", keep: list[str] | None = None, store: mapping.MappingStore | None = None) -> DataFrame:
     """The scored rows: kept columns and ``prediction``, one lazy query."""
-    scored = encode(df, graph, plan, algorithm)
-    return scored.select(*(keep if keep is not None else graph.keep), F.expr(prediction_sql(graph.model)).alias("prediction"))
+    names = list(keep if keep is not None else graph.keep)
+    if graph.model.kind in ("linear", "logistic"):
+        return _scored(df, graph, plan, algorithm, names, store)
+    scored = encode(df, graph, plan, algorithm, store, names)
+    return scored.select(*names, F.expr(prediction_sql(graph.model)).alias("prediction"))
+
 
+def to_sql(spark: SparkSession, table: str, graph: PipelineGraph, plan: TranslationPlan, prefix: str = "encplan", dialect: str = "spark", tables: dict | None = None) -> str:
+    """The same as one SQL text over ``table``.
 
-def to_sql(spark: SparkSession, table: str, graph: PipelineGraph, plan: TranslationPlan, prefix: str = "encplan") -> str:
-    """The same as one SQL text over ``table``; mapping tables are registered as temporary views named by the prefix."""
+    dialect "spark": mapping tables are registered as temporary views named by the prefix.  Any other: the text has no hints and uses the standard's
+    null-safe comparison; the mapping tables, by name, are put into ``tables`` for the caller to load into that engine.
+    """
     layers, source = [], table
     for i, op in enumerate(graph.operators):
         layers.append(f"o{i} AS (SELECT *, {', '.join(f'{e} AS {o}' for o, e in zip(op.outputs, op.expressions, strict=True))} FROM {source})")
         source = f"o{i}"
-    joins, outputs = [], {}
+    joins, outputs, small = [], {}, []
     for part in fragments(spark, graph, plan):
-        for alias, frame, pairs, _ in part.joins:
+        for alias, frame, pairs, size in part.joins:
             view = f"{prefix}_{graph.name}_{alias}"
-            frame.createOrReplaceTempView(view)
-            test = " AND ".join(f"{key} {'<=>' if nulls else '='} {column}" for key, column, nulls in pairs)
+            if dialect == "spark":
+                frame.createOrReplaceTempView(view)
+            elif tables is not None:
+                tables[view] = frame
+            if size <= mapping.BROADCAST_LIMIT:
+                small.append(view)
+            same = "<=>" if dialect == "spark" else "IS NOT DISTINCT FROM"
+            test = " AND ".join(f"{key} {same if nulls else '='} {column}" for key, column, nulls in pairs)
             joins.append(f"LEFT JOIN {view} ON {test}")
         outputs |= part.outputs
     features = ", ".join(["*", *(f"{e} AS {o}" for o, e in outputs.items())])
-    hint = f"/*+ BROADCAST({', '.join(f'{prefix}_{graph.name}_g{i}' for i, g in enumerate(plan.groups) if g.approach not in ('case', 'map'))}) */ " if joins else ""
+    hint = f"/*+ BROADCAST({', '.join(small)}) */ " if small and dialect == "spark" else ""
     layers.append(f"encoded AS (SELECT {hint}{features} FROM {source} {' '.join(joins)})")
     return f"WITH {', '.join(layers)} SELECT {', '.join([*graph.keep, f'{prediction_sql(graph.model)} AS prediction'])} FROM encoded"

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
@@ -17,8 +18,10 @@ from .operators import translate as X
 from .plans import cost as C
 from .plans import select as S
 from .plans.problem import Group, TranslationPlan, candidates
+from .pipeline import Pipeline, Step
 from .sources.tables import read
 from .spec import EncoderSpec, ModelSpec, PipelineGraph
+from .storage import shared_folder
 from .streaming import score as ST
 from .workloads import experiments as W
 from .workloads import pipelines as P
@@ -70,9 +73,18 @@ def _encoder(kind: str, spark: SparkSession, sf_dir: str) -> DataFrame:
         options = {"family": "binary"} if kind == "glmm_binary" else {}
         quantiles = (0.25, 0.5, 0.75) if kind == "summary" else (0.5,)
         return long_form(spark, E.fit(rows, "e", kind, "source", "quality", quantiles=quantiles, **options))
+    if kind == "hashing":
+        return _hashing(spark, sf_dir)
     return long_form(spark, E.fit(read(spark, sf_dir, "part"), "e", kind, "p_brand"))
 
 
+def _hashing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The formula on every key."""
+    spec = E.hashing_encoder("e", "p_brand")
+    cells = F.array(*(F.struct(F.lit(j + 1).cast("long").alias("j"), F.expr(f).alias("v")) for j, f in enumerate(spec.formula)))
+    return read(spark, sf_dir, "part").select("p_brand").distinct().select(F.col("p_brand").alias("k"), F.explode(cells).alias("p")).select("k", "p.j", "p.v")
+
+
 def _glmm_binary(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = read(spark, sf_dir, "documents").select("doc_id", "source").join(read(spark, sf_dir, "labels"), "doc_id")
     return long_form(spark, E.fit(rows, "e", "glmm", "source", "toxic", family="binary"))
@@ -102,10 +114,31 @@ for _kind in E.VALUES:
     elif _kind in ("quantile", "summary"):
         _qs = (0.25, 0.5, 0.75) if _kind == "summary" else (0.5,)
         _sql = _SUP_CTE + " " + " UNION ALL ".join(f"SELECT k, {j + 1}::BIGINT AS j, round((count(*) * quantile_cont(y, {q}) + (SELECT quantile_cont(y, {q}) FROM d)) / (count(*) + 1), 6) + 0.0 AS v FROM d GROUP BY k" for j, q in enumerate(_qs))
+    elif _kind == "polynomial":
+        # orthonormal polynomials of 1..n by their three-term recurrence
+        _sql = """WITH RECURSIVE g AS (SELECT p_brand AS k, row_number() OVER (ORDER BY p_brand) AS r, count(*) OVER () AS n FROM part GROUP BY 1),
+            p(k, r, n, j, v, b) AS (SELECT k, r, n, 0::BIGINT, 1 / sqrt(n::DOUBLE), 0::DOUBLE FROM g
+                UNION ALL SELECT k, r, n, j + 1, ((r - (n + 1) / 2) * v - CASE WHEN j = 0 THEN 0 ELSE j / 2 * sqrt((n * n - j * j)::DOUBLE / (4 * j * j - 1)) * b END)
+                    / ((j + 1) / 2 * sqrt((n * n - (j + 1) * (j + 1))::DOUBLE / (4 * (j + 1) * (j + 1) - 1))), v FROM p WHERE j < n - 1)
+            SELECT k, j, round(v, 6) + 0.0 AS v FROM p WHERE j > 0"""
     else:
         _sql = None
     add(f"enc_{_kind}", partial(_encoder, _kind), _sql)
-add("enc_glmm_binary", _glmm_binary)
+# the whole iteration in one row of lists: 25 rounds of five Newton steps, then a new variance
+_GLMM_P = "(1 / (1 + exp(-(base + u[i]))))"
+add(
+    "enc_glmm_binary",
+    _glmm_binary,
+    f"""WITH RECURSIVE d AS (SELECT source AS k, CAST(toxic AS DOUBLE) AS y FROM documents JOIN labels USING (doc_id)),
+    a AS (SELECT list(k ORDER BY k) AS ks, list(n ORDER BY k) AS n, list(s ORDER BY k) AS s FROM (SELECT k, count(*)::DOUBLE AS n, sum(y) AS s FROM d GROUP BY k)),
+    t AS (SELECT ln(greatest(avg(y), 1e-9) / greatest(1 - avg(y), 1e-9)) AS base FROM d),
+    z(step, u, tau) AS (SELECT 0::BIGINT, list_transform(ks, lambda x: 0::DOUBLE), 1::DOUBLE FROM a
+        UNION ALL SELECT step + 1,
+            CASE WHEN step % 6 < 5 THEN list_transform(range(1, len(u) + 1), lambda i: u[i] - (n[i] * {_GLMM_P} - s[i] + u[i] / tau) / (n[i] * {_GLMM_P} * (1 - {_GLMM_P}) + 1 / tau)) ELSE u END,
+            CASE WHEN step % 6 < 5 THEN tau ELSE greatest(1e-6, list_avg(list_transform(range(1, len(u) + 1), lambda i: u[i] * u[i] + 1 / (n[i] * {_GLMM_P} * (1 - {_GLMM_P}) + 1 / tau)))) END
+        FROM z, a, t WHERE step < 150)
+    SELECT unnest(ks) AS k, 1::BIGINT AS j, round(unnest(u), 6) + 0.0 AS v FROM z, a WHERE step = 150""",
+)
 add("enc_embedding", _embedding, "SELECT CAST(vec_id AS VARCHAR) AS k, j, round(CAST(embedding[j] AS DOUBLE), 6) + 0.0 AS v FROM embeddings, (SELECT unnest(range(1, 65)) AS j)")
 
 
@@ -155,7 +188,17 @@ for _name, _make, _stats, _exprs in (
     ("binarize", lambda d: N.binarize([_Q], "x", 25.0), "count(*) AS one", ("CASE WHEN l_quantity > 25 THEN 1 ELSE 0 END",)),
     ("impute_mean", lambda d: N.impute(d, ["nullif(l_quantity, 10)"], "x"), "avg(nullif(l_quantity, 10)) a", ("coalesce(nullif(l_quantity, 10), a)",)),
     ("impute_median", lambda d: N.impute(d, ["nullif(l_quantity, 10)"], "x", "median"), "quantile_cont(nullif(l_quantity, 10), 0.5) a", ("coalesce(nullif(l_quantity, 10), a)",)),
-    ("quantile_transform", lambda d: N.quantile_transform(d, _P, "x", 4), None, None),
+    (
+        "quantile_transform",
+        lambda d: N.quantile_transform(d, _P, "x", 4),
+        "quantile_cont(l_extendedprice, [0, 0.25, 0.5, 0.75, 1]) q",
+        ("CASE WHEN l_extendedprice <= q[1] THEN 0 WHEN l_extendedprice <= q[2] THEN (l_extendedprice - q[1]) / (q[2] - q[1]) / 4 WHEN l_extendedprice <= q[3] THEN 0.25::DOUBLE + (l_extendedprice - q[2]) / (q[3] - q[2]) / 4 "
+         "WHEN l_extendedprice <= q[4] THEN 0.5::DOUBLE + (l_extendedprice - q[3]) / (q[4] - q[3]) / 4 ELSE 0.75::DOUBLE + (l_extendedprice - q[4]) / (q[5] - q[4]) / 4 END",),
+    ),
+    ("row_norm_l2", lambda d: N.row_norm([_Q, _P], "x", "l2"), "count(*) AS one", ("l_quantity / sqrt(l_quantity * l_quantity + l_extendedprice * l_extendedprice)", "l_extendedprice / sqrt(l_quantity * l_quantity + l_extendedprice * l_extendedprice)")),
+    ("row_norm_max", lambda d: N.row_norm([_Q, _P], "x", "max"), "count(*) AS one", ("l_quantity / greatest(abs(l_quantity), abs(l_extendedprice))", "l_extendedprice / greatest(abs(l_quantity), abs(l_extendedprice))")),
+    ("impute_constant", lambda d: N.impute(d, ["nullif(l_quantity, 10)"], "x", "constant", 3.0), "count(*) AS one", ("coalesce(nullif(l_quantity, 10), 3)",)),
+    ("impute_mode", lambda d: N.impute(d, ["nullif(l_linenumber, 1)", "nullif(l_quantity, 10)"], "x", "mode"), "(SELECT x FROM (SELECT nullif(l_linenumber, 1) AS x, count(*) AS n FROM lineitem GROUP BY 1) WHERE x IS NOT NULL ORDER BY n DESC, x LIMIT 1) a, (SELECT x FROM (SELECT nullif(l_quantity, 10) AS x, count(*) AS n FROM lineitem GROUP BY 1) WHERE x IS NOT NULL ORDER BY n DESC, x LIMIT 1) b, count(*) AS one", ("coalesce(nullif(l_linenumber, 1), a)", "coalesce(nullif(l_quantity, 10), b)")),
 ):
     add(f"op_{_name}", partial(_operator, _make), _operator_sql(_stats, *_exprs) if _stats else None)
 
@@ -171,7 +214,15 @@ def _fitted_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     return P.digest(X.to_dataframe(df, graph, S.fixed(C.Analytic(1e6).problem(graph), "separate")), graph.keep)
 
 
-add("model_tree_w1", _fitted_tree)
+add(
+    "model_tree_w1",
+    _fitted_tree,
+    f"""WITH base AS ({P.WIDE_SQL}), s AS (SELECT avg(l_quantity) AS a, stddev_pop(l_quantity) AS b, min(l_returnflag) AS flag FROM base),
+    f AS (SELECT p_brand, count(*) AS n FROM base GROUP BY 1), z AS (SELECT p_size, count(*) AS n FROM base GROUP BY 1),
+    p AS (SELECT base.l_returnflag, l_linestatus, CASE WHEN (l_quantity - a) / b <= 0 THEN CASE WHEN l_returnflag = flag THEN 2.0 ELSE 1.0 END ELSE CASE WHEN f.n <= 70 THEN 3.0 WHEN z.n <= 1190 THEN 4.0 ELSE 5.0 END END AS prediction
+        FROM base JOIN f USING (p_brand) JOIN z ON base.p_size = z.p_size, s)
+    SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(sum(CAST(floor(prediction * 10000 + 0.5) AS BIGINT)) AS BIGINT) AS checksum FROM p GROUP BY 1, 2""",
+)
 
 # ---- translations ----
 
@@ -202,17 +253,41 @@ def _by_text(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
     return P.digest(spark.sql(X.to_sql(spark, f"scoring_{name}", graph, _plan_of("greedy", graph))), graph.keep)
 
 
-_ORACLE = {n: P.oracle(n) for n in P.RULES if n != "w8"}
+_ORACLE = {n: P.oracle(n) for n in P.RULES if n != "w8"}  # w8 is scored with folded weights only
 for _w in _ORACLE:
-    _ways = ["separate", "array", "greedy", "local"] + (["case"] if _w in ("w0", "w1", "w2", "w4", "w7") else []) + (["composite"] if _w in ("w0", "w1") else [])
+    _ways = ["separate", "array", "greedy", "local"] + (["case"] if _w != "w6" else []) + (["composite"] if _w in ("w0", "w1") else [])  # w6 as CASE takes minutes: exp_translations has it, with a limit
     for _how in _ways:
         add(f"xlate_{_how}_{_w}", partial(_translated, _how, _w), _ORACLE[_w])
     add(f"xlate_folded_{_w}", partial(_translated, "separate", _w, fold=True), _ORACLE[_w])
+for _w in ("w0", "w1", "w2", "w4"):
+    add(f"xlate_dp_{_w}", partial(_translated, "dp", _w), _ORACLE[_w])
 for _w in ("w0", "w1"):
     add(f"xlate_map_{_w}", partial(_translated, "map", _w), _ORACLE[_w])
-    add(f"xlate_dp_{_w}", partial(_translated, "dp", _w), _ORACLE[_w])
     add(f"xlate_sql_text_{_w}", partial(_by_text, _w), _ORACLE[_w])
-add("xlate_folded_w8", partial(_translated, "greedy", "w8", fold=True))
+add("xlate_folded_w8", partial(_translated, "greedy", "w8", fold=True), P.oracle("w8"))
+
+
+def _second_engine(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The generated text, run by DuckDB on the same files."""
+    _, graph = P.pipeline(spark, sf_dir, name)
+    rows, _ = W.in_duckdb(spark, sf_dir, graph, _plan_of("greedy", graph))
+    return spark.createDataFrame(rows, "l_returnflag string, l_linestatus string, n bigint, checksum bigint")
+
+
+for _w in ("w1", "w4"):
+    add(f"xlate_second_engine_{_w}", partial(_second_engine, _w), _ORACLE[_w])
+
+
+def _predicted(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """w2 through the front end: steps, fit, stored tables, predict."""
+    df = P.scoring_table(spark, sf_dir, P.RULES["w2"])
+    model = P.fitted(df, P.RULES["w2"])
+    plan = model.plan(1e8)
+    model.store(spark, plan=plan)
+    return P.digest(model.predict(df, plan), model.graph.keep)
+
+
+add("fit_predict_w2", _predicted, _ORACLE["w2"])
 for _a in X.ALGORITHMS:
     add(f"join_{_a}_w1", partial(_translated, "separate", "w1", algorithm=_a), _ORACLE["w1"])
 
@@ -262,6 +337,40 @@ add(
     SELECT b.l_returnflag, count(*) AS n, CAST(sum((coalesce(x.n, 0) + coalesce(y.n, 0)) * 10000) AS BIGINT) AS checksum FROM b LEFT JOIN x USING (l_orderkey) LEFT JOIN y ON b.l_returnflag = y.l_returnflag GROUP BY 1""",
 )
 
+
+
+def _gated(how: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same under a chosen plan: open domains keep the planner from composites; "checked" closes the domains in which the rows to score bring nothing new."""
+    train, score = _split(spark, sf_dir)
+    specs = E.fit_many(train, [("e0", "frequency", "l_orderkey"), ("e1", "frequency", "l_returnflag"), ("e2", "frequency", "l_linestatus"), ("e3", "hashing", "l_orderkey", {"columns": 4})])
+    weights = tuple((o, 1.0) for s in specs[:2] for o in s.outputs) + (("e2_v1", 0.5),) + tuple((f"e3_v{j}", float(j)) for j in range(1, 5))
+    graph = PipelineGraph("unseen", (), tuple(specs), ModelSpec("linear", weights), ("l_returnflag",))
+    if how == "checked":
+        graph = eligibility.checked_graph(score, graph)
+        assert [e.closed for e in graph.encoders] == [False, True, True, False]
+    plan = S.by_group(C.Analytic(1e8, branch=1.0, extra_key=0.0).problem(graph))
+    assert bool(plan.of("composite")) == (how == "checked")
+    return P.digest(X.to_dataframe(score, graph, plan), graph.keep)
+
+
+_GATED = f"""{_SPLIT}, x AS (SELECT l_orderkey, count(*) n FROM a GROUP BY 1), y AS (SELECT l_returnflag, count(*) n FROM a GROUP BY 1), z AS (SELECT l_linestatus, count(*) n FROM a GROUP BY 1)
+    SELECT b.l_returnflag, count(*) AS n, CAST(sum((coalesce(x.n, 0) + coalesce(y.n, 0)) * 10000 + coalesce(z.n, 0) * 5000 + (CAST('0x' || substr(md5(CAST(b.l_orderkey AS VARCHAR)), 1, 8) AS BIGINT) % 4 + 1) * 10000) AS BIGINT) AS checksum
+    FROM b LEFT JOIN x USING (l_orderkey) LEFT JOIN y ON b.l_returnflag = y.l_returnflag LEFT JOIN z ON b.l_linestatus = z.l_linestatus GROUP BY 1"""
+for _how in ("open", "checked"):
+    add(f"unseen_{_how}", partial(_gated, _how), _GATED)
+
+
+def _stored(kind: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """An encoder of customer keys whose table never leaves the cluster, joined from storage."""
+    df = P.scoring_table(spark, sf_dir, P.RULES["w1"])
+    spec = E.fit_stored(df, "e0", kind, "o_custkey", f"{shared_folder(spark)}/stored-{kind}-{uuid.uuid4().hex}", "l_quantity")
+    graph = PipelineGraph("stored", (), (spec,), ModelSpec("linear", (("e0_v1", 1.0),)), ("l_returnflag", "l_linestatus"))
+    return P.digest(X.to_dataframe(df, graph, S.adaptive(C.Analytic(1e8).problem(graph))), graph.keep)
+
+
+for _kind, _value in (("label", "dense_rank() OVER (ORDER BY o_custkey) - 1"), ("frequency", "count(*) OVER w"), ("m_estimate", "(sum(l_quantity) OVER w + avg(l_quantity) OVER ()) / (count(*) OVER w + 1)"), ("james_stein", "CASE WHEN count(*) OVER w = 1 THEN avg(l_quantity) OVER () ELSE avg(l_quantity) OVER () + (avg(l_quantity) OVER w - avg(l_quantity) OVER ()) * var_samp(l_quantity) OVER () / (var_samp(l_quantity) OVER w + var_samp(l_quantity) OVER ()) END")):
+    add(f"enc_stored_{_kind}", partial(_stored, _kind), f"SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(sum(CAST(floor(v * 10000 + 0.5) AS BIGINT)) AS BIGINT) AS checksum FROM (SELECT l_returnflag, l_linestatus, {_value} AS v FROM ({P.WIDE_SQL}) WINDOW w AS (PARTITION BY o_custkey)) GROUP BY 1, 2")
+
 # ---- plans and costs ----
 
 
@@ -273,25 +382,52 @@ def _plan(strategy: str, name: str, spark: SparkSession, sf_dir: str) -> DataFra
 
 
 # w1 has three encoders: costs of the seven groups and fifteen plans, from the data alone
-_PLAN_SQL = f"""WITH base AS ({P.WIDE_SQL}),
+_PLAN_CTE = f"""WITH base AS ({P.WIDE_SQL}),
     k AS (SELECT 0 AS e, l_returnflag AS k, count(*) AS n FROM base GROUP BY 2 UNION ALL SELECT 1, p_brand, count(*) FROM base GROUP BY 2 UNION ALL SELECT 2, CAST(p_size AS VARCHAR), count(*) FROM base GROUP BY 2),
     o AS (SELECT *, row_number() OVER (PARTITION BY e ORDER BY n DESC, k) AS r, sum(n) OVER (PARTITION BY e)::DOUBLE AS t, count(*) OVER (PARTITION BY e) AS nuv FROM k),
     st AS (SELECT e, max(nuv) AS nuv, CASE WHEN e = 0 THEN max(nuv) ELSE 1 END AS width, CASE WHEN e = 2 THEN 8 ELSE max(strlen(k)) END AS kb,
         CASE WHEN e = 0 THEN max(nuv) ELSE sum(r * n / t) END AS tested, max(nuv) AS branches FROM o GROUP BY e),
-    one AS (SELECT e, nuv, kb + 8 * width + 16 AS w, 1e8 * 0.15 * (CASE WHEN branches > 128 THEN 2 ELSE 1 END) * tested + 4000.0 * branches AS c_case, 1e6 + 1e8 + 6.0 * nuv + 0.02 * nuv * (kb + 8 * width + 16) AS c_join FROM st),
+    one AS (SELECT e, nuv, width, kb + 8 * width + 16 AS w, 1e8 * 0.12 * (CASE WHEN branches > 128 THEN 2 ELSE 1 END) * tested + 4000.0 * branches AS c_case, 1e6 + 1e8 * (1 + 0.12 * width) + 6.0 * nuv + 0.02 * nuv * (kb + 8 * width + 16) AS c_join FROM st),
     g AS (SELECT 1 << e AS mask, 'e' || e AS encoders, nuv AS p, CASE WHEN c_case <= c_join THEN 'case' ELSE 'separate' END AS approach, least(c_case, c_join) AS cost FROM one
-        UNION ALL SELECT (1 << a.e) + (1 << b.e), 'e' || a.e || ',e' || b.e, a.nuv * b.nuv, 'composite', 1e6 + 1e8 * 1.15 + 6.0 * a.nuv * b.nuv + 0.02 * a.nuv * b.nuv * (a.w + b.w) FROM one a JOIN one b ON a.e < b.e
-        UNION ALL SELECT 7, 'e0,e1,e2', a.nuv * b.nuv * c.nuv, 'composite', 1e6 + 1e8 * 1.3 + 6.0 * a.nuv * b.nuv * c.nuv + 0.02 * a.nuv * b.nuv * c.nuv * (a.w + b.w + c.w) FROM one a, one b, one c WHERE a.e = 0 AND b.e = 1 AND c.e = 2),
+        UNION ALL SELECT (1 << a.e) + (1 << b.e), 'e' || a.e || ',e' || b.e, a.nuv * b.nuv, 'composite', 1e6 + 1e8 * (1.25 + 0.12 * (a.width + b.width)) + 6.0 * a.nuv * b.nuv + 0.02 * a.nuv * b.nuv * (a.w + b.w) FROM one a JOIN one b ON a.e < b.e
+        UNION ALL SELECT 7, 'e0,e1,e2', a.nuv * b.nuv * c.nuv, 'composite', 1e6 + 1e8 * (1.5 + 0.12 * (a.width + b.width + c.width)) + 6.0 * a.nuv * b.nuv * c.nuv + 0.02 * a.nuv * b.nuv * c.nuv * (a.w + b.w + c.w) FROM one a, one b, one c WHERE a.e = 0 AND b.e = 1 AND c.e = 2)"""
+_PLAN_SQL = _PLAN_CTE + """,
     plans AS (SELECT * FROM (VALUES (1, [1, 2, 4]), (2, [3, 4]), (3, [5, 2]), (4, [6, 1]), (5, [7])) v(id, masks)),
     total AS (SELECT id, sum(cost) AS cost FROM (SELECT id, unnest(masks) AS mask FROM plans) JOIN g USING (mask) GROUP BY id),
     best AS (SELECT masks FROM plans JOIN total USING (id) ORDER BY total.cost LIMIT 1)
     SELECT approach, encoders, CAST(p AS BIGINT) AS nuv_product, round(CAST(cost AS DOUBLE), 3) AS cost FROM g WHERE list_contains((SELECT masks FROM best), mask)"""
 for _s in ("exhaustive", "dp", "dp_split", "adaptive"):
     add(f"plan_{_s}_w1", partial(_plan, _s, "w1"), _PLAN_SQL)
-for _s in ("local", "greedy"):
-    add(f"plan_{_s}_w1", partial(_plan, _s, "w1"))
+_PLAN_OUT = "SELECT approach, encoders, CAST(p AS BIGINT) AS nuv_product, round(CAST(cost AS DOUBLE), 3) AS cost FROM g"
+add("plan_local_w1", partial(_plan, "local", "w1"), f"{_PLAN_CTE} {_PLAN_OUT} WHERE mask IN (1, 2, 4)")
+add(
+    "plan_greedy_w1",
+    partial(_plan, "greedy", "w1"),
+    f"""{_PLAN_CTE}, j AS (SELECT e, row_number() OVER (ORDER BY nuv, e) AS r FROM one WHERE c_case > c_join),
+    sets AS (SELECT coalesce(sum(1 << e) FILTER (r <= 2), 0) AS pair, coalesce(sum(1 << e) FILTER (r = 3), 0) AS third, count(*) AS n FROM j),
+    one_merge AS (SELECT *, n >= 2 AND (SELECT cost FROM g WHERE mask = pair) < (SELECT sum(c_join) FROM one WHERE (pair::BIGINT >> e) & 1 = 1) AS ok1 FROM sets),
+    two_merges AS (SELECT *, ok1 AND n = 3 AND (SELECT cost FROM g WHERE mask = 7) < (SELECT cost FROM g WHERE mask = pair) + (SELECT c_join FROM one WHERE 1 << e = third) AS ok2 FROM one_merge)
+    {_PLAN_OUT}, two_merges WHERE CASE WHEN ok2 THEN mask = 7 WHEN ok1 THEN mask = pair OR (mask IN (1, 2, 4) AND (mask & pair::BIGINT) = 0) ELSE mask IN (1, 2, 4) END""",
+)
 add("plan_greedy_w6", partial(_plan, "greedy", "w6"))
 add("plan_dp_w4", partial(_plan, "dp", "w4"))
+add("plan_adaptive_w4", partial(_plan, "adaptive", "w4"))
+
+
+def _local_sql(name: str) -> str:
+    """CASE or separate join for each one-hot and label encoder of a pipeline, at 10^8 rows, from the data alone."""
+    keys = P.RULES[name].encoders
+    some = " UNION ALL ".join(f"SELECT {i} AS e, '{kind}' AS kind, CAST({key} AS VARCHAR) AS k, any_value(typeof({key})) AS t, count(*) AS n FROM base GROUP BY {key}" for i, (kind, key) in enumerate(keys))
+    return f"""WITH base AS ({P.WIDE_SQL}), k AS ({some}),
+    o AS (SELECT *, row_number() OVER (PARTITION BY e ORDER BY n DESC, k) AS r, sum(n) OVER (PARTITION BY e)::DOUBLE AS total FROM k),
+    st AS (SELECT e, any_value(kind) AS kind, count(*) AS nuv, CASE WHEN any_value(kind) = 'one_hot' THEN count(*) ELSE 1 END AS width, CASE WHEN any_value(t) = 'VARCHAR' THEN max(strlen(k)) ELSE 8 END AS kb,
+        CASE WHEN any_value(kind) = 'one_hot' THEN count(*) ELSE sum(r * n / total) END AS tested FROM o GROUP BY e),
+    c AS (SELECT e, nuv, 1e8 * 0.12 * (CASE WHEN nuv > 128 THEN 2 ELSE 1 END) * tested + 4000.0 * nuv AS c_case, 1e6 + 1e8 * (1 + 0.12 * width) + 6.0 * nuv + 0.02 * nuv * (kb + 8 * width + 16) AS c_join FROM st),
+    l AS (SELECT 'e' || e AS encoders, nuv, CASE WHEN c_case <= c_join THEN 'case' ELSE 'separate' END AS approach, least(c_case, c_join) AS cost FROM c)"""
+
+
+for _w in ("w4", "w5"):
+    add(f"plan_local_{_w}", partial(_plan, "local", _w), _local_sql(_w) + " SELECT approach, encoders, CAST(nuv AS BIGINT) AS nuv_product, round(CAST(cost AS DOUBLE), 3) AS cost FROM l")
 
 
 def _plan_count(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -347,8 +483,78 @@ def _mapping_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 _W5 = P.RULES["w5"].encoders
 add("mapping_sizes_w5", _mapping_sizes, f"WITH base AS ({P.WIDE_SQL}) " + " UNION ALL ".join(f"SELECT 'e{i}' AS encoder, '{kind}' AS kind, count(DISTINCT {key}) AS nuv, {'count(DISTINCT ' + key + ')' if kind == 'one_hot' else '1::BIGINT'} AS width FROM base" for i, (kind, key) in enumerate(_W5)))
-add("chains_w1", lambda s, d: s.createDataFrame([(c["feature"], c["steps"], c["nuv"], c["outputs"]) for c in P.pipeline(s, d, "w1")[1].chains()], "feature string, steps string, nuv bigint, outputs bigint"))
-add("plan_summary_w5", lambda s, d: M.plan_summary(s, _plan_of("greedy", P.pipeline(s, d, "w5")[1])))
+
+
+def _chains(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    return P.fitted(P.scoring_table(spark, sf_dir, P.RULES[name]), P.RULES[name]).chains(spark)
+
+
+def _chains_sql(name: str) -> str:
+    rule = P.RULES[name]
+    rows = [f"SELECT '{', '.join(c)}' AS feature, '{kind}' AS steps, 0::BIGINT AS nuv, {len(c)}::BIGINT AS outputs" for kind, c in rule.numeric]
+    rows += [f"SELECT '{key}' AS feature, '{kind}' AS steps, count(DISTINCT {key}) AS nuv, {'count(DISTINCT ' + key + ')' if kind == 'one_hot' else '1::BIGINT'} AS outputs FROM base" for kind, key in rule.encoders]
+    for c, n in rule.bins:
+        cell = f"list_sum(list_transform(range(1, {n}), lambda x: CASE WHEN {c}::DOUBLE >= lo + (hi - lo) * x / {n} THEN 1 ELSE 0 END))"
+        rows.append(f"SELECT '{c}' AS feature, 'kbins > one_hot', count(DISTINCT {cell}), count(DISTINCT {cell}) FROM base, (SELECT min({c}::DOUBLE) AS lo, max({c}::DOUBLE) AS hi FROM base)")
+    return f"WITH base AS ({P.WIDE_SQL}) " + " UNION ALL ".join(rows)
+
+
+for _w in ("w1", "w2", "w3", "w5"):
+    add(f"chains_{_w}", partial(_chains, _w), _chains_sql(_w))
+add("plan_summary_w5", lambda s, d: M.plan_summary(s, _plan_of("local", P.pipeline(s, d, "w5")[1])), _local_sql("w5") + " SELECT approach, count(*) AS n_groups, count(*) AS n_encoders FROM l GROUP BY approach")
+
+# ---- measures on given numbers ----
+
+_TIMES = [("a", "case", 4.0), ("a", "case", 6.0), ("a", "separate", 2.0), ("b", "case", 9.0), ("b", "separate", 4.5), ("b", "greedy", 3.0), ("a", "greedy", 2.5)]
+
+
+def _speedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = M.speedup(spark.createDataFrame([(w, s, "execute", v, i) for i, (w, s, v) in enumerate(_TIMES)], M.SCHEMA), "case")
+    return out.select("strategy", *(F.round(c, 6).alias(c) for c in ("mean", "least", "most")))
+
+
+add(
+    "metric_speedup",
+    _speedup,
+    f"""WITH x(w, s, v) AS (VALUES {', '.join(f"('{w}', '{s}', {v}::DOUBLE)" for w, s, v in _TIMES)}), p AS (SELECT w, s, quantile_cont(v, 0.5) AS t FROM x GROUP BY w, s)
+    SELECT p.s AS strategy, round(avg(b.t / p.t), 6) AS mean, round(min(b.t / p.t), 6) AS least, round(max(b.t / p.t), 6) AS most FROM p JOIN p b ON p.w = b.w AND b.s = 'case' GROUP BY p.s""",
+)
+
+
+def _plan_measures(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Gap of the greedy to the exact plan, gain over all joins, and break-even after a second of choosing, at 10^8 rows of w1."""
+    _, graph = P.pipeline(spark, sf_dir, "w1")
+    p = C.Analytic(1e8).problem(graph)
+    greedy, exact, separate = S.greedy(p), S.by_group(p), S.fixed(p, "separate")
+    rows = [("gap", M.gap(greedy, exact)), ("gain", C.gain(exact, separate)), ("break_even", M.break_even(1.0, C.gain(exact, separate) / 1e8)), ("throughput", M.throughput(600, 1.5))]
+    return spark.createDataFrame(rows, "measure string, value double").select("measure", F.round("value", 3).alias("value"))
+
+
+_BEST = "(SELECT min(total.cost) FROM total)"
+add(
+    "metric_plan_w1",
+    _plan_measures,
+    f"""{_PLAN_CTE}, plans AS (SELECT * FROM (VALUES (1, [1, 2, 4]), (2, [3, 4]), (3, [5, 2]), (4, [6, 1]), (5, [7])) v(id, masks)),
+    total AS (SELECT id, sum(cost) AS cost FROM (SELECT id, unnest(masks) AS mask FROM plans) JOIN g USING (mask) GROUP BY id),
+    greedy AS (SELECT sum(cost) AS cost FROM ({SQL["plan_greedy_w1"]})), joins AS (SELECT sum(c_join) AS cost FROM one)
+    SELECT 'gap' AS measure, round(CAST(greedy.cost / {_BEST} AS DOUBLE), 3) AS value FROM greedy UNION ALL SELECT 'gain', round(CAST(cost - {_BEST} AS DOUBLE), 3) FROM joins
+    UNION ALL SELECT 'break_even', round(CAST(1e8 / (cost - {_BEST}) AS DOUBLE), 3) FROM joins UNION ALL SELECT 'throughput', 400.0::DOUBLE""",
+)
+
+
+def _equivalence(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Whether each translation gives the scores of all-CASE; and whether a changed weight is noticed."""
+    from dataclasses import replace
+
+    df, graph = P.pipeline(spark, sf_dir, "w1")
+    one = X.to_dataframe(df, graph, _plan_of("case", graph))
+    rows = [(how, M.equivalent(one, X.to_dataframe(df, graph, _plan_of(how, graph)))) for how in ("separate", "composite", "greedy")]
+    other = replace(graph, model=replace(graph.model, bias=graph.model.bias + 0.01))
+    rows.append(("other bias", M.equivalent(one, X.to_dataframe(df, other, _plan_of("case", other)))))
+    return spark.createDataFrame(rows, "translation string, equal boolean")
+
+
+add("metric_equivalence_w1", _equivalence, "SELECT * FROM (VALUES ('separate', true), ('composite', true), ('greedy', true), ('other bias', false)) t(translation, equal)")
 
 # ---- baselines outside the query ----
 
@@ -371,56 +577,51 @@ add("external_w1", _external, _ORACLE["w1"])
 
 # ---- experiments (measurements: no SQL) ----
 
-add("exp_ladder", W.ladder)
-add("exp_translations", partial(W.translations, names=("w1",)))
-add("exp_selection", partial(W.selection, names=("w1", "w2"), deadline_s=2.0))
-add("exp_strategies", partial(W.strategies, names=("w1",)))
-add("exp_scalability", partial(W.scalability, name="w1", sizes=(100, 10_000)))
-add("exp_portability", partial(W.portability, name="w1"))
-add("exp_udfs", W.udfs)
-add("exp_join_algorithms", partial(W.join_algorithms, nuvs=(2, 64)))
-add("exp_group_sizes", partial(W.group_sizes, n=4, sizes=(1, 2, 4)))
-add("exp_cost_model", lambda s, d: W.cost_model(s, (20_000, 50_000), (4, 64)))
-
-add("exp_layouts", W.layouts)
-add("exp_encoder_share", partial(W.encoder_share, names=("w1",)))
-add("exp_mapping_times", W.mapping_times)
+for _e in ("ladder", "translations", "selection", "strategies", "scalability", "portability", "udfs", "join_algorithms", "group_sizes", "cost_models", "layouts", "encoder_share", "mapping_times", "parallelism"):
+    add(f"exp_{_e}", getattr(W, _e))
+add("exp_cost_model", lambda s, d: W.cost_model(s))
 
 # ---- supervised and learned encoders in a scoring query ----
 
 
+_W20_KINDS = ("target", "woe", "leave_one_out", "m_estimate", "james_stein", "catboost", "glmm", "quantile", "summary")
+_W20_WEIGHTS = (1.0, 0.5, -1.0, 0.7, 0.3, -0.2, 2.0, 0.25, 0.1)
+
+
 def _supervised(approach: str, spark: SparkSession, sf_dir: str) -> DataFrame:
-    """w20: documents scored by encoders that were fitted on the labelled ones."""
+    """w20: documents scored by the nine supervised encoders of their source, fitted on the labelled ones through the front end."""
     docs = read(spark, sf_dir, "documents").select("doc_id", "source", "lang")
     train = docs.join(read(spark, sf_dir, "labels"), "doc_id")
-    specs = [E.fit(train, "e0", "target", "source", "quality"), E.fit(train, "e1", "woe", "lang", "quality"), E.fit(train, "e2", "m_estimate", "source", "toxic")]
-    graph = PipelineGraph("w20", (), tuple(specs), ModelSpec("linear", (("e0_v1", 1.0), ("e1_v1", 0.5), ("e2_v1", -2.0)), 0.25), ("lang",))
-    groups = (Group(("e0", "e1"), "composite"), Group(("e2",), "case")) if approach == "composite" else tuple(Group((f"e{i}",), approach) for i in range(3))
-    return P.digest(X.to_dataframe(docs, graph, TranslationPlan(groups)), graph.keep)
-
-
-_W20 = """WITH d AS (SELECT source, lang, CAST(quality AS DOUBLE) AS y, CAST(toxic AS DOUBLE) AS z FROM documents JOIN labels USING (doc_id)),
-    t AS (SELECT avg(y) AS mu, avg(z) AS mz, count(*)::DOUBLE AS total FROM d),
-    a AS (SELECT source, count(*)::DOUBLE AS n, sum(y) AS s, sum(z) AS sz FROM d GROUP BY 1), b AS (SELECT lang, count(*)::DOUBLE AS n, sum(y) AS s FROM d GROUP BY 1),
-    p AS (SELECT documents.lang, 0.25
-        + coalesce((1 / (1 + exp(-(a.n - 20) / 10))) * a.s / a.n + (1 - 1 / (1 + exp(-(a.n - 20) / 10))) * mu, mu)
-        + 0.5 * coalesce(ln(((b.s + 1) / (mu * total + 2)) / ((b.n - b.s + 1) / (total - mu * total + 2))), 0)
-        - 2.0 * coalesce((a.sz + mz) / (a.n + 1), mz) AS prediction
-        FROM documents CROSS JOIN t LEFT JOIN a USING (source) LEFT JOIN b ON documents.lang = b.lang)
+    steps = [Step(kind, ("source",), f"e{i}", closed=approach == "composite" and i < 2) for i, kind in enumerate(_W20_KINDS)]
+    weights = tuple((f"e{i}_v{j + 1}", w) for i, w in enumerate(_W20_WEIGHTS) for j in range(3 if _W20_KINDS[i] == "summary" else 1))
+    graph = Pipeline("w20", steps, ModelSpec("linear", weights, 0.25), ("lang",)).fit(train, target="quality").graph
+    rest = tuple(Group((f"e{i}",), "separate" if approach == "composite" else approach) for i in range(2, 9))
+    first = (Group(("e0", "e1"), "composite"),) if approach == "composite" else tuple(Group((f"e{i}",), approach) for i in range(2))
+    return P.digest(X.to_dataframe(docs, graph, TranslationPlan((*first, *rest))), graph.keep)
+
+
+_W20_TERMS = " + ".join(f"{w}::DOUBLE * ({_SUPERVISED[k]})" for k, w in zip(_W20_KINDS[:6], _W20_WEIGHTS[:6], strict=True))
+_W20 = f"""{_SUP_CTE}, a AS (SELECT sum(v * (n - 1)) / (max(total) - count(*)) AS w, max(total) - sum(n * n) / max(total) AS c, sum(n * (s / n - mu) ** 2) AS b, count(*) AS kk FROM g, t),
+    z AS (SELECT w, greatest(0, (b - (kk - 1) * w) / c) AS tau FROM a),
+    q AS (SELECT k, quantile_cont(y, 0.25) AS q1, quantile_cont(y, 0.5) AS q2, quantile_cont(y, 0.75) AS q3 FROM d GROUP BY k), o AS (SELECT quantile_cont(y, 0.25) AS o1, quantile_cont(y, 0.5) AS o2, quantile_cont(y, 0.75) AS o3 FROM d),
+    e AS (SELECT g.k, {_W20_TERMS} + 2.0::DOUBLE * (CASE WHEN tau > 0 THEN n * tau / (n * tau + w) * (s / n - mu) ELSE 0 END)
+        + 0.25::DOUBLE * (n * q2 + o2) / (n + 1) + 0.1::DOUBLE * ((n * q1 + o1) / (n + 1) + (n * q2 + o2) / (n + 1) + (n * q3 + o3) / (n + 1)) AS x FROM g JOIN q ON g.k = q.k, t, z, o),
+    u AS (SELECT mu * (1.0 - 1.0 + 0.7 + 0.3 - 0.2)::DOUBLE + 0.25::DOUBLE * o2 + 0.1::DOUBLE * (o1 + o2 + o3) AS x FROM t, o),
+    p AS (SELECT documents.lang, 0.25::DOUBLE + coalesce(e.x, u.x) AS prediction FROM documents CROSS JOIN u LEFT JOIN e ON documents.source = e.k)
     SELECT lang, count(*) AS n, CAST(sum(CAST(floor(prediction * 10000 + 0.5) AS BIGINT)) AS BIGINT) AS checksum FROM p GROUP BY lang"""
 for _how in ("case", "separate", "composite"):
     add(f"xlate_{_how}_w20", partial(_supervised, _how), _W20)
 
 
 def _learned(approach: str, spark: SparkSession, sf_dir: str) -> DataFrame:
-    """w21: supplier keys become the first eight numbers of a given vector."""
+    """w21: supplier keys become the 64 numbers of a given vector."""
     df = read(spark, sf_dir, "lineitem")
-    spec = E.embedding(read(spark, sf_dir, "embeddings"), "e0", "l_suppkey % 500", "vec_id", "embedding", 8)
+    spec = E.embedding(read(spark, sf_dir, "embeddings"), "e0", "l_suppkey % 500", "vec_id", "embedding")
     graph = PipelineGraph("w21", (), (spec,), ModelSpec("linear", tuple((o, P.weight(0, j + 1)) for j, o in enumerate(spec.outputs))), ("l_returnflag",))
     return P.digest(X.to_dataframe(df, graph, TranslationPlan((Group(("e0",), approach),))), graph.keep)
 
 
-_W21 = """WITH v AS (SELECT vec_id, list_sum(list_transform(range(1, 9), lambda j: CAST(embedding[j] AS DOUBLE) * ((j * 11) % 19 - 9)::DOUBLE / 10)) AS z FROM embeddings),
+_W21 = """WITH v AS (SELECT vec_id, list_sum(list_transform(range(1, 65), lambda j: CAST(embedding[j] AS DOUBLE) * ((j * 11) % 19 - 9)::DOUBLE / 10)) AS z FROM embeddings),
     p AS (SELECT l_returnflag, coalesce(z, 0) AS prediction FROM lineitem LEFT JOIN v ON l_suppkey % 500 = vec_id)
     SELECT l_returnflag, count(*) AS n, CAST(sum(CAST(floor(prediction * 10000 + 0.5) AS BIGINT)) AS BIGINT) AS checksum FROM p GROUP BY 1"""
 for _how in ("separate", "array"):

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..storage import cut  # noqa: F401 (also offered here)
+
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
 
 
@@ -32,18 +34,6 @@ def write(df: DataFrame, path: str, fmt: str = "parquet", mode: str = "overwrite
     (writer.partitionBy(*partition_by) if partition_by else writer).save(path)
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Compute once into the checkpoint folder that the session names (shared on a cluster; a local one only where none is set)."""
-    import tempfile
-
-    context = df.sparkSession.sparkContext
-    where = df.sparkSession.conf.get("spark.checkpoint.dir", None) or context.getCheckpointDir()
-    if not where and not context.master.startswith("local"):
-        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-    context.setCheckpointDir(where or f"file://{tempfile.mkdtemp(prefix='encplan-checkpoint-')}")
-    return df.checkpoint()
-
-
 def run_noop(df: DataFrame) -> None:
     """Execute fully, keep nothing: what timings use."""
     df.write.format("noop").mode("overwrite").save()

@@ -31,6 +31,8 @@ class EncoderSpec:
     """A finite function from keys to vectors of ``len(outputs)`` numbers, with the values of an unseen key.
 
     rows: (key, values, training count). closed: no unseen key can come (declared or checked), so it may join a composite.
+    formula: one SQL expression of the key for each output, where the function needs no table (hashing): it holds for every key, seen or not.
+    stored: path of the mapping table of an encoder with too many keys for the driver; ``keys`` is then their number and rows is empty.
     """
 
     name: str
@@ -39,12 +41,15 @@ class EncoderSpec:
     outputs: tuple[str, ...]
     rows: tuple[tuple[object, tuple[float, ...], int], ...]
     default: tuple[float | None, ...]
-    closed: bool = True
+    closed: bool = False
     key_type: str = "string"
+    formula: tuple[str, ...] = ()
+    stored: str = ""
+    keys: int = 0
 
     @property
     def nuv(self) -> int:
-        return len(self.rows)
+        return self.keys or len(self.rows)
 
     @property
     def width(self) -> int:
@@ -58,6 +63,8 @@ class EncoderSpec:
     def key_bytes(self) -> int:
         if self.key_type != "string":
             return 8
+        if self.stored:
+            return 32
         return max([len(str(r[0]).encode()) for r in self.rows if r[0] is not None] + [1])
 
     def table_bytes(self) -> int:
@@ -76,7 +83,9 @@ class EncoderSpec:
 
     def only(self, keep: list[int]) -> EncoderSpec:
         """The same encoder with some of its output columns."""
-        return replace(self, outputs=tuple(self.outputs[i] for i in keep), rows=tuple((k, tuple(v[i] for i in keep), n) for k, v, n in self.rows), default=tuple(self.default[i] for i in keep))
+        if self.stored and len(keep) < self.width:
+            return self
+        return replace(self, formula=tuple(self.formula[i] for i in keep) if self.formula else (), outputs=tuple(self.outputs[i] for i in keep), rows=tuple((k, tuple(v[i] for i in keep), n) for k, v, n in self.rows), default=tuple(self.default[i] for i in keep))
 
 
 @dataclass(frozen=True)
@@ -150,6 +159,12 @@ class PipelineGraph:
             w = [weight.get(o, 0.0) for o in e.outputs]
             dot = lambda v: float(sum(a * (b or 0.0) for a, b in zip(w, v, strict=True)))  # noqa: B023, E731
             name = f"{e.name}_sum"
+            if e.stored:  # its table is not here to be multiplied
+                encoders.append(e)
+                weights += [(o, a) for o, a in zip(e.outputs, w, strict=True)]
+                continue
+            if e.formula:
+                e = replace(e, formula=(" + ".join(f"{number(a)} * ({f})" for a, f in zip(w, e.formula, strict=True)),))
             encoders.append(replace(e, outputs=(name,), rows=tuple((k, (dot(v),), n) for k, v, n in e.rows), default=(dot(e.default),)))
             weights.append((name, 1.0))
         return replace(self, encoders=tuple(encoders), model=replace(self.model, weights=tuple(weights)))
@@ -162,6 +177,6 @@ class PipelineGraph:
         d = json.loads(data)
         deep = lambda x: tuple(deep(y) for y in x) if isinstance(x, list) else x
         operators = tuple(OperatorSpec(o["kind"], *(tuple(o[k]) for k in ("inputs", "outputs", "expressions"))) for o in d["operators"])
-        encoders = tuple(EncoderSpec(**{**e, "outputs": tuple(e["outputs"]), "default": tuple(e["default"]), "rows": deep(e["rows"])}) for e in d["encoders"])
+        encoders = tuple(EncoderSpec(**{**e, "outputs": tuple(e["outputs"]), "default": tuple(e["default"]), "formula": tuple(e.get("formula", ())), "rows": deep(e["rows"])}) for e in d["encoders"])
         m = d["model"]
         return PipelineGraph(d["name"], operators, encoders, ModelSpec(m["kind"], deep(m["weights"]), m["bias"], deep(m["trees"])), tuple(d["keep"]))

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -12,6 +11,7 @@ from ..operators import mapping
 from ..operators.translate import key_sql, to_dataframe
 from ..plans.problem import TranslationPlan
 from ..spec import EncoderSpec, PipelineGraph
+from ..storage import shared_folder
 
 
 def score(stream: DataFrame, graph: PipelineGraph, plan: TranslationPlan, keep: list[str] | None = None) -> DataFrame:
@@ -23,7 +23,7 @@ def run_available(df: DataFrame, sink: str = "memory", output_mode: str = "appen
     """Process what is there and stop; returns the sink's rows (a memory table: for tests and small results)."""
     spark = df.sparkSession
     name = f"stream_{uuid.uuid4().hex}"
-    where = checkpoint or tempfile.mkdtemp(prefix="encplan-stream-")
+    where = checkpoint or f"{shared_folder(spark)}/stream-{name}"
     query = df.writeStream.format(sink).queryName(name).outputMode(output_mode).option("checkpointLocation", where).trigger(availableNow=True).start()
     query.awaitTermination()
     return spark.table(name)
@@ -47,7 +47,8 @@ def session_counts(df: DataFrame, key: str, gap: str = "30 minutes", watermark:
 def unseen_monitor(df: DataFrame, spec: EncoderSpec, size: str = "1 day", watermark: str = "2 days") -> DataFrame:
     """Rows with unseen keys per time window."""
     known = mapping.element_layout(df.sparkSession, spec).select(F.col("k").alias("_m"), F.lit(1).alias("_seen"))
-    rows = df.withColumn("_k", F.expr(key_sql(spec))).join(F.broadcast(known), F.col("_k").eqNullSafe(F.col("_m")), "left")
+    known = F.broadcast(known) if spec.table_bytes() <= mapping.BROADCAST_LIMIT else known
+    rows = df.withColumn("_k", F.expr(key_sql(spec))).join(known, F.col("_k").eqNullSafe(F.col("_m")), "left")
     return rows.withWatermark("ts", watermark).groupBy(F.window("ts", size).alias("w")).agg(F.count("*").alias("total"), F.sum(F.when(F.col("_seen").isNull(), 1).otherwise(0)).alias("unseen")).select("w.start", "total", "unseen")
 
 

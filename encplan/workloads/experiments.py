@@ -1,29 +1,53 @@
-"""The experiments: each returns rows of (workload, strategy, measure, value, run)."""
+"""The experiments: each returns rows of (workload, strategy, measure, value, run).
+
+A run that reaches its time limit is cancelled; then its measure ends in ``_over`` and the value is the time it had, a lower bound.
+"""
 
 from __future__ import annotations
 
 import statistics
-from math import inf
+import time
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..baselines.inference import predict_arrow_udf, predict_external, predict_row_udf
 from ..measures import metrics as M
 from ..operators import encoders as E
-from ..operators.translate import encode, to_dataframe
+from ..operators import mapping
+from ..operators.translate import to_dataframe, to_sql
 from ..plans import cost as C
 from ..plans import select as S
 from ..plans.problem import Group, TranslationPlan
-from ..sources.tables import replicate
+from ..sources.tables import WIDE_SQL, read, replicate
 from ..spec import ModelSpec, PipelineGraph
 from .pipelines import pipeline
 
+ALL = ("w1", "w2", "w3", "w4", "w5", "w6", "w7", "w8")
+LIMIT_S = 60.0
+
 
 def _rows(spark: SparkSession, rows: list[tuple]) -> DataFrame:
     return spark.createDataFrame(rows, M.SCHEMA)
 
 
+def _timing(name: str, strategy: str, frame: DataFrame, runs: int, limit_s: float | None, measure: str = "execute") -> list[tuple]:
+    out = []
+    for run, s in enumerate(M.exec_time(frame, runs, limit_s)):
+        out.append((name, strategy, measure + ("_over" if M.over(s, limit_s) else ""), s, run))
+    return out
+
+
+def _loaded(spark: SparkSession, sf_dir: str, name: str, times: int = 1) -> tuple[DataFrame, PipelineGraph, float]:
+    """The scoring table in memory, so that a time is the query's own. w8 is folded: unfolded it has some 1,500 outputs."""
+    df, graph = pipeline(spark, sf_dir, name)
+    if name == "w8":
+        graph = graph.folded()
+    df = replicate(df, times).persist()
+    return df, graph, float(df.count())
+
+
 def ladder_plans(graph: PipelineGraph) -> list[tuple[str, TranslationPlan]]:
     """The motivation ladder on the fraud example's encoders e0..e3."""
     g = lambda approach, *m: Group(m, approach)
@@ -37,138 +61,191 @@ def ladder_plans(graph: PipelineGraph) -> list[tuple[str, TranslationPlan]]:
 
 
 def ladder(spark: SparkSession, sf_dir: str, times: int = 1, runs: int = 1) -> DataFrame:
-    df, graph = pipeline(spark, sf_dir, "w0")
-    df = replicate(df, times)
+    df, graph, _ = _loaded(spark, sf_dir, "w0", times)
     out = []
     for name, plan in ladder_plans(graph):
-        for run, s in enumerate(M.exec_time(to_dataframe(df, graph, plan), runs)):
-            out.append(("w0", name, "execute", s, run))
+        out += _timing("w0", name, to_dataframe(df, graph, plan), runs, None)
+    df.unpersist()
     return _rows(spark, out)
 
 
-def translations(spark: SparkSession, sf_dir: str, names=("w1", "w2", "w4"), times: int = 1, runs: int = 1, case_limit: int = 3000) -> DataFrame:
-    """Every encoder the same way: CASE, separate joins, array joins, literal maps; and one composite where it fits."""
+def translations(spark: SparkSession, sf_dir: str, names=ALL, times: int = 1, runs: int = 1, limit_s: float | None = LIMIT_S) -> DataFrame:
+    """Every encoder the same way: CASE, separate joins, array joins, literal maps; and one composite of all that may be in one."""
     out = []
     for name in names:
-        df, graph = pipeline(spark, sf_dir, name)
-        df = replicate(df, times)
-        p = C.Analytic(1e6).problem(graph)
-        plans = [(a, S.fixed(p, a)) for a in ("case", "separate", "array", "map") if a not in ("case", "map") or max(e.nuv for e in graph.encoders) <= case_limit]
+        df, graph, rows = _loaded(spark, sf_dir, name, times)
+        p = C.Analytic(rows).problem(graph)
+        plans = [(a, S.fixed(p, a)) for a in ("case", "separate", "array", "map")]
         one = S.single_composite(p)
-        if one.cost < inf:
+        if one.cost < float("inf"):
             plans.append(("composite", one))
+        else:  # refused before anything is built
+            out.append((name, "composite", "refused_rows", float(mapping.product_rows([e for i, e in enumerate(graph.encoders) if not p.open >> i & 1])), 0))
         for strategy, plan in plans:
-            for run, s in enumerate(M.exec_time(to_dataframe(df, graph, plan), runs)):
-                out.append((name, strategy, "execute", s, run))
+            out += _timing(name, strategy, to_dataframe(df, graph, plan), runs, limit_s)
+        df.unpersist()
     return _rows(spark, out)
 
 
-def selection(spark: SparkSession, sf_dir: str, names=("w1", "w2", "w4", "w5"), rows: float = 1e8, deadline_s: float = 5.0) -> DataFrame:
-    """Time to choose, cost of what is chosen, and plans looked at, by strategy; strategies that take too long are reported as infinite."""
+def selection(spark: SparkSession, sf_dir: str, names=ALL, rows: float = 1e8, deadline_s: float = 10.0) -> DataFrame:
+    """Time to choose, cost of what is chosen, and plans looked at, by strategy. A strategy is stopped at the deadline (the paper's experiment gives an hour)."""
     out = []
     for name in names:
         _, graph = pipeline(spark, sf_dir, name)
         for strategy, f in S.STRATEGIES.items():
             p = C.Analytic(rows).problem(graph)
-            if strategy.startswith("dp") and p.n > 12:
-                out.append((name, strategy, "compile", inf, 0))
-                continue
+            began = time.perf_counter()
             try:
-                plan = f(p, deadline_s) if strategy == "exhaustive" else f(p)
-                out += [(name, strategy, "compile", plan.seconds, 0), (name, strategy, "cost", plan.cost, 0), (name, strategy, "evaluated", float(plan.evaluated), 0), (name, strategy, "cost_calls", float(p.cost_calls), 0)]
+                plan = f(p, deadline_s=deadline_s) if strategy in ("exhaustive", "dp", "dp_split") else f(p)
             except S.Deadline:
-                out.append((name, strategy, "compile", inf, 0))
+                out.append((name, strategy, "compile_over", time.perf_counter() - began, 0))
+                continue
+            out += [(name, strategy, "compile", plan.seconds, 0), (name, strategy, "cost", plan.cost, 0), (name, strategy, "evaluated", float(plan.evaluated), 0), (name, strategy, "cost_calls", float(p.cost_calls), 0)]
     return _rows(spark, out)
 
 
-def strategies(spark: SparkSession, sf_dir: str, names=("w1", "w2"), times: int = 1, runs: int = 1) -> DataFrame:
-    """End-to-end time of each selection strategy's plan."""
+def strategies(spark: SparkSession, sf_dir: str, names=ALL, times: int = 1, runs: int = 1, deadline_s: float = 10.0) -> DataFrame:
+    """End-to-end time of each selection strategy's plan; subset planning is stopped at the deadline."""
     out = []
     for name in names:
-        df, graph = pipeline(spark, sf_dir, name)
-        df = replicate(df, times)
-        cost = C.Analytic(float(df.count()))
+        df, graph, rows = _loaded(spark, sf_dir, name, times)
+        cost = C.Analytic(rows)
         for strategy in ("dp", "local", "greedy", "adaptive"):
-            for k, v in M.end_to_end(spark, df, graph, S.STRATEGIES[strategy], cost.problem(graph), runs).items():
-                out.append((name, strategy, k, v, 0))
+            choose = (lambda p: S.by_group(p, deadline_s=deadline_s)) if strategy == "dp" else S.STRATEGIES[strategy]
+            try:
+                out += [(name, strategy, k, v, 0) for k, v in M.end_to_end(spark, df, graph, choose, cost.problem(graph), runs).items()]
+            except S.Deadline:
+                out.append((name, strategy, "compile_over", deadline_s, 0))
+        df.unpersist()
     return _rows(spark, out)
 
 
-def scalability(spark: SparkSession, sf_dir: str, name: str = "w2", sizes=(100, 1000, 10_000, 100_000), runs: int = 1) -> DataFrame:
-    """Rows per second against the number of rows, for all-CASE, all joins and the chosen plan."""
-    df, graph = pipeline(spark, sf_dir, name)
-    have = df.count()
+def scalability(spark: SparkSession, sf_dir: str, names=("w2", "w8"), sizes=(100, 1000, 10_000, 100_000, 600_000, 1_000_000), runs: int = 1) -> DataFrame:
+    """Rows per second against the number of rows (the table is repeated where it has fewer), for all-CASE, all joins and the chosen plan."""
     out = []
-    for n in sizes:
-        part = replicate(df, -(-n // have)).limit(n).persist()
-        part.count()
-        p = C.Analytic(float(n)).problem(graph)
-        for strategy, plan in (("case", S.fixed(p, "case")), ("separate", S.fixed(p, "separate")), ("adaptive", S.adaptive(p))):
-            s = statistics.median(M.exec_time(to_dataframe(part, graph, plan), runs))
-            out.append((name, strategy, f"rows_per_second_at_{n}", n / s, 0))
-        part.unpersist()
+    for name in names:
+        df, graph = pipeline(spark, sf_dir, name)
+        if name == "w8":
+            graph = graph.folded()
+        have = df.count()
+        for n in sizes:
+            part = replicate(df, -(-n // have)).limit(n).repartition(min(spark.sparkContext.defaultParallelism, 1 + n // 10_000)).persist()
+            part.count()
+            p = C.Analytic(float(n)).problem(graph)
+            for strategy, plan in (("case", S.fixed(p, "case")), ("separate", S.fixed(p, "separate")), ("adaptive", S.adaptive(p))):
+                s = statistics.median(M.exec_time(to_dataframe(part, graph, plan), runs, LIMIT_S))
+                out.append((name, strategy, f"rows_per_second_at_{n}", n / s, 0))
+            part.unpersist()
     return _rows(spark, out)
 
 
-def portability(spark: SparkSession, sf_dir: str, name: str = "w4", runs: int = 1) -> DataFrame:
-    """The same problem under two engine profiles: generated code on and off; the setting is put back."""
-    df, graph = pipeline(spark, sf_dir, name)
-    p = C.Analytic(float(df.count())).problem(graph)
+def in_duckdb(spark: SparkSession, sf_dir: str, graph: PipelineGraph, plan: TranslationPlan, runs: int = 1) -> tuple[list[tuple], list[float]]:
+    """The generated text in a second engine: (sorted digest rows, seconds). T is the wide view of the same files, as a table in memory."""
+    import duckdb
+
+    tables: dict[str, DataFrame] = {}
+    text = to_sql(spark, "scoring", graph, plan, dialect="standard", tables=tables)
+    base = sf_dir.removeprefix("file:").rstrip("/")
+    with duckdb.connect() as con:
+        for t in ("lineitem", "orders", "customer", "part", "supplier", "nation", "region"):
+            con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{base}/{t}.parquet')")
+        con.execute(f"CREATE TABLE scoring AS {WIDE_SQL}")
+        for name, frame in tables.items():
+            con.register("incoming", frame.toArrow())  # a mapping table, of checked size
+            con.execute(f"CREATE TABLE {name} AS SELECT * FROM incoming")
+            con.unregister("incoming")
+        seconds = []
+        for _ in range(runs):
+            began = time.perf_counter()
+            con.execute(f"CREATE OR REPLACE TEMP TABLE result AS {text}")
+            seconds.append(time.perf_counter() - began)
+        keep = ", ".join(graph.keep)
+        rows = con.execute(f"SELECT {keep}, count(*), CAST(sum(CAST(floor(prediction * 10000 + 0.5) AS BIGINT)) AS BIGINT) FROM result GROUP BY {keep}").fetchall()
+    return sorted(rows), seconds
+
+
+def portability(spark: SparkSession, sf_dir: str, names=("w1", "w2", "w3", "w4", "w5", "w7"), runs: int = 1) -> DataFrame:
+    """The same plans in a second engine (DuckDB, if it is installed) and in Spark without generated code; the setting is put back."""
     out, key = [], "spark.sql.codegen.wholeStage"
     before = spark.conf.get(key)
-    try:
+    for name in names:
+        df, graph, rows = _loaded(spark, sf_dir, name)
+        p = C.Analytic(rows).problem(graph)
+        plans = [("case", S.fixed(p, "case")), ("separate", S.fixed(p, "separate")), ("greedy", S.greedy(p))]
+        if max(e.nuv for e in graph.encoders) > 3000:
+            plans = plans[1:]  # a CASE of thousands of branches: see ``translations``, which has a limit
         for profile in ("true", "false"):
-            spark.conf.set(key, profile)
-            for strategy, plan in (("case", S.fixed(p, "case")), ("separate", S.fixed(p, "separate")), ("greedy", S.greedy(p))):
-                out.append((name, strategy, f"codegen_{profile}", statistics.median(M.exec_time(to_dataframe(df, graph, plan), runs)), 0))
-    finally:
-        spark.conf.set(key, before)
-    for algorithm in ("broadcast", "shuffle_hash"):
-        frame = to_dataframe(df, graph, S.fixed(p, "separate"), algorithm)
-        out.append((name, "separate", f"join_{algorithm}", statistics.median(M.exec_time(frame, runs)), 0))
+            try:
+                spark.conf.set(key, profile)
+                for strategy, plan in plans:
+                    out += _timing(name, strategy, to_dataframe(df, graph, plan), runs, LIMIT_S, f"codegen_{profile}")
+            finally:
+                spark.conf.set(key, before)
+        try:
+            for strategy, plan in plans:
+                _, seconds = in_duckdb(spark, sf_dir, graph, plan, runs + 1)
+                out.append((name, strategy, "duckdb", statistics.median(seconds[1:]), 0))
+        except ImportError:
+            pass
+        df.unpersist()
     return _rows(spark, out)
 
 
-def udfs(spark: SparkSession, sf_dir: str, name: str = "w1", runs: int = 1) -> DataFrame:
+def udfs(spark: SparkSession, sf_dir: str, names=("w0", "w1", "w2", "w3", "w4", "w5"), runs: int = 1) -> DataFrame:
     """The chosen plan against a row UDF, an Arrow UDF, a literal map and external execution."""
-    df, graph = pipeline(spark, sf_dir, name)
-    p = C.Analytic(float(df.count())).problem(graph)
-    frames = {"adaptive": to_dataframe(df, graph, S.adaptive(p)), "literal_map": to_dataframe(df, graph, S.fixed(p, "map")), "row_udf": predict_row_udf(df, graph), "arrow_udf": predict_arrow_udf(df, graph)}
-    out = [(name, k, "execute", statistics.median(M.exec_time(f, runs)), 0) for k, f in frames.items()]
-    _, seconds = predict_external(df, graph)
-    out += [(name, "external", k, v, 0) for k, v in seconds.items()]
+    out = []
+    for name in names:
+        df, graph, rows = _loaded(spark, sf_dir, name)
+        p = C.Analytic(rows).problem(graph)
+        frames = {"adaptive": to_dataframe(df, graph, S.adaptive(p)), "literal_map": to_dataframe(df, graph, S.fixed(p, "map")), "row_udf": predict_row_udf(df, graph), "arrow_udf": predict_arrow_udf(df, graph)}
+        for k, f in frames.items():
+            out += _timing(name, k, f, runs, LIMIT_S)
+        _, seconds = predict_external(df, graph)
+        out += [(name, "external", k, v, 0) for k, v in seconds.items()]
+        df.unpersist()
     return _rows(spark, out)
 
 
-def join_algorithms(spark: SparkSession, sf_dir: str, nuvs=(2, 8, 32, 128, 512), runs: int = 1) -> DataFrame:
-    """One encoder of each size as CASE and under the four join algorithms."""
-    from ..sources.tables import read
+#: Encoders of the join-algorithm experiment, (kind, key); two to some 15,000 keys at sf0.1.
+TWENTY_SIX = (
+    [("one_hot", k) for k in ("l_linestatus", "l_returnflag", "o_orderstatus", "ship_quarter", "c_region", "p_type", "l_linenumber", "tax", "size10", "disc", "ship_month", "c_nation", "p_brand")]
+    + [("label", k) for k in ("ship_day", "p_size", "l_suppkey", "l_partkey", "o_custkey", "p_name", "ship_date")]
+    + [("binary", k) for k in ("p_brand", "p_size", "l_suppkey", "l_partkey", "o_custkey", "order_date")]
+)
 
-    df = read(spark, sf_dir, "lineitem")
+
+def join_algorithms(spark: SparkSession, sf_dir: str, encoders=tuple(TWENTY_SIX), runs: int = 1, limit_s: float = 30.0) -> DataFrame:
+    """26 encoders, each alone, as CASE and under the four join algorithms."""
+    df, _, _ = _loaded(spark, sf_dir, "w4")
+    specs = E.fit_many(df, [(f"e{i}", kind, key) for i, (kind, key) in enumerate(encoders)])
     out = []
-    for u in nuvs:
-        spec = E.fit(df, "e0", "label", f"pmod(l_partkey, {u})")
-        graph = PipelineGraph(f"u{u}", (), (spec,), ModelSpec("linear", ((spec.outputs[0], 1.0),)))
-        for strategy, plan, algorithm in [("case", TranslationPlan((Group(("e0",), "case"),)), "broadcast")] + [(a, TranslationPlan((Group(("e0",), "separate"),)), a) for a in ("broadcast", "shuffle_hash", "merge", "nested_loop")]:
-            frame = encode(df, graph, plan, algorithm).select(spec.outputs[0])
-            out.append((f"nuv_{spec.nuv}", strategy, "execute", statistics.median(M.exec_time(frame, runs)), 0))
+    for (kind, key), spec in zip(encoders, specs, strict=True):
+        graph = PipelineGraph(spec.name, (), (spec,), ModelSpec("linear", tuple((o, 1.0) for o in spec.outputs)))
+        ways = [("case", TranslationPlan((Group((spec.name,), "case"),)), "broadcast")] + [(a, TranslationPlan((Group((spec.name,), "separate"),)), a) for a in ("broadcast", "shuffle_hash", "merge", "nested_loop")]
+        for strategy, plan, algorithm in ways:
+            out += _timing(f"{kind}({key}) nuv {spec.nuv}", strategy, to_dataframe(df, graph, plan, algorithm, keep=[]), runs, limit_s)
+    df.unpersist()
     return _rows(spark, out)
 
 
-def group_sizes(spark: SparkSession, sf_dir: str, u: int = 3, n: int = 8, sizes=(1, 2, 4, 8), times: int = 1, runs: int = 1) -> DataFrame:
-    """n encoders of u keys each in equal groups: time against group size, next to the analytic curve."""
-    from ..sources.tables import read
-
-    df = replicate(read(spark, sf_dir, "lineitem"), times)
-    df = df.select(*(F.expr(f"pmod({2 * i + 3} * l_orderkey + {2 * i + 5} * l_partkey + {2 * i + 1} * l_linenumber, {u})").alias(f"c{i}") for i in range(n)))
-    specs = E.fit_many(df, [(f"e{i}", "label", f"c{i}") for i in range(n)])
-    graph = PipelineGraph("groups", (), tuple(specs), ModelSpec("linear", tuple((s.outputs[0], 1.0) for s in specs)))
-    curve = dict(C.group_size_curve(u, n, float(df.count())))
+def group_sizes(spark: SparkSession, sf_dir: str, nuvs=(2, 3, 4), n: int = 20, sizes=(1, 2, 4, 5, 10, 20), rows: int = 200_000, runs: int = 1) -> DataFrame:
+    """n encoders of u keys each in equal groups: time against group size, next to the analytic curve; groups over the capacity are refused."""
+    df = read(spark, sf_dir, "lineitem")
+    df = replicate(df, -(-rows // max(df.count(), 1))).limit(rows).repartition(spark.sparkContext.defaultParallelism)
     out = []
-    for size in sizes:
-        groups = tuple(Group(tuple(f"e{i}" for i in range(at, min(at + size, n))), "composite" if min(at + size, n) - at > 1 else "separate") for at in range(0, n, size))
-        out.append((f"u{u}", f"size_{size}", "execute", statistics.median(M.exec_time(to_dataframe(df, graph, TranslationPlan(groups), keep=[]), runs)), 0))
-        out.append((f"u{u}", f"size_{size}", "analytic", curve[size], 0))
+    for u in nuvs:
+        part = df.select(*(F.expr(f"pmod({2 * i + 3} * l_orderkey + {2 * i + 5} * l_partkey + {2 * i + 1} * l_linenumber, {u})").alias(f"c{i}") for i in range(n))).persist()
+        specs = E.fit_many(part, [(f"e{i}", "label", f"c{i}", {"closed": True}) for i in range(n)])
+        graph = PipelineGraph(f"groups{u}", (), tuple(specs), ModelSpec("linear", tuple((s.outputs[0], 1.0) for s in specs)))
+        curve = dict(C.group_size_curve(u, n, float(rows)))
+        for size in sizes:
+            out.append((f"u{u}", f"size_{size}", "analytic", curve[size], 0))
+            if float(u) ** size > mapping.PRODUCT_LIMIT:
+                out.append((f"u{u}", f"size_{size}", "refused_rows", float(u) ** size, 0))
+                continue
+            groups = tuple(Group(tuple(f"e{i}" for i in range(at, min(at + size, n))), "composite" if min(at + size, n) - at > 1 else "separate") for at in range(0, n, size))
+            out += _timing(f"u{u}", f"size_{size}", to_dataframe(part, graph, TranslationPlan(groups), keep=[]), runs, LIMIT_S)
+        part.unpersist()
     return _rows(spark, out)
 
 
@@ -176,18 +253,31 @@ def cost_model(spark: SparkSession, rows_grid=(50_000, 200_000), nuv_grid=(4, 64
     """mae, r2, mean median Q-error of the learned model on every ``holdout``-th profile row."""
     stats = C.profile(spark, rows_grid, nuv_grid).collect()
     model = C.Learned.fit(spark.createDataFrame([r for i, r in enumerate(stats) if i % holdout], C.PROFILE_SCHEMA), 1e6)
-    import numpy as np
-
     test = [r for i, r in enumerate(stats) if not i % holdout]
     x = np.array([C.features(r.rows, r.entries, r.n_keys, r.m, r.key_bytes, r.algo == "case", r.work) for r in test])
     rows = [(f"rows_{r.rows}", float(e), float(r.seconds)) for r, e in zip(test, model.predict(x), strict=True)]
     return C.accuracy(spark.createDataFrame(rows, "workload string, estimate double, actual double"))
 
 
+def cost_models(spark: SparkSession, sf_dir: str, names=("w1", "w2", "w4", "w7"), runs: int = 1) -> DataFrame:
+    """The plans that four cost models choose, and how long these take: fixed and calibrated constants, the regression, the optimiser's own."""
+    stats = C.profile(spark, (50_000, 200_000), (4, 64, 512), runs=1).collect()
+    learned = C.Learned.fit(spark.createDataFrame(stats, C.PROFILE_SCHEMA), 1e6)
+    calibrated = C.Analytic.calibrated(stats, 1e6)
+    out = []
+    for name in names:
+        df, graph, rows = _loaded(spark, sf_dir, name)
+        models = {"analytic": C.Analytic(rows), "calibrated": calibrated.at(rows), "learned": C.Learned(learned.coefficients, rows), "catalyst": C.CatalystCost(df)}
+        for strategy, model in models.items():
+            plan = S.greedy(model.problem(graph))
+            out.append((name, strategy, "joins", float(len([g for g in plan.groups if g.approach != "case"])), 0))
+            out += _timing(name, strategy, to_dataframe(df, graph, plan), runs, LIMIT_S)
+        df.unpersist()
+    return _rows(spark, out)
+
+
 def layouts(spark: SparkSession, sf_dir: str, key: str = "l_quantity", runs: int = 1) -> DataFrame:
     """One wide encoder in element and in array layout."""
-    from ..sources.tables import read
-
     df = read(spark, sf_dir, "lineitem")
     spec = E.fit(df, "e0", "one_hot", f"CAST({key} AS BIGINT)")
     graph = PipelineGraph("layouts", (), (spec,), ModelSpec("linear", tuple((o, 1.0) for o in spec.outputs)))
@@ -198,28 +288,45 @@ def layouts(spark: SparkSession, sf_dir: str, key: str = "l_quantity", runs: int
     return _rows(spark, out)
 
 
-def encoder_share(spark: SparkSession, sf_dir: str, names=("w0", "w1"), runs: int = 1) -> DataFrame:
+def encoder_share(spark: SparkSession, sf_dir: str, names=("w0", "w1", "w2", "w3", "w4", "w7"), runs: int = 1) -> DataFrame:
     """Share of an all-CASE query's time that its encoders take."""
     out = []
     for name in names:
-        df, graph = pipeline(spark, sf_dir, name)
-        plan = S.fixed(C.Analytic(1e6).problem(graph), "case")
+        df, graph, rows = _loaded(spark, sf_dir, name)
+        plan = S.fixed(C.Analytic(rows).problem(graph), "case")
         out.append((name, "case", "share", M.case_share(df, graph, plan, runs), 0))
+        df.unpersist()
     return _rows(spark, out)
 
 
-def mapping_times(spark: SparkSession, sf_dir: str, name: str = "w1") -> DataFrame:
-    """Seconds of fitting, and of building every mapping table; and the tables' bytes."""
-    import time
+def mapping_times(spark: SparkSession, sf_dir: str, names=ALL) -> DataFrame:
+    """Seconds of fitting and of storing every mapping table; the tables' bytes; and seconds of building the greedy plan's products."""
+    import uuid
+
+    from ..storage import shared_folder
+
+    out = []
+    for name in names:
+        began = time.perf_counter()
+        df, graph = pipeline(spark, sf_dir, name)
+        fitted = time.perf_counter()
+        store = mapping.MappingStore(spark, f"{shared_folder(spark)}/mapping-times-{uuid.uuid4().hex}")
+        for e in graph.encoders:
+            store.element(e, always=True)
+        built = time.perf_counter()
+        plan = S.greedy(C.Analytic(1e8).problem(graph))
+        out += [(name, "fit", "seconds", fitted - began, 0), (name, "tables", "seconds", built - fitted, 0), (name, "tables", "bytes", float(sum(e.table_bytes() for e in graph.encoders)), 0)]
+        out.append((name, "products", "seconds", M.product_time(store, graph, plan), 0))
+    return _rows(spark, out)
+
 
-    from ..operators import mapping
-    from ..sources.tables import run_noop
+def parallelism(spark: SparkSession, sf_dir: str, names=("w1", "w4")) -> DataFrame:
+    """Tasks that ran, for the chosen plan and for an Arrow UDF."""
+    out = []
+    for name in names:
+        df, graph = pipeline(spark, sf_dir, name)
+        p = C.Analytic(1e8).problem(graph)
+        for strategy, frame in (("adaptive", to_dataframe(df, graph, S.adaptive(p))), ("arrow_udf", predict_arrow_udf(df, graph))):
+            out += [(name, strategy, k, float(v), 0) for k, v in M.tasks(frame).items()]
+    return _rows(spark, out)
 
-    began = time.perf_counter()
-    _, graph = pipeline(spark, sf_dir, name)
-    fitted = time.perf_counter()
-    for e in graph.encoders:
-        run_noop(mapping.element_layout(spark, e))
-    built = time.perf_counter()
-    size = float(sum(e.table_bytes() for e in graph.encoders))
-    return _rows(spark, [(name, "fit", "seconds", fitted - began, 0), (name, "tables", "seconds", built - fitted, 0), (name, "tables", "bytes", size, 0)])

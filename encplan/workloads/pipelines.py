@@ -7,13 +7,12 @@ aggregations, however many encoders it has; ``oracle`` says the same in DuckDB's
 from __future__ import annotations
 
 import re
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import encoders as E
-from ..operators import numeric as N
+from ..pipeline import FittedPipeline, Pipeline, Step
 from ..sources.tables import WIDE_SQL, cut, read, wide
 from ..spec import ModelSpec, PipelineGraph
 
@@ -45,6 +44,10 @@ def le(*keys):
 _W6_NUMERIC = ("l_quantity", "l_extendedprice", "l_discount", "l_tax", "o_totalprice", "c_acctbal", "s_acctbal", "p_retailprice", "unit_price", "revenue", "charge", "order_share", "ship_days")
 _SMALL = ("l_linestatus", "l_returnflag", "o_orderstatus", "o_orderpriority", "c_mktsegment", "c_region", "s_region", "p_type", "l_linenumber", "tax", "disc", "ship_year", "ship_quarter", "ship_month", "ship_dow", "order_year", "order_quarter", "order_month", "order_dow", "word1", "word2", "size10")
 
+ENTITIES = ("o_custkey", "l_partkey", "l_suppkey", "l_orderkey", "p_brand", "c_nation")
+ENTITY_STATS = tuple((f, m, k) for k in ENTITIES for m in ("l_quantity", "l_extendedprice", "l_discount", "l_tax") for f in ("avg", "min", "max"))
+LOGS = ("l_quantity", "l_extendedprice", "o_totalprice", "p_retailprice", "unit_price", "revenue", "charge", "order_share", "p_size", "l_linenumber")
+
 RULES = {
     "w0": Rule("w0", (("standard", ("value",)),), (("ordinal", "user_id"), ("frequency", "CAST(get_json_object(props, '$.k') AS BIGINT)"), ("frequency", "event_type"), ("one_hot", "CASE WHEN hour(ts) < 12 THEN 'am' ELSE 'pm' END")), model="logistic", keep=("event_id",)),
     "w1": Rule("w1", (("standard", ("l_quantity", "l_extendedprice", "l_discount", "l_tax", "p_retailprice")),), (*ohe("l_returnflag"), ("frequency", "p_brand"), ("frequency", "p_size"))),
@@ -59,8 +62,8 @@ RULES = {
 
 def _w8() -> Rule:
     """The widest: 95 numeric features (72 of them averages and extremes over entities), 53 one-hot and 14 label encoders."""
-    stats = tuple(f"{f}_{m}_{k}" for k in ("o_custkey", "l_partkey", "l_suppkey", "l_orderkey", "p_brand", "c_nation") for m in ("l_quantity", "l_extendedprice", "l_discount", "l_tax") for f in ("avg", "min", "max"))
-    logs = tuple(f"log_{c}" for c in ("l_quantity", "l_extendedprice", "o_totalprice", "p_retailprice", "unit_price", "revenue", "charge", "order_share", "p_size", "l_linenumber"))
+    stats = tuple(f"{f}_{m}_{k}" for f, m, k in ENTITY_STATS)
+    logs = tuple(f"log_{c}" for c in LOGS)
     numeric = _W6_NUMERIC + stats + logs
     crosses = [(a, b) for i, a in enumerate(_SMALL[:10]) for b in _SMALL[i + 1 : 10]][:31]
     keys = ohe(*_SMALL) + tuple(("one_hot", f"concat({a}, '/', {b})") for a, b in crosses)
@@ -80,40 +83,55 @@ def scoring_table(spark: SparkSession, sf_dir: str, rule: Rule) -> DataFrame:
     # a feature table of this width is materialised: each entity aggregate and each fitting pass would compute the wide join anew
     rows = cut(rows)
     fs = {"avg": F.avg, "min": F.min, "max": F.max}
-    for key in ("o_custkey", "l_partkey", "l_suppkey", "l_orderkey", "p_brand", "c_nation"):
+    for key in ENTITIES:
         # one aggregate per entity, joined back: a window over a hot entity would hold all its rows in one task
-        own = rows.groupBy(key).agg(*(fs[f](m).alias(f"{f}_{m}_{key}") for m in ("l_quantity", "l_extendedprice", "l_discount", "l_tax") for f in fs))
+        own = rows.groupBy(key).agg(*(fs[f](m).alias(f"{f}_{m}_{k}") for f, m, k in ENTITY_STATS if k == key))
         rows = rows.join(own, key)
     rows = cut(rows)
-    return rows.withColumns({f"log_{c}": F.log1p(F.col(c).cast("double")) for c in ("l_quantity", "l_extendedprice", "o_totalprice", "p_retailprice", "unit_price", "revenue", "charge", "order_share", "p_size", "l_linenumber")})
+    return rows.withColumns({f"log_{c}": F.log1p(F.col(c).cast("double")) for c in LOGS})
+
+
+#: Keys that new rows may bring new values of; all others have a domain that is fixed by the schema of the given tables.
+OPEN_KEYS = frozenset({"user_id", "o_custkey", "l_partkey", "l_suppkey", "l_orderkey", "order_date", "ship_date", "p_name"})
 
 
-def graph(df: DataFrame, rule: Rule, closed: bool = True) -> PipelineGraph:
-    operators, weights, place = [], [], 0
+def steps(rule: Rule, closed: bool | None = None) -> list[Step]:
+    """The rule as a pipeline's steps. closed: None as declared by ``OPEN_KEYS``, else the same for all encoders."""
+    out = []
     for kind, columns in rule.numeric:
-        prefix = f"n{len(operators)}_"
-        op = N.kbins(df, list(columns), prefix, 10) if kind == "kbins10" else {"standard": N.standard, "minmax": N.minmax}[kind](df, list(columns), prefix)
-        operators.append(op)
+        out.append(Step("kbins", columns, f"n{len(out)}_", n=10) if kind == "kbins10" else Step(kind, columns, f"n{len(out)}_"))
+    keys = [(kind, key) for kind, key in rule.encoders]
+    for i, (column, n) in enumerate(rule.bins):
+        out.append(Step("kbins", (column,), f"b{i}_", n=n))
+        keys.append(("one_hot", f"b{i}_"))
+    for i, (kind, key) in enumerate(keys):
+        out.append(Step(kind, (key,), f"e{i}", closed=key not in OPEN_KEYS if closed is None else closed))
+    return out
+
+
+def fitted(df: DataFrame, rule: Rule, closed: bool | None = None) -> FittedPipeline:
+    """The rule trained on a table, with its fixed weights by the place of each step's outputs."""
+    result = Pipeline(rule.name, steps(rule, closed), ModelSpec(rule.model), rule.keep).fit(df)
+    weights, place = [], 0
+    for op in result.graph.operators:
         for o in op.outputs:
             weights.append((o, weight(place, 0)))
             place += 1
-    keys = list(rule.encoders)
-    if rule.bins:
-        ends = df.agg(*(f(F.expr(c).cast("double")).alias(f"{n}{i}") for i, (c, _) in enumerate(rule.bins) for n, f in (("a", F.min), ("b", F.max)))).first()
-        for i, (c, n) in enumerate(rule.bins):
-            low, high = ends[f"a{i}"], ends[f"b{i}"]
-            keys.append(("one_hot", N.bin_expression(c, [low + (high - low) * j / n for j in range(n + 1)])))
-    specs = E.fit_many(df, [(f"e{i}", kind, key) for i, (kind, key) in enumerate(keys)])
-    for s in specs:
+    for s in result.graph.encoders:
         weights += [(o, weight(place, j + 1)) for j, o in enumerate(s.outputs)]
         place += 1
-    return PipelineGraph(rule.name, tuple(operators), tuple(specs), ModelSpec(rule.model, tuple(weights), 0.5), rule.keep)
+    result.graph = replace(result.graph, model=ModelSpec(rule.model, tuple(weights), 0.5))
+    return result
+
+
+def graph(df: DataFrame, rule: Rule, closed: bool | None = None) -> PipelineGraph:
+    return fitted(df, rule, closed).graph
 
 
-def pipeline(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, PipelineGraph]:
+def pipeline(spark: SparkSession, sf_dir: str, name: str, closed: bool | None = None) -> tuple[DataFrame, PipelineGraph]:
     rule = RULES[name]
     df = scoring_table(spark, sf_dir, rule)
-    return df, graph(df, rule)
+    return df, graph(df, rule, closed)
 
 
 def digest(scored: DataFrame, keep: tuple[str, ...]) -> DataFrame:
@@ -129,12 +147,20 @@ def oracle_scores(name: str) -> str:
     """DuckDB SQL of the scored rows (kept columns and prediction), from the rule alone."""
     rule = RULES[name]
     base = "SELECT * FROM events" if name == "w0" else WIDE_SQL
+    if name == "w8":
+        stats = ", ".join(f"{f}({m}) OVER (PARTITION BY {k}) AS {f}_{m}_{k}" for f, m, k in ENTITY_STATS)
+        base = f"SELECT *, {stats}, {', '.join(f'ln(1 + {c}::DOUBLE) AS log_{c}' for c in LOGS)} FROM ({WIDE_SQL})"
     ctes, terms, joins, place = [f"base AS ({base})"], ["0.5::DOUBLE"], [], 0
     w = lambda expr: f"((({expr}) % 19 - 9)::DOUBLE / 10)"
     for kind, columns in rule.numeric:
         for c in columns:
+            if kind == "kbins10":
+                terms.append(f"{w(place * 37)} * list_sum(list_transform(range(1, 10), lambda x: CASE WHEN t.{c}::DOUBLE >= s.a{place} + (s.b{place} - s.a{place}) * x / 10 THEN 1 ELSE 0 END))")
+                joins.append((f"min({c}::DOUBLE) AS a{place}", f"max({c}::DOUBLE) AS b{place}"))
+                place += 1
+                continue
             a, b = ("avg", "stddev_pop") if kind == "standard" else ("min", "max")
-            scale = f"s.b{place}" if kind == "standard" else f"(s.b{place} - s.a{place})"
+            scale = f"coalesce(nullif(s.b{place}, 0), 1)" if kind == "standard" else f"(s.b{place} - s.a{place})"
             terms.append(f"{w(place * 37)} * ((t.{c}::DOUBLE - s.a{place}) / {scale})")
             joins.append((f"{a}({c}::DOUBLE) AS a{place}", f"{b}({c}::DOUBLE) AS b{place}"))
             place += 1

@@ -33,10 +33,10 @@ def test_null_is_a_key_and_text_is_compared_exactly(rows):
 def test_every_encoder_has_finite_values(rows):
     for kind in E.VALUES:
         spec = E.fit(rows, "e", kind, "k", "y", quantiles=(0.25, 0.5))
-        assert spec.nuv == 7 and all(math.isfinite(x) for _, v, _ in spec.rows for x in v), kind
+        assert spec.nuv == (0 if kind == "hashing" else 7) and all(math.isfinite(x) for _, v, _ in spec.rows for x in v), kind
         assert len(spec.default) == spec.width
         one = E.fit(rows.where("k = 'a'"), "e", kind, "k", "y")
-        assert one.nuv == 1
+        assert one.nuv == (0 if kind == "hashing" else 1)
 
 
 def test_polynomial_contrasts_are_orthonormal(rows):
@@ -103,7 +103,7 @@ def test_worked_example_of_a_composite(spark):
 
 def test_composite_loses_neighbours_of_unseen_keys_and_the_gate_refuses(spark):
     a = EncoderSpec("e0", "frequency", "k", ("e0_v1",), (("x", (5.0,), 5),), (0.0,), closed=False)
-    b = EncoderSpec("e1", "frequency", "m", ("e1_v1",), (("y", (7.0,), 7),), (0.0,))
+    b = EncoderSpec("e1", "frequency", "m", ("e1_v1",), (("y", (7.0,), 7),), (0.0,), closed=True)
     df = spark.createDataFrame([(1, "new", "y")], "id int, k string, m string")
     g = graph_of([a, b])
     assert scored(df, g, [(["e0"], "separate"), (["e1"], "separate")])[1] == 14.25
@@ -143,9 +143,9 @@ def test_power_transform_grid_and_kmeans(spark):
     raw, shaped = df.select(F.skewness("x"), F.skewness(F.expr(op.expressions[0]))).first()
     assert abs(shaped) < 0.5 < abs(raw)
     two = spark.createDataFrame([(float(v),) for v in [*rng.normal(0, 0.1, 50), *rng.normal(10, 0.1, 50)]], "x double")
-    edges = N.bin_edges(two, "x", 2, "kmeans")
+    (edges,) = N.bin_edges(two, ["x"], 2, "kmeans")
     assert 4 < edges[1] < 6
-    assert N.bin_edges(two, "x", 2, "quantile")[1] == pytest.approx(two.agg(F.percentile("x", 0.5)).first()[0])
+    assert N.bin_edges(two, ["x"], 2, "quantile")[0][1] == pytest.approx(two.agg(F.percentile("x", 0.5)).first()[0])
 
 
 def test_fitted_models_are_expressions(spark, rows):

@@ -61,7 +61,7 @@ def test_measures(spark, sf):
     case, dp = S.fixed(p, "case"), S.by_group(p)
     a, b = to_dataframe(df, graph, case), to_dataframe(df, graph, dp)
     assert M.equivalent(a, b) and not M.equivalent(a, a.limit(10))
-    assert len(M.exec_time(a, 1)) == 1 and 0 <= M.case_share(df, graph, case, 1) <= 1 and M.tasks(a) >= 1
+    assert len(M.exec_time(a, 1)) == 1 and 0 <= M.case_share(df, graph, case, 1) <= 1 and M.tasks(a)["tasks"] >= 1
     times = M.end_to_end(spark, df, graph, S.greedy, p)
     assert times["end_to_end"] >= times["execute"]
     assert M.gap(S.greedy(p), dp) >= 1 and M.break_even(10, 2) == 5 and M.break_even(1, 0) == float("inf") and M.throughput(10, 2) == 5
