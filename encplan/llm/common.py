@@ -29,17 +29,37 @@ def shared_dir(spark: SparkSession) -> str:
     return where
 
 
-def stage(df: DataFrame, name: str, codec: str = "zstd") -> DataFrame:
+STAGED: list[str] = []  # tables this process has written and not dropped
+
+
+def stage(df: DataFrame, name: str, codec: str = "zstd", level: int | None = None) -> DataFrame:
     """Write to a table in shared storage and read it again: cuts the lineage, survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/stage-{name}-{uuid.uuid4().hex}"
-    df.write.option("compression", codec).parquet(path)
+    writer = df.write.option("compression", codec)
+    if level is not None:
+        writer = writer.option("parquet.compression.codec.zstd.level", str(level))
+    writer.parquet(path)
+    STAGED.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def drop_staged(spark: SparkSession, paths: list[str]) -> None:
+    """Delete staged tables that nothing will read again."""
+    for path in paths:
+        place = spark._jvm.org.apache.hadoop.fs.Path(path)
+        place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)
+        if path in STAGED:
+            STAGED.remove(path)
+
+
 def input_bytes(df: DataFrame) -> int:
-    """Catalyst's size estimate of a plan (file sizes for a scan); no job is run."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    """Catalyst's size estimate of a plan (file sizes for a scan); no job is run. Joins multiply the estimates of their sides, so it counts
+    for no more than twice what the plan's tables hold."""
+    plan = df._jdf.queryExecution().optimizedPlan()
+    leaves = plan.collectLeaves()
+    held = sum(int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size()))
+    return min(int(str(plan.stats().sizeInBytes())), 2 * held)
 
 
 def shuffle_width(df: DataFrame, bytes_each: int) -> int:

@@ -286,5 +286,5 @@ def resampled_pcm(media: DataFrame, up: int = 2, down: int = 1) -> DataFrame:
 
 def digest(docs: DataFrame, up: int = 1, down: int = 2, **columns: str) -> DataFrame:
     """Store every text, read the stored files back, describe them, store them again as resampled PCM, and read that back too."""
-    seen = stage(store(docs, **columns), "media").select("doc_id", "n_bytes", "media").mapInArrow(_look(up, down), _ddl(_SEEN))
-    return stage(seen, "pcm").mapInArrow(_listen, _ddl(_DONE))
+    seen = stage(store(docs, **columns), "media", level=9).select("doc_id", "n_bytes", "media").mapInArrow(_look(up, down), _ddl(_SEEN))
+    return stage(seen, "pcm", level=9).mapInArrow(_listen, _ddl(_DONE))
