@@ -15,6 +15,8 @@ component of its fingerprint but never names it; empty input gives an empty resu
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -450,6 +452,13 @@ def _verify(least: float):
 NODE = 2048
 
 
+def bands_for(n: int) -> tuple[int, int]:
+    """(bands, bits) for n different fingerprints: bits so that a node of unrelated ones has some 256 members, and as many bands as lose one pair in ten
+    thousand at a similarity of 0.8, where about 15 % of the bits differ (64 bands of 12 bits up to a million fingerprints, 450 of 24 at four billion)."""
+    bits = max(BAND_BITS, math.ceil(math.log2(max(n, 1) / 256)))
+    return max(BANDS, math.ceil(math.log(1e-4) / math.log1p(-(0.85**bits)))), bits
+
+
 def split_crowded(keyed: DataFrame, node: int = NODE) -> DataFrame:
     """Rows of nodes with more than ``node`` members, dealt to cells of member pairs: with g = members / node parts, a row goes to the g
     cells (i, j), i <= j, of its part, so every two members still meet in a cell and no cell holds more than about two parts.
@@ -486,12 +495,13 @@ def near_copy_groups(docs: DataFrame, size: int = 5, least: float = 0.8, slack:
     own = stage(rows.mapInArrow(_wide(FIRST_WORDS, size, least), wide), "wide")
     codes = stage(own.groupBy("n", "code").agg(F.min("doc_id").alias("rep"), F.min("prefix").alias("prefix")), "wide-codes")
     width = shuffle_width(rows, 8 << 20)
-    keyed = codes.select("rep", "n", "code", "prefix").mapInArrow(_bands(BANDS, BAND_BITS), "key bigint, rep bigint, n bigint, code binary")
+    bands, bits = bands_for(codes.count())
+    keyed = codes.select("rep", "n", "code", "prefix").mapInArrow(_bands(bands, bits), "key bigint, rep bigint, n bigint, code binary")
     keyed = split_crowded(keyed, node).repartition(width, "key")
     mates = stage(keyed.mapInArrow(_with_mates(least, slack), "key bigint, rep bigint"), "mates")
     chosen = semi_by_id(rows, mates.select(F.col("rep").alias("doc_id")).distinct(), "doc_id")
     second = chosen.mapInArrow(_wide(SECOND_WORDS, size, least), wide).withColumnRenamed("doc_id", "rep")
-    found = mates.join(second, "rep").select("key", "rep", "n", "code").repartition(width, "key").mapInArrow(_near(least, BANDS, BAND_BITS), "u bigint, v bigint, sure boolean, n bigint, code binary")
+    found = mates.join(second, "rep").select("key", "rep", "n", "code").repartition(width, "key").mapInArrow(_near(least, bands, bits), "u bigint, v bigint, sure boolean, n bigint, code binary")
     found = stage(found, "found")
     doubtful = found.where("NOT sure").select(F.col("u").alias("key"), F.col("v").alias("rep"), "n", "code")
     links = found.where("sure").select("u", "v").unionAll(verified(doubtful, rows, size, least, width))
