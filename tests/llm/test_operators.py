@@ -656,8 +656,7 @@ def test_decontamination_of_single_edited_and_partial_copies(spark):
         docs.append((i, " ".join(words)))
         code = {w: n for n, w in enumerate(dict.fromkeys([*words, *item]))}
         score = decontaminate.align(*(np.array([code[w] for w in x], dtype=np.uint64) for x in (item, words)))[0] / len(item)
-        grams = lambda x: {tuple(x[k : k + 3]) for k in range(len(x) - 2)}
-        if score >= 0.4 and grams(item) & grams(words):
+        if score >= 0.4:
             want[i] = score
     assert len(want) > 75
     frame = spark.createDataFrame(docs, "doc_id long, text string")
@@ -666,6 +665,101 @@ def test_decontamination_of_single_edited_and_partial_copies(spark):
     assert {(r.doc_id, r.item_id): r.score for r in got} == {(i, i): s for i, s in want.items()}
 
 
+def test_every_alignment_over_the_threshold_is_found(spark):
+    """All documents with all items by a plain program: no pair that reaches the threshold is missed, none is added, at any threshold."""
+    rng = random.Random(21)
+    some = lambda n: [f"w{min(rng.randrange(60), rng.randrange(60))}" for _ in range(n)]
+    items = [(i, some(rng.choice((3, 5, 8, 20, 33)))) for i in range(25)]
+    docs = []
+    for d in range(90):
+        words = some(rng.randint(0, 60))
+        if d % 2:
+            passage = list(rng.choice(items)[1])
+            for _ in range(rng.randrange(1 + len(passage))):
+                k = rng.randrange(len(passage))
+                passage[k : k + 1] = rng.choice(([], ["new"], [passage[k], "put"], [passage[k]]))
+                passage = passage or ["new"]
+            words[len(words) // 2 : len(words) // 2] = passage
+        docs.append((d, words))
+    frame = spark.createDataFrame([(d, " ".join(w)) for d, w in docs], "doc_id long, text string")
+    bench = spark.createDataFrame([(i, " ".join(w)) for i, w in items], "item_id long, text string")
+    code = {f"w{i}": i for i in range(60)} | {"new": 90, "put": 91}
+    scores = {(d, i): decontaminate.align(np.array([code[x] for x in w]), np.array([code[x] for x in t]))[0] / len(w) for d, t in docs for i, w in items if t}
+    for threshold in (0.4, 0.75, 1.0):
+        got = {(r.doc_id, r.item_id): r.score for r in decontaminate.matches(frame, bench, threshold).collect()}
+        assert got == {k: s for k, s in scores.items() if s >= threshold} and got
+
+
+def test_given_benchmark_against_all_pairs(spark):
+    """The smallest tables: 200 documents with 40 items, all pairs aligned."""
+    from encplan.llm.common import table
+
+    docs, bench = (table(spark, "/root/testdata/sf0.001", n) for n in ("documents", "benchmark"))
+    names: dict[bytes, int] = {}
+    split = lambda t: np.array([names.setdefault(w, len(names)) for w in decontaminate.folded((t or "").encode()).split()], dtype=np.int64)
+    texts, items = [(r.doc_id, split(r.text)) for r in docs.collect()], [(r.item_id, split(r.text)) for r in bench.collect()]
+    want = set()
+    for d, t in texts:
+        for i, w in items:
+            if len(np.intersect1d(t, w)) >= 0.4 * len(np.unique(w)) * 0.5 and len(t) and decontaminate._best(w, t, 1, -1, -1)[0] >= 0.4 * len(w):
+                want.add((d, i))
+    assert {(r.doc_id, r.item_id) for r in decontaminate.matches(docs, bench).collect()} == want and want
+
+
+def test_bands_grow_with_the_corpus():
+    assert simhash.bands_for(0) == simhash.bands_for(10**6) == (64, 12)
+    for n in (10**7, 10**9, 10**11):
+        bands, bits = simhash.bands_for(n)
+        assert n / 2**bits <= 256 and (1 - 0.85**bits) ** bands <= 1e-4
+
+
+def test_recall_of_inexact_near_copies(spark):
+    """Copies with edits all over, of 20 to 900 words: of the pairs that are 0.8 alike by their true shingle sets, and no exact copies, 0.9 must share a group."""
+    rng = random.Random(31)
+    rows, sets = [], []
+    for _ in range(60):
+        words = [f"r{rng.randrange(10**6)}" for _ in range(rng.choice((20, 60, 150, 400, 900)))]
+        for _ in range(4):
+            copy = list(words)
+            for k in rng.sample(range(len(copy)), max(1, int(len(copy) * rng.choice((0.004, 0.008, 0.012, 0.018))))):
+                copy[k] = f"s{rng.randrange(10**6)}"
+            rows.append((len(rows), " ".join(copy)))
+            sets.append({tuple(copy[k : k + 5]) for k in range(len(copy) - 4)})
+    got = {r.doc_id: r.component_id for r in simhash.near_copy_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    pairs = [(i, j) for g in range(0, len(rows), 4) for i in range(g, g + 4) for j in range(i + 1, g + 4) if sets[i] != sets[j] and len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])]
+    found = sum(got[i] == got[j] for i, j in pairs)
+    print(f"near copies: {found} of {len(pairs)} inexact pairs found")
+    assert len(pairs) > 80 and found >= 0.9 * len(pairs)
+    assert all(len({i // 4 for i in got if got[i] == c}) == 1 for c in set(got.values()))
+
+
+def test_clashing_columns(spark):
+    """Extra columns named like the operators' own, for every operator and every stage that keeps columns."""
+    rows = [(i, f"text of number {i}\nwith lines {i % 3}", f"s{i % 3}", "en") for i in range(30)] + [(None, None, None, None), (3, "", "s1", "en")]
+    own = ("part", "data", "media", "n_bytes", "feature", "wave", "score", "label", "n_lines", "path", "license", "directory", "code", "rep", "component_id", "block", "payload", "size", "hash", "target", "_h", "_z", "mark", "item", "bucket")
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, lang string").selectExpr("*", *(f"'x' AS {c}" for c in own))
+    P = pytest.importorskip("encplan._tokenizer_assets")
+    labels = spark.createDataFrame([(i, i % 2, "y") for i in range(30)], "doc_id long, quality int, text string")
+    model = quality_crf.fit(docs, labels)
+    bench = spark.createDataFrame([(1, "some words that no document has", "z")], "item_id long, text string, doc_id string")
+    for frame in (
+        tokens.read_shards(tokens.write_shards(docs, P.path("byte_bpe_50k.json"))),
+        media.digest(docs),
+        quality_crf.score(docs, model),
+        licenses.scan(docs),
+        simhash.near_components(docs),
+        simhash.near_copy_groups(docs.where("doc_id IS NOT NULL")),
+        substring_dedup.dedup_words(docs),
+        suffix_dedup.dedup_bytes(docs),
+        mixing.mix(docs),
+    ):
+        assert frame.count() in (31, 32)
+    assert warc.round_trip(docs.selectExpr("doc_id AS page_id", "source AS url", "text AS html", "data", "part", "payload")).count() == 32
+    assert decontaminate.matches(docs, bench).count() == 0
+    for kept in (quality_crf.keep_good(docs, model), simhash.keep_one(docs), decontaminate.drop_contaminated(docs, bench), mixing.take(docs.drop("size", "hash", "target"))):
+        assert kept.columns[:4] == docs.columns[:4] and kept.count() > 0
+
+
 def test_mixing(spark):
     rng = random.Random(9)
     rows = [(i, "w " * rng.randint(0, 40), "abcde"[min(4, int(rng.expovariate(1)))] if i % 50 else None) for i in range(3000)] + [(9000, None, "empty"), (None, "a b c", "a"), (5, "x y", "a")]
