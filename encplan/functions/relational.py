@@ -11,6 +11,9 @@ from ..plans.problem import TranslationPlan
 from ..spec import PipelineGraph
 
 
+MAX_BINS = 10_000  # rows of a table that every row looks through
+
+
 def multi_feature_counts(df: DataFrame, columns: list[str]) -> DataFrame:
     """(feature, key, n) of several columns in one pass over df."""
     pairs = ", ".join(f"'{c}', CAST({c} AS STRING)" for c in columns)
@@ -33,16 +36,21 @@ def running(df: DataFrame, partition: list[str], order: list[str], column: str)
 
 
 def range_join(df: DataFrame, value: str, bins: DataFrame, low: str = "low", high: str = "high") -> DataFrame:
-    """value in [low, high): a small bin table is broadcast, each row looks into it."""
+    """value in [low, high): each row looks into the bin table, which is sent everywhere and refused if it is too large for that."""
+    n = bins.limit(MAX_BINS + 1).count()
+    if n > MAX_BINS:
+        raise ValueError(f"more than {MAX_BINS} bins: give them a key to join on")
     return df.join(F.broadcast(bins), (F.col(value) >= F.col(low)) & (F.col(value) < F.col(high)), "left")
 
 
 def asof_join(left: DataFrame, right: DataFrame, time: str, value: str, by: str | None = None) -> DataFrame:
     """Each left row with the newest ``value`` of right at or before its time: one union, one window, no range join.
 
-    Without ``by`` all versions are in one order: then right must be small (mapping versions), and is collected into an array that is broadcast.
+    Without ``by`` all versions are in one order: then right must be small (mapping versions; checked), and is collected into an array that is broadcast.
     """
     if by is None:
+        if right.limit(MAX_BINS + 1).count() > MAX_BINS:
+            raise ValueError(f"more than {MAX_BINS} versions in one order: give a column to join by")
         versions = right.agg(F.sort_array(F.collect_list(F.struct(F.col(time).alias("t"), F.col(value).alias("v"))), asc=False).alias("_all"))
         found = F.filter("_all", lambda x: x["t"] <= F.col(time))
         return left.crossJoin(F.broadcast(versions)).withColumn(value, F.try_element_at(F.transform(found, lambda x: x["v"]), F.lit(1))).drop("_all")

@@ -347,10 +347,18 @@ def leave_one_out_training(df: DataFrame, key: str, y: str) -> DataFrame:
 
 
 def catboost_training(df: DataFrame, key: str, y: str, order: list[str], a: float = 1.0) -> DataFrame:
-    """Adds cb: smoothed mean of the target over earlier rows of the key."""
-    from pyspark.sql import Window
+    """Adds cb: smoothed mean of the target over earlier rows of the key.
 
-    before = Window.partitionBy(F.expr(key)).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
-    mean = df.agg(F.avg(F.expr(y)).alias("_m"))
-    s, n = F.coalesce(F.sum(F.expr(y)).over(before), F.lit(0)), F.count(F.lit(1)).over(before)
-    return df.crossJoin(F.broadcast(mean)).withColumn("cb", (s + a * F.col("_m")) / (n + a)).drop("_m")
+    Rows are sorted by (key, order) into range partitions, so a frequent key spreads over several: a row adds what its partition has before it
+    to what the key has in the partitions before.
+    """
+    placed = df.withColumns({"_k": F.expr(key), "_y": F.expr(y).cast("double")}).repartitionByRange(F.col("_k"), *order).withColumn("_p", F.spark_partition_id())
+    placed = cut(placed)
+    totals = placed.groupBy(F.col("_k").alias("_g"), F.col("_p").alias("_q")).agg(F.sum("_y").alias("_s"), F.count("*").alias("_n"))
+    earlier = W.partitionBy("_g").orderBy("_q").rowsBetween(W.unboundedPreceding, -1)  # at most one row a partition
+    totals = totals.select("_g", "_q", F.coalesce(F.sum("_s").over(earlier), F.lit(0.0)).alias("_s"), F.coalesce(F.sum("_n").over(earlier), F.lit(0)).alias("_n"))
+    mean = placed.agg(F.avg("_y").alias("_m"))
+    inside = W.partitionBy("_k", "_p").orderBy(*order).rowsBetween(W.unboundedPreceding, -1)
+    own = placed.withColumns({"_a": F.coalesce(F.sum("_y").over(inside), F.lit(0.0)), "_b": F.count(F.lit(1)).over(inside)})
+    joined = own.join(totals, F.col("_k").eqNullSafe(F.col("_g")) & (F.col("_p") == F.col("_q"))).crossJoin(F.broadcast(mean))
+    return joined.select(*(F.col(f"`{c}`") for c in df.columns), ((F.col("_s") + F.col("_a") + a * F.col("_m")) / (F.col("_n") + F.col("_b") + a)).alias("cb"))
