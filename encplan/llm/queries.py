@@ -71,6 +71,27 @@ def op10_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {f.__name__: f for f in (op1_word_windows, op2_token_shards, op3_telephony_media, op4_warc_members, op5_line_crf, op6_license_scan, op7_byte_windows, op8_simhash_components, op9_benchmark_leaks, op10_source_mix)}
 
 SQL: dict[str, str] = {
+    "op1_word_windows": """
+        WITH d AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
+        x AS (SELECT doc_id, unnest(w) AS word, generate_subscripts(w, 1) AS p FROM d),
+        k AS (SELECT *, string_agg(word, ' ') OVER f AS words, count(*) OVER f AS n FROM x WINDOW f AS (PARTITION BY doc_id ORDER BY p ROWS BETWEEN CURRENT ROW AND 12 FOLLOWING)),
+        m AS (SELECT words, min(doc_id) AS least FROM k WHERE n = 13 GROUP BY words),
+        c AS (SELECT k.doc_id, p, word, n = 13 AND least < k.doc_id AS copy FROM k JOIN m USING (words) UNION ALL SELECT doc_id, p, word, false FROM k WHERE words NOT IN (SELECT words FROM m)),
+        g AS (SELECT *, bool_or(copy) OVER (PARTITION BY doc_id ORDER BY p ROWS BETWEEN 12 PRECEDING AND CURRENT ROW) AS gone FROM c),
+        r AS (SELECT doc_id, count(*) FILTER (gone) AS n_removed, string_agg(word, ' ' ORDER BY p) FILTER (NOT gone) AS kept FROM g GROUP BY doc_id)
+        SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_removed, 0) AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256 FROM d LEFT JOIN r USING (doc_id)""",
+    "op7_byte_windows": """
+        WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h, CAST(octet_length(encode(coalesce(text, ''))) AS BIGINT) AS n FROM documents),
+        x AS (SELECT doc_id, n, h, unnest(range(0, n, 512)) AS a FROM d),
+        y AS (SELECT doc_id, n, a, substr(h, 2 * a + 1, 1122) AS part FROM x),
+        z AS (SELECT *, unnest(range(0, least(512, n - a))) AS q FROM y),
+        k AS (SELECT doc_id, a + q AS p, substr(part, 2 * q + 1, 2) AS byte, CASE WHEN a + q + 50 <= n THEN substr(part, 2 * q + 1, 100) END AS bytes FROM z),
+        m AS (SELECT bytes, min(doc_id) AS least FROM k WHERE bytes IS NOT NULL GROUP BY bytes HAVING min(doc_id) < max(doc_id)),
+        c AS (SELECT k.doc_id, p, byte, coalesce(least < k.doc_id, false) AS copy FROM k LEFT JOIN m USING (bytes)),
+        g AS (SELECT *, bool_or(copy) OVER (PARTITION BY doc_id ORDER BY p ROWS BETWEEN 49 PRECEDING AND CURRENT ROW) AS gone FROM c),
+        s AS (SELECT *, gone AND NOT coalesce(lag(gone) OVER (PARTITION BY doc_id ORDER BY p), false) AS begins FROM g),
+        r AS (SELECT doc_id, count(*) FILTER (gone) AS n_removed, count(*) FILTER (begins) AS n_spans, string_agg(byte, '' ORDER BY p) FILTER (NOT gone) AS kept FROM s GROUP BY doc_id)
+        SELECT d.doc_id, n AS n_bytes, coalesce(n_removed, 0) AS n_removed, coalesce(n_spans, 0) AS n_spans, sha256(unhex(coalesce(kept, ''))) AS kept_sha256 FROM d LEFT JOIN r USING (doc_id)""",
     "op4_warc_members": """
         WITH p AS (SELECT page_id, coalesce(html, '') AS body FROM pages),
         d AS (SELECT page_id, CAST(octet_length(encode(body)) AS BIGINT) AS payload_bytes, sha256(body) AS payload_digest FROM p),

@@ -48,7 +48,7 @@ def _zstd():
     return zstandard
 
 
-def pack(*arrays: np.ndarray) -> bytes:
+def pack(*arrays: np.ndarray, level: int = 1) -> bytes:
     """Arrays as one compressed value; bytes of equal weight stand together, sorted integers are stored as differences."""
     out = [struct.pack("<B", len(arrays))]
     for a in arrays:
@@ -59,7 +59,7 @@ def pack(*arrays: np.ndarray) -> bytes:
             a = np.concatenate([a[:1], np.diff(a)]).astype(a.dtype)
         body = a.view(np.uint8).reshape(-1, a.dtype.itemsize).T.tobytes() if len(a) else b""
         out.append(code + struct.pack("<BQ", rising, len(a)) + body)
-    return _zstd().ZstdCompressor(level=1).compress(b"".join(out))
+    return _zstd().ZstdCompressor(level=level).compress(b"".join(out))
 
 
 def unpack(data: bytes) -> list[np.ndarray]:
@@ -233,7 +233,7 @@ def _survey(unit, k: int, parts: int):
             block = Block(payloads, unit, k)
             for p, a, b in stretches(part_of(block.gram, parts)):
                 meta = np.minimum(block.kinds[a:b], 127).astype(np.uint8) | block.plural[a:b].astype(np.uint8) << 7
-                data = pack((block.gram[a:b] >> U64(32)).astype(np.uint16), block.gram[a:b].astype(np.uint32), block.sign[a:b], meta)
+                data = pack((block.gram[a:b] >> U64(32)).astype(np.uint16), block.gram[a:b].astype(np.uint32), block.sign[a:b].astype(np.uint8), meta)
                 yield from put((int(keys[p]), number, ITEMS, p, data), len(data) + 48)
         yield from put(None)
         give_back()
@@ -337,13 +337,13 @@ def _expand(unit, k: int, parts: int):
             to = part_of(key48, parts)
             wide = (how & BY_GROUP) > 0
             slot = (key48 % U64(SLICES)).astype(np.uint8)
-            order = np.lexsort((first, slot, to, wide))
+            order = np.lexsort((first, to, wide))
             first, size, to, wide, slot = first[order], size[order], to[order], wide[order], slot[order]
             for target, a, b in stretches(to * 2 + wide):
                 target >>= 1
                 kind, spot = (SPREAD_ITEMS, (target * SPREAD + number % SPREAD) * 0x9E3779B1 % parts) if wide[a] else (ITEMS, target)
                 doc = np.searchsorted(tokens.first, first[a:b], side="right") - 1
-                rows.append((int(keys[spot]), number, kind, target, pack(block.ids[doc], doc, first[a:b] - tokens.first[doc], size[a:b], slot[a:b], unit.content(tokens, first[a:b], size[a:b]))))
+                rows.append((int(keys[spot]), number, kind, target, pack(block.ids[doc], doc, first[a:b] - tokens.first[doc], size[a:b].astype(np.uint32), slot[a:b], unit.content(tokens, first[a:b], size[a:b]), level=3)))
         del block
         give_back()
         return pa.Table.from_arrays([pa.array([r[i] for r in rows], type=f.type) for i, f in enumerate(_SENT_PA)], schema=_SENT_PA)
@@ -364,6 +364,7 @@ def _resolve(unit, parts: int, last: bool):
                 continue
             work = [unpack(payload) for _, payload in rows]
             ids, doc, start, n, slot = (np.concatenate([w[i] for w in work]) for i in range(5))
+            n = n.astype(np.int64)
             number = np.repeat(np.arange(len(work)), [len(w[0]) for w in work])
             tokens = unit.received([w[5] for w in work], n)
             del work
@@ -439,7 +440,7 @@ def remove_repeats(docs: DataFrame, unit, k: int, id_col: str = "doc_id", text_c
         raise ValueError("k must be between 1 and the width")
     rows = pick(docs, doc_id=id_col, text=text_col).withColumn("text", F.col("text").cast("binary"))
     size = block_bytes or block_size(input_bytes(rows))
-    blocks = parts = shuffle_width(rows, size)
+    blocks, parts = shuffle_width(rows, size), shuffle_width(rows, 2 * size)
     dealt = rows.mapInArrow(_deal(blocks), _BLOCK).repartition(blocks, "block")
     grams = dealt.mapInArrow(_survey(unit, k, parts), _SENT).repartition(parts, "spot")
     codes = grams.mapInArrow(lambda it: _prune(it, hot, wide), _BACK).repartition(blocks, "block")
