@@ -2,7 +2,7 @@
 
 Each pipeline's scoring table is read, joined, dealt to all cores and cached once outside the timings, so that a time is a query's own: T is scanned from
 memory, encoded and scored into the noop sink.  Times are the median of two runs after one to warm up; a run is cancelled after LIMIT_S seconds, and
-then its time is a lower bound (its name is in ``over``).
+then its time is a lower bound (its name is in ``over``); ``refused``: CASEs of more branches than the library writes.
 """
 
 from __future__ import annotations
@@ -19,7 +19,7 @@ from pyspark.sql import SparkSession
 
 from encplan.baselines.inference import predict_arrow_udf, predict_external, predict_row_udf
 from encplan.measures.metrics import exec_time, over
-from encplan.operators.translate import to_dataframe
+from encplan.operators.translate import CASE_LIMIT, to_dataframe, written_branches
 from encplan.plans import cost as C
 from encplan.plans import select as S
 from encplan.session import tune
@@ -47,6 +47,7 @@ def main() -> None:
     times: dict[str, float] = {}
     ratios: dict[str, float] = {}
     late: list[str] = []
+    refused: list[str] = []
 
     def run(name: str, frame, runs: int = 2) -> float:
         seconds = statistics.median(exec_time(frame, runs, LIMIT_S))
@@ -82,7 +83,9 @@ def main() -> None:
         for strategy, plan in plans.items():
             # a plan of the same groups was timed already
             same = next((k for k in plans if f"{k}_{name}" in times and sorted((g.members, g.approach) for g in plans[k].groups) == sorted((g.members, g.approach) for g in plan.groups)), None)
-            if same:
+            if written_branches(e for e in graph.encoders if any(g.approach == "case" and e.name in g.members for g in plan.groups)) > CASE_LIMIT:
+                refused.append(f"{strategy}_{name}")
+            elif same:
                 times[f"{strategy}_{name}"] = times[f"{same}_{name}"]
             else:
                 run(f"{strategy}_{name}", to_dataframe(df, graph, plan))
@@ -90,8 +93,9 @@ def main() -> None:
             folded = graph.folded()
             run(f"folded_{name}", to_dataframe(df, folded, S.adaptive(calibrated.at(rows).problem(folded))))
         ours = times[f"adaptive_{name}"]
-        ratios[f"best_fixed_over_adaptive_{name}"] = min(times[f"case_{name}"], times[f"separate_{name}"]) / ours
-        ratios[f"case_over_separate_{name}"] = times[f"case_{name}"] / times[f"separate_{name}"]
+        ratios[f"best_fixed_over_adaptive_{name}"] = min(times.get(f"case_{name}", LIMIT_S), times[f"separate_{name}"]) / ours
+        if f"case_{name}" in times:
+            ratios[f"case_over_separate_{name}"] = times[f"case_{name}"] / times[f"separate_{name}"]
         if f"dp_{name}" in times:
             ratios[f"separate_over_dp_{name}"] = times[f"separate_{name}"] / times[f"dp_{name}"]
         if name in ("w0", "w1", "w4"):
@@ -103,7 +107,7 @@ def main() -> None:
         ratios[f"rows_per_second_{name}"] = rows / ours
         df.unpersist()
     total = sum(v for k, v in times.items() if k.startswith("adaptive_"))
-    print(json.dumps({"metric": "scoring_adaptive_total", "value": round(total, 4), "unit": "sec", "queries": {k: round(v, 4) for k, v in times.items()}, "ratios": {k: round(v, 3) for k, v in ratios.items()}, "over": late, "sf": sf}))
+    print(json.dumps({"metric": "scoring_adaptive_total", "value": round(total, 4), "unit": "sec", "queries": {k: round(v, 4) for k, v in times.items()}, "ratios": {k: round(v, 3) for k, v in ratios.items()}, "over": late, "refused": refused, "sf": sf}))
     spark.stop()
 
 

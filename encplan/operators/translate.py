@@ -17,6 +17,7 @@ from ..spec import EncoderSpec, PipelineGraph, number, text_literal
 from . import mapping
 from .models import prediction_sql
 
+CASE_LIMIT = 40_000  # branches of one query: with more, parsing and compiling it takes longer than most runs
 CODE_BUDGET = 60  # joins * 4 + looked-up columns that share one generated method
 ALGORITHMS = ("broadcast", "shuffle_hash", "merge", "nested_loop")
 
@@ -52,6 +53,19 @@ def case_sql(spec: EncoderSpec) -> list[str]:
     return out
 
 
+def written_branches(specs) -> int:
+    """WHENs (or entries of a literal map) that a query would have, over all output columns."""
+    return sum(1 for s in specs for _, v, _ in s.rows for j, x in enumerate(v) if s.default[j] is None or x != s.default[j])
+
+
+def check_branches(graph: PipelineGraph, plan: TranslationPlan) -> None:
+    """Refuses a plan whose CASEs and map literals would make a text that no engine should be given, before it is written."""
+    written = {m for g in plan.groups if g.approach in ("case", "map") for m in g.members}
+    n = written_branches(e for e in graph.encoders if e.name in written)
+    if n > CASE_LIMIT:
+        raise ValueError(f"{n} CASE branches are over the limit of {CASE_LIMIT}: join these encoders")
+
+
 def literal_map_sql(spec: EncoderSpec) -> list[str]:
     """element_at over a map literal: the nearest built-in to a compiled look-up function."""
     out = []
@@ -93,6 +107,7 @@ def fragment(spark: SparkSession, specs: list[EncoderSpec], approach: str, alias
 
 
 def fragments(spark: SparkSession, graph: PipelineGraph, plan: TranslationPlan, store: mapping.MappingStore | None = None) -> list[Fragment]:
+    check_branches(graph, plan)
     by_name = {e.name: e for e in graph.encoders}
     return [fragment(spark, [by_name[n] for n in g.members], g.approach, f"g{i}", store) for i, g in enumerate(plan.groups)]
 

@@ -16,7 +16,7 @@ from ..baselines.inference import predict_arrow_udf, predict_external, predict_r
 from ..measures import metrics as M
 from ..operators import encoders as E
 from ..operators import mapping
-from ..operators.translate import to_dataframe, to_sql
+from ..operators.translate import CASE_LIMIT, to_dataframe, to_sql, written_branches
 from ..plans import cost as C
 from ..plans import select as S
 from ..plans.problem import Group, TranslationPlan
@@ -25,13 +25,19 @@ from ..spec import ModelSpec, PipelineGraph
 from .pipelines import pipeline
 
 ALL = ("w1", "w2", "w3", "w4", "w5", "w6", "w7", "w8")
-LIMIT_S = 60.0
+LIMIT_S = 20.0
 
 
 def _rows(spark: SparkSession, rows: list[tuple]) -> DataFrame:
     return spark.createDataFrame(rows, M.SCHEMA)
 
 
+def _written(graph: PipelineGraph, plan: TranslationPlan) -> float:
+    """CASE branches (or literal entries) of a plan; over ``CASE_LIMIT`` the library refuses to write the query."""
+    members = {m for g in plan.groups if g.approach in ("case", "map") for m in g.members}
+    return float(written_branches(e for e in graph.encoders if e.name in members))
+
+
 def _timing(name: str, strategy: str, frame: DataFrame, runs: int, limit_s: float | None, measure: str = "execute") -> list[tuple]:
     out = []
     for run, s in enumerate(M.exec_time(frame, runs, limit_s)):
@@ -82,6 +88,9 @@ def translations(spark: SparkSession, sf_dir: str, names=ALL, times: int = 1, ru
         else:  # refused before anything is built
             out.append((name, "composite", "refused_rows", float(mapping.product_rows([e for i, e in enumerate(graph.encoders) if not p.open >> i & 1])), 0))
         for strategy, plan in plans:
+            if _written(graph, plan) > CASE_LIMIT:
+                out.append((name, strategy, "refused_branches", _written(graph, plan), 0))
+                continue
             out += _timing(name, strategy, to_dataframe(df, graph, plan), runs, limit_s)
         df.unpersist()
     return _rows(spark, out)
@@ -172,8 +181,7 @@ def portability(spark: SparkSession, sf_dir: str, names=("w1", "w2", "w3", "w4",
         df, graph, rows = _loaded(spark, sf_dir, name)
         p = C.Analytic(rows).problem(graph)
         plans = [("case", S.fixed(p, "case")), ("separate", S.fixed(p, "separate")), ("greedy", S.greedy(p))]
-        if max(e.nuv for e in graph.encoders) > 3000:
-            plans = plans[1:]  # a CASE of thousands of branches: see ``translations``, which has a limit
+        plans = [(s, plan) for s, plan in plans if _written(graph, plan) <= 5000]  # longer CASEs: see ``translations``, which has a limit
         for profile in ("true", "false"):
             try:
                 spark.conf.set(key, profile)
@@ -197,7 +205,9 @@ def udfs(spark: SparkSession, sf_dir: str, names=("w0", "w1", "w2", "w3", "w4",
     for name in names:
         df, graph, rows = _loaded(spark, sf_dir, name)
         p = C.Analytic(rows).problem(graph)
-        frames = {"adaptive": to_dataframe(df, graph, S.adaptive(p)), "literal_map": to_dataframe(df, graph, S.fixed(p, "map")), "row_udf": predict_row_udf(df, graph), "arrow_udf": predict_arrow_udf(df, graph)}
+        frames = {"adaptive": to_dataframe(df, graph, S.adaptive(p)), "row_udf": predict_row_udf(df, graph), "arrow_udf": predict_arrow_udf(df, graph)}
+        if _written(graph, S.fixed(p, "map")) <= 5000:
+            frames["literal_map"] = to_dataframe(df, graph, S.fixed(p, "map"))
         for k, f in frames.items():
             out += _timing(name, k, f, runs, LIMIT_S)
         _, seconds = predict_external(df, graph)
