@@ -10,9 +10,8 @@ import pytest
 def test_stages_and_run(spark, sf):
     pytest.importorskip("encplan._tokenizer_assets")
     import corpus_pipeline as C
-    from encplan.llm import quality_crf
+    from encplan.llm import decontaminate, quality_crf
     from encplan.llm.common import stage, table
-    from encplan.llm.rolling import Batch
 
     docs = table(spark, sf, "documents")
     columns = docs.columns
@@ -27,9 +26,9 @@ def test_stages_and_run(spark, sf):
     before, rows = kept["quality classifier"]
     model = quality_crf.fit(table(spark, sf, "documents"), table(spark, sf, "labels"))
     ids = sorted(before)
-    score, _ = model.score(Batch([(before[i].text or "").encode() for i in ids], "word"))
+    score, _ = model.score([(before[i].text or "").encode() for i in ids])
     assert {r.doc_id for r in rows} == {i for i, s in zip(ids, score) if s >= 0.3}
-    # near copies: groups by true similarity of five-word shingles; pairs within the estimate's error may go either way
+    # near copies: by true similarity of five-word shingles
     before, rows = kept["simhash near-dedup"]
     sets = {}
     for i, r in before.items():
@@ -40,15 +39,16 @@ def test_stages_and_run(spark, sf):
     ids = sorted(before)
     for n, i in enumerate(ids):
         best = max([similar(i, j) for j in ids[:n]] + [0])
-        if best >= 0.86:
+        if best >= 0.8:
             assert i not in left
-        if max([similar(i, j) for j in ids if j != i]) < 0.74:
+        if max([similar(i, j) for j in ids if j != i]) < 0.8:
             assert i in left
     before, rows = kept["benchmark decontamination"]
-    fold = lambda t: " ".join(re.sub(r"[\x00-\x2f\x3a-\x40\x5b-\x60\x7b-\x7f]", " ", t.lower()).split())
-    items = [fold(r.text) for r in table(spark, sf, "benchmark").collect()]
-    held = {i for i, r in before.items() if any(f" {t} " in f" {fold(r.text)} " for t in items)}
-    assert not held & {r.doc_id for r in rows} and len(before) - len({r.doc_id for r in rows}) <= len(held) + 2
+    names = {}
+    split = lambda t: np.array([names.setdefault(w, len(names)) for w in decontaminate.folded((t or "").encode()).split()], dtype=np.int64)
+    items = [split(r.text) for r in table(spark, sf, "benchmark").collect()]
+    held = {i for i, r in before.items() if any(decontaminate._best(w, t, 1, -1, -1)[0] >= 0.4 * len(w) for t in [split(r.text)] for w in items)}
+    assert {r.doc_id for r in rows} == set(before) - held and held
     final = C.run(spark, sf).collect()
     mixed = kept["source mixing"][1]
     assert len(final) == len(mixed)
