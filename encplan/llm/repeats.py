@@ -165,7 +165,8 @@ class Block:
             use = ok[start]
             start, stop = start[use], stop[use]
             around = slice_hash(sums, start, stop + width - 1, 0x51ED270B) & U64(0xFFFF)
-            yield start + a, stop - start, (low[start] >> U64(16) << U64(16)) | around
+            # the low 48 bits: a smallest value's high bits are mostly zero, and would crowd the first parts
+            yield start + a, stop - start, (low[start] << U64(16)) | around
 
 
 def part_of(gram: np.ndarray, parts: int) -> np.ndarray:
