@@ -2,8 +2,8 @@
 
 Suffixes are ordered through ``width`` bytes only, by passes of eight bytes, most significant first.  A pass splits every open group by its next
 digit and closes groups that lie in one document; after the last pass the groups are exactly the repeated windows, and all but those of a
-group's smallest document are copies.  ``repeats`` brings the suffixes together by their smallest 20-byte string (which equal
-suffixes share): first inside a block of documents, then, without what the block has already found, across blocks.  Suffixes without any 20-byte
+group's smallest document are copies.  ``repeats`` brings the suffixes together by their smallest 24-byte string (which equal
+suffixes share): first inside a block of documents, then, without what the block has already found, across blocks.  Suffixes without any 24-byte
 string in a second document never travel.
 
 Definitions: texts are UTF-8 bytes, null is empty; windows do not cross documents; shorter documents keep everything; of repeated rows with
@@ -107,7 +107,7 @@ class Bytes:
         return len(text), mask, text if mask is None else np.frombuffer(text, dtype=np.uint8)[~mask].tobytes()
 
 
-def dedup_bytes(docs: DataFrame, width: int = 50, first_digit: int = 20, id_col: str = "doc_id", text_col: str = "text", block_bytes: int | None = None, **how) -> DataFrame:
+def dedup_bytes(docs: DataFrame, width: int = 50, first_digit: int = 24, id_col: str = "doc_id", text_col: str = "text", block_bytes: int | None = None, **how) -> DataFrame:
     """Per document: doc_id, n_bytes, n_removed, spans (byte offsets removed), kept (bytes left)."""
     out = remove_repeats(docs, Bytes(width), min(first_digit, width), id_col, text_col, block_bytes, **how)
     return out.select("doc_id", F.col("n_tokens").alias("n_bytes"), "n_removed", "spans", "kept")
