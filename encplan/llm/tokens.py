@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import window as W
 
-from .common import arrow_rows, pick, shuffle_width, slices, stage, text_bytes
+from .common import arrow_rows, give_back, pick, shuffle_width, slices, stage, text_bytes
 from .rolling import BYTE_VALUES, prefix_sums, slice_hash
 
 U64 = np.uint64
@@ -139,7 +139,7 @@ def read_shard(data: bytes) -> tuple[list, EliasFano, np.ndarray]:
 class PieceEncoder:
     """Texts to ids through the tokenizers library, each distinct piece once while it is remembered."""
 
-    def __init__(self, path: str, remember: int = 4_000_000):
+    def __init__(self, path: str, remember: int = 1_000_000):
         import os
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -379,6 +379,7 @@ def _encoder(path: str, end_id: int, piece: int = 1 << 20):
         if done_ids:
             yield from flush_shard()
         yield from put(None)
+        give_back()
 
     return run
 
