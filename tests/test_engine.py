@@ -102,6 +102,28 @@ def test_composites_are_built_once(spark, rows, tmp_path):
         again.product([replace(specs[0], rows=tuple((i, (0.0,), 1) for i in range(3_000_000))), specs[1]])
 
 
+def test_composites_over_the_broadcast_limit_are_built_where_asked(spark, rows, tmp_path):
+    names = tuple(f"e{i}" for i in range(18))
+    specs = E.fit_many(rows, [("e0", "label", "k", {"closed": True})] + [(e, "label", f"shiftright(id, {i % 8}) % 2", {"closed": True}) for i, e in enumerate(names[1:])])
+    graph = PipelineGraph("m", (), tuple(specs), ModelSpec("linear", tuple((f"{e}_v1", 2.0**i) for i, e in enumerate(names))), ("id",))
+    plan = TranslationPlan((Group(names, "composite"),))
+    assert specs[0].has_null and mapping.product_rows(specs) == 5 * 2**17 and mapping.product_bytes(specs) > mapping.BROADCAST_LIMIT
+    with pytest.raises(ValueError):
+        to_dataframe(rows, graph, plan, store=mapping.MappingStore(spark, f"file://{tmp_path}/m"))
+    store = mapping.MappingStore(spark, f"file://{tmp_path}/m", limit=math.inf)
+    case = TranslationPlan(tuple(Group((e,), "case") for e in names))
+    assert M.equivalent(to_dataframe(rows, graph, case), to_dataframe(rows, graph, plan, "merge", store=store))
+
+
+def test_group_sizes_measures_what_has_few_enough_rows(spark, sf):
+    from encplan.workloads import experiments as W
+
+    got = {(r.workload, r.strategy, r.measure): r["value"] for r in W.group_sizes(spark, sf, nuvs=(2, 3), sizes=(1, 10, 20), rows=2000).collect()}
+    timed = {(u, s) for u, s, m in got if m.startswith("execute")}
+    assert timed == {("u2", "size_1"), ("u2", "size_10"), ("u2", "size_20"), ("u3", "size_1"), ("u3", "size_10")}
+    assert {k: v for k, v in got.items() if k[2] in ("merged_bytes", "refused_rows")} == {("u2", "size_20", "merged_bytes"): 2.0**20 * 640, ("u3", "size_20", "refused_rows"): 3.0**20}
+
+
 def test_domains_are_open_unless_closed(spark, rows):
     train, score = rows.where("n < 6"), rows
     specs = E.fit_many(train, [("e0", "frequency", "n"), ("e1", "frequency", "k")])
