@@ -252,7 +252,7 @@ def hex_code(code):
 
 FIRST_WORDS, SECOND_WORDS, BANDS, BAND_BITS = 4, 32, 64, 12
 STRIDES = (41, 97, 151, 203, 115, 59, 171, 13)  # odd: every bit is used before one is used again; a pass over the bits each
-PREFIXED = 50  # sets up to this size also meet by shingles, without loss
+SHINGLE_KEY = 1 << 62  # keys from here on are shingles, smaller ones bands, negative ones cells of crowded bands
 SHORT, SHORT_SLACK = 64, 0.15  # the estimate of small sets is biased: more room, and never sure
 DOUBT = 0.12  # six standard errors of the second estimate
 _WIDE = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("code", pa.binary()), ("prefix", pa.binary())])
@@ -294,7 +294,7 @@ def _wide(words: int, size: int, least: float):
             for doc_id, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist(), strict=True):
                 hashes = shingle_set(text or b"", size)
                 code = wide_fingerprint(hashes, words)
-                short = prefix(hashes, least).astype("<u8").tobytes() if len(hashes) <= PREFIXED else b""
+                short = prefix(hashes, least).astype("<u8").tobytes() if words == FIRST_WORDS else b""
                 yield from put((doc_id, len(hashes), code, short), len(code) + len(short) + 32)
         yield from put(None)
 
@@ -322,8 +322,8 @@ def band_values(code: list[bytes], bands: int, bits: int) -> np.ndarray:
 
 
 def _bands(bands: int, bits: int):
-    """One row per band: the band's number and its bits are the shared pattern of a top node. Small sets get a row for each shingle of their
-    prefix, too."""
+    """One row per band: the band's number and its bits are the shared pattern of a top node. Each set also gets a row for each shingle of
+    its prefix: there meet the pairs that no band brings together, without loss."""
 
     def run(it):
         for batch in slices(it, 4096):
@@ -334,7 +334,7 @@ def _bands(bands: int, bits: int):
             short = [np.frombuffer(x, dtype="<u8") for x in batch.column("prefix").to_pylist()]
             row = np.repeat(np.arange(batch.num_rows), [len(x) for x in short])
             if len(row):
-                key = np.concatenate(short) >> U64(2) | U64(1 << 62)  # band keys are smaller
+                key = np.concatenate(short) >> U64(2) | U64(SHINGLE_KEY)  # band keys are smaller
                 yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), rep.take(row), n.take(row), code.take(row)], schema=_KEYED)
 
     return run
@@ -383,12 +383,28 @@ def _close_pairs(n: np.ndarray, code: np.ndarray, least: float, slack: float, bl
             yield i[i < j], j[i < j], sure[i < j]
 
 
-def _with_mates(least: float, slack: float):
+def _without_band(code: np.ndarray, i: np.ndarray, j: np.ndarray, bands: int, bits: int) -> np.ndarray:
+    """Which pairs share no band: only these are looked at in shingle nodes."""
+    if not len(i):
+        return np.zeros(0, dtype=bool)
+    at, place = np.unique(np.concatenate([i, j]), return_inverse=True)
+    value = band_values(code[at].tolist(), bands, bits)
+    out = np.zeros(len(i), dtype=bool)
+    for a in range(0, len(i), 1 << 14):
+        x, y = place[: len(i)][a : a + (1 << 14)], place[len(i) :][a : a + (1 << 14)]
+        out[a : a + (1 << 14)] = ~(value[x] == value[y]).any(axis=1)
+    return out
+
+
+def _with_mates(least: float, slack: float, bands: int, bits: int):
     def run(it):
         put = arrow_rows(_CAND)
         for key, rep, n, code in _groups(it, ("key", "rep", "n", "code")):
             mate = np.zeros(len(rep), dtype=bool)
             for i, j, _ in _close_pairs(n, code, least, slack):
+                if key[0] >= SHINGLE_KEY:
+                    alone = _without_band(code, i, j, bands, bits)
+                    i, j = i[alone], j[alone]
                 mate[i] = mate[j] = True
             for r in rep[mate].tolist():
                 yield from put((int(key[0]), r))
@@ -399,13 +415,16 @@ def _with_mates(least: float, slack: float):
 
 def _near(least: float, bands: int, bits: int):
     """Stars of the pairs that are surely alike, and the members (u: node, v: rep) of doubtful pairs that no sure ones connect. A pair is
-    looked at in the first band it shares, so that its sets travel once; in cells and shingle nodes always."""
+    looked at in the first band it shares, so that its sets travel once; in cells always, in shingle nodes if it shares no band."""
 
     def run(it):
         put = arrow_rows(_FOUND)
         for key, rep, n, code in _groups(it, ("key", "rep", "n", "code")):
             labels, doubtful = np.arange(len(rep)), []
             for i, j, sure in _close_pairs(n, code, least, DOUBT):
+                if key[0] >= SHINGLE_KEY:
+                    alone = _without_band(code, i, j, bands, bits)
+                    i, j, sure = i[alone], j[alone], sure[alone]
                 labels = merge(labels, i[sure], j[sure])
                 doubtful.append((i[~sure], j[~sure]))
             for i in np.flatnonzero(labels != np.arange(len(rep))).tolist():
@@ -469,7 +488,9 @@ def split_crowded(keyed: DataFrame, node: int = NODE) -> DataFrame:
     own = F.pmod(F.xxhash64("rep"), F.col("parts")).cast("int")
     cells = F.transform(F.sequence(F.lit(0), F.col("parts") - 1), lambda j: F.least(j, F.col("own")) * F.col("parts") + F.greatest(j, F.col("own")))
     out = keyed.join(sizes, "key", "left").withColumn("parts", parts).withColumn("own", own).withColumn("cell", F.explode(cells))
-    key = F.when(F.col("parts") == 1, F.col("key")).otherwise(F.xxhash64("key", "cell"))
+    hashed = F.xxhash64("key", "cell")
+    shingle, band = F.shiftrightunsigned(hashed, 2).bitwiseOR(F.lit(SHINGLE_KEY)), hashed.bitwiseOR(F.lit(-(1 << 63)))
+    key = F.when(F.col("parts") == 1, F.col("key")).when(F.col("key") >= SHINGLE_KEY, shingle).otherwise(band)
     return out.select(key.alias("key"), *(c for c in keyed.columns if c != "key"))
 
 
@@ -486,7 +507,7 @@ def near_copy_groups(docs: DataFrame, size: int = 5, least: float = 0.8, slack:
     """Per document: doc_id, component_id, for documents whose shingle sets have a similarity of ``least`` or more.
 
     This is banding with comparison of all pairs in a band's node, not the Gray-order index of ``link``.  First a 256-bit SimHash of every
-    document, nodes by bands of its bits (small sets also by the shingles of their prefix); documents that have a mate in their node within
+    document, nodes by bands of its bits, and by the shingles of a prefix of its set, so that no pair misses a common node; documents that have a mate in their node within
     ``slack`` go on.  Then a 2048-bit SimHash of those only, in the same nodes: pairs six standard errors above the threshold are linked,
     as far below they are dropped, and all others are decided by their shingle sets.
     """
@@ -498,7 +519,7 @@ def near_copy_groups(docs: DataFrame, size: int = 5, least: float = 0.8, slack:
     bands, bits = bands_for(codes.count())
     keyed = codes.select("rep", "n", "code", "prefix").mapInArrow(_bands(bands, bits), "key bigint, rep bigint, n bigint, code binary")
     keyed = split_crowded(keyed, node).repartition(width, "key")
-    mates = stage(keyed.mapInArrow(_with_mates(least, slack), "key bigint, rep bigint"), "mates")
+    mates = stage(keyed.mapInArrow(_with_mates(least, slack, bands, bits), "key bigint, rep bigint"), "mates")
     chosen = semi_by_id(rows, mates.select(F.col("rep").alias("doc_id")).distinct(), "doc_id")
     second = chosen.mapInArrow(_wide(SECOND_WORDS, size, least), wide).withColumnRenamed("doc_id", "rep")
     found = mates.join(second, "rep").select("key", "rep", "n", "code").repartition(width, "key").mapInArrow(_near(least, bands, bits), "u bigint, v bigint, sure boolean, n bigint, code binary")
