@@ -82,6 +82,7 @@ class WordTokens:
         self.blob, self.first, self.stop = blob, first, stop
         self.begin, self.end = word_spans(np.frombuffer(blob, dtype=np.uint8))
         self.value = word_values(blob, self.begin, self.end)
+        self.spread = np.concatenate([[0], np.cumsum(self.end - self.begin)])  # bytes of the words before; once, not for each message
 
     def values(self, a: int, b: int) -> np.ndarray:
         return self.value[a:b]
@@ -136,8 +137,7 @@ class Words:
         """The words of runs of n windows, as one text."""
         last = at + n + self.width - 2
         out = []
-        spread = np.concatenate([[0], np.cumsum(tokens.end - tokens.begin)])
-        wide = tokens.end[last] - tokens.begin[at] > 2 * (spread[last + 1] - spread[at]) + 2 * (last - at)
+        wide = tokens.end[last] - tokens.begin[at] > 2 * (tokens.spread[last + 1] - tokens.spread[at]) + 2 * (last - at)
         for a, b, w, gaps in zip(at.tolist(), last.tolist(), range(len(at)), wide.tolist(), strict=True):
             if gaps:  # much white space between
                 out.append(b" ".join([tokens.blob[x:y] for x, y in zip(tokens.begin[a : b + 1].tolist(), tokens.end[a : b + 1].tolist(), strict=True)]))
