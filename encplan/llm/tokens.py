@@ -25,12 +25,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import window as W
 
-from .common import arrow_rows, give_back, pick, shuffle_width, slices, stage, text_bytes
+from .common import arrow_rows, give_back, pick, shuffle_width, slices, small_batches, stage, text_bytes
 from .rolling import BYTE_VALUES, prefix_sums, slice_hash
 
 U64 = np.uint64
 MAGIC = b"EFTOKEN2"
 SHARD_BYTES = 8 << 20
+REMEMBER = 1_000_000  # pieces of text a worker knows
+PIECE_BYTES = 1 << 18  # of text encoded at once: its arrays take some fifty times as much
+BATCH_ROWS = 1024  # that the JVM hands over at once: ten thousand whole texts are tens of MB, on both sides
 
 
 class EliasFano:
@@ -139,7 +142,7 @@ def read_shard(data: bytes) -> tuple[list, EliasFano, np.ndarray]:
 class PieceEncoder:
     """Texts to ids through the tokenizers library, each distinct piece once while it is remembered."""
 
-    def __init__(self, path: str, remember: int = 1_000_000):
+    def __init__(self, path: str, remember: int = REMEMBER):
         import os
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -219,7 +222,7 @@ class PieceEncoder:
         got = [e.ids for e in self.tokenizer.encode_batch_fast([t.decode("utf-8", "replace") for t in texts], add_special_tokens=False)]
         return np.array([i for x in got for i in x], dtype=np.uint32), np.array([len(x) for x in got], dtype=np.int64)
 
-    def encode(self, texts: list[bytes], longest: int = 1 << 20) -> tuple[np.ndarray, np.ndarray]:
+    def encode(self, texts: list[bytes], longest: int = PIECE_BYTES) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts in a row, number of ids of each). Texts over ``longest`` bytes are cut where a piece begins, so that memory stays bounded."""
         parts, owner, whole = [], [], []
         for i, t in enumerate(texts):
@@ -324,22 +327,22 @@ _SHARD = pa.schema([("first_id", pa.int64()), ("part", pa.int64()), ("n_docs", p
 _ROW = pa.schema([("doc_id", pa.int64()), ("local", pa.int64()), ("n_tokens", pa.int64()), ("ids_crc32", pa.int64()), ("first_id", pa.int64()), ("part", pa.int64()), ("n_in_part", pa.int64())])
 
 
-_ENCODERS: dict[str, PieceEncoder] = {}
+_ENCODERS: dict[tuple[str, int], PieceEncoder] = {}
 
 
-def encoder_for(path: str) -> PieceEncoder:
+def encoder_for(path: str, remember: int = REMEMBER) -> PieceEncoder:
     """The process's encoder: a worker keeps what it has learnt from task to task. (A module-level function, so that it is shipped by
     name and finds this module's dictionary, not a copy of it.)"""
-    if path not in _ENCODERS:
-        _ENCODERS[path] = PieceEncoder(path)
-    return _ENCODERS[path]
+    if (path, remember) not in _ENCODERS:
+        _ENCODERS[path, remember] = PieceEncoder(path, remember)
+    return _ENCODERS[path, remember]
 
 
-def _encoder(path: str, end_id: int, piece: int = 1 << 20):
+def _encoder(path: str, end_id: int, remember: int = REMEMBER, piece: int = PIECE_BYTES):
     def run(it):
         from pyspark import TaskContext
 
-        encoder = encoder_for(path)
+        encoder = encoder_for(path, remember)
         put = arrow_rows(_SHARD)
         task, serial = TaskContext.get().partitionId(), 0
         doc_ids, texts, size = [], [], 0
@@ -404,7 +407,7 @@ def _ddl(schema: pa.Schema):
     return from_arrow_schema(schema)
 
 
-def write_shards(docs: DataFrame, tokenizer_path: str, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text", bytes_each: int = 16 << 20) -> DataFrame:
+def write_shards(docs: DataFrame, tokenizer_path: str, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text", bytes_each: int = 16 << 20, remember: int = REMEMBER) -> DataFrame:
     """Shards in ascending document order, as a table in shared storage: (first_id, part, n_docs, n_tokens, data).
 
     ``part`` orders the shards: range partition, then place inside it.  Texts cross the network once, before encoding.
@@ -414,7 +417,8 @@ def write_shards(docs: DataFrame, tokenizer_path: str, end_id: int = 0, id_col:
     # rows of one id are told apart by their text, equal rows by where they were read, so that no id has to fit into one task
     order = [F.col("doc_id").asc_nulls_first(), F.xxhash64("text"), F.spark_partition_id()]
     ordered = rows.repartitionByRange(parts, *order).sortWithinPartitions(order[0], order[1], "text")
-    return stage(ordered.mapInArrow(_encoder(tokenizer_path, end_id), _ddl(_SHARD)), "tokens")
+    with small_batches(docs.sparkSession, BATCH_ROWS):
+        return stage(ordered.mapInArrow(_encoder(tokenizer_path, end_id, remember), _ddl(_SHARD)), "tokens")
 
 
 def _before(column: str, *keys, by: str):
